@@ -6,11 +6,19 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from .byte_bpe import bpe_digests
 from .near_dedup import near_duplicates
 from .phrase_index import contamination
 from .substring_dedup import dedup_report
 
 
+def tokenizer_file(name: str) -> str:
+    """The installed file of a public tokenizer."""
+    from fragmentgraph import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -23,6 +31,10 @@ def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return contamination(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"), size=10)
 
 
+def op9_bpe(spark: SparkSession, sf_dir: str, path: str | None = None) -> DataFrame:
+    return bpe_digests(_table(spark, sf_dir, "documents"), path or tokenizer_file("byte_bpe_50k.json"))
+
+
 def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return dedup_report(_table(spark, sf_dir, "documents"), size=35)
 
@@ -31,6 +43,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op3_decontamination": op3_decontamination,
         "op8_near_dedup": op8_near_dedup,
+        "op9_bpe": op9_bpe,
         "op10_substring_dedup": op10_substring_dedup,
     }
 
