@@ -11,10 +11,11 @@ pair within the distance limit meets in a key.  Links are then confirmed on
 the full shingle sets.
 
 Equal sets are merged first and never compared.  Within a key all members are
-compared with the smallest one; when the confirmed links are contracted to
-components, only members of *different* components that share a key remain to
-be compared.  So a huge group of copies costs one comparison per member, and
-no link between different texts is lost.
+compared with one pivot and the confirmed links contracted to components; then
+only members of *different* components that share a key are of interest, and
+another pivot follows, until few such pairs are open.  These are compared one
+by one.  So a huge group of near copies costs a few comparisons per member,
+and no link between different components is lost.
 
 Defined results: a null, empty or word-less text has an empty set, links with
 nothing and keeps its own id; a text with fewer words than a shingle is one
@@ -39,6 +40,8 @@ assert LIMIT // CHUNKS == 1
 _rng = np.random.Generator(np.random.PCG64(20240801))
 _XOR = _rng.integers(0, 1 << 32, SYMBOLS, dtype=np.uint32)
 _MUL = _rng.integers(0, 1 << 32, SYMBOLS, dtype=np.uint32) | np.uint32(1)
+MAX_TURNS, PIVOTS = 8, 3
+_PIVOT = np.random.Generator(np.random.PCG64(7)).integers(0, 1 << 62, (MAX_TURNS, PIVOTS))
 _KEY = _rng.integers(0, 1 << 63, (CHUNKS, CHUNK, CHUNK), dtype=np.uint64) | np.uint64(1)
 
 
@@ -164,10 +167,10 @@ def _confirm(num: int, den: int):
 
 def _links(pairs: DataFrame, reps: DataFrame, texts: DataFrame, size: int, num: int, den: int) -> DataFrame:
     """The pairs whose full sets are similar enough, stashed."""
-    s = reps.select("id", "sig")
     near = (
-        pairs.join(s.withColumnsRenamed({"id": "a", "sig": "sig_a"}), "a")
-        .join(s.withColumnsRenamed({"id": "b", "sig": "sig_b"}), "b")
+        pairs.join(reps.withColumnsRenamed({"id": "a", "sig": "sig_a", "n_shingles": "na"}), "a")
+        .join(reps.withColumnsRenamed({"id": "b", "sig": "sig_b", "n_shingles": "nb"}), "b")
+        .where(F.least("na", "nb") * den >= F.greatest("na", "nb") * num)
         .select("a", "b", "sig_a", "sig_b")
         .mapInArrow(_near, "a long, b long")
     )
@@ -197,24 +200,41 @@ def near_duplicates(docs: DataFrame, size: int = 5, num: int = 80, den: int = 10
     signed = stash(texts.mapInArrow(_sign(size), "doc_id long, n_shingles long, f1 long, f2 long, sig binary"), "signed")
     # One set for each distinct fingerprint; its id is the smallest with that set.
     groups = stash(signed.where("n_shingles > 0").groupBy("f1", "f2", "n_shingles").agg(F.min("doc_id").alias("id"), F.min("sig").alias("sig")), "groups")
-    reps = groups.select("id", "sig")
-    keys = reps.mapInArrow(_keys, "key long, id long")
+    reps = groups.select("id", "sig", "n_shingles")
+    keys = reps.select("id", "sig").mapInArrow(_keys, "key long, id long")
     shared = keys.groupBy("key").agg(F.min("id").alias("low"), F.max("id").alias("high")).where("low < high")
-    shared = stash(keys.join(shared.select("key", "low"), "key"), "keys")
-    stars = shared.where("id > low").select(F.col("id").alias("a"), F.col("low").alias("b")).distinct()
-    links = _links(stars, reps, texts, size, num, den)
-    comps = stash(star_components(links), "comps")
+    known = stash(keys.join(shared.select("key"), "key").withColumn("c", F.col("id")), "keys")
+    links = comps = tested = None
+    for turn in range(MAX_TURNS):
+        # Every key compares its members with one pivot; the pivot differs by turn and key class.
+        mask = F.element_at(F.array(*[F.lit(int(m)) for m in _PIVOT[turn]]), (F.pmod("key", F.lit(PIVOTS)) + 1).cast("int"))
+        marked = known.withColumn("m", mask)
+        pivot = marked.groupBy("key", "m").agg(F.min(F.col("id").bitwiseXOR(F.col("m"))).alias("p"))
+        pivot = pivot.select("key", F.col("p").bitwiseXOR(F.col("m")).alias("p"))
+        pairs = known.join(pivot, "key").where("id <> p").select("id", "c", "p").distinct()
+        if turn:
+            other = comps.select(F.col("node").alias("p"), F.col("component").alias("cp"))
+            pairs = pairs.join(other, "p", "left").where("c <> coalesce(cp, p)")
+        pairs = pairs.select(F.greatest("id", "p").alias("a"), F.least("id", "p").alias("b")).distinct()
+        pairs = stash(pairs if tested is None else pairs.join(tested, ["a", "b"], "left_anti"), "pairs")
+        tested = pairs if tested is None else tested.union(pairs)
+        found = _links(pairs, reps, texts, size, num, den)
+        links = found if links is None else links.union(found)
+        comps = stash(star_components(links), "comps")
+        before = known
+        known = known.drop("c").join(comps.withColumnRenamed("node", "id"), "id", "left").select("key", "id", F.coalesce("component", "id").alias("c"))
+        mixed = known.groupBy("key").agg(F.min("c").alias("c1"), F.max("c").alias("c2")).where("c1 < c2").select("key")
+        known = stash(known.join(mixed, "key"), "mixed")
+        discard(before)
+        left = known.groupBy("key", "c").agg(F.count(F.lit(1)).alias("n")).groupBy("key").agg(F.sum("n").alias("s"), F.sum(F.col("n") * F.col("n")).alias("q"))
+        open_pairs, members = left.agg(F.coalesce(F.sum((F.col("s") * F.col("s") - F.col("q")) / 2), F.lit(0)), F.coalesce(F.sum("s"), F.lit(0))).first()
+        if open_pairs <= 2 * members:
+            break
     # What is left: members of one key in different components, not compared yet.
-    known = shared.join(comps.withColumnRenamed("node", "id"), "id", "left").select("key", "id", F.coalesce("component", "id").alias("c"))
-    mixed = known.groupBy("key").agg(F.min("c").alias("c1"), F.max("c").alias("c2")).where("c1 < c2").select("key")
-    known = stash(known.join(mixed, "key"), "mixed")
     left, right = known.select("key", F.col("id").alias("a"), F.col("c").alias("ca")), known.select("key", F.col("id").alias("b"), F.col("c").alias("cb"))
-    rest = left.join(right, "key").where("a > b and ca <> cb").select("a", "b").distinct()
-    rest = rest.join(stars, ["a", "b"], "left_anti")
+    rest = left.join(right, "key").where("a > b and ca <> cb").select("a", "b").distinct().join(tested, ["a", "b"], "left_anti")
     more = _links(rest, reps, texts, size, num, den)
-    final = comps
-    if not more.isEmpty():
-        final = stash(star_components(links.union(more)), "comps")
+    final = comps if more.isEmpty() else stash(star_components(links.union(more)), "comps")
     labels = groups.join(final, groups["id"] == final["node"], "left").select("f1", "f2", "n_shingles", F.coalesce("component", "id").alias("component_id"))
     out = signed.select("doc_id", "n_shingles", "f1", "f2").join(labels, ["f1", "f2", "n_shingles"], "left")
     out = out.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
