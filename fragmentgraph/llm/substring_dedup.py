@@ -6,11 +6,12 @@ windows have equal anchors.  Neighbouring windows with one anchor position
 form a segment.  Only segments whose anchor is selected at two or more places
 can hold a repeated window:
 
-1. count anchor places over all texts (summed per block before the shuffle);
-2. keep repeated anchors in a bit filter of fixed size, scan the texts again
-   and emit the segments that pass.  Equal segments of a block are merged and
-   carry their number of places;
-3. shard segments by anchor.  Each shard builds a compressed FM-index of its
+1. count segments by anchor and content (summed per block before the shuffle);
+2. keep repeated anchors in bit filters of fixed size, scan the texts again
+   and emit the places of the segments that pass, and the contents of anchors
+   that have different contents.  Where an anchor has one content only, equal
+   segments were merged from several places and are settled;
+3. shard the other segments by anchor.  Each shard builds a compressed FM-index of its
    distinct segments and streams their windows through backward search; a
    window whose occurrences weigh two or more is repeated.  Anchors with very
    many different segments are cut into single windows first, merged, and
@@ -77,7 +78,8 @@ class Segments:
         at = np.flatnonzero(new)
         self.start = inside[at]
         self.stop = inside[np.append(at[1:], len(inside)) - 1] + 1 if len(at) else at
-        self.anchor = g[p[at]]
+        # Minima crowd at the low end; mixed again they fill the filter evenly.
+        self.anchor = mix(g[p[at]])
 
     def content(self, pick: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Word hashes of the picked segments, concatenated, and their bounds."""
@@ -97,48 +99,66 @@ def fingerprints(values: np.ndarray, bounds: np.ndarray) -> np.ndarray:
     return mix(np.add.reduceat(salted, bounds[:-1]) + length.astype(np.uint64))
 
 
-def _count_anchors(size: int):
+def _count_segments(size: int):
+    """(anchor, fp, n): segments of a block by content."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for w in word_blocks(b.column(0), PLAIN):
-                anchor, n = np.unique(Segments(w, size).anchor, return_counts=True)
-                yield pa.record_batch([pa.array(anchor.view(np.int64)), pa.array(n)], names=["anchor", "n"])
+                s = Segments(w, size)
+                fp = fingerprints(*s.content(np.arange(len(s.anchor))))
+                _, one, n = np.unique(fp, return_index=True, return_counts=True)
+                yield pa.record_batch([pa.array(s.anchor[one].view(np.int64)), pa.array(fp[one].view(np.int64)), pa.array(n)], names=["anchor", "fp", "n"])
 
     return run
 
 
-_SEGMENT = pa.schema([("fp", pa.int64()), ("key", pa.int64()), ("start", pa.int32()), ("anchor", pa.int64()), ("n", pa.int64()), ("content", pa.binary())])
-_SEGMENT_DDL = "fp long, key long, start int, anchor long, n long, content binary"
+_SEGMENT = pa.schema([("fp", pa.int64()), ("key", pa.int64()), ("start", pa.int32()), ("windows", pa.int32()), ("anchor", pa.int64()), ("content", pa.binary())])
+_SEGMENT_DDL = "fp long, key long, start int, windows int, anchor long, content binary"
+_SHIFT = 64 - (FILTER_WORDS.bit_length() - 1) - 6
+
 
+def _passes(filt: np.ndarray, anchor: np.ndarray) -> np.ndarray:
+    slot = (anchor >> np.uint64(_SHIFT)).astype(np.int64)
+    return (filt[slot >> 6] >> (slot & 63).astype(np.uint64) & np.uint64(1)).astype(bool)
 
-def _slot(anchor: np.ndarray) -> np.ndarray:
-    return (anchor >> np.uint64(64 - (FILTER_WORDS.bit_length() - 1) - 6)).astype(np.int64)
 
+def _filter_of(anchors: DataFrame) -> np.ndarray:
+    """A bit for each anchor's leading bits; ``FILTER_WORDS`` rows at most reach the driver."""
+    slot = F.shiftrightunsigned("anchor", _SHIFT)
+    bit = F.expr(f"shiftleft(1L, cast(shiftrightunsigned(anchor, {_SHIFT}) & 63 as int))")
+    packed = anchors.groupBy(F.shiftright(slot, 6).cast("int").alias("w")).agg(F.bit_or(bit).alias("b")).toArrow()
+    bits = np.zeros(FILTER_WORDS, np.uint64)
+    bits[packed["w"].to_numpy()] = packed["b"].to_numpy().view(np.uint64)
+    return bits
 
-def _emit_segments(size: int, bits):
-    """Two kinds of rows: places (fp, key, start), and contents (fp, anchor, n, content)."""
+
+def _emit_segments(size: int, shared):
+    """Two kinds of rows: places (fp, key, start, windows), and contents of mixed anchors (fp, anchor, content)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        filt = bits.value
+        repeated, mixed = shared.value
+        sent: set[int] = set()
         for b in batches:
             for w in word_blocks(b.column(1), PLAIN):
                 s = Segments(w, size)
-                slot = _slot(s.anchor)
-                pick = np.flatnonzero((filt[slot >> 6] >> (slot & 63).astype(np.uint64)) & np.uint64(1))
+                pick = np.flatnonzero(_passes(repeated, s.anchor))
                 if not len(pick):
                     continue
-                values, bounds = s.content(pick)
-                fp = fingerprints(values, bounds)
+                fp = fingerprints(*s.content(pick))
                 row = w.row[s.start[pick]]
-                none = pa.nulls
                 k = len(pick)
                 key = b.column(0).take(pa.array(row + w.lo))
                 start = (s.start[pick] - w.first[row]).astype(np.int32)
-                yield pa.record_batch([pa.array(fp.view(np.int64)), key, pa.array(start), none(k, pa.int64()), none(k, pa.int64()), none(k, pa.binary())], schema=_SEGMENT)
-                _, one, n = np.unique(fp, return_index=True, return_counts=True)
-                values, bounds = s.content(pick[one])
-                k = len(one)
-                yield pa.record_batch([pa.array(fp[one].view(np.int64)), none(k, pa.int64()), none(k, pa.int32()), pa.array(s.anchor[pick[one]].view(np.int64)), pa.array(n), binary_column(values, bounds)], schema=_SEGMENT)
+                yield pa.record_batch([pa.array(fp.view(np.int64)), key, pa.array(start), pa.array((s.stop - s.start)[pick].astype(np.int32)), pa.nulls(k, pa.int64()), pa.nulls(k, pa.binary())], schema=_SEGMENT)
+                fp, one = np.unique(fp, return_index=True)
+                hard = np.flatnonzero(_passes(mixed, s.anchor[pick[one]]))
+                if len(sent) > 400_000:
+                    sent.clear()
+                hard = hard[[x not in sent for x in fp[hard].tolist()]] if len(hard) else hard
+                sent.update(fp[hard].tolist())
+                k, at = len(hard), pick[one[hard]]
+                yield pa.record_batch([pa.array(fp[hard].view(np.int64)), pa.nulls(k, pa.int64()), pa.nulls(k, pa.int32()), pa.nulls(k, pa.int32()), pa.array(s.anchor[at].view(np.int64)), binary_column(*s.content(at))], schema=_SEGMENT)
 
     return run
 
@@ -197,52 +217,67 @@ def judge(fp: np.ndarray, n: np.ndarray, contents: list[np.ndarray], size: int)
 def _judge(size: int):
     def run(table: pa.Table) -> pa.Table:
         table = table.combine_chunks()
-        # The same content can come from several blocks: merge it here.
-        fp, n = table["fp"].to_numpy(), table["n"].to_numpy()
-        _, one, inv = np.unique(fp, return_index=True, return_inverse=True)
-        n = np.bincount(inv, weights=n).astype(np.int64)
-        column = table["content"]
-        contents = [np.frombuffer(column[int(i)].as_buffer(), np.uint64) for i in one]
-        f, a, z = judge(fp[one], n, contents, size)
+        # Rows with a count and rows with a content; a content can come from several tasks.
+        fp, n, column = table["fp"].to_numpy(), table["n"].fill_null(0).to_numpy(), table["content"]
+        has = np.flatnonzero(column.is_valid().to_numpy())
+        own, one = np.unique(fp[has], return_index=True)
+        at = np.searchsorted(own, fp)
+        at[at == len(own)] = 0
+        ok = own[at] == fp if len(own) else np.zeros(len(fp), bool)
+        total = np.bincount(at[ok], weights=n[ok], minlength=len(own)).astype(np.int64)
+        known = total > 0  # a content let in by chance has no count
+        contents = [np.frombuffer(column[int(i)].as_buffer(), np.uint64) for i in has[one[known]]]
+        if not contents:
+            return pa.table({"fp": own[:0], "from": np.zeros(0, np.int32), "to": np.zeros(0, np.int32)})
+        f, a, z = judge(own[known], total[known], contents, size)
         return pa.table({"fp": f, "from": a.astype(np.int32), "to": z.astype(np.int32)})
 
     return run
 
 
-def _sharded(contents: DataFrame, key: str, size: int) -> DataFrame:
-    """Judge ``contents(fp, n, content)`` in shards by ``key``."""
+def _sharded(counts: DataFrame, contents: DataFrame, key: str, size: int) -> DataFrame:
+    """Judge ``contents(key, fp, content)`` with ``counts(key, fp, n)`` in shards by ``key``."""
     words = contents.agg(F.coalesce(F.sum(F.octet_length("content")), F.lit(0))).first()[0] // 8
-    shards = int(words // SHARD_WORDS + 1)
-    with_shard = contents.select(F.pmod(F.xxhash64(key), F.lit(shards)).alias("shard"), "fp", "n", "content")
-    return with_shard.groupBy("shard").applyInArrow(_judge(size), "fp long, `from` int, `to` int")
+    shard = F.pmod(F.xxhash64(key), F.lit(int(words // SHARD_WORDS + 1))).alias("shard")
+    rows = contents.select(shard, "fp", F.lit(None).cast("long").alias("n"), "content")
+    rows = rows.union(counts.select(shard, "fp", "n", F.lit(None).cast("binary")))
+    return rows.groupBy("shard").applyInArrow(_judge(size), "fp long, `from` int, `to` int")
 
 
 def repeated_intervals(keyed: DataFrame, size: int) -> DataFrame:
     """``keyed(key, text)`` to ``(key, first, last)``: words covered by repeated windows."""
     spark = keyed.sparkSession
-    counts = keyed.select("text").mapInArrow(_count_anchors(size), "anchor long, n long")
-    repeated = counts.groupBy("anchor").agg(F.sum("n").alias("n")).where("n > 1")
-    shift = 64 - (FILTER_WORDS.bit_length() - 1) - 6
-    slot = F.shiftrightunsigned("anchor", shift)
-    packed = repeated.groupBy(F.shiftright(slot, 6).cast("int").alias("w")).agg(F.bit_or(F.expr(f"shiftleft(1L, cast(shiftrightunsigned(anchor, {shift}) & 63 as int))")).alias("b")).toArrow()
-    bits = np.zeros(FILTER_WORDS, np.uint64)
-    bits[packed["w"].to_numpy()] = packed["b"].to_numpy().view(np.uint64)
-    del packed
-    shared = spark.sparkContext.broadcast(bits)
+    counts = keyed.select("text").mapInArrow(_count_segments(size), "anchor long, fp long, n long")
+    counts = counts.groupBy("anchor", "fp").agg(F.sum("n").alias("n"))
+    anchors = counts.groupBy("anchor").agg(F.sum("n").alias("total"), F.count(F.lit(1)).alias("kinds")).where("total > 1")
+    anchors = stash(anchors, "anchors")
+    mixed = anchors.where("kinds > 1")
+    # An anchor of one content only: its windows repeat, as the content was merged from several places.
+    counts = stash(counts.join(anchors, "anchor").select("anchor", "fp", "n", "kinds"), "counts")
+    shared = spark.sparkContext.broadcast((_filter_of(anchors), _filter_of(mixed)))
     rows = stash(keyed.select("key", "text").mapInArrow(_emit_segments(size, shared), _SEGMENT_DDL), "segments")
-    places = rows.where("key is not null").select("fp", "key", "start")
-    contents = rows.where("key is null").select("fp", "anchor", "n", "content")
-    hot = contents.groupBy("anchor").agg(F.count(F.lit(1)).alias("c")).where(F.col("c") > HOT).select("anchor")
-    hot = stash(hot, "hot")
-    plain = contents.join(hot, "anchor", "left_anti")
-    found = _sharded(plain, "anchor", size)
-    if not hot.isEmpty():
-        cut = stash(contents.join(hot, "anchor", "left_semi").select("fp", "n", "content").mapInArrow(_cut(size), "fp long, at int, wfp long, n long, content binary"), "cut")
-        # max_by would sort binaries; the content follows from the fingerprint.
+    places = rows.where("key is not null").select("fp", "key", "start", "windows")
+    contents = rows.where("key is null").select("anchor", "fp", "content")
+    hot = stash(anchors.where(F.col("kinds") > HOT).select("anchor"), "hot")
+    some_hot = not hot.isEmpty()
+    hard, easy = counts.where("kinds > 1"), counts.where("kinds = 1")
+    usual = [x.join(hot, "anchor", "left_anti") if some_hot else x for x in (hard, contents)]
+    found = _sharded(*usual, "anchor", size)
+    if some_hot:
+        n = hard.join(hot, "anchor", "left_semi").select("fp", "n")
+        cut = contents.join(hot, "anchor", "left_semi").dropDuplicates(["fp"]).join(n, "fp").select("fp", "n", "content")
+        cut = stash(cut.mapInArrow(_cut(size), "fp long, at int, wfp long, n long, content binary"), "cut")
         merged = cut.groupBy(F.col("wfp").alias("fp")).agg(F.sum("n").alias("n"), F.first("content").alias("content"))
-        dup = _sharded(stash(merged, "merged"), "fp", size).select(F.col("fp").alias("wfp")).distinct()
+        merged = stash(merged, "merged")
+        dup = _sharded(merged.select("fp", "n"), merged.select("fp", "content"), "fp", size).select(F.col("fp").alias("wfp")).distinct()
         found = found.union(cut.join(dup, "wfp", "left_semi").select("fp", F.col("at").alias("from"), (F.col("at") + 1).alias("to")).distinct())
-    return places.join(found, "fp").select("key", (F.col("start") + F.col("from")).alias("first"), (F.col("start") + F.col("to") + (size - 2)).alias("last"))
+    found = found.union(easy.select("fp", F.lit(0).alias("from"), F.lit(None).cast("int").alias("to")))
+    return stash(places.join(found, "fp").select("key", (F.col("start") + F.col("from")).alias("first"), (F.col("start") + F.coalesce("to", "windows") + (size - 2)).alias("last")), "found")
+
+
+def _covered(keyed: DataFrame, size: int) -> DataFrame:
+    spans = repeated_intervals(keyed, size).groupBy("key").agg(F.collect_set(F.struct("first", "last")).alias("cover"))
+    return keyed.join(spans, "key", "left")
 
 
 def _strip(with_text: bool):
