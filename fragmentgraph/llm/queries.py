@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from .byte_bpe import bpe_digests
 from .near_dedup import near_duplicates
 from .phrase_index import contamination
+from .token_files import token_report
 from .substring_dedup import dedup_report
 
 
@@ -23,6 +24,10 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op7_token_files(spark: SparkSession, sf_dir: str, path: str | None = None) -> DataFrame:
+    return token_report(_table(spark, sf_dir, "documents"), path or tokenizer_file("word_bpe_49k.json"))
+
+
 def op8_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(_table(spark, sf_dir, "documents"), size=2)
 
@@ -42,6 +47,7 @@ def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op3_decontamination": op3_decontamination,
+        "op7_token_files": op7_token_files,
         "op8_near_dedup": op8_near_dedup,
         "op9_bpe": op9_bpe,
         "op10_substring_dedup": op10_substring_dedup,
