@@ -7,10 +7,13 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from .byte_bpe import bpe_digests
+from .byte_shards import balanced_shards
 from .near_dedup import near_duplicates
 from .phrase_index import contamination
 from .token_files import token_report
+from .progressive_jpeg import media_report
 from .substring_dedup import dedup_report
+from .url_trust import judge_urls
 
 
 def tokenizer_file(name: str) -> str:
@@ -24,6 +27,22 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+#: Fixed values of the rule list.
+RULES = [("net/", "block"), ("example.net/en/", "allow"), ("example.com/de/", "block"), ("org/fr/", "allow")]
+
+
+def op4_url_trust(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return judge_urls(_table(spark, sf_dir, "pages"), RULES)
+
+
+def op5_progressive_jpeg(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return media_report(_table(spark, sf_dir, "documents"))
+
+
+def op6_byte_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return balanced_shards(_table(spark, sf_dir, "documents"), 24)
+
+
 def op7_token_files(spark: SparkSession, sf_dir: str, path: str | None = None) -> DataFrame:
     return token_report(_table(spark, sf_dir, "documents"), path or tokenizer_file("word_bpe_49k.json"))
 
@@ -47,6 +66,9 @@ def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op3_decontamination": op3_decontamination,
+        "op4_url_trust": op4_url_trust,
+        "op5_progressive_jpeg": op5_progressive_jpeg,
+        "op6_byte_shards": op6_byte_shards,
         "op7_token_files": op7_token_files,
         "op8_near_dedup": op8_near_dedup,
         "op9_bpe": op9_bpe,
