@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .byte_bpe import bpe_digests
 from .byte_shards import balanced_shards
+from .language_crf import identify
 from .near_dedup import near_duplicates
 from .phrase_index import contamination
 from .token_files import token_report
@@ -31,6 +32,10 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 RULES = [("net/", "block"), ("example.net/en/", "allow"), ("example.com/de/", "block"), ("org/fr/", "allow")]
 
 
+def op1_language_crf(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return identify(_table(spark, sf_dir, "documents"))
+
+
 def op4_url_trust(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge_urls(_table(spark, sf_dir, "pages"), RULES)
 
@@ -66,6 +71,7 @@ def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op3_decontamination": op3_decontamination,
+        "op1_language_crf": op1_language_crf,
         "op4_url_trust": op4_url_trust,
         "op5_progressive_jpeg": op5_progressive_jpeg,
         "op6_byte_shards": op6_byte_shards,
