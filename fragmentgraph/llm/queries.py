@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .byte_bpe import bpe_digests
 from .byte_shards import balanced_shards
+from .kneser_ney import judge_quality
 from .language_crf import identify
 from .near_dedup import near_duplicates
 from .phrase_index import contamination
@@ -28,6 +29,10 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op2_kneser_ney(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return judge_quality(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels")).drop("key")
+
+
 #: Fixed values of the rule list.
 RULES = [("net/", "block"), ("example.net/en/", "allow"), ("example.com/de/", "block"), ("org/fr/", "allow")]
 
@@ -68,10 +73,17 @@ def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return dedup_report(_table(spark, sf_dir, "documents"), size=35)
 
 
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
-        "op3_decontamination": op3_decontamination,
         "op1_language_crf": op1_language_crf,
+        "op2_kneser_ney": op2_kneser_ney,
+        "op3_decontamination": op3_decontamination,
         "op4_url_trust": op4_url_trust,
         "op5_progressive_jpeg": op5_progressive_jpeg,
         "op6_byte_shards": op6_byte_shards,
@@ -79,6 +91,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op8_near_dedup": op8_near_dedup,
         "op9_bpe": op9_bpe,
         "op10_substring_dedup": op10_substring_dedup,
+        "pipeline": pipeline,
     }
 
 
