@@ -28,7 +28,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, Window, functions as F
 
 from ..baselines.star_components import star_components
 from ..storage import discard, stash
@@ -40,7 +40,9 @@ assert LIMIT // CHUNKS == 1
 _rng = np.random.Generator(np.random.PCG64(20240801))
 _XOR = _rng.integers(0, 1 << 32, SYMBOLS, dtype=np.uint32)
 _MUL = _rng.integers(0, 1 << 32, SYMBOLS, dtype=np.uint32) | np.uint32(1)
-MAX_TURNS, PIVOTS = 8, 3
+MAX_TURNS, PIVOTS, TRIED = 8, 3, 2
+#: Ids or pairs (16 bytes each) that may be broadcast after counting them.
+FEW = 1_000_000
 _PIVOT = np.random.Generator(np.random.PCG64(7)).integers(0, 1 << 62, (MAX_TURNS, PIVOTS))
 _KEY = _rng.integers(0, 1 << 63, (CHUNKS, CHUNK, CHUNK), dtype=np.uint64) | np.uint64(1)
 
@@ -165,26 +167,25 @@ def _confirm(num: int, den: int):
     return run
 
 
-def _links(pairs: DataFrame, reps: DataFrame, texts: DataFrame, size: int, num: int, den: int) -> DataFrame:
-    """The pairs whose full sets are similar enough, stashed."""
-    near = (
-        pairs.join(reps.withColumnsRenamed({"id": "a", "sig": "sig_a", "n_shingles": "na"}), "a")
-        .join(reps.withColumnsRenamed({"id": "b", "sig": "sig_b", "n_shingles": "nb"}), "b")
-        .where(F.least("na", "nb") * den >= F.greatest("na", "nb") * num)
-        .select("a", "b", "sig_a", "sig_b")
-        .mapInArrow(_near, "a long, b long")
-    )
-    near = stash(near, "near")
-    ids = near.select(F.explode(F.array("a", "b")).alias("id")).distinct()
-    sets = stash(texts.join(ids, "id", "left_semi").mapInArrow(_sets(size), "id long, items binary").dropDuplicates(["id"]), "sets")
-    links = stash(
-        near.join(sets.withColumnsRenamed({"id": "a", "items": "items_a"}), "a")
-        .join(sets.withColumnsRenamed({"id": "b", "items": "items_b"}), "b")
-        .select("a", "b", "items_a", "items_b")
-        .mapInArrow(_confirm(num, den), "a long, b long"),
-        "links",
-    )
-    discard(near, sets)
+def _pick(table: DataFrame, ids: DataFrame, few: bool) -> DataFrame:
+    """Rows of ``table`` with one of the ids; few ids are broadcast, so the table stays where it is."""
+    return table.join(F.broadcast(ids) if few else ids, "id", "left_semi")
+
+
+def _links(pairs: DataFrame, reps: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
+    """The pairs (stashed) whose full sets are similar enough, stashed."""
+
+    def both(pairs: DataFrame, table: DataFrame) -> DataFrame:
+        few = pairs.count() <= FEW
+        for side in ("a", "b"):
+            own = _pick(table, pairs.select(F.col(side).alias("id")).distinct(), few)
+            pairs = pairs.join(own.toDF(*[c if c == "id" else f"{c}_{side}" for c in table.columns]).withColumnRenamed("id", side), side)
+        return pairs
+
+    near = both(pairs, reps.select("id", "sig", "n_shingles")).where(F.least("n_shingles_a", "n_shingles_b") * den >= F.greatest("n_shingles_a", "n_shingles_b") * num)
+    near = stash(near.select("a", "b", "sig_a", "sig_b").mapInArrow(_near, "a long, b long"), "near")
+    links = stash(both(near, sets).select("a", "b", "items_a", "items_b").mapInArrow(_confirm(num, den), "a long, b long"), "links")
+    discard(near)
     return links
 
 
@@ -204,6 +205,10 @@ def near_duplicates(docs: DataFrame, size: int = 5, num: int = 80, den: int = 10
     keys = reps.select("id", "sig").mapInArrow(_keys, "key long, id long")
     shared = keys.groupBy("key").agg(F.min("id").alias("low"), F.max("id").alias("high")).where("low < high")
     known = stash(keys.join(shared.select("key"), "key").withColumn("c", F.col("id")), "keys")
+    # Sets of the texts that share a key with another.
+    members = stash(known.select("id").distinct(), "members")
+    sets = stash(_pick(texts, members, members.count() <= FEW).mapInArrow(_sets(size), "id long, items binary").dropDuplicates(["id"]), "sets")
+    n_reps = reps.count()
     links = comps = tested = None
     for turn in range(MAX_TURNS):
         # Every key compares its members with one pivot; the pivot differs by turn and key class.
@@ -211,29 +216,41 @@ def near_duplicates(docs: DataFrame, size: int = 5, num: int = 80, den: int = 10
         marked = known.withColumn("m", mask)
         pivot = marked.groupBy("key", "m").agg(F.min(F.col("id").bitwiseXOR(F.col("m"))).alias("p"))
         pivot = pivot.select("key", F.col("p").bitwiseXOR(F.col("m")).alias("p"))
-        pairs = known.join(pivot, "key").where("id <> p").select("id", "c", "p").distinct()
+        pairs = known.join(pivot, "key").where("id <> p").groupBy("id", "c", "p").agg(F.count(F.lit(1)).alias("keys"))
         if turn:
             other = comps.select(F.col("node").alias("p"), F.col("component").alias("cp"))
             pairs = pairs.join(other, "p", "left").where("c <> coalesce(cp, p)")
+        # The pivots that share most keys with a member are tried first.
+        best = Window.partitionBy("id").orderBy(F.col("keys").desc(), "p")
+        pairs = pairs.withColumn("r", F.row_number().over(best)).where(F.col("r") <= TRIED)
         pairs = pairs.select(F.greatest("id", "p").alias("a"), F.least("id", "p").alias("b")).distinct()
         pairs = stash(pairs if tested is None else pairs.join(tested, ["a", "b"], "left_anti"), "pairs")
         tested = pairs if tested is None else tested.union(pairs)
-        found = _links(pairs, reps, texts, size, num, den)
+        found = _links(pairs, reps, sets, num, den)
         links = found if links is None else links.union(found)
-        comps = stash(star_components(links), "comps")
+        if comps is None:
+            comps = stash(star_components(found), "comps")
+        else:
+            # Only components that a new link joins change their label.
+            own = comps.select(F.col("node"), F.col("component"))
+            ends = found.join(own.toDF("a", "ca"), "a", "left").join(own.toDF("b", "cb"), "b", "left").select(F.coalesce("ca", "a").alias("a"), F.coalesce("cb", "b").alias("b"))
+            joined = stash(star_components(ends), "joined")
+            moved = own.join(joined.toDF("component", "to"), "component", "left").select("node", F.coalesce("to", "component").alias("component"))
+            fresh = joined.join(own.select("node"), "node", "left_anti").select("node", "component")
+            comps = stash(moved.union(fresh), "comps")
         before = known
         known = known.drop("c").join(comps.withColumnRenamed("node", "id"), "id", "left").select("key", "id", F.coalesce("component", "id").alias("c"))
         mixed = known.groupBy("key").agg(F.min("c").alias("c1"), F.max("c").alias("c2")).where("c1 < c2").select("key")
         known = stash(known.join(mixed, "key"), "mixed")
         discard(before)
         left = known.groupBy("key", "c").agg(F.count(F.lit(1)).alias("n")).groupBy("key").agg(F.sum("n").alias("s"), F.sum(F.col("n") * F.col("n")).alias("q"))
-        open_pairs, members = left.agg(F.coalesce(F.sum((F.col("s") * F.col("s") - F.col("q")) / 2), F.lit(0)), F.coalesce(F.sum("s"), F.lit(0))).first()
-        if open_pairs <= 2 * members:
+        open_pairs = left.agg(F.coalesce(F.sum((F.col("s") * F.col("s") - F.col("q")) / 2), F.lit(0))).first()[0]
+        if open_pairs <= n_reps:
             break
     # What is left: members of one key in different components, not compared yet.
     left, right = known.select("key", F.col("id").alias("a"), F.col("c").alias("ca")), known.select("key", F.col("id").alias("b"), F.col("c").alias("cb"))
     rest = left.join(right, "key").where("a > b and ca <> cb").select("a", "b").distinct().join(tested, ["a", "b"], "left_anti")
-    more = _links(rest, reps, texts, size, num, den)
+    more = _links(stash(rest, "rest"), reps, sets, num, den)
     final = comps if more.isEmpty() else stash(star_components(links.union(more)), "comps")
     labels = groups.join(final, groups["id"] == final["node"], "left").select("f1", "f2", "n_shingles", F.coalesce("component", "id").alias("component_id"))
     out = signed.select("doc_id", "n_shingles", "f1", "f2").join(labels, ["f1", "f2", "n_shingles"], "left")
