@@ -34,8 +34,10 @@ from pyspark.sql import DataFrame, functions as F
 from ..storage import new_path, stash
 from .ranges import range_bounds, range_id
 
-#: Entries of a worker's word cache; a full cache starts anew.
-CACHE = 400_000
+#: Entries of a worker's word cache (about 200 bytes each); a full cache starts anew.
+CACHE = 1_000_000
+#: ASCII marks that end a word; the apostrophe and the brackets of special tokens are left out.
+_MARKS = b"!\"#$%&()*+,-./:;=?@[\\]^_`{}~"
 
 
 def file_system(uri: str) -> tuple[pa.fs.FileSystem, str]:
@@ -66,42 +68,41 @@ class WordEncoder:
 
         Such a word is one pre-token and so has one token that ends a word.
         """
-        texts = [w.decode() for w in words]
-        plain = [i for i, t in enumerate(texts) if self.plain(t)]
+        plain, other = [], []
+        for w in words:
+            (plain if w.isalpha() or self.plain(w.decode()) else other).append(w)
         for lo in range(0, len(plain), 2000):
             own = plain[lo : lo + 2000]
-            ids = np.array(self.library.encode(" ".join([texts[i] for i in own]), add_special_tokens=False).ids, self.kind)
-            stop = (np.flatnonzero(self.ends[ids]) + 1) * self.kind.itemsize
-            raw, first = ids.tobytes(), 0
-            for i, last in zip(own, stop.tolist(), strict=True):
-                self.known[words[i]] = raw[first:last]
-                first = last
-        other = [i for i, t in enumerate(texts) if not self.plain(t)]
-        for i, e in zip(other, self.library.encode_batch_fast([texts[i] for i in other], add_special_tokens=False), strict=True):
-            self.known[words[i]] = np.array(e.ids, self.kind).tobytes()
+            ids = np.array(self.library.encode(b" ".join(own).decode(), add_special_tokens=False).ids, self.kind)
+            stop = ((np.flatnonzero(self.ends[ids]) + 1) * self.kind.itemsize).tolist()
+            raw = ids.tobytes()
+            self.known.update(zip(own, [raw[a:z] for a, z in zip([0, *stop[:-1]], stop, strict=True)], strict=True))
+        for w, e in zip(other, self.library.encode_batch_fast([w.decode() for w in other], add_special_tokens=False), strict=True):
+            self.known[w] = np.array(e.ids, self.kind).tobytes()
 
     def encode(self, texts: list[bytes]) -> list[bytes]:
         known = self.known
         if len(known) > CACHE:
             known.clear()
-        split, found, fresh = [], [], set()
-        for t in texts:
-            # Special tokens are matched before lower-casing; other ASCII case is dropped anyway.
-            words = (t if b"<|" in t else t.lower()).split()
-            ids = list(map(known.get, words))
-            if None in ids:
-                fresh.update([w for w, x in zip(words, ids, strict=True) if x is None])
-            split.append(words)
-            found.append(ids)
-        # "word," is "word" and ",": a letter or digit never joins a full stop or comma.
-        whole, ended = [], []
+        # Special tokens are matched before lower-casing; other ASCII case is dropped anyway.
+        split = [(t if b"<|" in t else t.lower()).split() for t in texts]
+        fresh: set[bytes] = set()
+        for words in split:
+            fresh |= set(words).difference(known)
+        # "word," is "word" and ",": marks after a letter or digit are a pre-token of their own.
+        whole, ended = set(), []
         for w in fresh:
-            (ended if len(w) > 1 and w[-1] in b".," and w[-2:-1].isalnum() else whole).append(w)
-        bases = {w[:-1] for w in ended} | {b".", b","}
-        self._learn([*{*whole, *(w for w in bases if w not in known)}])
-        for w in ended:
-            known[w] = known[w[:-1]] + known[w[-1:]]
-        return [b"".join(ids if None not in ids else [known[w] if x is None else x for w, x in zip(words, ids, strict=True)]) for words, ids in zip(split, found, strict=True)]
+            base = w.rstrip(_MARKS)
+            if base and base != w and base[-1:].isalnum():
+                ended.append((w, base))
+                whole.add(w[len(base) :])
+                whole.add(base)
+            else:
+                whole.add(w)
+        self._learn([w for w in whole if w not in known])
+        for w, base in ended:
+            known[w] = known[base] + known[w[len(base) :]]
+        return [b"".join(map(known.__getitem__, words)) for words in split]
 
 
 _encoders: dict[str, WordEncoder] = {}
