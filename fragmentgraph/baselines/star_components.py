@@ -8,17 +8,40 @@ aggregations; no neighbour list is ever collected.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 from ..storage import discard, stash
 
 
+#: Edges (16 bytes each) that one task may join; counted before, larger inputs take the rounds.
+LOCAL = 250_000
+
+
+def _join_all(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    parts = list(batches)
+    a, b = (np.concatenate([x.column(k).to_numpy() for x in parts]) if parts else np.zeros(0, np.int64) for k in (0, 1))
+    ids, at = np.unique(np.concatenate((a, b)), return_inverse=True)
+    a, b, root = at[: len(a)], at[len(a) :], np.arange(len(ids))
+    while len(a):
+        x, y = root[a], root[b]
+        apart = x != y
+        a, b, x, y = a[apart], b[apart], x[apart], y[apart]
+        np.minimum.at(root, np.maximum(x, y), np.minimum(x, y))
+        while not (root[root] == root).all():
+            root = root[root]
+    yield pa.record_batch([pa.array(ids), pa.array(ids[root])], names=["node", "component"])
+
+
 def _attach_min(both: DataFrame) -> DataFrame:
     low = both.groupBy("u").agg(F.min("v").alias("m"))
     return both.join(low, "u").withColumn("m", F.least("u", "m"))
 
 
-def star_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+def star_components(edges: DataFrame, max_rounds: int = 60, local: int = LOCAL) -> DataFrame:
     """``edges(a, b)`` to ``(node, component)`` with the smallest id as label.
 
     Only nodes that occur in an edge are returned.  Null ends are dropped,
@@ -28,6 +51,10 @@ def star_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     e = edges.select(F.least("a", "b").alias("v"), F.greatest("a", "b").alias("u"))
     loops = e.where("u = v").select(F.col("u").alias("node"))
     cur = stash(e.where("u > v").distinct(), "star")
+    if cur.count() <= local:
+        # One bounded task instead of many short jobs.
+        both = cur.select(F.col("v").alias("a"), F.col("u").alias("b")).union(loops.select("node", "node"))
+        return both.distinct().repartition(1).mapInArrow(_join_all, "node long, component long")
     seen = None
     for _ in range(max_rounds):
         both = cur.union(cur.select(F.col("u").alias("v"), F.col("v").alias("u")).select("v", "u"))

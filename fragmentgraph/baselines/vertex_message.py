@@ -18,7 +18,7 @@ def _min_rounds(arcs: DataFrame, start: DataFrame, add_weight: bool, max_rounds:
         send = arcs.join(active.select(F.col("node").alias("src"), "value"), "src")
         value = F.col("value") + F.col("weight") if add_weight else F.col("value")
         got = send.groupBy("dst").agg(F.min(value).alias("m"), F.count(F.lit(1)).alias("n"))
-        nxt = state.join(got.withColumnRenamed("dst", "node"), "node", "left")
+        nxt = state.select("node", "value").join(got.withColumnRenamed("dst", "node"), "node", "left")
         better = F.col("m").isNotNull() & (F.col("value").isNull() | (F.col("m") < F.col("value")))
         nxt = stash(nxt.select("node", F.when(better, F.col("m")).otherwise(F.col("value")).alias("value"), F.coalesce(better, F.lit(False)).alias("hot"), F.coalesce("n", F.lit(0)).alias("n")), "vm")
         row = nxt.agg(F.sum("n"), F.count_if("hot")).first()

@@ -122,9 +122,9 @@ def rmse(ratings: DataFrame, factors: DataFrame) -> DataFrame:
 
 def recommend(factors: DataFrame, users: DataFrame, items: DataFrame, n: int = 5, blocks: int = 16) -> DataFrame:
     """``user, item, score``: the best items of each user, item block by item block in matrix products."""
-    item = factors.join(items, "node", "left_semi").select((F.pmod(F.xxhash64("node"), F.lit(blocks))).alias("b"), F.struct("node", "f").alias("x"))
+    item = factors.join(items, "node", "left_semi").select(F.pmod(F.xxhash64("node"), F.lit(blocks)).cast("int").alias("b"), F.struct("node", "f").alias("x"))
     item = item.groupBy("b").agg(F.collect_list("x").alias("items"))
-    own = factors.join(users, "node", "left_semi").select(F.col("node").alias("user"), "f", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).cast("long").alias("b"))
+    own = factors.join(users, "node", "left_semi").select(F.col("node").alias("user"), "f", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("b"))
 
     def best(table: pa.Table, other: pa.Table) -> pa.Table:
         if not len(table) or not len(other):

@@ -6,6 +6,7 @@ import heapq
 from dataclasses import dataclass
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 from ..fragments import Fragment
@@ -25,12 +26,12 @@ class PathQuery:
 
 
 class ShortestPaths(FragmentProgram):
-    """Slots are distances; the least wins.  State: distances (source x node) and predecessors."""
+    """Slots are distances; the least wins.  State: distances (source x node)."""
 
     merge, value_type = "min", "long"
-    answer_ddl = "q int, node long, dist long, parent long"
+    answer_ddl = "q int, node long, dist long"
 
-    def _relax(self, query: PathQuery, frag: Fragment, dist: np.ndarray, parent: np.ndarray, seeds: list[tuple[int, int, int]]) -> tuple[set, int]:
+    def _relax(self, query: PathQuery, frag: Fragment, dist: np.ndarray, seeds: list[tuple[int, int, int]]) -> tuple[set, int]:
         """Best-first search from ``seeds(dist, q, node)``; returns the nodes that fell and the work done."""
         heap, fell, touched = seeds, set(), 0
         heapq.heapify(heap)
@@ -51,28 +52,26 @@ class ShortestPaths(FragmentProgram):
                     t, x = int(to[i]), int(nd[i])
                     if x < row[t]:
                         row[t] = x
-                        parent[q, t] = frag.nodes[v]
                         heapq.heappush(heap, (x, q, t))
         return fell, touched
 
-    def _report(self, frag: Fragment, dist, parent, fell: set, touched: int) -> LocalResult:
+    def _report(self, frag: Fragment, dist, fell: set, touched: int) -> LocalResult:
         out = sorted((q, v) for q, v in fell if frag.border[v])
         q, v = np.array([x[0] for x in out], np.int32), np.array([x[1] for x in out], np.int64)
-        return LocalResult((dist, parent), q, frag.nodes[v], dist[q, v] if len(out) else np.zeros(0, np.int64), touched)
+        return LocalResult((dist,), q, frag.nodes[v], dist[q, v] if len(out) else np.zeros(0, np.int64), touched)
 
     def solve(self, query: PathQuery, frag: Fragment) -> LocalResult:
         dist = np.full((len(query.sources), len(frag)), FAR, np.int64)
-        parent = np.full(dist.shape, -1, np.int64)
         seeds = []
         for q, s in enumerate(query.sources):
             v = int(frag.find(np.int64(s)))
             if v < len(frag) and frag.nodes[v] == s and frag.owned[v]:
                 dist[q, v] = 0
                 seeds.append((0, q, v))
-        return self._report(frag, dist, parent, *self._relax(query, frag, dist, parent, seeds))
+        return self._report(frag, dist, *self._relax(query, frag, dist, seeds))
 
     def absorb(self, query: PathQuery, frag: Fragment, state, q, node, value) -> LocalResult:
-        dist, parent = (x.copy() for x in state)
+        dist = state[0].copy()
         v = frag.find(node)
         seeds = []
         for i, (a, b, d) in enumerate(zip(q.tolist(), v.tolist(), value.tolist(), strict=True)):
@@ -80,14 +79,14 @@ class ShortestPaths(FragmentProgram):
                 dist[a, b] = d
                 seeds.append((d, a, b))
         got = {(a, b): d for d, a, b in seeds}
-        fell, touched = self._relax(query, frag, dist, parent, seeds)
+        fell, touched = self._relax(query, frag, dist, seeds)
         # What came by mail is known where it came from.
         fell = {x for x in fell if got.get(x) != dist[x]}
-        return self._report(frag, dist, parent, fell, touched)
+        return self._report(frag, dist, fell, touched)
 
     def resolve(self, query: PathQuery, frag: Fragment, state, q, node, value) -> LocalResult:
         old = state[0]
-        dist, parent = np.full_like(old, FAR), np.full_like(old, -1)
+        dist = np.full_like(old, FAR)
         border = np.flatnonzero(frag.border)
         seeds, known = [], {}
         for a in range(len(query.sources)):
@@ -101,45 +100,48 @@ class ShortestPaths(FragmentProgram):
         for (a, b), d in known.items():
             dist[a, b] = d
             seeds.append((d, a, b))
-        fell, touched = self._relax(query, frag, dist, parent, seeds)
+        fell, touched = self._relax(query, frag, dist, seeds)
         fell = {x for x in fell if dist[x] < known.get(x, FAR)}
-        return self._report(frag, dist, parent, fell, touched)
+        return self._report(frag, dist, fell, touched)
 
     def gather(self, query: PathQuery, frag: Fragment, state) -> Answer:
-        dist, parent = state
+        dist = state[0]
         own = np.flatnonzero(frag.owned)
         n = len(query.sources)
-        d, p = dist[:, own].ravel(), parent[:, own].ravel()
-        import pyarrow as pa
-
+        d = dist[:, own].ravel()
         return Answer({
             "q": pa.array(np.repeat(np.arange(n, dtype=np.int32), len(own))), "node": pa.array(np.tile(frag.nodes[own], n)),
-            "dist": pa.array(d, mask=d >= FAR), "parent": pa.array(p, mask=p < 0),
+            "dist": pa.array(d, mask=d >= FAR),
         })
 
 
 def shortest_paths(fg: FragmentedGraph, source: int | None = None, sources: list[int] | None = None, unit: bool = False, max_dist: int | None = None, **options) -> RunResult:
-    """``(q, node, dist, parent)`` for all nodes; unreachable nodes have null distances."""
+    """``(q, node, dist)`` for all nodes; unreachable nodes have null distances."""
     query = PathQuery(tuple(sources if sources is not None else [source]), unit, max_dist)
     return run(fg, ShortestPaths(), query, **options)
 
 
+def path_tree(fg: FragmentedGraph, dist: DataFrame) -> DataFrame:
+    """``src, dst``: for each reached node the smallest predecessor on a tight edge of ``dist(node, dist)``."""
+    d = dist.where("dist is not null").select("node", "dist")
+    tight = fg.graph.arcs().join(d.toDF("src", "a"), "src").join(d.toDF("dst", "b"), "dst").where("a + weight = b")
+    return tight.groupBy("dst").agg(F.min("src").alias("src")).select("src", "dst")
+
+
 def point_to_point(fg: FragmentedGraph, source: int, target: int, **options) -> DataFrame:
     """``node, dist, step`` along one shortest path, from the target back to the source."""
+    from ..storage import stash
+
     spark = fg.packed.sparkSession
-    df = shortest_paths(fg, source, **options).df.select("node", "dist", "parent")
-    df = df.persist()
+    dist = stash(shortest_paths(fg, source, **options).df.select("node", "dist"), "dist")
+    tree = stash(path_tree(fg, dist), "tree")
     rows, at = [], target
     while at is not None:
         # A path is as long as its answer; each step is one pruned lookup.
-        r = df.where(F.col("node") == at).first()
+        r = dist.where(F.col("node") == at).first()
         if r is None or r["dist"] is None:
             break
         rows.append((r["node"], r["dist"], len(rows)))
-        at = r["parent"]
-    df.unpersist()
+        p = tree.where(F.col("dst") == at).first()
+        at = p["src"] if p and at != source else None
     return spark.createDataFrame(rows, "node long, dist long, step int")
-
-
-def path_tree(fg: FragmentedGraph, source: int, **options) -> DataFrame:
-    return shortest_paths(fg, source, **options).df.where("parent is not null").select(F.col("parent").alias("src"), F.col("node").alias("dst"))
