@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+from .operators.relational import REG as _relational
 from .plans.engine_queries import REG as _engine
 from .registry import Query
+from .streaming.stream import REG as _streaming
 
-_PARTS = (_engine,)
+_PARTS = (_engine, _relational, _streaming)
 
 
 def queries() -> dict[str, Query]:

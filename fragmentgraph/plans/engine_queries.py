@@ -105,7 +105,7 @@ REG.add("cc_buckets", lambda s, d: buckets(components(_fg(graphs.sparse(s, d)),
 REG.add("agg_component_sizes", lambda s, d: components(_fg(graphs.doccopy(s, d)), "contract").df.groupBy("cid").count().groupBy(F.col("count").alias("size")).agg(F.count(F.lit(1)).alias("n")), f"SELECT size, count(*) AS n FROM (SELECT cid, count(*) AS size FROM ({S.cc(S.DOCCOPY)}) GROUP BY cid) GROUP BY size")
 
 # Simulation.
-_T100 = Pattern(("L1", "L18", "L36", "L54"), ((0, 1), (1, 2), (0, 3)))
+_T100 = Pattern(("L18", "L3", "L48", "L48"), ((0, 1), (1, 0), (2, 3), (3, 2)))
 
 
 def _kb(spark: SparkSession, d: str) -> FragmentedGraph:
@@ -575,3 +575,10 @@ def sink_bucketed(spark: SparkSession, d: str) -> DataFrame:
     return spark.table(name).agg(F.count(F.lit(1)).alias("n"))
 
 
+
+
+@REG("source_graph_datasource", f"{_OWN} SELECT fs AS fid, src, dst FROM f UNION ALL SELECT fd, src, dst FROM f WHERE fs <> fd")
+def source_graph_datasource(spark: SparkSession, d: str) -> DataFrame:
+    from ..sources.datasource import read_store
+
+    return read_store(spark, fragments.save(_sp(spark, d), new_path(spark, "store")))
