@@ -328,5 +328,5 @@ def strip_repeats(docs: DataFrame, size: int = 50, id_col: str = "doc_id", text_
     keyed = docs.select(key.alias("key"), F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     spans = repeated_intervals(keyed, size).groupBy("key").agg(F.collect_set(F.struct("first", "last")).alias("cover"))
     changed = stash(keyed.join(spans, "key").dropDuplicates(["key"]).mapInArrow(_strip(True), "key long, n_removed long, kept_text string"), "stripped")
-    out = docs.withColumn("__key", key).join(changed.withColumnRenamed("key", "__key").select("__key", "kept_text"), "__key", "left")
-    return out.select(*[F.coalesce("kept_text", text_col).alias(c) if c == text_col else F.col(c) for c in docs.columns])
+    out = docs.withColumn("__key", key).join(changed.select(F.col("key").alias("__key"), F.col("kept_text").alias("__kept_text")), "__key", "left")
+    return out.select(*[F.coalesce("__kept_text", text_col).alias(c) if c == text_col else F.col(c) for c in docs.columns])
