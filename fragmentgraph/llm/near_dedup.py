@@ -13,8 +13,10 @@ the full shingle sets.
 Equal sets are merged first and never compared.  Within a key all members are
 compared with one pivot and the confirmed links contracted to components; then
 only members of *different* components that share a key are of interest, and
-another pivot follows, until few such pairs are open.  These are compared one
-by one.  So a huge group of near copies costs a few comparisons per member,
+another pivot follows, until few such pairs are open.  Where many stay open,
+shingles that only one member has are counted: they bound each overlap from
+above, settle the members that can reach nobody, and name better pivots.  The
+rest is compared pair by pair.  So a huge group of near copies costs a few comparisons per member,
 and no link between different components is lost.
 
 Defined results: a null, empty or word-less text has an empty set, links with
@@ -40,10 +42,10 @@ assert LIMIT // CHUNKS == 1
 _rng = np.random.Generator(np.random.PCG64(20240801))
 _XOR = _rng.integers(0, 1 << 32, SYMBOLS, dtype=np.uint32)
 _MUL = _rng.integers(0, 1 << 32, SYMBOLS, dtype=np.uint32) | np.uint32(1)
-MAX_TURNS, PIVOTS, TRIED = 8, 3, 2
+MAX_TURNS, PIVOTS, TRIED = 5, 3, 2
 #: Ids or pairs (16 bytes each) that may be broadcast after counting them.
 FEW = 1_000_000
-_PIVOT = np.random.Generator(np.random.PCG64(7)).integers(0, 1 << 62, (MAX_TURNS, PIVOTS))
+_PIVOT = np.random.Generator(np.random.PCG64(7)).integers(0, 1 << 62, PIVOTS)
 _KEY = _rng.integers(0, 1 << 63, (CHUNKS, CHUNK, CHUNK), dtype=np.uint64) | np.uint64(1)
 
 
@@ -189,6 +191,32 @@ def _links(pairs: DataFrame, reps: DataFrame, sets: DataFrame, num: int, den: in
     return links
 
 
+def _tokens(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(id, token): the shingles of set rows."""
+    for b in batches:
+        for lo in range(0, len(b), 256):
+            part = b.slice(lo, 256)
+            raw = part.column(1).to_pylist()
+            token = np.frombuffer(b"".join(raw), np.int64)
+            yield pa.record_batch([pa.array(np.repeat(part.column(0).to_numpy(), [len(x) // 8 for x in raw])), pa.array(token)], names=["id", "token"])
+
+
+def _open(known: DataFrame, num: int, den: int) -> DataFrame:
+    """Rows of keys that still have several components, stashed.
+
+    ``o`` bounds a member's overlap with any other; a member that cannot reach
+    the similarity with the best of its key is settled and left out.
+    """
+    best = known.groupBy("key").agg(F.min("c").alias("c1"), F.max("c").alias("c2"), F.max("o").alias("mo"), F.min("n").alias("mn")).where("c1 < c2")
+    able = F.least("o", "mo") * (den + num) >= (F.col("n") + F.col("mn")) * num
+    return stash(known.join(best, "key").where(able).select("key", "id", "c", "n", "o"), "open")
+
+
+def _open_pairs(known: DataFrame) -> int:
+    left = known.groupBy("key", "c").agg(F.count(F.lit(1)).alias("k")).groupBy("key").agg(F.sum("k").alias("s"), F.sum(F.col("k") * F.col("k")).alias("q"))
+    return left.agg(F.coalesce(F.sum((F.col("s") * F.col("s") - F.col("q")) / 2), F.lit(0))).first()[0]
+
+
 def near_duplicates(docs: DataFrame, size: int = 5, num: int = 80, den: int = 100, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Per document: ``doc_id, n_shingles, component_id, kept``.
 
@@ -209,14 +237,21 @@ def near_duplicates(docs: DataFrame, size: int = 5, num: int = 80, den: int = 10
     members = stash(known.select("id").distinct(), "members")
     sets = stash(_pick(texts, members, members.count() <= FEW).mapInArrow(_sets(size), "id long, items binary").dropDuplicates(["id"]), "sets")
     n_reps = reps.count()
+    sizes = reps.select("id", F.col("n_shingles").alias("n"))
+    known = known.join(sizes, "id").withColumn("o", F.col("n"))
     links = comps = tested = None
     for turn in range(MAX_TURNS):
-        # Every key compares its members with one pivot; the pivot differs by turn and key class.
-        mask = F.element_at(F.array(*[F.lit(int(m)) for m in _PIVOT[turn]]), (F.pmod("key", F.lit(PIVOTS)) + 1).cast("int"))
-        marked = known.withColumn("m", mask)
-        pivot = marked.groupBy("key", "m").agg(F.min(F.col("id").bitwiseXOR(F.col("m"))).alias("p"))
-        pivot = pivot.select("key", F.col("p").bitwiseXOR(F.col("m")).alias("p"))
-        pairs = known.join(pivot, "key").where("id <> p").groupBy("id", "c", "p").agg(F.count(F.lit(1)).alias("keys"))
+        # Every key compares its members with one pivot.
+        if turn == 0:
+            mask = F.element_at(F.array(*[F.lit(int(m)) for m in _PIVOT]), (F.pmod("key", F.lit(PIVOTS)) + 1).cast("int"))
+            marked = known.select("key", mask.alias("m"), "id")
+            pivot = marked.groupBy("key", "m").agg(F.min(F.col("id").bitwiseXOR(F.col("m"))).alias("p"))
+            pivot = pivot.select("key", F.col("p").bitwiseXOR(F.col("m")).alias("p"))
+        else:
+            # The member with the fewest shingles of its own; by turns, ties and near ties change.
+            rank = F.struct((F.col("n") - F.col("o")).bitwiseOR(F.lit((1 << (turn - 1)) - 1)), F.xxhash64("id", F.lit(turn)), F.col("id").alias("p"))
+            pivot = known.groupBy("key").agg(F.min(rank).alias("best")).select("key", "best.p")
+        pairs = known.join(pivot, "key").where("id <> p").groupBy("id", "c", "n", "o", "p").agg(F.count(F.lit(1)).alias("keys"))
         if turn:
             other = comps.select(F.col("node").alias("p"), F.col("component").alias("cp"))
             pairs = pairs.join(other, "p", "left").where("c <> coalesce(cp, p)")
@@ -239,17 +274,24 @@ def near_duplicates(docs: DataFrame, size: int = 5, num: int = 80, den: int = 10
             fresh = joined.join(own.select("node"), "node", "left_anti").select("node", "component")
             comps = stash(moved.union(fresh), "comps")
         before = known
-        known = known.drop("c").join(comps.withColumnRenamed("node", "id"), "id", "left").select("key", "id", F.coalesce("component", "id").alias("c"))
-        mixed = known.groupBy("key").agg(F.min("c").alias("c1"), F.max("c").alias("c2")).where("c1 < c2").select("key")
-        known = stash(known.join(mixed, "key"), "mixed")
+        known = _open(known.drop("c").join(comps.withColumnRenamed("node", "id"), "id", "left").withColumn("c", F.coalesce("component", "id")), num, den)
         discard(before)
-        left = known.groupBy("key", "c").agg(F.count(F.lit(1)).alias("n")).groupBy("key").agg(F.sum("n").alias("s"), F.sum(F.col("n") * F.col("n")).alias("q"))
-        open_pairs = left.agg(F.coalesce(F.sum((F.col("s") * F.col("s") - F.col("q")) / 2), F.lit(0))).first()[0]
-        if open_pairs <= n_reps:
+        open_pairs = _open_pairs(known)
+        if open_pairs > n_reps and turn == 0:
+            # Shingles that no other member has bound every overlap.
+            own = _pick(sets, known.select("id").distinct(), n_reps <= FEW).mapInArrow(_tokens, "id long, token long")
+            lone = own.groupBy("token").agg(F.count(F.lit(1)).alias("k"), F.min("id").alias("id")).where("k = 1").groupBy("id").agg(F.count(F.lit(1)).alias("lone"))
+            before = known
+            known = _open(known.join(lone, "id", "left").withColumn("o", F.col("n") - F.coalesce("lone", F.lit(0))), num, den)
+            discard(before)
+            open_pairs = _open_pairs(known)
+        if open_pairs <= n_reps // 4:
             break
     # What is left: members of one key in different components, not compared yet.
-    left, right = known.select("key", F.col("id").alias("a"), F.col("c").alias("ca")), known.select("key", F.col("id").alias("b"), F.col("c").alias("cb"))
-    rest = left.join(right, "key").where("a > b and ca <> cb").select("a", "b").distinct().join(tested, ["a", "b"], "left_anti")
+    left, right = (known.select("key", *[F.col(x).alias(f"{x}_{y}") for x in ("id", "c", "n", "o")]) for y in ("a", "b"))
+    able = F.least("o_a", "o_b") * (den + num) >= (F.col("n_a") + F.col("n_b")) * num
+    rest = left.join(right, (left["key"] == right["key"]) & (F.col("id_a") > F.col("id_b")) & (F.col("c_a") != F.col("c_b")) & able)
+    rest = rest.select(F.col("id_a").alias("a"), F.col("id_b").alias("b")).distinct().join(tested, ["a", "b"], "left_anti")
     more = _links(stash(rest, "rest"), reps, sets, num, den)
     final = comps if more.isEmpty() else stash(star_components(links.union(more)), "comps")
     labels = groups.join(final, groups["id"] == final["node"], "left").select("f1", "f2", "n_shingles", F.coalesce("component", "id").alias("component_id"))
