@@ -144,7 +144,7 @@ def _rating_graph(train: DataFrame) -> Graph:
     return Graph(train.select("src", "dst", F.col("rating").alias("weight")), True)
 
 
-_CF = FactorQuery(epochs=6, max_rounds=10, gamma=0.04)
+_CF = FactorQuery(epochs=8, max_rounds=12, gamma=0.04, lam=0.1)
 
 
 def _factors(spark: SparkSession, d: str):
