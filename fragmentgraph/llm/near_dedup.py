@@ -15,8 +15,9 @@ compared with one pivot and the confirmed links contracted to components; then
 only members of *different* components that share a key are of interest, and
 another pivot follows, until few such pairs are open.  Where many stay open,
 shingles that only one member has are counted: they bound each overlap from
-above, settle the members that can reach nobody, and name better pivots.  The
-rest is compared pair by pair.  So a huge group of near copies costs a few comparisons per member,
+above, settle the members that can reach nobody, and name better pivots.  For
+the rest, bit masks against a shared reference bound the overlap of each pair
+closely; the pairs that pass are confirmed one by one.  So a huge group of near copies costs a few comparisons per member,
 and no link between different components is lost.
 
 Defined results: a null, empty or word-less text has an empty set, links with
@@ -42,7 +43,7 @@ assert LIMIT // CHUNKS == 1
 _rng = np.random.Generator(np.random.PCG64(20240801))
 _XOR = _rng.integers(0, 1 << 32, SYMBOLS, dtype=np.uint32)
 _MUL = _rng.integers(0, 1 << 32, SYMBOLS, dtype=np.uint32) | np.uint32(1)
-MAX_TURNS, PIVOTS, TRIED = 5, 3, 2
+MAX_TURNS, PIVOTS, TRIED = 3, 3, 2
 #: Ids or pairs (16 bytes each) that may be broadcast after counting them.
 FEW = 1_000_000
 _PIVOT = np.random.Generator(np.random.PCG64(7)).integers(0, 1 << 62, PIVOTS)
@@ -212,6 +213,39 @@ def _open(known: DataFrame, num: int, den: int) -> DataFrame:
     return stash(known.join(best, "key").where(able).select("key", "id", "c", "n", "o"), "open")
 
 
+def _masks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(id, ref, mask, outside): which shingles of the reference a member has, as bits, and how many others."""
+    for b in batches:
+        mask, outside = [], []
+        for x, y in zip(b.column(2), b.column(3), strict=True):
+            x, y = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
+            at = np.minimum(np.searchsorted(x, y), len(x) - 1)
+            has = np.zeros(-(-len(y) // 64) * 64, np.uint8)
+            has[: len(y)] = x[at] == y
+            mask.append(np.packbits(has, bitorder="little").view("<i8"))
+            outside.append(len(x) - int(has.sum()))
+        yield pa.record_batch([b.column(0), b.column(1), pa.array(mask, pa.list_(pa.int64())), pa.array(outside, pa.int64())], names=["id", "ref", "mask", "outside"])
+
+
+def _against_reference(known: DataFrame, sets: DataFrame) -> DataFrame:
+    """``known`` with ``ref, mask, beyond``, stashed.
+
+    A member's reference is the most central member it shares a key with.  Two
+    members with one reference share the common bits of their masks and, of
+    their other shingles, at most the smaller number ``beyond`` (those that
+    some other member has): a close upper bound of their overlap.
+    """
+    best = known.groupBy("key").agg(F.min(F.struct((F.col("n") - F.col("o")).alias("u"), "id")).alias("best"))
+    ref = known.select("key", "id", "n", "o").join(best, "key").groupBy("id", "n", "o").agg(F.min("best").alias("best"))
+    ref = stash(ref.select("id", F.col("best.id").alias("ref"), (F.col("n") - F.col("o")).alias("lone")), "refs")
+    few = ref.count() <= FEW
+    own = _pick(sets, ref.select("id"), few)
+    pair = ref.select("id", "ref").join(own, "id").join(_pick(sets, ref.select(F.col("ref").alias("id")).distinct(), few).toDF("ref", "items_ref"), "ref")
+    bits = pair.select("id", "ref", "items", "items_ref").mapInArrow(_masks, "id long, ref long, mask array<long>, outside long")
+    bits = bits.join(ref.select("id", "lone"), "id").select("id", "ref", "mask", F.greatest(F.col("outside") - F.col("lone"), F.lit(0)).alias("beyond"))
+    return stash(known.join(stash(bits, "masks"), "id"), "masked")
+
+
 def _open_pairs(known: DataFrame) -> int:
     left = known.groupBy("key", "c").agg(F.count(F.lit(1)).alias("k")).groupBy("key").agg(F.sum("k").alias("s"), F.sum(F.col("k") * F.col("k")).alias("q"))
     return left.agg(F.coalesce(F.sum((F.col("s") * F.col("s") - F.col("q")) / 2), F.lit(0))).first()[0]
@@ -288,8 +322,11 @@ def near_duplicates(docs: DataFrame, size: int = 5, num: int = 80, den: int = 10
         if open_pairs <= n_reps // 4:
             break
     # What is left: members of one key in different components, not compared yet.
-    left, right = (known.select("key", *[F.col(x).alias(f"{x}_{y}") for x in ("id", "c", "n", "o")]) for y in ("a", "b"))
+    known = _against_reference(known, sets)
+    left, right = (known.select("key", *[F.col(x).alias(f"{x}_{y}") for x in ("id", "c", "n", "o", "ref", "mask", "beyond")]) for y in ("a", "b"))
     able = F.least("o_a", "o_b") * (den + num) >= (F.col("n_a") + F.col("n_b")) * num
+    inside = F.aggregate(F.zip_with("mask_a", "mask_b", lambda x, y: F.bit_count(x.bitwiseAND(y))), F.lit(0), lambda z, x: z + x)
+    able = able & ((F.col("ref_a") != F.col("ref_b")) | ((inside + F.least("beyond_a", "beyond_b")) * (den + num) >= (F.col("n_a") + F.col("n_b")) * num))
     rest = left.join(right, (left["key"] == right["key"]) & (F.col("id_a") > F.col("id_b")) & (F.col("c_a") != F.col("c_b")) & able)
     rest = rest.select(F.col("id_a").alias("a"), F.col("id_b").alias("b")).distinct().join(tested, ["a", "b"], "left_anti")
     more = _links(stash(rest, "rest"), reps, sets, num, den)

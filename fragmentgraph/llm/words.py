@@ -86,7 +86,7 @@ class Words:
         return mix(out)
 
 
-def word_blocks(column: pa.Array, table: np.ndarray, target: int = 4 << 20) -> Iterator[Words]:
+def word_blocks(column: pa.Array, table: np.ndarray, target: int = 2 << 20) -> Iterator[Words]:
     """Words of a text column in blocks of whole rows of about ``target`` bytes.
 
     A null counts as an empty text.
