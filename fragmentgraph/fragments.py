@@ -96,6 +96,21 @@ class Fragment:
         return np.searchsorted(self.nodes, ids)
 
 
+def index(fg: FragmentedGraph, kind: str = "label") -> DataFrame:
+    """A local index of each fragment: ``(fid, label, n)`` candidates, or ``(fid, node, sources)`` reverse adjacency."""
+    if kind == "label":
+        names = fg.packed.sparkSession.createDataFrame(list(fg.labels.items()) or [("", -1)], "label string, code int")
+
+        def count(batches):
+            for b in batches:
+                for i in range(len(b)):
+                    code, n = np.unique(np.frombuffer(b.column(1)[i].as_buffer(), np.int32), return_counts=True)
+                    yield pa.record_batch([pa.array(np.full(len(code), b.column(0)[i].as_py(), np.int32)), pa.array(code), pa.array(n)], names=["fid", "code", "n"])
+
+        return fg.packed.select("fid", "label").mapInArrow(count, "fid int, code int, n long").join(F.broadcast(names), "code").select("fid", "label", "n")
+    return fg.local.where("not is_copy").groupBy("fid", F.col("dst").alias("node")).agg(F.count(F.lit(1)).alias("sources"))
+
+
 def borders(fg: FragmentedGraph) -> DataFrame:
     """``node, fid, role``: owned nodes that a cut edge enters, and copies that a cut edge reaches."""
     e = fg.local.where("is_copy")

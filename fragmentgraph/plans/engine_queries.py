@@ -582,3 +582,24 @@ def source_graph_datasource(spark: SparkSession, d: str) -> DataFrame:
     from ..sources.datasource import read_store
 
     return read_store(spark, fragments.save(_sp(spark, d), new_path(spark, "store")))
+
+
+REG.add("index_labels", lambda s, d: fragments.index(_fg(graphs.kb(s, d), partition.by_modulo, 1)).select("label", "n"), f"SELECT label, count(*) AS n FROM ({S.KB_NODES}) GROUP BY label")
+REG.add("index_reverse", lambda s, d: fragments.index(_sp(s, d), "reverse"), f"{_OWN} SELECT fs AS fid, dst AS node, count(*) AS sources FROM f GROUP BY ALL")
+
+
+@REG("choose_partitioner")
+def choose_partitioner(spark: SparkSession, d: str) -> DataFrame:
+    from . import optimizer
+
+    rows = [(n, optimizer.choose_partitioner(_BUILD[n](spark, d)).__name__) for n in ("road", "trade", "sparse")]
+    return spark.createDataFrame(rows, "graph string, partitioner string")
+
+
+@REG("query_load_reuse")
+def query_load_reuse(spark: SparkSession, d: str) -> DataFrame:
+    """Seconds of a small query load with one fragmented graph, and with one per query."""
+    g = graphs.kb(spark, d)
+    starts, asked = workloads.sources(g, 2), [workloads.RING]
+    rows = [(kind, measures.timed(lambda r=r: workloads.query_load(g, 4, starts, asked, r), 1)) for kind, r in (("reuse", False), ("reload", True))]
+    return spark.createDataFrame(rows, "mode string, seconds double")
