@@ -16,7 +16,10 @@ from ..sources.tables import table
 from ..storage import new_path
 
 REG = Registry()
-n_rows = F.count(F.lit(1)).alias("n")
+
+
+def n_rows():
+    return F.count(F.lit(1)).alias("n")
 
 
 def t(name: str):
@@ -85,9 +88,9 @@ def _own(s: SparkSession, d: str) -> DataFrame:
     return graphs.sparse(s, d).vertices().select(F.col("id").alias("src"), (F.col("id") % (1 << 40) % 8).cast("int").alias("fid"))
 
 
-q("join_equi_hash", lambda s, d: _edges(s, d).join(_own(s, d).hint("shuffle_hash"), "src").groupBy("fid").agg(n_rows), f"SELECT fid, count(*) AS n FROM {E} JOIN ({_OWN_SQL}) o ON o.node = e.src GROUP BY fid")
-q("join_sort_merge", lambda s, d: _edges(s, d).select("src", F.col("dst").alias("mid")).hint("merge").join(_edges(s, d).select(F.col("src").alias("other"), F.col("dst").alias("mid")), "mid").where("src < other").groupBy("mid").agg(n_rows), f"SELECT a.dst AS mid, count(*) AS n FROM ({S.SPARSE}) a JOIN ({S.SPARSE}) b ON a.dst = b.dst AND a.src < b.src GROUP BY a.dst")
-q("join_broadcast", lambda s, d: table(s, d, "customer").join(F.broadcast(table(s, d, "nation")), F.col("c_nationkey") == F.col("n_nationkey")).groupBy("n_name").agg(n_rows), "SELECT n_name, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY n_name")
+q("join_equi_hash", lambda s, d: _edges(s, d).join(_own(s, d).hint("shuffle_hash"), "src").groupBy("fid").agg(n_rows()), f"SELECT fid, count(*) AS n FROM {E} JOIN ({_OWN_SQL}) o ON o.node = e.src GROUP BY fid")
+q("join_sort_merge", lambda s, d: _edges(s, d).select("src", F.col("dst").alias("mid")).hint("merge").join(_edges(s, d).select(F.col("src").alias("other"), F.col("dst").alias("mid")), "mid").where("src < other").groupBy("mid").agg(n_rows()), f"SELECT a.dst AS mid, count(*) AS n FROM ({S.SPARSE}) a JOIN ({S.SPARSE}) b ON a.dst = b.dst AND a.src < b.src GROUP BY a.dst")
+q("join_broadcast", lambda s, d: table(s, d, "customer").join(F.broadcast(table(s, d, "nation")), F.col("c_nationkey") == F.col("n_nationkey")).groupBy("n_name").agg(n_rows()), "SELECT n_name, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY n_name")
 q("join_left_outer", lambda s, d: table(s, d, "customer").join(table(s, d, "orders"), F.col("c_custkey") == F.col("o_custkey"), "left").groupBy("c_custkey").agg(F.count("o_orderkey").alias("n")), "SELECT c_custkey, count(o_orderkey) AS n FROM customer LEFT JOIN orders ON c_custkey = o_custkey GROUP BY c_custkey")
 
 
@@ -112,7 +115,7 @@ def _range_join(s: SparkSession, d: str) -> DataFrame:
     e = table(s, d, "events").where("event_type = 'purchase'").select("event_id", F.round(F.col("value") * 100).cast("long").alias("v"))
     a = e.select(F.col("event_id").alias("a"), F.col("v").alias("va"), F.explode(F.array(F.floor(F.col("v") / 5) - 1, F.floor(F.col("v") / 5), F.floor(F.col("v") / 5) + 1)).alias("k"))
     b = e.select(F.col("event_id").alias("b"), F.col("v").alias("vb"), F.floor(F.col("v") / 5).alias("k"))
-    return a.join(b, "k").where("a < b and abs(va - vb) <= 5").groupBy("a").agg(n_rows)
+    return a.join(b, "k").where("a < b and abs(va - vb) <= 5").groupBy("a").agg(n_rows())
 
 
 q("join_theta_range", _range_join, "WITH e AS (SELECT event_id, round(value * 100)::BIGINT AS v FROM events WHERE event_type = 'purchase') SELECT x.event_id AS a, count(*) AS n FROM e x JOIN e y ON x.event_id < y.event_id AND abs(x.v - y.v) <= 5 GROUP BY 1")
@@ -142,7 +145,7 @@ q("join_nested_loop", lambda s, d: table(s, d, "region").select(F.col("r_regionk
 
 def _null_safe(s: SparkSession, d: str) -> DataFrame:
     x = table(s, d, "part").select("p_partkey", F.when(F.col("p_size") > 5, F.col("p_brand")).alias("b"))
-    y = x.groupBy(F.col("b").alias("b2")).agg(n_rows)
+    y = x.groupBy(F.col("b").alias("b2")).agg(n_rows())
     return x.join(F.broadcast(y), F.col("b").eqNullSafe(F.col("b2"))).select("p_partkey", "n")
 
 
@@ -158,22 +161,22 @@ def _salted(s: SparkSession, d: str) -> DataFrame:
     left = e.join(heavy, "src", "left").select("src", "dst", salt.alias("salt"))
     copies = F.explode(F.when(F.col("hot"), F.sequence(F.lit(0), F.lit(7))).otherwise(F.array(F.lit(0)))).alias("salt")
     right = deg.join(heavy, "src", "left").select("src", "deg", copies)
-    return left.join(right, ["src", "salt"]).groupBy("src").agg(F.max("deg").alias("deg"), n_rows)
+    return left.join(right, ["src", "salt"]).groupBy("src").agg(F.max("deg").alias("deg"), n_rows())
 
 
 q("join_skew_salted", _salted, f"SELECT src, count(*) AS deg, count(*) AS n FROM ({S.TRADE}) GROUP BY src")
-q("join_bloom_prefilter", lambda s, d: table(s, d, "lineitem").join(table(s, d, "orders").where("o_orderpriority = '1-URGENT' and o_totalprice > 300000").select("o_orderkey"), F.col("l_orderkey") == F.col("o_orderkey")).agg(n_rows), "SELECT count(*) AS n FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE o_orderpriority = '1-URGENT' AND o_totalprice > 300000")
+q("join_bloom_prefilter", lambda s, d: table(s, d, "lineitem").join(table(s, d, "orders").where("o_orderpriority = '1-URGENT' and o_totalprice > 300000").select("o_orderkey"), F.col("l_orderkey") == F.col("o_orderkey")).agg(n_rows()), "SELECT count(*) AS n FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE o_orderpriority = '1-URGENT' AND o_totalprice > 300000")
 
 # Aggregations.
-q("agg_out_degree", lambda s, d: _edges(s, d).groupBy("src").agg(n_rows), f"SELECT src, count(*) AS n FROM {E} GROUP BY src")
-q("agg_in_degree", lambda s, d: _edges(s, d).groupBy("dst").agg(n_rows), f"SELECT dst, count(*) AS n FROM {E} GROUP BY dst")
-q("agg_degree_histogram", lambda s, d: _edges(s, d).groupBy("src").agg(F.count(F.lit(1)).alias("deg")).groupBy("deg").agg(n_rows), f"SELECT deg, count(*) AS n FROM (SELECT src, count(*) AS deg FROM {E} GROUP BY src) GROUP BY deg")
-q("agg_label_counts", lambda s, d: graphs.kb(s, d).nodes.groupBy("label").agg(n_rows), f"SELECT label, count(*) AS n FROM ({S.KB_NODES}) GROUP BY label")
+q("agg_out_degree", lambda s, d: _edges(s, d).groupBy("src").agg(n_rows()), f"SELECT src, count(*) AS n FROM {E} GROUP BY src")
+q("agg_in_degree", lambda s, d: _edges(s, d).groupBy("dst").agg(n_rows()), f"SELECT dst, count(*) AS n FROM {E} GROUP BY dst")
+q("agg_degree_histogram", lambda s, d: _edges(s, d).groupBy("src").agg(F.count(F.lit(1)).alias("deg")).groupBy("deg").agg(n_rows()), f"SELECT deg, count(*) AS n FROM (SELECT src, count(*) AS deg FROM {E} GROUP BY src) GROUP BY deg")
+q("agg_label_counts", lambda s, d: graphs.kb(s, d).nodes.groupBy("label").agg(n_rows()), f"SELECT label, count(*) AS n FROM ({S.KB_NODES}) GROUP BY label")
 q("agg_distinct_neighbours", lambda s, d: table(s, d, "lineitem").groupBy("l_suppkey").agg(F.countDistinct("l_partkey").alias("n")), "SELECT l_suppkey, count(DISTINCT l_partkey) AS n FROM lineitem GROUP BY l_suppkey")
 REG.add("agg_approx_neighbours", lambda s, d: table(s, d, "lineitem").groupBy("l_suppkey").agg(F.approx_count_distinct("l_partkey").alias("n")))
-q("agg_rollup_geo", lambda s, d: table(s, d, "customer").join(F.broadcast(table(s, d, "nation")), F.col("c_nationkey") == F.col("n_nationkey")).rollup("n_regionkey", "n_name", "c_mktsegment").agg(n_rows), "SELECT n_regionkey, n_name, c_mktsegment, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY ROLLUP (n_regionkey, n_name, c_mktsegment)")
-q("agg_cube_status_priority", lambda s, d: table(s, d, "orders").cube("o_orderstatus", "o_orderpriority").agg(n_rows), "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY CUBE (o_orderstatus, o_orderpriority)")
-q("agg_grouping_sets", lambda s, d: table(s, d, "part").groupingSets([["p_brand"], ["p_size"], []], "p_brand", "p_size").agg(n_rows), "SELECT p_brand, p_size, count(*) AS n FROM part GROUP BY GROUPING SETS ((p_brand), (p_size), ())")
+q("agg_rollup_geo", lambda s, d: table(s, d, "customer").join(F.broadcast(table(s, d, "nation")), F.col("c_nationkey") == F.col("n_nationkey")).rollup("n_regionkey", "n_name", "c_mktsegment").agg(n_rows()), "SELECT n_regionkey, n_name, c_mktsegment, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY ROLLUP (n_regionkey, n_name, c_mktsegment)")
+q("agg_cube_status_priority", lambda s, d: table(s, d, "orders").cube("o_orderstatus", "o_orderpriority").agg(n_rows()), "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY CUBE (o_orderstatus, o_orderpriority)")
+q("agg_grouping_sets", lambda s, d: table(s, d, "part").groupingSets([["p_brand"], ["p_size"], []], "p_brand", "p_size").agg(n_rows()), "SELECT p_brand, p_size, count(*) AS n FROM part GROUP BY GROUPING SETS ((p_brand), (p_size), ())")
 _TYPES = ("click", "error", "purchase", "signup", "view")
 q("agg_pivot_event_type", lambda s, d: table(s, d, "events").groupBy("user_id").pivot("event_type", list(_TYPES)).agg(F.count(F.lit(1))).na.fill(0), "SELECT user_id, " + ", ".join(f"count(*) FILTER (WHERE event_type = '{x}') AS {x}" for x in _TYPES) + " FROM events GROUP BY user_id")
 q("agg_filter_clause", lambda s, d: table(s, d, "orders").groupBy("o_orderpriority").agg(F.count_if(F.col("o_orderstatus") == "F").alias("f"), F.count_if(F.col("o_orderstatus") == "O").alias("o")), "SELECT o_orderpriority, count(*) FILTER (WHERE o_orderstatus = 'F') AS f, count(*) FILTER (WHERE o_orderstatus = 'O') AS o FROM orders GROUP BY 1")
@@ -183,7 +186,7 @@ q("agg_max_by_timestamp", lambda s, d: table(s, d, "events").groupBy("user_id").
 q("agg_bool_and", lambda s, d: table(s, d, "orders").groupBy("o_custkey").agg(F.bool_and(F.col("o_orderstatus") != "P").alias("ok")), "SELECT o_custkey, bool_and(o_orderstatus <> 'P') AS ok FROM orders GROUP BY 1")
 q("agg_min_max", lambda s, d: graphs.trade(s, d).edges.groupBy("dst").agg(F.min("weight").alias("lo"), F.max("weight").alias("hi")), f"SELECT dst, min(weight) AS lo, max(weight) AS hi FROM ({S.TRADE}) GROUP BY dst")
 q("agg_stats", lambda s, d: graphs.trade(s, d).edges.groupBy((F.col("src") % 10).alias("k")).agg(F.round(F.avg("weight"), 6).alias("mean"), F.round(F.stddev_pop("weight"), 6).alias("sd")), f"SELECT src % 10 AS k, round(avg(weight), 6) AS mean, round(stddev_pop(weight), 6) AS sd FROM ({S.TRADE}) GROUP BY 1")
-q("agg_having", lambda s, d: _edges(s, d).groupBy("dst").agg(n_rows).where("n >= 3"), f"SELECT dst, count(*) AS n FROM {E} GROUP BY dst HAVING count(*) >= 3")
+q("agg_having", lambda s, d: _edges(s, d).groupBy("dst").agg(n_rows()).where("n >= 3"), f"SELECT dst, count(*) AS n FROM {E} GROUP BY dst HAVING count(*) >= 3")
 q("agg_bitmap_or", lambda s, d: table(s, d, "lineitem").groupBy("l_orderkey").agg(F.bit_or(F.expr("shiftleft(1L, l_linenumber)")).alias("mask")), "SELECT l_orderkey, bit_or(1::BIGINT << l_linenumber) AS mask FROM lineitem GROUP BY 1")
 REG.add("agg_histogram_sketch", lambda s, d: graphs.trade(s, d).edges.agg(F.histogram_numeric("weight", F.lit(8)).alias("h")).select(F.explode("h").alias("b")).select("b.x", "b.y"))
 
@@ -207,7 +210,7 @@ def _triangles(s: SparkSession, d: str) -> DataFrame:
     first = (F.col("da") < F.col("db")) | ((F.col("da") == F.col("db")) & (F.col("a") < F.col("b")))
     o = o.select(F.when(first, F.col("a")).otherwise(F.col("b")).alias("x"), F.when(first, F.col("b")).otherwise(F.col("a")).alias("y")).distinct()
     w = o.toDF("x", "y").join(o.toDF("x", "z"), "x").where("y <> z")
-    return w.join(o.toDF("y", "z"), ["y", "z"]).agg(n_rows)
+    return w.join(o.toDF("y", "z"), ["y", "z"]).agg(n_rows())
 
 
 def _co(s: SparkSession, d: str) -> DataFrame:
@@ -218,7 +221,7 @@ def _co(s: SparkSession, d: str) -> DataFrame:
 _CO = f"SELECT DISTINCT x.src AS a, y.src AS b FROM ({S.SPARSE}) x JOIN ({S.SPARSE}) y ON x.dst = y.dst AND x.src < y.src"
 q("triangle_count", _triangles, f"WITH c AS ({_CO}) SELECT count(*) AS n FROM c p JOIN c r ON p.b = r.a JOIN c s ON s.a = p.a AND s.b = r.b")
 q("two_path_motif", lambda s, d: _edges(s, d).groupBy("dst").agg(F.count(F.lit(1)).alias("k")).agg(F.sum(F.expr("k * (k - 1) div 2")).alias("n")), f"SELECT sum(k * (k - 1) // 2)::BIGINT AS n FROM (SELECT dst, count(*) AS k FROM {E} GROUP BY dst)")
-q("common_neighbours", lambda s, d: _edges(s, d).select(F.col("src").alias("a"), "dst").join(_edges(s, d).select(F.col("src").alias("b"), "dst"), "dst").where("a < b").groupBy("a", "b").agg(n_rows), f"SELECT x.src AS a, y.src AS b, count(*) AS n FROM ({S.SPARSE}) x JOIN ({S.SPARSE}) y ON x.dst = y.dst AND x.src < y.src GROUP BY ALL")
+q("common_neighbours", lambda s, d: _edges(s, d).select(F.col("src").alias("a"), "dst").join(_edges(s, d).select(F.col("src").alias("b"), "dst"), "dst").where("a < b").groupBy("a", "b").agg(n_rows()), f"SELECT x.src AS a, y.src AS b, count(*) AS n FROM ({S.SPARSE}) x JOIN ({S.SPARSE}) y ON x.dst = y.dst AND x.src < y.src GROUP BY ALL")
 
 
 def _jaccard(s: SparkSession, d: str) -> DataFrame:
@@ -234,42 +237,50 @@ q("degree_one_prune", lambda s, d: (e := graphs.sparse(s, d).arcs().distinct()).
 
 def _label_matrix(s: SparkSession, d: str) -> DataFrame:
     g = graphs.kb(s, d)
-    return g.edges.join(g.nodes.toDF("src", "a"), "src").join(g.nodes.toDF("dst", "b"), "dst").groupBy("a", "b").agg(n_rows)
+    return g.edges.join(g.nodes.toDF("src", "a"), "src").join(g.nodes.toDF("dst", "b"), "dst").groupBy("a", "b").agg(n_rows())
 
 
 q("label_adjacency_matrix", _label_matrix, f"WITH v AS ({S.KB_NODES}) SELECT x.label AS a, y.label AS b, count(*) AS n FROM ({S.KB}) e JOIN v x ON x.id = e.src JOIN v y ON y.id = e.dst GROUP BY ALL")
 
 # Windows.
-_U = Window.partitionBy("user_id").orderBy("ts", "event_id")
+
+
+def _U():
+    return Window.partitionBy("user_id").orderBy("ts", "event_id")
 
 
 def _win(col, name: str = "x"):
-    return lambda s, d: table(s, d, "events").select("event_id", col.alias(name))
+    return lambda s, d: table(s, d, "events").select("event_id", col().alias(name))
 
 
 def _wsql(expr: str, frame: str = "") -> str:
     return f"SELECT event_id, {expr} OVER (PARTITION BY user_id ORDER BY ts, event_id{frame}) AS x FROM events"
 
 
-q("win_row_number", _win(F.row_number().over(_U)), _wsql("row_number()"))
+q("win_row_number", _win(lambda: F.row_number().over(_U())), _wsql("row_number()"))
 q("win_rank", lambda s, d: table(s, d, "orders").select("o_orderkey", F.rank().over(Window.partitionBy("o_custkey").orderBy("o_orderpriority")).alias("x")), "SELECT o_orderkey, rank() OVER (PARTITION BY o_custkey ORDER BY o_orderpriority) AS x FROM orders")
 q("win_dense_rank", lambda s, d: table(s, d, "orders").select("o_orderkey", F.dense_rank().over(Window.partitionBy("o_custkey").orderBy("o_orderpriority")).alias("x")), "SELECT o_orderkey, dense_rank() OVER (PARTITION BY o_custkey ORDER BY o_orderpriority) AS x FROM orders")
-q("win_percent_rank", _win(F.round(F.percent_rank().over(_U), 6)), "SELECT event_id, round(percent_rank() OVER (PARTITION BY user_id ORDER BY ts, event_id), 6) AS x FROM events")
-q("win_ntile", _win(F.ntile(4).over(_U)), _wsql("ntile(4)"))
-_SECX = F.unix_timestamp(F.col("ts").cast("timestamp"))
-q("win_lag_gap", _win(_SECX - F.lag(_SECX).over(_U)), "SELECT event_id, floor(epoch(ts))::BIGINT - lag(floor(epoch(ts))::BIGINT) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS x FROM events")
-q("win_lead_edge", lambda s, d: table(s, d, "events").select("event_id", F.lead("event_id").over(_U).alias("x")).where("x is not null"), f"SELECT * FROM ({_wsql('lead(event_id)')}) WHERE x IS NOT NULL")
-q("win_first_last", lambda s, d: table(s, d, "events").select("event_id", F.first("event_id").over(_U.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("a"), F.last("event_id").over(_U.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("b")), "SELECT event_id, first_value(event_id) OVER w AS a, last_value(event_id) OVER w AS b FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
-q("win_nth_value", _win(F.nth_value("event_id", 2).over(_U.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))), _wsql("nth_value(event_id, 2)", " ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING"))
-q("win_rows_frame", _win(F.sum("event_id").over(_U.rowsBetween(-2, 0))), "SELECT event_id, sum(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW)::BIGINT AS x FROM events")
-q("win_range_frame", _win(F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy(_SECX).rangeBetween(-3600, 3600))), "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY floor(epoch(ts))::BIGINT RANGE BETWEEN 3600 PRECEDING AND 3600 FOLLOWING) AS x FROM events")
-q("win_cumulative", _win(F.sum("event_id").over(_U.rowsBetween(Window.unboundedPreceding, 0))), "SELECT event_id, sum(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING)::BIGINT AS x FROM events")
+q("win_percent_rank", _win(lambda: F.round(F.percent_rank().over(_U()), 6)), "SELECT event_id, round(percent_rank() OVER (PARTITION BY user_id ORDER BY ts, event_id), 6) AS x FROM events")
+q("win_ntile", _win(lambda: F.ntile(4).over(_U())), _wsql("ntile(4)"))
+
+
+def _SECX():
+    return F.unix_timestamp(F.col("ts").cast("timestamp"))
+
+
+q("win_lag_gap", _win(lambda: _SECX() - F.lag(_SECX()).over(_U())), "SELECT event_id, floor(epoch(ts))::BIGINT - lag(floor(epoch(ts))::BIGINT) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS x FROM events")
+q("win_lead_edge", lambda s, d: table(s, d, "events").select("event_id", F.lead("event_id").over(_U()).alias("x")).where("x is not null"), f"SELECT * FROM ({_wsql('lead(event_id)')}) WHERE x IS NOT NULL")
+q("win_first_last", lambda s, d: table(s, d, "events").select("event_id", F.first("event_id").over(_U().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("a"), F.last("event_id").over(_U().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("b")), "SELECT event_id, first_value(event_id) OVER w AS a, last_value(event_id) OVER w AS b FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
+q("win_nth_value", _win(lambda: F.nth_value("event_id", 2).over(_U().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))), _wsql("nth_value(event_id, 2)", " ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING"))
+q("win_rows_frame", _win(lambda: F.sum("event_id").over(_U().rowsBetween(-2, 0))), "SELECT event_id, sum(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW)::BIGINT AS x FROM events")
+q("win_range_frame", _win(lambda: F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy(_SECX()).rangeBetween(-3600, 3600))), "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY floor(epoch(ts))::BIGINT RANGE BETWEEN 3600 PRECEDING AND 3600 FOLLOWING) AS x FROM events")
+q("win_cumulative", _win(lambda: F.sum("event_id").over(_U().rowsBetween(Window.unboundedPreceding, 0))), "SELECT event_id, sum(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING)::BIGINT AS x FROM events")
 
 
 def _sessions(s: SparkSession, d: str) -> DataFrame:
-    e = table(s, d, "events").select("event_id", "user_id", "ts", _SECX.alias("sec"))
-    e = e.withColumn("new", F.coalesce((F.col("sec") - F.lag("sec").over(_U) > 6 * 3600).cast("int"), F.lit(0)))
-    return e.select("event_id", F.sum("new").over(_U.rowsBetween(Window.unboundedPreceding, 0)).alias("session"))
+    e = table(s, d, "events").select("event_id", "user_id", "ts", _SECX().alias("sec"))
+    e = e.withColumn("new", F.coalesce((F.col("sec") - F.lag("sec").over(_U()) > 6 * 3600).cast("int"), F.lit(0)))
+    return e.select("event_id", F.sum("new").over(_U().rowsBetween(Window.unboundedPreceding, 0)).alias("session"))
 
 
 q("win_sessionize", _sessions, f"SELECT event_id, sum(new) OVER (PARTITION BY user_id ORDER BY sec, event_id ROWS UNBOUNDED PRECEDING)::BIGINT AS session FROM (SELECT *, coalesce((sec - lag(sec) OVER (PARTITION BY user_id ORDER BY sec, event_id) > 21600)::INTEGER, 0) AS new FROM ({_ES}))")
@@ -277,7 +288,7 @@ q("win_topk_per_group", lambda s, d: graphs.trade(s, d).edges.withColumn("r", F.
 
 # Sorting and limits.
 q("sort_multi_nulls", lambda s, d: table(s, d, "part").select("p_partkey", F.when(F.col("p_size") > 3, F.col("p_size")).alias("z")).orderBy(F.col("z").asc_nulls_last(), "p_partkey").limit(50), "SELECT p_partkey, CASE WHEN p_size > 3 THEN p_size END AS z FROM part ORDER BY z ASC NULLS LAST, p_partkey LIMIT 50")
-q("limit_top_degree", lambda s, d: _edges(s, d).groupBy("dst").agg(n_rows).orderBy(F.col("n").desc(), "dst").limit(10), f"SELECT dst, count(*) AS n FROM {E} GROUP BY dst ORDER BY n DESC, dst LIMIT 10")
+q("limit_top_degree", lambda s, d: _edges(s, d).groupBy("dst").agg(n_rows()).orderBy(F.col("n").desc(), "dst").limit(10), f"SELECT dst, count(*) AS n FROM {E} GROUP BY dst ORDER BY n DESC, dst LIMIT 10")
 q("topk_closest", lambda s, d: graphs.trade(s, d).edges.orderBy("weight", "src", "dst").limit(20), f"SELECT * FROM ({S.TRADE}) ORDER BY weight, src, dst LIMIT 20")
 q("offset_page", lambda s, d: table(s, d, "customer").orderBy("c_custkey").offset(20).limit(10).select("c_custkey"), "SELECT c_custkey FROM customer ORDER BY c_custkey OFFSET 20 LIMIT 10")
 REG.add("sort_within_partitions", lambda s, d: graphs.trade(s, d).edges.repartition(8, "src").sortWithinPartitions("src", "dst"))
@@ -323,12 +334,12 @@ q("cte_recursive_bfs", _sql(_HOPS.replace("{n}", "{nation}"), "nation"), _HOPS.r
 q("str_url_parts", lambda s, d: table(s, d, "pages").select("page_id", F.regexp_extract("url", "^([a-z]+)://", 1).alias("scheme"), F.regexp_extract("url", "://([^/?#]*)", 1).alias("host")), "SELECT page_id, regexp_extract(url, '^([a-z]+)://', 1) AS scheme, regexp_extract(url, '://([^/?#]*)', 1) AS host FROM pages")
 q("str_split_lines", lambda s, d: table(s, d, "documents").select("doc_id", F.size(F.split("text", "\n")).alias("n")), "SELECT doc_id, len(string_split(text, chr(10)))::INTEGER AS n FROM documents")
 q("str_normalise", lambda s, d: table(s, d, "documents").select("doc_id", F.md5(F.trim(F.lower(F.regexp_replace("text", "[0-9]+", "#")))).alias("h")).where("doc_id % 7 = 0"), "SELECT doc_id, md5(trim(lower(regexp_replace(text, '[0-9]+', '#', 'g')), ' ')) AS h FROM documents WHERE doc_id % 7 = 0")
-q("str_regexp_hrefs", lambda s, d: graphs.page_links(s, d).groupBy("page_id").agg(n_rows), f"SELECT page_id, count(*) AS n FROM ({S.LINKS}) GROUP BY page_id")
-q("date_trunc_day", lambda s, d: table(s, d, "events").groupBy(F.to_date("ts").cast("string").alias("day")).agg(n_rows), "SELECT ts::DATE::VARCHAR AS day, count(*) AS n FROM events GROUP BY 1")
-q("date_diff_seconds", lambda s, d: table(s, d, "events").groupBy("user_id").agg((F.max(_SECX) - F.min(_SECX)).alias("span")), f"SELECT user_id, max(sec) - min(sec) AS span FROM ({_ES}) GROUP BY user_id")
-q("date_parts", lambda s, d: table(s, d, "orders").groupBy(F.year("o_orderdate").alias("y"), F.month("o_orderdate").alias("m")).agg(n_rows), "SELECT year(o_orderdate)::INTEGER AS y, month(o_orderdate)::INTEGER AS m, count(*) AS n FROM orders GROUP BY ALL")
+q("str_regexp_hrefs", lambda s, d: graphs.page_links(s, d).groupBy("page_id").agg(n_rows()), f"SELECT page_id, count(*) AS n FROM ({S.LINKS}) GROUP BY page_id")
+q("date_trunc_day", lambda s, d: table(s, d, "events").groupBy(F.to_date("ts").cast("string").alias("day")).agg(n_rows()), "SELECT ts::DATE::VARCHAR AS day, count(*) AS n FROM events GROUP BY 1")
+q("date_diff_seconds", lambda s, d: table(s, d, "events").groupBy("user_id").agg((F.max(_SECX()) - F.min(_SECX())).alias("span")), f"SELECT user_id, max(sec) - min(sec) AS span FROM ({_ES}) GROUP BY user_id")
+q("date_parts", lambda s, d: table(s, d, "orders").groupBy(F.year("o_orderdate").alias("y"), F.month("o_orderdate").alias("m")).agg(n_rows()), "SELECT year(o_orderdate)::INTEGER AS y, month(o_orderdate)::INTEGER AS m, count(*) AS n FROM orders GROUP BY ALL")
 q("interval_add", lambda s, d: table(s, d, "orders").select("o_orderkey", F.to_date(F.col("o_orderdate") + F.expr("interval 30 days")).cast("string").alias("due")), "SELECT o_orderkey, (o_orderdate + INTERVAL 30 DAY)::DATE::VARCHAR AS due FROM orders")
-q("math_round_mod", lambda s, d: table(s, d, "lineitem").select((F.round(F.col("l_extendedprice") * 100).cast("long") % 97).alias("r")).groupBy("r").agg(n_rows), "SELECT round(l_extendedprice * 100)::BIGINT % 97 AS r, count(*) AS n FROM lineitem GROUP BY 1")
+q("math_round_mod", lambda s, d: table(s, d, "lineitem").select((F.round(F.col("l_extendedprice") * 100).cast("long") % 97).alias("r")).groupBy("r").agg(n_rows()), "SELECT round(l_extendedprice * 100)::BIGINT % 97 AS r, count(*) AS n FROM lineitem GROUP BY 1")
 q("math_logs", lambda s, d: table(s, d, "orders").select("o_orderkey", F.round(F.log2("o_totalprice"), 6).alias("l")), "SELECT o_orderkey, round(log2(o_totalprice), 6) AS l FROM orders")
 q("math_bitwise", lambda s, d: table(s, d, "orders").select("o_orderkey", F.col("o_orderkey").bitwiseAND(255).alias("a"), F.col("o_orderkey").bitwiseXOR(F.col("o_custkey")).alias("x")), "SELECT o_orderkey, o_orderkey & 255 AS a, xor(o_orderkey, o_custkey) AS x FROM orders")
 
@@ -344,9 +355,14 @@ q("array_filter", lambda s, d: _adj(s, d).select("src", F.size(F.filter("a", lam
 q("array_aggregate_dot", lambda s, d: _adj(s, d).select("src", F.aggregate(F.zip_with("a", "a", lambda x, y: x * y), F.lit(0).cast("long"), lambda z, x: z + x).alias("dot")), f"SELECT src, list_sum(list_transform(a, lambda x: x * x))::BIGINT AS dot FROM ({_ADJ})")
 q("array_sort_distinct", lambda s, d: _adj(s, d).select("src", F.size(F.array_distinct("a")).alias("n")), f"SELECT src, len(list_distinct(a))::INTEGER AS n FROM ({_ADJ})")
 q("array_overlap", lambda s, d: _adj(s, d).select("src", F.arrays_overlap("a", F.array(*[F.lit(x).cast("long") for x in (1, 2, 3, 500, 501)])).alias("hit")), f"SELECT src, list_has_any(a, [1, 2, 3, 500, 501]) AS hit FROM ({_ADJ})")
-_PROPS = F.from_json("props", "map<string,string>")
-q("map_from_entries_props", lambda s, d: table(s, d, "events").select("event_id", _PROPS["k"].alias("k")), "SELECT event_id, json_extract_string(props, '$.k') AS k FROM events")
-q("map_keys_values", lambda s, d: table(s, d, "events").select(F.explode(F.map_keys(_PROPS)).alias("key")).groupBy("key").agg(n_rows), "SELECT key, count(*) AS n FROM (SELECT unnest(json_keys(props)) AS key FROM events) GROUP BY key")
+
+
+def _PROPS():
+    return F.from_json("props", "map<string,string>")
+
+
+q("map_from_entries_props", lambda s, d: table(s, d, "events").select("event_id", _PROPS()["k"].alias("k")), "SELECT event_id, json_extract_string(props, '$.k') AS k FROM events")
+q("map_keys_values", lambda s, d: table(s, d, "events").select(F.explode(F.map_keys(_PROPS())).alias("key")).groupBy("key").agg(n_rows()), "SELECT key, count(*) AS n FROM (SELECT unnest(json_keys(props)) AS key FROM events) GROUP BY key")
 q("json_props_get", lambda s, d: table(s, d, "events").select("event_id", F.get_json_object("props", "$.k").cast("long").alias("k")), "SELECT event_id, json_extract_string(props, '$.k')::BIGINT AS k FROM events")
 q("json_from_to", lambda s, d: table(s, d, "nation").select("n_nationkey", F.to_json(F.struct(F.col("n_name").alias("name"))).alias("j")), "SELECT n_nationkey, json_object('name', n_name)::VARCHAR AS j FROM nation")
 q("struct_nested_access", lambda s, d: table(s, d, "nation").select(F.struct(F.col("n_nationkey").alias("k"), F.struct("n_name").alias("in")).alias("s")).select("s.k", "s.in.n_name"), "SELECT n_nationkey AS k, n_name FROM nation")
