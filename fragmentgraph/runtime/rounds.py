@@ -12,11 +12,12 @@ from __future__ import annotations
 import json
 import pickle
 import time
+import uuid
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, Observation, functions as F
 
 from ..fragments import Fragment
 from ..model import FragmentedGraph
@@ -27,6 +28,10 @@ from .program import FragmentProgram
 _FRAGMENT = ("fid", "nodes", "owned", "border", "label", "indptr", "target", "weight")
 
 
+#: Bytes of mail up to which it is broadcast.
+BROADCAST_MAIL = 8 << 20
+
+
 def _result(value_type: str) -> str:
     return f"fid int, state binary, touched long, seconds double, out array<struct<q:int,node:bigint,value:{value_type}>>"
 
@@ -121,16 +126,19 @@ def run(
     metrics, logs = [], []
     states: list[DataFrame] = []
 
-    def record(log: DataFrame, k: int, began: float, mail_rows: int) -> int:
-        row = log.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.size("out")), F.lit(0)), F.coalesce(F.sum("touched"), F.lit(0)), F.coalesce(F.max("seconds"), F.lit(0.0)), F.coalesce(F.avg("seconds"), F.lit(0.0))).first()
-        metrics.append({"round": k, "active": row[0], "mail_rows": mail_rows, "out_rows": row[1], "touched": row[2], "slowest": row[3], "mean": row[4], "millis": int(1000 * (time.time() - began))})
-        return row[1]
+    def materialised(df: DataFrame, k: int, began: float, mail_rows: int) -> tuple[DataFrame, int]:
+        """Write a round; its counts come with the same job."""
+        seen = Observation(f"round-{uuid.uuid4().hex}")
+        counts = [F.count(F.lit(1)).alias("active"), F.sum(F.size("out")).alias("out"), F.sum("touched").alias("touched"), F.max("seconds").alias("slowest"), F.avg("seconds").alias("mean")]
+        log = stash(df.observe(seen, *counts), "round")
+        row = {name: value or 0 for name, value in seen.get.items()}
+        metrics.append({"round": k, "active": row["active"], "mail_rows": mail_rows, "out_rows": row["out"], "touched": row["touched"], "slowest": row["slowest"], "mean": row["mean"], "millis": int(1000 * (time.time() - began))})
+        return log, row["out"]
 
     k, began = 0, time.time()
     if start is None:
-        log = stash(home.mapInArrow(_step(program, query, "solve"), ddl), "round")
+        log, sent = materialised(home.mapInArrow(_step(program, query, "solve"), ddl), 0, began, 0)
         states.append(log.select(F.lit(0).alias("round"), "fid", "state"))
-        sent = record(log, 0, began, 0)
         logs.append(log)
         mail = None
     else:
@@ -146,9 +154,12 @@ def run(
         now = states[0]
         for s in states[1:]:
             now = now.union(s)
-        log = stash(home.join(boxes, "fid").join(_latest(now), "fid").select(*_FRAGMENT, "mail", "state").withColumn("n", F.size("mail")).mapInArrow(_step(program, query, mode), ddl), "round")
+        # Counted in the round before; a slot goes to each of its holders at most once, and holders are at most m.
+        if start is None and sent * fg.m * (24 if program.value_type == "long" else 256) <= BROADCAST_MAIL:
+            boxes = F.broadcast(boxes)
+        step = home.join(boxes, "fid").join(_latest(now), "fid").select(*_FRAGMENT, "mail", "state").mapInArrow(_step(program, query, mode), ddl)
+        log, sent = materialised(step, k, began, metrics[-1]["out_rows"] if metrics else 0)
         states.append(log.select(F.lit(k).alias("round"), "fid", "state"))
-        sent = record(log, k, began, metrics[-1]["out_rows"] if metrics else 0)
         logs.append(log)
         mail = None
         if len(states) > compact_every:
