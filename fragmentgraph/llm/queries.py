@@ -11,6 +11,7 @@ from .byte_shards import balanced_shards
 from .kneser_ney import judge_quality
 from .language_crf import identify
 from .near_dedup import near_duplicates
+from .oracles import OP3, OP6, OP8, OP10
 from .phrase_index import contamination
 from .token_files import token_report
 from .progressive_jpeg import media_report
@@ -96,4 +97,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op3_decontamination": OP3, "op6_byte_shards": OP6, "op8_near_dedup": OP8, "op10_substring_dedup": OP10}
