@@ -78,8 +78,12 @@ class Types:
         return np.add.reduceat(weights[self.ids], self.first[:-1], axis=0) * self.scale[:, None]
 
 
-def forward_backward(scores: np.ndarray, lengths: np.ndarray, transition: np.ndarray) -> np.ndarray:
-    """Label distributions of all words of sequences of the given lengths."""
+def forward_backward(scores: np.ndarray, lengths: np.ndarray, transition: np.ndarray, pairs_at: np.ndarray | None = None):
+    """Label distributions of all words of sequences of the given lengths.
+
+    With ``pairs_at`` (words that have one before them) also the expected
+    number of each transition into those words.
+    """
     k = scores.shape[1]
     psi = np.exp(scores - scores.max(1, keepdims=True)).astype(np.float64)
     step = np.exp(transition - transition.max()).astype(np.float64)
@@ -132,7 +136,11 @@ def forward_backward(scores: np.ndarray, lengths: np.ndarray, transition: np.nda
         x = (psi[where[:m] + t] * cur[:m]) @ step.T
         cur[:m] = x / x.sum(1, keepdims=True)
     out = alpha * beta
-    return out / out.sum(1, keepdims=True)
+    out /= out.sum(1, keepdims=True)
+    if pairs_at is None:
+        return out
+    pair = alpha[pairs_at - 1][:, :, None] * step[None] * (psi[pairs_at] * beta[pairs_at])[:, None, :]
+    return out, (pair / pair.sum((1, 2), keepdims=True)).sum(0)
 
 
 def fit(texts: pa.Array, labels: list[str], rounds: int = 25, seed: int = 5) -> tuple[list[str], np.ndarray, np.ndarray]:
@@ -172,16 +180,11 @@ def fit(texts: pa.Array, labels: list[str], rounds: int = 25, seed: int = 5) ->
     w = np.zeros((len(feature), k))
     for i in range(1, rounds + 1):
         scores = np.add.reduceat(w[compact], types.first[:-1], axis=0) * types.scale[:, None]
-        post = forward_backward(scores[token], lengths, transition)
+        post, expected = forward_backward(scores[token], lengths, transition, at)
         delta = -post
         delta[np.arange(len(token)), gold] += 1
         by_type = np.stack([np.bincount(token, delta[:, j], types.n) for j in range(k)], axis=1) * types.scale[:, None]
         grad = np.stack([np.bincount(compact, by_type[own, j], len(feature)) for j in range(k)], axis=1) - 0.5 * w
-        # Expected transitions, with neighbours' distributions taken as independent given the scores.
-        pair = post[at - 1].T @ post[at]
-        move = np.exp(transition - transition.max())
-        expected = pair * move
-        expected *= len(at) / expected.sum()
         grads = [grad, (seen - expected) * 0.1 - 0.5 * transition]
         for j, (x, g) in enumerate(zip((w, transition), grads, strict=True)):
             m[j] = 0.8 * m[j] + 0.2 * g

@@ -515,6 +515,14 @@ def test_forward_backward_is_exact(monkeypatch):
                 p[t, y[t]] += s
         assert np.allclose(p / p.sum(1, keepdims=True), got[o : o + n])
         o += n
+    # Expected transitions of one short sequence.
+    lengths, want = np.array([4]), np.zeros((3, 3))
+    for y in itertools.product(range(3), repeat=4):
+        s = np.exp(sum(scores[t, y[t]] for t in range(4)) + sum(a[y[t - 1], y[t]] for t in range(1, 4))) * np.exp(a[:, y[0]]).sum()
+        for t in range(1, 4):
+            want[y[t - 1], y[t]] += s
+    _, pair = language_crf.forward_backward(scores[:4], lengths, a, np.arange(1, 4))
+    assert np.allclose(pair, want / want.sum() * 3)
 
 
 def test_language(spark):
