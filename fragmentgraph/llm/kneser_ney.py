@@ -1,7 +1,8 @@
 """Quality by perplexity under an interpolated modified Kneser-Ney model.
 
-Symbols are the bytes of words (white space separates, case and punctuation
-count) with boundary marks; the order is five symbols.  The model is trained
+Symbols are the bytes of a text (case and punctuation count), every run of
+white space being one mark; the order is five symbols and n-grams span words,
+so that word order and repetition count.  The model is trained
 on trusted text: labelled good rows, at most ``SAMPLE`` a language, those with
 the smallest hash of their id.  Everything else covers all documents.
 
@@ -10,20 +11,22 @@ continuation counts below (how many different symbols precede), three
 discounts per order from the counts of counts, totals per context, and
 probabilities joined upwards from the order below.
 
-Scoring splits each text into words and sums the log-probabilities of their
-n-grams.  The trained tables are bounded by the sample; while they have at most
+Scoring sums the log-probabilities of a text's n-grams.  The trained tables are bounded by the sample; while they have at most
 ``MAX_ENTRIES`` rows they are broadcast and joined by sorted search, beyond
 that ``score_by_join`` shuffles the documents' summed n-grams to the shards of
 the tables, with equal results.
 
 A text is rejected when its cross-entropy leaves the range of its language and
-length class over all documents: median plus or minus ``SPREAD`` times the
-distance to the upper or lower quartile.  Too predictable text (one word again
-and again) is as untrusted as surprising text.
+length class: from the ``TAIL`` to the ``1 - TAIL`` quantile of the trusted
+texts.  Too predictable text is as untrusted as surprising text.  A quantile
+that far out needs ``EXACT`` trusted texts; with fewer it is extrapolated, as
+the median plus or minus ``SPREAD`` times the distance to the upper or lower
+quartile.
 
 Defined results: null, empty and word-less texts have no score and are kept;
-classes with few texts use the range of their language, then of their length,
-then of all; without trusted text the model is uniform.
+classes with few trusted texts use the range of their language, then of their
+length, then of all; without a range all is kept, and without trusted text the
+model is uniform.
 """
 
 from __future__ import annotations
@@ -41,37 +44,37 @@ from .words import PLAIN, Words, word_blocks
 ORDER = 5
 SAMPLE = 1000
 MAX_ENTRIES = 4_000_000
+TAIL = 0.005
+#: Trusted texts that have the quantile inside them.
+EXACT = 200
 SPREAD = 8.0
-#: Texts that a range needs.
+#: Trusted texts that an extrapolated range needs.
 ENOUGH = 40
 _MARK = 1
 ALPHABET = 256
 
 
-def word_grams(words: Words) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Distinct words' packed n-grams: grams, owner (distinct word), and each word's distinct word."""
-    h = words.hashes()
-    _, one, of_word = np.unique(h, return_index=True, return_inverse=True)
-    start, size = words.start[one], (words.end - words.start)[one]
-    pad = ORDER - 1
-    first = np.concatenate(([0], np.cumsum(size + pad + 1)))
-    text = np.full(int(first[-1]), _MARK, np.int64)
+def text_grams(words: Words) -> tuple[np.ndarray, np.ndarray]:
+    """Packed n-grams that end at each symbol of the texts, and each one's row."""
+    size, pad = words.end - words.start, ORDER - 1
+    rows, rank = np.unique(words.row, return_inverse=True)
+    # A text starts with a context of marks; a word is followed by one.
+    first = np.cumsum(size + 1) - (size + 1) + pad * (rank + 1)
+    text = np.full(int((size + 1).sum()) + pad * len(rows), _MARK, np.int64)
     inner = np.arange(int(size.sum())) - np.repeat(np.cumsum(size) - size, size)
-    text[np.repeat(first[:-1] + pad, size) + inner] = words.data[np.repeat(start, size) + inner]
+    text[np.repeat(first, size) + inner] = words.data[np.repeat(words.start, size) + inner]
     gram = np.zeros(max(0, len(text) - pad), np.int64)
     for k in range(ORDER):
         gram = gram << 8 | text[k : k + len(gram)]
     at = np.arange(int((size + 1).sum())) - np.repeat(np.cumsum(size + 1) - size - 1, size + 1)
-    return gram[np.repeat(first[:-1], size + 1) + at], np.repeat(np.arange(len(one)), size + 1), of_word
+    return gram[np.repeat(first - pad, size + 1) + at], np.repeat(words.row, size + 1)
 
 
 def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in batches:
         for w in word_blocks(b.column(0), PLAIN):
-            gram, owner, of_word = word_grams(w)
-            n = np.bincount(of_word, minlength=int(owner.max(initial=-1)) + 1)
-            gram, at = np.unique(gram, return_inverse=True)
-            yield pa.record_batch([pa.array(gram), pa.array(np.bincount(at, n[owner], len(gram)).astype(np.int64))], names=["gram", "c"])
+            gram, n = np.unique(text_grams(w)[0], return_counts=True)
+            yield pa.record_batch([pa.array(gram), pa.array(n.astype(np.int64))], names=["gram", "c"])
 
 
 def gram_counts(texts: DataFrame) -> DataFrame:
@@ -150,12 +153,10 @@ def _score(shared):
         tables = shared.value
         for b in batches:
             for w in word_blocks(b.column(1), PLAIN):
-                gram, owner, of_word = word_grams(w)
-                types = int(owner.max(initial=-1)) + 1
-                bits = np.bincount(owner, -np.log2(probabilities(gram, tables)), types)
-                symbols = np.bincount(owner, minlength=types)
+                gram, row = text_grams(w)
+                gram, at = np.unique(gram, return_inverse=True)
                 n = w.hi - w.lo
-                total, size = np.bincount(w.row, bits[of_word], n), np.bincount(w.row, symbols[of_word], n).astype(np.int64)
+                total, size = np.bincount(row, -np.log2(probabilities(gram, tables))[at], n), np.bincount(row, minlength=n).astype(np.int64)
                 yield pa.record_batch([b.column(0).slice(w.lo, n), pa.array(size), pa.array(total)], names=["key", "symbols", "bits"])
 
     return run
@@ -170,14 +171,8 @@ def score_by_join(keyed: DataFrame, model: Model) -> DataFrame:
     def grams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for w in word_blocks(b.column(1), PLAIN):
-                gram, owner, of_word = word_grams(w)
-                types = int(owner.max(initial=-1)) + 1
+                g, row = text_grams(w)
                 # One row for each text and distinct n-gram.
-                count = np.bincount(owner, minlength=types)
-                first = np.concatenate(([0], np.cumsum(count)))[:-1]
-                each = count[of_word]
-                at = np.arange(int(each.sum())) - np.repeat(np.cumsum(each) - each, each) + np.repeat(first[of_word], each)
-                row, g = np.repeat(w.row, each), gram[at]
                 order = np.lexsort((g, row))
                 row, g = row[order], g[order]
                 new = np.ones(len(g), bool)
@@ -226,11 +221,14 @@ def trusted_ids(docs: DataFrame, labels: DataFrame, id_col: str, lang_col: str,
 
 def ranges(scored: DataFrame, spread: float = SPREAD) -> DataFrame:
     """``lang, size, low, high`` of ``scored(lang, size, entropy)``, by language, by length, and over all."""
-    q = F.percentile_approx("entropy", F.array(F.lit(0.25), F.lit(0.5), F.lit(0.75)), 2000)
+    q = F.percentile_approx("entropy", F.array(*[F.lit(x) for x in (0.25, 0.5, 0.75, TAIL, 1 - TAIL)]), 10_000)
     out = scored.cube("lang", "size")
-    out = out.agg(q.alias("q"), F.count(F.lit(1)).alias("n"), F.grouping("lang").alias("any_lang"), F.grouping("size").alias("any_size")).where(F.col("n") >= ENOUGH)
-    low, mid, high = (F.col("q")[k] for k in range(3))
-    return out.select("lang", "size", "any_lang", "any_size", (mid - spread * (mid - low)).alias("low"), (mid + spread * (high - mid)).alias("high"))
+    out = out.agg(q.alias("q"), F.count(F.lit(1)).alias("n"), F.grouping("lang").alias("any_lang"), F.grouping("size").alias("any_size"))
+    # Only a language or all may be extrapolated.
+    exact = F.col("n") >= EXACT
+    out = out.where(exact | (F.col("any_size") == 1) & (F.col("n") >= ENOUGH))
+    low, mid, high, tail, head = (F.col("q")[k] for k in range(5))
+    return out.select("lang", "size", "any_lang", "any_size", F.when(exact, tail).otherwise(mid - spread * (mid - low)).alias("low"), F.when(exact, head).otherwise(mid + spread * (high - mid)).alias("high"))
 
 
 def judge_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", per_lang: int = SAMPLE, spread: float = SPREAD) -> DataFrame:
@@ -242,7 +240,7 @@ def judge_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", te
     rows = docs.select(F.struct(F.xxhash64(id_col, text_col).alias("key"), F.col(id_col).alias("doc_id"), F.col(lang_col).alias("lang")).alias("key"), F.col(text_col).alias("text"))
     scored = stash(score(rows, model).select("key.*", "symbols", "bits"), "scored")
     scored = scored.withColumn("entropy", F.when(F.col("symbols") > 0, F.col("bits") / F.col("symbols"))).withColumn("size", F.floor(F.log2(F.greatest("symbols", F.lit(1))) / 2).cast("int"))
-    known = scored.where("entropy is not null").select("lang", "size", "entropy")
+    known = scored.where("entropy is not null").join(F.broadcast(ids), F.col("doc_id") == F.col("__id"), "left_semi").select("lang", "size", "entropy")
     # A row for each language and power of four of the length.
     table = stash(ranges(known, spread), "ranges")
     for k, (by_lang, by_size) in enumerate(((True, True), (True, False), (False, True), (False, False))):

@@ -563,6 +563,25 @@ def test_kneser_ney(spark):
     assert kneser_ney.judge_quality(docs.limit(0), labels).count() == 0
 
 
+def test_kneser_ney_sees_word_order_and_repetition(spark):
+    rng = random.Random(16)
+    phrases = [[rng.choice(VOCAB) for _ in range(6)] for _ in range(8)]
+
+    def prose():
+        return " ".join(f"{p[0].capitalize()} {' '.join(p[1:])}." for p in (rng.choice(phrases) for _ in range(rng.randrange(15, 40))))
+
+    texts = [prose() for _ in range(300)]
+    mixed = texts[250].split()
+    rng.shuffle(mixed)
+    first = texts[251].split()[0]
+    texts += [" ".join(mixed), f"{first} " * 100, f"{phrases[0][1]} " * 100]
+    got = {r.doc_id: r for r in kneser_ney.judge_quality(frame(spark, texts), spark.createDataFrame([(i, 1) for i in range(240)], "doc_id long, quality int")).collect()}
+    # The shuffled text has the words of text 250, each as often.
+    assert got[300].symbols == got[250].symbols and got[300].perplexity > 1.2 * got[250].perplexity
+    assert not any(got[i].kept for i in (300, 301, 302))
+    assert sum(got[i].kept for i in range(300)) >= 290
+
+
 # The pipeline.
 def test_pipeline_stage_by_stage(spark, tmp_path):
     import corpus_pipeline as cp
