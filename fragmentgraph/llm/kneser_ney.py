@@ -3,18 +3,20 @@
 Symbols are the bytes of a text (case and punctuation count), every run of
 white space being one mark; the order is five symbols and n-grams span words,
 so that word order and repetition count.  The model is trained
-on trusted text: labelled good rows, at most ``SAMPLE`` a language, those with
-the smallest hash of their id.  Everything else covers all documents.
+on trusted text: all labelled good rows.
 
 Training is count joins, sharded by n-gram: raw counts of the highest order,
 continuation counts below (how many different symbols precede), three
 discounts per order from the counts of counts, totals per context, and
 probabilities joined upwards from the order below.
 
-Scoring sums the log-probabilities of a text's n-grams.  The trained tables are bounded by the sample; while they have at most
-``MAX_ENTRIES`` rows they are broadcast and joined by sorted search, beyond
-that ``score_by_join`` shuffles the documents' summed n-grams to the shards of
-the tables, with equal results.
+Scoring deals the texts to blocks of about ``BLOCK`` bytes.  Each block's
+distinct n-grams go to the shards of the tables, come back with their
+log-probabilities and are summed over the texts.  A shard is chosen by the two
+symbols before the last one, which an n-gram of order three or more shares with
+all it backs off to; the shorter orders have at most 256 ** 2 n-grams and go to
+all shards.  ``score`` broadcasts the tables instead, for models known to be
+small, with equal results.
 
 A text is rejected when its cross-entropy leaves the range of its language and
 length class: from the ``TAIL`` to the ``1 - TAIL`` quantile of the trusted
@@ -36,14 +38,14 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window, functions as F
+from pyspark.sql import DataFrame, functions as F
+from pyspark.sql.types import DoubleType, LongType, StructField, StructType
 
 from ..storage import stash
 from .words import PLAIN, Words, word_blocks
 
 ORDER = 5
-SAMPLE = 1000
-MAX_ENTRIES = 4_000_000
+BLOCK = 32 << 20
 TAIL = 0.005
 #: Trusted texts that have the quantile inside them.
 EXACT = 200
@@ -98,7 +100,6 @@ class Model:
 
     grams: list[DataFrame]  # (gram, p), orders 1 to ORDER
     contexts: list[DataFrame]  # (context, g)
-    entries: int
 
 
 def train(texts: DataFrame) -> Model:
@@ -107,7 +108,7 @@ def train(texts: DataFrame) -> Model:
     for n in range(ORDER - 1, 0, -1):
         # A suffix's continuation count: one row for each different symbol before it.
         counts[n] = stash(counts[n + 1].groupBy(F.col("gram").bitwiseAND((1 << 8 * n) - 1).alias("gram")).agg(F.count(F.lit(1)).alias("c")), "counts")
-    grams, contexts, entries, below = [], [], 0, None
+    grams, contexts, below = [], [], None
     for n in range(1, ORDER + 1):
         d = discounts(counts[n])
         cut = F.when(F.col("c") == 1, d[0]).when(F.col("c") == 2, d[1]).otherwise(d[2])
@@ -122,8 +123,7 @@ def train(texts: DataFrame) -> Model:
         below = stash(lower.select("gram", ((F.col("c") - F.col("cut")) / F.col("total") + F.col("g") * F.col("q")).alias("p")), "grams")
         grams.append(below)
         contexts.append(weight.select("context", "g"))
-        entries += below.count()
-    return Model(grams, contexts, entries)
+    return Model(grams, contexts)
 
 
 def _lookup(keys: np.ndarray, values: np.ndarray, ask: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -162,61 +162,99 @@ def _score(shared):
     return run
 
 
-def score_by_join(keyed: DataFrame, model: Model) -> DataFrame:
-    """``key, symbols, bits`` of ``keyed(key, text)`` with shuffled tables of any size.
+def _distinct(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Each block's distinct n-grams."""
+    seen: dict[int, list[np.ndarray]] = {}
+    for b in batches:
+        block = b.column(0).to_numpy()
+        for w in word_blocks(b.column(2), PLAIN):
+            gram, row = text_grams(w)
+            of = block[w.lo + row]
+            for k in np.unique(of).tolist():
+                parts = seen.setdefault(k, [])
+                parts.append(np.unique(gram[of == k]))
+                # Merged like a binary counter, so that each n-gram is sorted few times.
+                while len(parts) > 1 and 2 * len(parts[-1]) > len(parts[-2]):
+                    parts[-2:] = [np.union1d(parts[-2], parts[-1])]
+    for k, parts in seen.items():
+        gram = np.unique(np.concatenate(parts))
+        yield pa.record_batch([pa.array(np.full(len(gram), k, np.int64)), pa.array(gram)], names=["block", "gram"])
+
+
+def _look_up(short):
+    def run(asked: pa.Table, table: pa.Table) -> pa.Table:
+        gram, at = np.unique(asked["gram"].to_numpy(), return_inverse=True)
+        order, kind, key, value = (table[c].to_numpy() for c in ("n", "kind", "key", "value"))
+        tables = list(short.value)
+        for n in range(len(tables) + 1, ORDER + 1):
+            pair = ()
+            for k in (0, 1):
+                own = np.flatnonzero((order == n) & (kind == k))
+                own = own[np.argsort(key[own])]
+                pair += key[own], value[own]
+            tables.append(pair)
+        bits = -np.log2(probabilities(gram, tables))[at]
+        return pa.table({"block": asked["block"], "gram": asked["gram"], "b": pa.array(bits)})
 
-    Equal keys are summed together.
-    """
+    return run
 
-    def grams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            for w in word_blocks(b.column(1), PLAIN):
-                g, row = text_grams(w)
-                # One row for each text and distinct n-gram.
-                order = np.lexsort((g, row))
-                row, g = row[order], g[order]
-                new = np.ones(len(g), bool)
-                new[1:] = (g[1:] != g[:-1]) | (row[1:] != row[:-1])
-                one = np.flatnonzero(new)
-                n = np.diff(np.append(one, len(g)))
-                yield pa.record_batch([b.column(0).take(pa.array(row[one] + w.lo)), pa.array(g[one]), pa.array(n)], names=["key", "gram", "n"])
 
-    kind = dict(keyed.dtypes)["key"]
-    rows = stash(keyed.mapInArrow(grams, f"key {kind}, gram long, n long"), "grams")
-    ask = rows.select("gram").distinct().withColumns({"w": F.lit(1.0), "p": F.lit(None).cast("double")})
-    for n in range(ORDER, 0, -1):
-        ask = ask.withColumn("k", F.col("gram").bitwiseAND((1 << 8 * n) - 1)).withColumn("context", F.shiftright("k", 8))
-        ask = ask.join(model.grams[n - 1].select(F.col("gram").alias("k"), F.col("p").alias("x")), "k", "left")
-        ask = ask.join(model.contexts[n - 1], "context", "left")
-        p = F.coalesce("p", F.col("w") * F.col("x"))
-        ask = ask.select("gram", p.alias("p"), F.when(p.isNull(), F.col("w") * F.coalesce("g", F.lit(1.0))).otherwise(F.col("w")).alias("w"))
-    bits = ask.select("gram", (-F.log2(F.coalesce("p", F.col("w") / ALPHABET))).alias("b"))
-    return rows.join(bits, "gram").groupBy("key").agg(F.sum("n").alias("symbols"), F.sum(F.col("n") * F.col("b")).alias("bits"))
+def _sum(texts: pa.Table, known: pa.Table) -> pa.Table:
+    gram, bits = known["gram"].to_numpy(), known["b"].to_numpy()
+    order = np.argsort(gram)
+    gram, bits = gram[order], bits[order]
+    n = len(texts)
+    size, total = np.zeros(n, np.int64), np.zeros(n)
+    for w in word_blocks(texts["text"], PLAIN):
+        ask, row = text_grams(w)
+        ask, at = np.unique(ask, return_inverse=True)
+        size[w.lo : w.hi] = np.bincount(row, minlength=w.hi - w.lo)
+        total[w.lo : w.hi] = np.bincount(row, bits[np.searchsorted(gram, ask)][at], w.hi - w.lo)
+    return pa.table({"key": texts["key"], "symbols": pa.array(size), "bits": pa.array(total)})
+
+
+def score_dealt(keyed: DataFrame, model: Model, block: int = BLOCK) -> DataFrame:
+    """``key, symbols, bits`` of each row of ``keyed(key, text)`` with sharded tables of any size."""
+    size = keyed.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    n = size // block + 1
+    number = F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(n))
+    dealt = keyed.select(number.alias("block"), "key", "text").repartition(n, "block")
+    shard = lambda pair: F.pmod(F.xxhash64(pair.bitwiseAND(0xFFFF)), F.lit(4 * n))
+    asked = dealt.mapInArrow(_distinct, "block long, gram long").withColumn("shard", shard(F.shiftright("gram", 8)))
+    table = None
+    for k in range(3, ORDER + 1):
+        for kind, df, key, value, pair in ((0, model.grams[k - 1], "gram", "p", F.shiftright("gram", 8)), (1, model.contexts[k - 1], "context", "g", F.col("context"))):
+            own = df.select(shard(pair).alias("shard"), F.lit(k).alias("n"), F.lit(kind).alias("kind"), F.col(key).alias("key"), F.col(value).alias("value"))
+            table = own if table is None else table.unionByName(own)
+    short = keyed.sparkSession.sparkContext.broadcast(_arrays(model, 2))
+    known = asked.groupBy("shard").cogroup(table.groupBy("shard")).applyInArrow(_look_up(short), "block long, gram long, b double")
+    kind = StructType([keyed.schema["key"], StructField("symbols", LongType()), StructField("bits", DoubleType())])
+    return dealt.groupBy("block").cogroup(known.groupBy("block")).applyInArrow(_sum, kind)
+
+
+def score_by_join(keyed: DataFrame, model: Model) -> DataFrame:
+    """``score_dealt`` without texts that have no word."""
+    return score_dealt(keyed, model).where("symbols > 0")
 
 
-def _arrays(model: Model) -> list[tuple[np.ndarray, ...]]:
+def _arrays(model: Model, orders: int = ORDER) -> list[tuple[np.ndarray, ...]]:
     out = []
-    for grams, contexts in zip(model.grams, model.contexts, strict=True):
+    for grams, contexts in zip(model.grams[:orders], model.contexts[:orders], strict=True):
         g, c = grams.toArrow().sort_by("gram"), contexts.toArrow().sort_by("context")
         out.append((g["gram"].to_numpy(), g["p"].to_numpy(), c["context"].to_numpy(), c["g"].to_numpy()))
     return out
 
 
 def score(keyed: DataFrame, model: Model) -> DataFrame:
-    """``key, symbols, bits`` of each row of ``keyed(key, text)``."""
-    if model.entries > MAX_ENTRIES:
-        return score_by_join(keyed, model)
+    """``score_dealt`` with the tables broadcast."""
     shared = keyed.sparkSession.sparkContext.broadcast(_arrays(model))
     kind = dict(keyed.dtypes)["key"]
     return keyed.mapInArrow(_score(shared), f"key {kind}, symbols long, bits double")
 
 
-def trusted_ids(docs: DataFrame, labels: DataFrame, id_col: str, lang_col: str, per_lang: int) -> DataFrame:
+def trusted_ids(labels: DataFrame) -> DataFrame:
     """Ids of the labelled good rows that the model is trained on."""
-    good = labels.where("quality = 1").select(F.col("doc_id").alias("__id")).distinct()
-    own = docs.select(F.col(id_col).alias("__id"), F.col(lang_col).alias("__lang")).join(good, "__id", "left_semi").distinct()
-    rank = F.row_number().over(Window.partitionBy("__lang").orderBy(F.xxhash64("__id"), "__id"))
-    return own.withColumn("__rank", rank).where(F.col("__rank") <= per_lang).select("__id")
+    return labels.where("quality = 1").select(F.col("doc_id").alias("__id")).distinct()
 
 
 def ranges(scored: DataFrame, spread: float = SPREAD) -> DataFrame:
@@ -231,16 +269,15 @@ def ranges(scored: DataFrame, spread: float = SPREAD) -> DataFrame:
     return out.select("lang", "size", "any_lang", "any_size", F.when(exact, tail).otherwise(mid - spread * (mid - low)).alias("low"), F.when(exact, head).otherwise(mid + spread * (high - mid)).alias("high"))
 
 
-def judge_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", per_lang: int = SAMPLE, spread: float = SPREAD) -> DataFrame:
+def judge_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", spread: float = SPREAD) -> DataFrame:
     """Per row: ``key`` (hash of id and text), ``doc_id, lang, symbols, perplexity, low, high, kept``."""
-    ids = stash(trusted_ids(docs, labels, id_col, lang_col, per_lang), "trusted")
-    # per_lang ids a language: a bounded broadcast.
-    texts = docs.join(F.broadcast(ids), docs[id_col] == F.col("__id"), "left_semi").select(F.col(text_col).alias("text"))
+    ids = stash(trusted_ids(labels), "trusted")
+    texts = docs.join(ids, docs[id_col] == F.col("__id"), "left_semi").select(F.col(text_col).alias("text"))
     model = train(texts)
     rows = docs.select(F.struct(F.xxhash64(id_col, text_col).alias("key"), F.col(id_col).alias("doc_id"), F.col(lang_col).alias("lang")).alias("key"), F.col(text_col).alias("text"))
-    scored = stash(score(rows, model).select("key.*", "symbols", "bits"), "scored")
+    scored = stash(score_dealt(rows, model).select("key.*", "symbols", "bits"), "scored")
     scored = scored.withColumn("entropy", F.when(F.col("symbols") > 0, F.col("bits") / F.col("symbols"))).withColumn("size", F.floor(F.log2(F.greatest("symbols", F.lit(1))) / 2).cast("int"))
-    known = scored.where("entropy is not null").join(F.broadcast(ids), F.col("doc_id") == F.col("__id"), "left_semi").select("lang", "size", "entropy")
+    known = scored.where("entropy is not null").join(ids, F.col("doc_id") == F.col("__id"), "left_semi").select("lang", "size", "entropy")
     # A row for each language and power of four of the length.
     table = stash(ranges(known, spread), "ranges")
     for k, (by_lang, by_size) in enumerate(((True, True), (True, False), (False, True), (False, False))):

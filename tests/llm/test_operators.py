@@ -582,6 +582,25 @@ def test_kneser_ney_sees_word_order_and_repetition(spark):
     assert sum(got[i].kept for i in range(300)) >= 290
 
 
+def test_kneser_ney_trains_on_all_trusted_and_scores_in_shards(spark, monkeypatch):
+    rng = random.Random(17)
+    texts = [sentence(rng, 12) for _ in range(1500)] + [None, " "]
+    docs = frame(spark, texts)
+    labels = spark.createDataFrame([(i, 1) for i in range(1200)], "doc_id long, quality int")
+    seen, real = [], kneser_ney.train
+    monkeypatch.setattr(kneser_ney, "train", lambda t: seen.append(t.count()) or real(t))
+    # No registered query may need the broadcast tables.
+    monkeypatch.setattr(kneser_ney, "score", None)
+    got = kneser_ney.judge_quality(docs, labels)
+    assert got.count() == len(texts) and seen == [1200]
+    monkeypatch.undo()
+    model = kneser_ney.train(docs.where("doc_id < 60").select("text"))
+    keyed = docs.select(F.col("doc_id").alias("key"), "text")
+    a = {r.key: (r.symbols, r.bits) for r in kneser_ney.score(keyed, model).collect()}
+    b = {r.key: (r.symbols, r.bits) for r in kneser_ney.score_dealt(keyed, model, 20_000).collect()}
+    assert a.keys() == b.keys() and all(a[k][0] == b[k][0] and np.isclose(a[k][1], b[k][1]) for k in a)
+
+
 # The pipeline.
 def test_pipeline_stage_by_stage(spark, tmp_path):
     import corpus_pipeline as cp
