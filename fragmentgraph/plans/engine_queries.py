@@ -250,8 +250,8 @@ REG.add("seq_sim", _sequential("sim"), S.sim(S.KB, S.KB_NODES, workloads.RING.la
 
 @REG("seq_sgd")
 def seq_sgd(spark: SparkSession, d: str) -> DataFrame:
-    train, test = _centred(spark, d)
-    rows = [tuple(r) for r in train.select("src", "dst", "rating").orderBy("src", "dst").limit(20_000).collect()]
+    train, _ = _centred(spark, d)
+    rows = sequential.gathered(train.select("src", "dst", "rating").orderBy("src", "dst"))
     f = sequential.sgd(rows, epochs=3)
     return rmse(train, spark.createDataFrame([(k, v.tolist()) for k, v in f.items()], "node long, f array<double>"))
 

@@ -248,3 +248,14 @@ def test_path_tree_is_tight(spark):
 def test_local_roots():
     assert local_roots(5, np.array([4, 1]), np.array([1, 2])).tolist() == [0, 1, 1, 3, 1]
     assert Components.merge == "min"
+
+
+def test_seq_sgd_trains_on_and_scores_every_rating(spark, monkeypatch):
+    from fragmentgraph.plans import engine_queries
+
+    d = "/root/testdata/sf0.01"
+    n = engine_queries._centred(spark, d)[0].count()
+    assert n > 20_000 and engine_queries.seq_sgd(spark, d).first().n == n
+    monkeypatch.setattr(sequential, "MOST", n - 1)
+    with pytest.raises(ValueError, match="small graphs"):
+        engine_queries.seq_sgd(spark, d)
