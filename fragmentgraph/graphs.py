@@ -108,15 +108,25 @@ def kb(spark: SparkSession, d: str, coarse: bool = True) -> Graph:
     return Graph(e.distinct().withColumn("weight", F.lit(1).cast("long")), True, n)
 
 
-def doccopy(spark: SparkSession, d: str) -> Graph:
-    """Documents that share a trimmed line of 20 or more characters with 2 to 20 documents."""
+def doccopy(spark: SparkSession, d: str, most: int | None = None) -> Graph:
+    """Documents that share a trimmed line of 20 or more characters, a star for each line.
+
+    ``most`` leaves out lines held by more documents, as the SQL of the tests does.
+    """
     doc = table(spark, d, "documents").select("doc_id", F.explode(F.split("text", "\n")).alias("line"))
     doc = doc.select("doc_id", F.trim("line").alias("line")).where(F.char_length("line") >= 20).distinct()
-    k = doc.groupBy("line").agg(F.min("doc_id").alias("low"), F.count(F.lit(1)).alias("n")).where("n between 2 and 20")
+    k = doc.groupBy("line").agg(F.min("doc_id").alias("low"), F.count(F.lit(1)).alias("n")).where("n >= 2")
+    if most is not None:
+        k = k.where(F.col("n") <= most)
     e = doc.join(k, "line").where("doc_id > low").select(global_id("document", F.col("low")).alias("src"), global_id("document", F.col("doc_id")).alias("dst")).distinct()
     return Graph(e.withColumn("weight", F.lit(1).cast("long")))
 
 
+def doccopy_small(spark: SparkSession, d: str) -> Graph:
+    """``doccopy`` of lines in at most 20 documents: the graph of ``plans.sql.DOCCOPY``."""
+    return doccopy(spark, d, 20)
+
+
 def thread(spark: SparkSession, d: str) -> Graph:
     """Turn t to turn t + 1 of a conversation; a turn's key is conversation * 1000 + turn."""
     c = table(spark, d, "conversations").select((F.col("conv_id") * 1000 + F.col("turn")).alias("k"), "conv_id", "turn")

@@ -38,7 +38,7 @@ def _cid(df: DataFrame, value: str = "cid") -> DataFrame:
     return df.select("node", F.col(value).alias("cid"))
 
 
-_BUILD = {"road": graphs.road, "trade": graphs.trade, "web": graphs.web, "sparse": graphs.sparse, "doccopy": graphs.doccopy, "thread": graphs.thread, "chain": graphs.chain}
+_BUILD = {"road": graphs.road, "trade": graphs.trade, "web": graphs.web, "sparse": graphs.sparse, "doccopy": graphs.doccopy_small, "thread": graphs.thread, "chain": graphs.chain}
 _SQL = {"road": S.ROAD, "trade": S.TRADE, "web": S.WEB, "sparse": S.SPARSE, "doccopy": S.DOCCOPY, "thread": S.THREAD, "chain": S.CHAIN, "kb": S.KB}
 
 
@@ -49,6 +49,7 @@ def _min_src(name: str) -> str:
 # Edges of the graphs.
 for _n in ("road", "trade", "web", "sparse", "doccopy", "thread", "chain"):
     REG.add(f"edges_{_n}", lambda s, d, n=_n: _BUILD[n](s, d).edges, _SQL[_n])
+REG.add("edges_doccopy_whole", lambda s, d: graphs.doccopy(s, d).edges)
 REG.add("edges_kb", lambda s, d: graphs.kb(s, d).edges, S.KB)
 REG.add("edges_knn", lambda s, d: graphs.knn(s, d).edges)
 REG.add("nodes_kb", lambda s, d: graphs.kb(s, d).nodes, S.KB_NODES)
@@ -98,11 +99,13 @@ def path_reconstruct(spark: SparkSession, d: str) -> DataFrame:
 # Components.
 for _n in ("road", "web", "trade", "sparse", "doccopy"):
     REG.add(f"cc_{_n}", lambda s, d, n=_n: components(_fg(_BUILD[n](s, d))).df, S.cc(_SQL[_n]))
+REG.add("cc_doccopy_whole", lambda s, d: components(_fg(graphs.doccopy(s, d))).df)
 REG.add("cc_thread", lambda s, d: components(_fg(graphs.thread(s, d))).df, S.cc(S.THREAD, extra_nodes=f"SELECT {S.K['turn']} + conv_id * 1000 + turn AS id FROM conversations"))
 REG.add("cc_knn", lambda s, d: components(_fg(graphs.knn(s, d))).df)
 REG.add("cc_contract", lambda s, d: components(_fg(graphs.sparse(s, d)), "contract").df, S.cc(S.SPARSE))
 REG.add("cc_buckets", lambda s, d: buckets(components(_fg(graphs.sparse(s, d)), "contract").df), f"SELECT cid, count(*) AS size, min(node) AS low, max(node) AS high FROM ({S.cc(S.SPARSE)}) GROUP BY cid")
-REG.add("agg_component_sizes", lambda s, d: components(_fg(graphs.doccopy(s, d)), "contract").df.groupBy("cid").count().groupBy(F.col("count").alias("size")).agg(F.count(F.lit(1)).alias("n")), f"SELECT size, count(*) AS n FROM (SELECT cid, count(*) AS size FROM ({S.cc(S.DOCCOPY)}) GROUP BY cid) GROUP BY size")
+REG.add("agg_component_sizes", lambda s, d: components(_fg(graphs.doccopy_small(s, d)), "contract").df.groupBy("cid").count().groupBy(F.col("count").alias("size")).agg(F.count(F.lit(1)).alias("n")), f"SELECT size, count(*) AS n FROM (SELECT cid, count(*) AS size FROM ({S.cc(S.DOCCOPY)}) GROUP BY cid) GROUP BY size")
+REG.add("agg_component_sizes_whole", lambda s, d: components(_fg(graphs.doccopy(s, d)), "contract").df.groupBy("cid").count().groupBy(F.col("count").alias("size")).agg(F.count(F.lit(1)).alias("n")))
 
 # Simulation.
 _T100 = Pattern(("L18", "L3", "L48", "L48"), ((0, 1), (1, 0), (2, 3), (3, 2)))
@@ -214,7 +217,8 @@ REG.add("recompute_sssp", lambda s, d: _dist(shortest_paths(_fg(g := graphs.trad
 REG.add("recompute_cc", lambda s, d: components(_fg(graphs.sparse(s, d)), incremental=False).df, S.cc(S.SPARSE))
 REG.add("recompute_sim", lambda s, d: simulate(_kb(s, d), workloads.RING, incremental=False).df, S.sim(S.KB, S.KB_NODES, workloads.RING.labels, workloads.RING.edges))
 REG.add("recompute_cf", lambda s, d: _cf_of(s, d, lambda train: factorize(_fg(_rating_graph(train), partition.by_hash, 4), FactorQuery(max_rounds=3), incremental=False).df))
-REG.add("ship_all_cc", lambda s, d: components(_fg(graphs.doccopy(s, d)), changed_only=False).df, S.cc(S.DOCCOPY))
+REG.add("ship_all_cc", lambda s, d: components(_fg(graphs.doccopy_small(s, d)), changed_only=False).df, S.cc(S.DOCCOPY))
+REG.add("ship_all_cc_whole", lambda s, d: components(_fg(graphs.doccopy(s, d)), changed_only=False).df)
 
 
 def _als(spark: SparkSession, d: str) -> DataFrame:

@@ -259,3 +259,17 @@ def test_seq_sgd_trains_on_and_scores_every_rating(spark, monkeypatch):
     monkeypatch.setattr(sequential, "MOST", n - 1)
     with pytest.raises(ValueError, match="small graphs"):
         engine_queries.seq_sgd(spark, d)
+
+
+def test_doccopy_keeps_lines_of_many_documents(spark, tmp_path):
+    from fragmentgraph import catalog, graphs
+
+    line = "a license line that many documents hold"
+    texts = [f"{line}\nbody of its own, number {i}" for i in range(50)] + ["a line that two documents hold\nshort"] * 2
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    e = sorted((r.src % (1 << 40), r.dst % (1 << 40)) for r in graphs.doccopy(spark, str(tmp_path)).edges.collect())
+    assert e == [(0, i) for i in range(1, 50)] + [(50, 51)]
+    q = catalog.queries()
+    assert sorted(tuple(r) for r in q["agg_component_sizes_whole"](spark, str(tmp_path)).collect()) == [(2, 1), (50, 1)]
+    for name in ("cc_doccopy_whole", "ship_all_cc_whole"):
+        assert {r.node % (1 << 40): r.cid % (1 << 40) for r in q[name](spark, str(tmp_path)).collect()} == {i: 0 if i < 50 else 50 for i in range(52)}
