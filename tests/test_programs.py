@@ -273,3 +273,15 @@ def test_doccopy_keeps_lines_of_many_documents(spark, tmp_path):
     assert sorted(tuple(r) for r in q["agg_component_sizes_whole"](spark, str(tmp_path)).collect()) == [(2, 1), (50, 1)]
     for name in ("cc_doccopy_whole", "ship_all_cc_whole"):
         assert {r.node % (1 << 40): r.cid % (1 << 40) for r in q[name](spark, str(tmp_path)).collect()} == {i: 0 if i < 50 else 50 for i in range(52)}
+
+
+def test_str_normalise_whole_covers_every_text(spark, tmp_path):
+    import hashlib
+    import re
+
+    from fragmentgraph import catalog
+
+    texts = [f" Text {i} of 12 and {i * i}A " for i in range(30)] + [None, ""]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = {r.doc_id: r.h for r in catalog.queries()["str_normalise_whole"](spark, str(tmp_path)).collect()}
+    assert got == {i: None if x is None else hashlib.md5(re.sub("[0-9]+", "#", x).lower().strip(" ").encode()).hexdigest() for i, x in enumerate(texts)}
