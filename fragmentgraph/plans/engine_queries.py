@@ -15,7 +15,7 @@ from ..registry import Registry
 from ..runtime import mailbox
 from ..runtime.rounds import run
 from ..sources.tables import table
-from ..storage import new_path
+from ..storage import new_path, stash
 from . import sql as S
 
 REG = Registry()
@@ -500,6 +500,32 @@ def adapter_max(spark: SparkSession, d: str) -> DataFrame:
     return adapters.tree_max(m, 1000)[0].where("cell = 0").select("value")
 
 
+def _order_cells(spark: SparkSession, d: str) -> tuple[DataFrame, int]:
+    """``cell, value`` of all orders, numbered 0..n-1 by key, and n."""
+    o = table(spark, d, "orders").select("o_orderkey", F.round("o_totalprice").cast("long").alias("value")).sort("o_orderkey")
+    at = F.monotonically_increasing_id()
+    o = stash(o.select("value", F.shiftright(at, 33).alias("part"), at.bitwiseAND((1 << 33) - 1).alias("pos")), "cells")
+    # A row for each partition.
+    sizes = sorted(o.groupBy("part").count().collect())
+    n, firsts = 0, []
+    for part, size in sizes:
+        firsts.append((part, n))
+        n += size
+    first = spark.createDataFrame(firsts, "part long, first long")
+    return o.join(F.broadcast(first), "part").select((F.col("first") + F.col("pos")).alias("cell"), "value"), n
+
+
+# The SQL of the two queries above covers the keys below 1000; these cover all orders.
+@REG("adapter_pram_prefix_sum_whole")
+def adapter_prefix_whole(spark: SparkSession, d: str) -> DataFrame:
+    return adapters.prefix_sums(*_order_cells(spark, d))[0]
+
+
+@REG("adapter_pram_max_whole")
+def adapter_max_whole(spark: SparkSession, d: str) -> DataFrame:
+    return adapters.tree_max(*_order_cells(spark, d))[0].where("cell = 0").select("value")
+
+
 # Measures.
 REG.add("measure_rounds", lambda s, d: measures.round_table(s, components(_sp(s, d))))
 REG.add("measure_mail", lambda s, d: measures.round_table(s, shortest_paths(_fg(g := graphs.road(s, d)), _low(g))).select("round", "mail_rows", "mail_bytes"))

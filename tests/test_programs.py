@@ -285,3 +285,16 @@ def test_str_normalise_whole_covers_every_text(spark, tmp_path):
     spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
     got = {r.doc_id: r.h for r in catalog.queries()["str_normalise_whole"](spark, str(tmp_path)).collect()}
     assert got == {i: None if x is None else hashlib.md5(re.sub("[0-9]+", "#", x).lower().strip(" ").encode()).hexdigest() for i, x in enumerate(texts)}
+
+
+def test_pram_whole_covers_every_order(spark, tmp_path):
+    import itertools
+
+    from fragmentgraph import catalog
+
+    rows = [(3 * i + 5, float((i * 7919) % 1009)) for i in range(1300)]
+    spark.createDataFrame(rows[::-1], "o_orderkey long, o_totalprice double").write.parquet(f"{tmp_path}/orders.parquet")
+    q = catalog.queries()
+    got = sorted((r.cell, r.value) for r in q["adapter_pram_prefix_sum_whole"](spark, str(tmp_path)).collect())
+    assert got == list(enumerate(itertools.accumulate(int(v) for _, v in rows)))
+    assert q["adapter_pram_max_whole"](spark, str(tmp_path)).first().value == max(int(v) for _, v in rows)
