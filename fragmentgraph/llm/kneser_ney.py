@@ -45,7 +45,9 @@ from ..storage import stash
 from .words import PLAIN, Words, word_blocks
 
 ORDER = 5
-BLOCK = 32 << 20
+BLOCK = 16 << 20
+#: Bytes of text whose n-grams a worker holds at once.
+PIECE = 1 << 19
 TAIL = 0.005
 #: Trusted texts that have the quantile inside them.
 EXACT = 200
@@ -74,7 +76,7 @@ def text_grams(words: Words) -> tuple[np.ndarray, np.ndarray]:
 
 def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in batches:
-        for w in word_blocks(b.column(0), PLAIN):
+        for w in word_blocks(b.column(0), PLAIN, PIECE):
             gram, n = np.unique(text_grams(w)[0], return_counts=True)
             yield pa.record_batch([pa.array(gram), pa.array(n.astype(np.int64))], names=["gram", "c"])
 
@@ -152,7 +154,7 @@ def _score(shared):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tables = shared.value
         for b in batches:
-            for w in word_blocks(b.column(1), PLAIN):
+            for w in word_blocks(b.column(1), PLAIN, PIECE):
                 gram, row = text_grams(w)
                 gram, at = np.unique(gram, return_inverse=True)
                 n = w.hi - w.lo
@@ -167,7 +169,7 @@ def _distinct(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     seen: dict[int, list[np.ndarray]] = {}
     for b in batches:
         block = b.column(0).to_numpy()
-        for w in word_blocks(b.column(2), PLAIN):
+        for w in word_blocks(b.column(2), PLAIN, PIECE):
             gram, row = text_grams(w)
             of = block[w.lo + row]
             for k in np.unique(of).tolist():
@@ -205,7 +207,7 @@ def _sum(texts: pa.Table, known: pa.Table) -> pa.Table:
     gram, bits = gram[order], bits[order]
     n = len(texts)
     size, total = np.zeros(n, np.int64), np.zeros(n)
-    for w in word_blocks(texts["text"], PLAIN):
+    for w in word_blocks(texts["text"], PLAIN, PIECE):
         ask, row = text_grams(w)
         ask, at = np.unique(ask, return_inverse=True)
         size[w.lo : w.hi] = np.bincount(row, minlength=w.hi - w.lo)
