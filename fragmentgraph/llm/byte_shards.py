@@ -2,7 +2,7 @@
 
 Rows are put in order of their id (nulls first, then checksum and size).  They
 are dealt to ranges by fixed bounds of the id; a range's total is summed before
-any shuffle, the totals (one row a range, 512 at most) are turned into prefix
+any shuffle, the totals (one row for each shuffle partition or 256 MB of these) are turned into prefix
 sums and broadcast, and a window inside each range adds the rows before.  With
 P bytes before a row of s bytes and T in all, the row belongs to shard
 floor((2P + s) * n / 2T): the cuts lie at equal byte targets, so each shard is
@@ -18,19 +18,17 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window, functions as F
 
 from ..storage import stash
-from .ranges import range_bounds, range_id
+from .ranges import range_bounds, range_count, range_id
 
 HEADER = 8
 
 
 def balanced_shards(docs: DataFrame, shards: int = 24, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, size, text_crc32, law, shard, slot, grown_shard``."""
-    spark = docs.sparkSession
     text = F.coalesce(F.col(text_col), F.lit(""))
     light = docs.select(F.col(id_col).alias("doc_id"), (F.octet_length(text) + F.lit(HEADER)).cast("long").alias("size"), F.crc32(text).alias("text_crc32"))
     light = stash(light, "sizes")
-    parts = min(512, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    dealt = light.withColumn("part", range_id(F.col("doc_id"), range_bounds(light, "doc_id", parts)))
+    dealt = light.withColumn("part", range_id(F.col("doc_id"), range_bounds(light, "doc_id", range_count(light))))
     totals = dealt.groupBy("part").agg(F.sum("size").alias("bytes"), F.count(F.lit(1)).alias("n"))
     earlier = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
     whole = Window.partitionBy(F.lit(0))

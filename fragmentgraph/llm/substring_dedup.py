@@ -286,7 +286,7 @@ def _strip(with_text: bool):
             cover = b.column("cover")
             for w in word_blocks(b.column("text"), PLAIN):
                 total, removed, digest, kept = [], [], [], []
-                raw = w.data.tobytes()
+                raw = w.raw()
                 for i in range(w.hi - w.lo):
                     s, e = int(w.first[i]), int(w.first[i + 1])
                     gone = np.zeros(e - s + 1, np.int32)

@@ -13,8 +13,9 @@ lost executor leaves at most an unused file.
 
 Words are encoded by the tokenizer library once for each cache of a worker;
 white space separates words in this vocabulary, so a text's ids are those of
-its words.  Defined results: null and empty texts hold the end id only; a null
-id sorts first; an empty table gives no files and no rows.
+its words, gathered by position.  Words are told apart by 64-bit hashes.  Defined results: null and empty texts hold the end id only; a null id
+sorts first; rows with one id follow each other by hash and text; an empty
+table gives no files and no rows.
 """
 
 from __future__ import annotations
@@ -24,6 +25,7 @@ import os
 import re
 import zlib
 from collections.abc import Iterator
+from dataclasses import replace
 
 import numpy as np
 import pyarrow as pa
@@ -32,10 +34,11 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, functions as F
 
 from ..storage import new_path, stash
-from .ranges import range_bounds, range_id
+from .ranges import range_bounds, range_count, range_id
+from .words import FOLDED, PLAIN, Words, word_blocks
 
-#: Entries of a worker's word cache (about 200 bytes each); a full cache starts anew.
-CACHE = 1_000_000
+#: Entries of a worker's word cache (about 40 bytes each); a full cache starts anew.
+CACHE = 2_000_000
 #: ASCII marks that end a word; the apostrophe and the brackets of special tokens are left out.
 _MARKS = b"!\"#$%&()*+,-./:;=?@[\\]^_`{}~"
 
@@ -57,52 +60,92 @@ class WordEncoder:
         self.library.no_truncation()
         self.library.no_padding()
         self.kind = np.dtype("<u2") if self.library.get_vocab_size() <= 1 << 16 else np.dtype("<u4")
-        self.known: dict[bytes, bytes] = {}
+        self._clear()
         self.plain = re.compile("[A-Za-z\xc0-\xd6\xd8-\xf6\xf8-\xff]+").fullmatch
         suffix = json.loads(self.library.to_str())["model"]["end_of_word_suffix"]
         self.ends = np.zeros(self.library.get_vocab_size(), bool)
         self.ends[[i for t, i in self.library.get_vocab().items() if t.endswith(suffix)]] = True
 
-    def _learn(self, words: list[bytes]) -> None:
-        """Encode unknown words; those of plain letters many to a call.
+    def _library_ids(self, words: list[bytes]) -> dict[bytes, bytes]:
+        """Packed ids from the library; words of plain letters go many to a call.
 
         Such a word is one pre-token and so has one token that ends a word.
         """
-        plain, other = [], []
+        known, plain, other = {}, [], []
         for w in words:
             (plain if w.isalpha() or self.plain(w.decode()) else other).append(w)
         for lo in range(0, len(plain), 2000):
             own = plain[lo : lo + 2000]
-            ids = np.array(self.library.encode(b" ".join(own).decode(), add_special_tokens=False).ids, self.kind)
+            ids = np.array(self.library.encode_batch_fast([b" ".join(own).decode()], add_special_tokens=False)[0].ids, self.kind)
             stop = ((np.flatnonzero(self.ends[ids]) + 1) * self.kind.itemsize).tolist()
             raw = ids.tobytes()
-            self.known.update(zip(own, [raw[a:z] for a, z in zip([0, *stop[:-1]], stop, strict=True)], strict=True))
+            known.update(zip(own, [raw[a:z] for a, z in zip([0, *stop[:-1]], stop, strict=True)], strict=True))
         for w, e in zip(other, self.library.encode_batch_fast([w.decode() for w in other], add_special_tokens=False), strict=True):
-            self.known[w] = np.array(e.ids, self.kind).tobytes()
-
-    def encode(self, texts: list[bytes]) -> list[bytes]:
-        known = self.known
-        if len(known) > CACHE:
-            known.clear()
-        # Special tokens are matched before lower-casing; other ASCII case is dropped anyway.
-        split = [(t if b"<|" in t else t.lower()).split() for t in texts]
-        fresh: set[bytes] = set()
-        for words in split:
-            fresh |= set(words).difference(known)
+            known[w] = np.array(e.ids, self.kind).tobytes()
+        return known
+
+    def learn(self, words: list[bytes]) -> list[bytes]:
+        """Packed ids of distinct words."""
         # "word," is "word" and ",": marks after a letter or digit are a pre-token of their own.
-        whole, ended = set(), []
-        for w in fresh:
+        whole, ended = set(), {}
+        for w in words:
             base = w.rstrip(_MARKS)
             if base and base != w and base[-1:].isalnum():
-                ended.append((w, base))
+                ended[w] = base
                 whole.add(w[len(base) :])
                 whole.add(base)
             else:
                 whole.add(w)
-        self._learn([w for w in whole if w not in known])
-        for w, base in ended:
-            known[w] = known[base] + known[w[len(base) :]]
-        return [b"".join(map(known.__getitem__, words)) for words in split]
+        known = self._library_ids(list(whole))
+        return [known[ended[w]] + known[w[len(ended[w]) :]] if w in ended else known[w] for w in words]
+
+    def _clear(self) -> None:
+        """No word is known.  Known ones are kept by ascending hash, with places in ``ids``."""
+        self.hash, self.first, self.size = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.ids, self.used = np.zeros(1 << 16, self.kind), 0
+
+    def _keep(self, hashes: np.ndarray, ids: list[bytes]) -> None:
+        """Store the ids of words that were not known."""
+        flat = np.frombuffer(b"".join(ids), self.kind)
+        while len(self.ids) < self.used + len(flat):
+            self.ids = np.concatenate((self.ids, np.zeros_like(self.ids)))
+        self.ids[self.used : self.used + len(flat)] = flat
+        size = np.fromiter(map(len, ids), np.int64, len(ids)) // self.kind.itemsize
+        at = np.searchsorted(self.hash, hashes)
+        self.hash, self.size = np.insert(self.hash, at, hashes), np.insert(self.size, at, size)
+        self.first = np.insert(self.first, at, self.used + np.cumsum(size) - size)
+        self.used += len(flat)
+
+    def _blocks(self, texts: pa.Array) -> Iterator[Words]:
+        """Words in lower case; as they are where special tokens, matched before lower-casing, may occur."""
+        for w in word_blocks(texts, FOLDED):
+            if b"<|" in w.data.tobytes():
+                (w,) = (replace(x, lo=w.lo, hi=w.hi) for x in word_blocks(texts.slice(w.lo, w.hi - w.lo), PLAIN, 1 << 62))
+            yield w
+
+    def encode(self, texts: pa.Array, end_id: int) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+        """Blocks of rows ``lo`` to ``hi``: all their ids, each row closed by ``end_id``, and ids per row.
+
+        Words unknown so far are encoded once; ids are then gathered by position.
+        """
+        for w in self._blocks(texts):
+            if len(self.hash) > CACHE or self.used > 8 * CACHE:
+                self._clear()
+            rows = w.hi - w.lo
+            types, one, word = np.unique(w.hashes(), return_index=True, return_inverse=True)
+            at = np.searchsorted(self.hash, types)
+            new = np.flatnonzero(self.hash[np.minimum(at, len(self.hash) - 1)] != types) if len(self.hash) else np.arange(len(types))
+            if len(new):
+                raw, own = w.raw(), one[new]
+                self._keep(types[new], self.learn([raw[a:z] for a, z in zip(w.start[own].tolist(), w.end[own].tolist(), strict=True)]))
+                at = np.searchsorted(self.hash, types)
+            n = self.size[at][word]
+            at = np.repeat(self.first[at][word] - (np.cumsum(n) - n), n)
+            row = np.repeat(w.row, n)
+            place = np.arange(len(at))
+            out = np.full(len(at) + rows, end_id, self.kind)
+            out[place + row] = self.ids[at + place]
+            yield w.lo, w.hi, out, np.bincount(row, minlength=rows) + 1
 
 
 _encoders: dict[str, WordEncoder] = {}
@@ -128,13 +171,12 @@ class SequenceWriter:
         self.out, self.docs = (pa.ipc.new_stream(s, x) for s, x in zip(self.sinks, (self.schema, self.doc_schema), strict=True))
         self.rest, self.n_tokens, self.n_docs = np.zeros(0, kind), 0, 0
 
-    def add(self, ids: pa.Array, packed: list[bytes]) -> None:
-        n = np.array([len(x) // self.kind.itemsize for x in packed], np.int64)
+    def add(self, ids: pa.Array, tokens: np.ndarray, n: np.ndarray) -> None:
         start = self.n_tokens + np.concatenate(([0], np.cumsum(n)))[:-1]
         self.docs.write_batch(pa.record_batch([ids, pa.array(start), pa.array(n)], schema=self.doc_schema))
         self.n_tokens += int(n.sum())
         self.n_docs += len(n)
-        flat = np.concatenate((self.rest, np.frombuffer(b"".join(packed), self.kind)))
+        flat = np.concatenate((self.rest, tokens))
         full = len(flat) // self.length
         for lo in range(0, full, self.rows):
             self._write(flat[lo * self.length : min(full, lo + self.rows) * self.length], None)
@@ -160,16 +202,15 @@ def _write(path: str, target: str, length: int, end_id: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         writer = None
         for b in batches:
+            if not len(b):
+                continue
             encoder = word_encoder(path)
-            tail = np.array([end_id], encoder.kind).tobytes()
-            for lo in range(0, len(b), 256):
-                rows = b.slice(lo, 256)
-                if writer is None:
-                    part = rows.column(0)[0].as_py()
-                    writer = SequenceWriter(f"{target}/part-{part:06d}-{TaskContext.get().taskAttemptId()}", length, encoder.kind)
-                    name = f"{target}/part-{part:06d}-{TaskContext.get().taskAttemptId()}"
-                texts = rows.column(2).cast(pa.binary()).fill_null(b"").to_pylist()
-                writer.add(rows.column(1), [x + tail for x in encoder.encode(texts)])
+            if writer is None:
+                part = b.column(0)[0].as_py()
+                name = f"{target}/part-{part:06d}-{TaskContext.get().taskAttemptId()}"
+                writer = SequenceWriter(name, length, encoder.kind)
+            for lo, hi, tokens, n in encoder.encode(b.column(2), end_id):
+                writer.add(b.column(1).slice(lo, hi - lo), tokens, n)
         if writer is not None:
             writer.close()
             yield pa.record_batch([pa.array([part], pa.int32()), pa.array([name]), pa.array([writer.n_tokens]), pa.array([writer.n_docs])], names=["part", "file", "n_tokens", "n_docs"])
@@ -182,11 +223,10 @@ def write_token_files(docs: DataFrame, path: str, target: str | None = None, len
     spark = docs.sparkSession
     target = target or new_path(spark, "tokens")
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    bounds = range_bounds(rows, "doc_id", min(parts, 512))
+    bounds = range_bounds(rows, "doc_id", range_count(docs))
     dealt = rows.select(range_id(F.col("doc_id"), bounds).alias("part"), "doc_id", "text").repartitionById(len(bounds) + 1, F.col("part"))
-    manifest = dealt.sortWithinPartitions("doc_id").mapInArrow(_write(path, target, length, end_id), "part int, file string, n_tokens long, n_docs long")
-    # A row for each file: the parts are at most 512.
+    manifest = dealt.sortWithinPartitions("doc_id", F.xxhash64("text"), "text").mapInArrow(_write(path, target, length, end_id), "part int, file string, n_tokens long, n_docs long")
+    # A row for each file, so one for each ``RANGE_BYTES`` of input.
     done = stash(manifest, "manifest").orderBy("part").toPandas()
     done["start"] = done["n_tokens"].cumsum() - done["n_tokens"]
     return spark.createDataFrame(done, "part int, file string, n_tokens long, n_docs long, start long")

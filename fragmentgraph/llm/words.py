@@ -42,9 +42,14 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x
 
 
+#: Stands for a zero byte that is no separator; UTF-8 has no such byte.
+ZERO = 255
+
+
 def separators(seps: bytes, lower: bool) -> np.ndarray:
-    """Byte table: zero for separators, else the byte, A-Z folded if ``lower``."""
+    """Byte table: zero for separators, else the byte (``ZERO`` for 0), A-Z folded if ``lower``."""
     t = np.arange(256, dtype=np.uint8)
+    t[0] = ZERO
     if lower:
         t[65:91] += 32
     t[list(seps)] = 0
@@ -71,6 +76,10 @@ class Words:
     row: np.ndarray
     first: np.ndarray
 
+    def raw(self) -> bytes:
+        """The mapped bytes, with zero bytes of the texts restored."""
+        return self.data.tobytes().replace(b"\xff", b"\0")
+
     def hashes(self, block: int = 1 << 20) -> np.ndarray:
         out = np.empty(len(self.start), np.uint64)
         i = 0

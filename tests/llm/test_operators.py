@@ -14,7 +14,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from fragmentgraph.llm import byte_shards, kneser_ney, language_crf, near_dedup, phrase_index, progressive_jpeg as pj, substring_dedup, token_files, url_trust, words
+from fragmentgraph.llm import byte_shards, kneser_ney, language_crf, near_dedup, phrase_index, progressive_jpeg as pj, ranges, substring_dedup, token_files, url_trust, words
 from fragmentgraph.llm.byte_bpe import ByteBpe, bpe_digests, encode_documents
 from fragmentgraph.llm.fm_index import FmIndex, bounded_suffix_array
 from fragmentgraph.llm.queries import RULES, tokenizer_file
@@ -46,7 +46,7 @@ def odd_texts():
         out.append(" ".join(w))
     passage = sentence(rng, 60)
     out += [sentence(rng, 40) + " " + passage + " " + sentence(rng, 30), passage + " tail " + sentence(rng, 50)]
-    out += ["a " * 90, "é ß 漢字 " * 5, "x" * 5000, sentence(rng, 200) + "\n" + sentence(rng, 50)]
+    out += ["zero\0byte \0 in a text", "a " * 90, "é ß 漢字 " * 5, "x" * 5000, sentence(rng, 200) + "\n" + sentence(rng, 50)]
     return out
 
 
@@ -65,7 +65,7 @@ def test_words(table, pattern, fold, target):
         h = w.hashes(64)
         for i in range(w.hi - w.lo):
             own = range(w.first[i], w.first[i + 1])
-            got.append([w.data[w.start[j] : w.end[j]].tobytes().decode() for j in own])
+            got.append([w.raw()[w.start[j] : w.end[j]].decode() for j in own])
             for j, x in zip(own, got[-1]):
                 assert code.setdefault(x, h[j]) == h[j]
     assert got == [re.findall(pattern, lower(t) if fold else (t or "")) for t in TEXTS]
@@ -299,7 +299,17 @@ def test_word_encoder_equals_the_library():
     bits = ["A", "b", "the", " ", "\n", "'s", "'", "1", "23", "é", "É", "漢", "<|endoftext|>", "<|EndOfText|>", "<|", "!", "..", ",", ".", " ", "Th", "\x1c", "\x85", "K", "İ", "Σ", "́", "***", "w.,", "9)"]
     for _ in range(2000):
         s = "".join(rng.choice(bits) for _ in range(rng.randrange(30)))
-        assert np.frombuffer(own.encode([s.encode()])[0], own.kind).tolist() == library.encode(s, add_special_tokens=False).ids
+        ((_, _, ids, n),) = own.encode(pa.array([s, None, s]), 1)
+        want = [*library.encode(s, add_special_tokens=False).ids, 1]
+        assert ids.tolist() == [*want, 1, *want] and n.tolist() == [len(want), 1, len(want)]
+
+
+def test_ranges(spark):
+    v = [None, -5, 0, 3, 3, 4, 10, 11, 12, 99]
+    for bounds in ([], [3], [0, 3, 10], [-5, 0, 3, 4, 11, 12, 99]):
+        got = spark.createDataFrame([(x,) for x in v], "v long").select("v", ranges.range_id(F.col("v"), bounds).alias("r")).collect()
+        assert all(r.r == (0 if r.v is None else sum(b <= r.v for b in bounds)) for r in got)
+    assert len(ranges.range_bounds(spark.range(1000), "id", 4)) == 3 and len(ranges.range_bounds(spark.range(5000), "id", 700)) == 699
 
 
 # 6
