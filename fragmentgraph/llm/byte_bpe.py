@@ -1,14 +1,13 @@
 """Byte-level BPE as a bounded-lookahead transducer, and an incremental decoder.
 
 Encoding.  The text is cut at special tokens and by the pre-token pattern; the
-pieces are independent.  Within a piece the transducer keeps, for each prefix,
-the last token of that prefix's own encoding: it is the one token that ends
-there and *fits* the last token before it, where two tokens fit if merging
-their bytes anew gives the two back.  A later token can only begin within the
-last ``horizon`` bytes (the longest token of the merge list), so every token
-on which all those prefixes agree is stable and is emitted at once.  The state
-is the undecided tail, not the piece.  Short pieces are done before the
-lookahead is filled; they use the merge list directly, with the same result.
+pieces are independent.  Bytes that follow can change earlier tokens only
+through a chain of merges of rising rank, each of which takes the left part or
+the result of the one before as its right part.  The longest such chain of the
+merge list, in bytes, is its sufficient *lookahead*: tokens that end that far
+before the end of the bytes seen are stable, whatever follows.  The transducer
+merges a window of a few lookaheads, emits its stable tokens, and goes on from
+the last stable bound, so its state is a window and not the piece.
 
 Decoding feeds token bytes to a UTF-8 state machine that holds back at most an
 unfinished character; ill-formed bytes become U+FFFD.
@@ -21,18 +20,20 @@ from __future__ import annotations
 
 import codecs
 import hashlib
+import heapq
 import json
 from collections.abc import Iterable, Iterator
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, functions as F
 
-#: Pieces longer than this go through the transducer.
-SHORT = 256
 #: Entries of each cache of a worker; full caches start anew.
 CACHE = 300_000
+#: Bytes of a piece that is kept in a cache, and ids that the decoder takes at once.
+KEPT, TAKEN = 256, 4096
 # Fixed value: the pre-token pattern of the byte-level vocabulary.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 
@@ -59,23 +60,42 @@ class ByteBpe:
             self.bytes_of[i] = bytes(letters[c] for c in text) if all(c in letters for c in text) else text.encode()
         self.unit = [self.vocab[bytes([b])] for b in range(256)]
         self.merge: dict[int, tuple[int, int]] = {}
-        self.parts: dict[int, tuple[int, int]] = {}
         for rank, pair in enumerate(spec["model"]["merges"]):
             a, b = (self.vocab[bytes(letters[c] for c in x)] for x in (pair if isinstance(pair, list) else pair.split(" ")))
             new = self.vocab[self.bytes_of[a] + self.bytes_of[b]]
             self.merge.setdefault(a << 32 | b, (rank, new))
-            self.parts.setdefault(new, (a, b))
         self.horizon = max(map(len, self.vocab))
+        self.lookahead = self._lookahead()
         self.pattern = regex.compile(PATTERN)
         self.doubled = regex.compile(r"\s\s")
         self.cut = regex.compile("|".join(map(regex.escape, sorted(self.special, key=len, reverse=True)))) if self.special else None
         self.pieces: dict[str, bytes] = {}
         self.spaced: dict[str, bytes] = {}
 
+    def _lookahead(self) -> int:
+        """Bytes after a token that settle it: the longest chain of merges that reaches to the left."""
+        made, out = set(self.unit), 1
+        reach: dict[int, int] = {}  # from the start of a token, how far the chains that change it extend
+        for (a, b), new in self._rules():
+            if a not in made or b not in made or new in made:
+                raise ValueError("each merge must join tokens that earlier merges made, into a new one")
+            made.add(new)
+            far = len(self.bytes_of[a]) + max(len(self.bytes_of[b]), reach.get(b, 0))
+            for t in (a, new):
+                reach[t] = max(reach.get(t, 0), far)
+            out = max(out, far)
+        return out
+
+    def _rules(self) -> Iterator[tuple[tuple[int, int], int]]:
+        for key, (_, new) in sorted(self.merge.items(), key=lambda x: x[1][0]):
+            yield (key >> 32, key & 0xFFFFFFFF), new
+
     def merged(self, piece: bytes) -> list[int]:
         """Tokens by the merge list: the first rule that applies, leftmost, again and again."""
         unit, merge = self.unit, self.merge
         ids = [unit[b] for b in piece]
+        if len(ids) > 48:
+            return self._merged_long(ids)
         pairs = [merge.get(a << 32 | b) for a, b in zip(ids, ids[1:])]
         while True:
             best = None
@@ -92,70 +112,52 @@ class ByteBpe:
             if at:
                 pairs[at - 1] = merge.get(ids[at - 1] << 32 | new)
 
-    def fits(self, a: int, b: int) -> bool:
-        """Whether the bytes of two tokens are encoded as just these two."""
-        key = (a, b)
-        known = self._fits.get(key)
-        if known is None:
-            if len(self._fits) > CACHE:
-                self._fits.clear()
-            known = self._fits[key] = self.merged(self.bytes_of[a] + self.bytes_of[b]) == [a, b]
-        return known
-
-    _fits: dict[tuple[int, int], bool] = {}
+    def _merged_long(self, ids: list[int]) -> list[int]:
+        """The same with a heap of open merges and links between the tokens left."""
+        merge, n = self.merge, len(ids)
+        after, before = list(range(1, n + 1)), list(range(-1, n - 1))
+        heap = [(m[0], k, m[1], ids[k], ids[k + 1]) for k in range(n - 1) if (m := merge.get(ids[k] << 32 | ids[k + 1]))]
+        heapq.heapify(heap)
+        while heap:
+            _, k, new, a, b = heapq.heappop(heap)
+            j = after[k]
+            if ids[k] != a or j >= n or ids[j] != b:
+                continue  # one of the two was merged meanwhile
+            ids[k], ids[j] = new, -1
+            j = after[k] = after[j]
+            if j < n:
+                before[j] = k
+                if m := merge.get(new << 32 | ids[j]):
+                    heapq.heappush(heap, (m[0], k, m[1], new, ids[j]))
+            if (i := before[k]) >= 0 and (m := merge.get(ids[i] << 32 | new)):
+                heapq.heappush(heap, (m[0], i, m[1], ids[i], new))
+        return [t for t in ids if t >= 0]
 
     def stream(self, chunks: Iterable[bytes]) -> Iterator[int]:
-        """Tokens of one piece whose bytes come in chunks, each as soon as it is stable."""
-        tail = b""  # bytes after the last emitted token
-        last: list[int] = [-1]  # last token of each prefix of the tail; -1 before the first
-        prev = -1  # the token emitted last
+        """Tokens of one piece whose bytes come in chunks, emitted once they are stable."""
+        window = 3 * (self.lookahead + self.horizon)
+        tail = b""
         for chunk in chunks:
-            for byte in chunk:
-                tail += bytes([byte])
-                n = len(tail)
-                # The longest fitting token wins; exactly one fits.
-                for size in range(min(n, self.horizon), 0, -1):
-                    t = self.vocab.get(tail[n - size :])
-                    if t is None or (t not in self.parts and size > 1):
-                        continue
-                    before = last[n - size] if n > size else prev
-                    if before < 0 or self.fits(before, t):
-                        last.append(t)
-                        break
-                if n < 2 * self.horizon:
+            for lo in range(0, len(chunk), window):
+                tail += chunk[lo : lo + window]
+                if len(tail) < window:
                     continue
-                ends = {self._root(last, j) for j in range(n - self.horizon + 1, n + 1)}
-                while len(ends) == 1:
-                    (size,) = ends
-                    t = last[size]
-                    yield t
-                    prev, tail, last = t, tail[size:], [-1, *last[size + 1 :]]
-                    n -= size
-                    if n < 2 * self.horizon:
+                stable, end = len(tail) - self.lookahead, 0
+                for t in self.merged(tail):
+                    if end + len(self.bytes_of[t]) > stable:
                         break
-                    ends = {self._root(last, j) for j in range(n - self.horizon + 1, n + 1)}
-        out, j = [], len(tail)
-        while j:
-            out.append(last[j])
-            j -= len(self.bytes_of[last[j]])
-        yield from reversed(out)
-
-    def _root(self, last: list[int], j: int) -> int:
-        """Where the first token of prefix ``j`` ends."""
-        while True:
-            before = j - len(self.bytes_of[last[j]])
-            if before <= 0:
-                return j
-            j = before
+                    end += len(self.bytes_of[t])
+                    yield t
+                tail = tail[end:]
+        yield from self.merged(tail)
 
     def piece(self, text: str) -> bytes:
         """Token ids of one piece as little-endian 32-bit integers."""
         known = self.pieces.get(text)
         if known is None:
             raw = text.encode()
-            ids = list(self.stream([raw])) if len(raw) > SHORT else self.merged(raw)
-            known = np.array(ids, "<u4").tobytes()
-            if len(raw) <= SHORT:
+            known = np.array(list(self.stream([raw])), "<u4").tobytes()
+            if len(raw) <= KEPT:
                 if len(self.pieces) >= CACHE:
                     self.pieces.clear()
                 self.pieces[text] = known
@@ -164,7 +166,7 @@ class ByteBpe:
     def _spaced(self, word: str) -> bytes:
         """Ids of a word and the single space before it."""
         ids = b"".join(map(self.piece, self.pattern.findall(" " + word)))
-        if len(word) <= SHORT:
+        if len(word) <= KEPT:
             if len(self.spaced) >= CACHE:
                 self.spaced.clear()
             self.spaced[word] = ids
@@ -189,26 +191,17 @@ class ByteBpe:
             at = m.end()
         return b"".join([*out, self.plain(text[at:])])
 
-    def decode_stream(self, ids: Iterable[int]) -> Iterator[str]:
-        """Text as the tokens come; an unfinished character waits for its bytes."""
+    def decode_stream(self, ids: Iterable[int], taken: int = 1) -> Iterator[str]:
+        """Text as the tokens come, ``taken`` at a time; an unfinished character waits for its bytes."""
         machine = codecs.getincrementaldecoder("utf-8")("replace")
-        for i in ids:
-            text = machine.decode(self.bytes_of[i])
-            if text:
-                yield text
-        rest = machine.decode(b"", True)
-        if rest:
-            yield rest
+        ids = iter(ids)
+        while part := list(islice(ids, taken)):
+            yield machine.decode(b"".join(map(self.bytes_of.__getitem__, part)))
+        yield machine.decode(b"", True)
 
     def decode(self, ids: bytes) -> bytes:
         """The decoded text of packed ids, as UTF-8."""
-        numbers = np.frombuffer(ids, "<u4").tolist()
-        raw = b"".join(map(self.bytes_of.__getitem__, numbers))
-        try:
-            raw.decode()
-            return raw
-        except UnicodeDecodeError:
-            return "".join(self.decode_stream(numbers)).encode()
+        return "".join(self.decode_stream(np.frombuffer(ids, "<u4").tolist(), TAKEN)).encode()
 
 
 _loaded: dict[str, ByteBpe] = {}

@@ -3,10 +3,12 @@
 import collections
 import hashlib
 import itertools
+import json
 import os
 import random
 import re
 import struct
+import time
 import zlib
 
 import numpy as np
@@ -15,7 +17,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from fragmentgraph.llm import byte_shards, kneser_ney, language_crf, near_dedup, phrase_index, progressive_jpeg as pj, ranges, substring_dedup, token_files, url_trust, words
-from fragmentgraph.llm.byte_bpe import ByteBpe, bpe_digests, encode_documents
+from fragmentgraph.llm.byte_bpe import ByteBpe, bpe_digests, byte_letters, encode_documents
 from fragmentgraph.llm.fm_index import FmIndex, bounded_suffix_array
 from fragmentgraph.llm.queries import RULES, tokenizer_file
 
@@ -257,6 +259,47 @@ def test_transducer_on_long_pieces(byte_bpe, alphabet):
         assert list(own.stream(chunks)) == library.encode(s, add_special_tokens=False).ids
 
 
+def test_lookahead_of_any_merge_list(tmp_path):
+    """Random merge lists: tokens emitted early equal those of the whole piece, and the window is enough."""
+    letters = {b: c for c, b in byte_letters().items()}
+    rng, seen = random.Random(21), set()
+    for k in range(40):
+        tokens = [letters[b] for b in range(256)]
+        merges, live = [], [letters[b] for b in b"abc"]
+        while len(merges) < rng.randrange(3, 40):
+            a, b = rng.choice(live), rng.choice(live)
+            if a + b not in tokens and len(a + b) < 14:
+                merges.append(f"{a} {b}")
+                tokens.append(a + b)
+                live.append(a + b)
+        path = tmp_path / f"{k}.json"
+        path.write_text(json.dumps({"model": {"vocab": {t: i for i, t in enumerate(tokens)}, "merges": merges}, "added_tokens": []}))
+        own = ByteBpe(str(path))
+        seen.add(own.lookahead)
+        for _ in range(10):
+            raw = "".join(rng.choice("abc") for _ in range(rng.randrange(20, 600))).encode()
+            want = own.merged(raw)
+            assert list(own.stream([raw])) == want == list(own.stream(raw[i : i + 1] for i in range(len(raw))))
+            cut = rng.randrange(len(raw))
+            # Whatever follows the cut, the tokens a lookahead before it stay.
+            head, end = own.merged(raw[:cut]), 0
+            for i, t in enumerate(head):
+                end += len(own.bytes_of[t])
+                if end > cut - own.lookahead:
+                    break
+                assert want[i] == t
+    assert len(seen) > 5
+
+
+def test_a_piece_of_a_megabyte(byte_bpe):
+    own, library = byte_bpe
+    s = "".join(random.Random(1).choice("abcdefgh") for _ in range(1 << 20))
+    start = time.monotonic()
+    got = np.frombuffer(own.encode(s), "<u4").tolist()
+    assert time.monotonic() - start < 60 and own.lookahead < 1000
+    assert got == library.encode(s, add_special_tokens=False).ids
+
+
 def test_ill_formed_bytes_decode_as_the_library(byte_bpe):
     own, library = byte_bpe
     rng = random.Random(11)
