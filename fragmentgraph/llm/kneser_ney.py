@@ -10,13 +10,14 @@ continuation counts below (how many different symbols precede), three
 discounts per order from the counts of counts, totals per context, and
 probabilities joined upwards from the order below.
 
-Scoring deals the texts to blocks of about ``BLOCK`` bytes.  Each block's
-distinct n-grams go to the shards of the tables, come back with their
-log-probabilities and are summed over the texts.  A shard is chosen by the two
-symbols before the last one, which an n-gram of order three or more shares with
-all it backs off to; the shorter orders have at most 256 ** 2 n-grams and go to
-all shards.  ``score`` broadcasts the tables instead, for models known to be
-small, with equal results.
+Scoring asks for the distinct n-grams of each block of rows (``blocks``), sharded
+with the tables.  A shard gives each asked n-gram its log-probability; the
+answers are written by block, where a second scan of the texts sums them.  Both
+scans read the texts where they are; only n-grams are shuffled, packed as gaps.
+A shard is chosen by the two symbols before the last one, which an n-gram of
+order three or more shares with all it backs off to; the shorter orders have at
+most 256 ** 2 n-grams and go to all shards.  ``score`` broadcasts the tables
+instead, for models known to be small, with equal results.
 
 A text is rejected when its cross-entropy leaves the range of its language and
 length class: from the ``TAIL`` to the ``1 - TAIL`` quantile of the trusted
@@ -25,6 +26,8 @@ that far out needs ``EXACT`` trusted texts; with fewer it is extrapolated, as
 the median plus or minus ``SPREAD`` times the distance to the upper or lower
 quartile.
 
+The shared folder must be one that ``pyarrow.fs`` reads.
+
 Defined results: null, empty and word-less texts have no score and are kept;
 classes with few trusted texts use the range of their language, then of their
 length, then of all; without a range all is kept, and without trusted text the
@@ -38,16 +41,18 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, functions as F
-from pyspark.sql.types import DoubleType, LongType, StructField, StructType
+from pyspark.sql import Column, DataFrame, functions as F
+from pyspark.sql.types import BooleanType, DoubleType, LongType, StructField, StructType
 
-from ..storage import stash
-from .words import PLAIN, Words, word_blocks
+from ..storage import discard, stash
+from .blocks import ROWS, BlockReader, BlockTable, Placed, by_block, marked, marks, without
+from .phrase_index import pack_gaps, unpack_gaps
+from .ranges import range_count
+from .words import PLAIN, Words, mix, word_blocks
 
 ORDER = 5
-BLOCK = 16 << 20
-#: Bytes of text whose n-grams a worker holds at once.
-PIECE = 1 << 19
+#: Bytes of text whose n-grams a worker lists at once, and counts that it holds.
+PIECE, HELD = 1 << 20, 2_000_000
 TAIL = 0.005
 #: Trusted texts that have the quantile inside them.
 EXACT = 200
@@ -74,15 +79,47 @@ def text_grams(words: Words) -> tuple[np.ndarray, np.ndarray]:
     return gram[np.repeat(first - pad, size + 1) + at], np.repeat(words.row, size + 1)
 
 
-def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for b in batches:
-        for w in word_blocks(b.column(0), PLAIN, PIECE):
-            gram, n = np.unique(text_grams(w)[0], return_counts=True)
-            yield pa.record_batch([pa.array(gram), pa.array(n.astype(np.int64))], names=["gram", "c"])
+def _merge(parts: list[tuple[np.ndarray, np.ndarray]], gram: np.ndarray, n: np.ndarray) -> None:
+    """Add sorted counts; like a binary counter, so that each n-gram is sorted few times."""
+    parts.append((gram, n))
+    while len(parts) > 1 and 2 * len(parts[-1][0]) > len(parts[-2][0]):
+        (x, k), (y, m) = parts.pop(), parts.pop()
+        both, at = np.unique(np.concatenate((x, y)), return_inverse=True)
+        parts.append((both, np.bincount(at, np.concatenate((k, m)), len(both)).astype(np.int64)))
+
+
+def _count(marked_rows: BlockReader | None):
+    """(gram, c) of a task's texts, or of their marked rows."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        parts: list[tuple[np.ndarray, np.ndarray]] = []
+        last, own = None, None
+        if marked_rows is None:
+            texts = (b.column(0) for b in batches)
+        else:
+
+            def texts_of() -> Iterator[pa.Array]:
+                nonlocal last, own
+                for block, b in by_block(batches):
+                    if block != last:
+                        last, own = block, marks(marked_rows, block)
+                    yield b.filter(pa.array(own[b.column("at").to_numpy()])).column("text")
+
+            texts = texts_of()
+        for text in texts:
+            for w in word_blocks(text, PLAIN, PIECE):
+                _merge(parts, *np.unique(text_grams(w)[0], return_counts=True))
+                if sum(len(x) for x, _ in parts) > HELD:
+                    yield from (pa.record_batch([pa.array(x), pa.array(n)], names=["gram", "c"]) for x, n in parts)
+                    parts.clear()
+        yield from (pa.record_batch([pa.array(x), pa.array(n)], names=["gram", "c"]) for x, n in parts)
+
+    return run
 
 
-def gram_counts(texts: DataFrame) -> DataFrame:
-    return texts.mapInArrow(_count, "gram long, c long").groupBy("gram").agg(F.sum("c").alias("c"))
+def gram_counts(texts: DataFrame, marked_rows: BlockReader | None = None) -> DataFrame:
+    """``gram, c`` over the first column of ``texts``, or over ``block, at, text`` where marked."""
+    return texts.mapInArrow(_count(marked_rows), "gram long, c long").groupBy("gram").agg(F.sum("c").alias("c"))
 
 
 def discounts(counts: DataFrame) -> list[float]:
@@ -104,9 +141,9 @@ class Model:
     contexts: list[DataFrame]  # (context, g)
 
 
-def train(texts: DataFrame) -> Model:
-    """All tables of the model from trusted texts (one column ``text``)."""
-    counts = {ORDER: stash(gram_counts(texts), "counts")}
+def train(texts: DataFrame, marked_rows: BlockReader | None = None) -> Model:
+    """All tables of the model from trusted texts (one column ``text``, or ``block, at, text`` where marked)."""
+    counts = {ORDER: stash(gram_counts(texts, marked_rows), "counts")}
     for n in range(ORDER - 1, 0, -1):
         # A suffix's continuation count: one row for each different symbol before it.
         counts[n] = stash(counts[n + 1].groupBy(F.col("gram").bitwiseAND((1 << 8 * n) - 1).alias("gram")).agg(F.count(F.lit(1)).alias("c")), "counts")
@@ -164,28 +201,47 @@ def _score(shared):
     return run
 
 
-def _distinct(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Each block's distinct n-grams."""
-    seen: dict[int, list[np.ndarray]] = {}
-    for b in batches:
-        block = b.column(0).to_numpy()
-        for w in word_blocks(b.column(2), PLAIN, PIECE):
-            gram, row = text_grams(w)
-            of = block[w.lo + row]
-            for k in np.unique(of).tolist():
-                parts = seen.setdefault(k, [])
-                parts.append(np.unique(gram[of == k]))
-                # Merged like a binary counter, so that each n-gram is sorted few times.
-                while len(parts) > 1 and 2 * len(parts[-1]) > len(parts[-2]):
-                    parts[-2:] = [np.union1d(parts[-2], parts[-1])]
-    for k, parts in seen.items():
-        gram = np.unique(np.concatenate(parts))
-        yield pa.record_batch([pa.array(np.full(len(gram), k, np.int64)), pa.array(gram)], names=["block", "gram"])
+def _shard_of(pair: np.ndarray, shards: int) -> np.ndarray:
+    return (mix(pair.astype(np.uint64) & np.uint64(0xFFFF)) % np.uint64(shards)).astype(np.int64)
+
+
+def _ask(shards: int):
+    """(shard, block, grams): each block's distinct n-grams, ascending, packed as gaps."""
+    schema = pa.schema([("shard", pa.int32()), ("block", pa.int64()), ("grams", pa.binary())])
+
+    def packed(block: int, parts: list[tuple[np.ndarray, np.ndarray]]) -> Iterator[pa.RecordBatch]:
+        if not parts:
+            return
+        gram = np.unique(np.concatenate([x for x, _ in parts]))
+        shard = _shard_of(gram >> 8, shards)
+        order = np.argsort(shard, kind="stable")
+        gram, shard = gram[order], shard[order]
+        own, first = np.unique(shard, return_index=True)
+        gap = np.diff(gram, prepend=0)
+        gap[first] = gram[first]
+        data = [pack_gaps(x).tobytes() for x in np.split(gap, first[1:])]
+        yield pa.record_batch([pa.array(own.astype(np.int32)), pa.array(np.full(len(own), block)), pa.array(data, pa.binary())], schema=schema)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last, parts = None, []
+        for block, b in by_block(batches):
+            if block != last:
+                yield from packed(last, parts)
+                last, parts = block, []
+            for w in word_blocks(b.column("text"), PLAIN, PIECE):
+                gram = np.unique(text_grams(w)[0])
+                _merge(parts, gram, np.ones(len(gram), np.int64))
+        yield from packed(last, parts)
+
+    return run
+
+
+def _unpack(data: list[bytes]) -> list[np.ndarray]:
+    return [np.cumsum(unpack_gaps(np.frombuffer(x, np.uint8))) for x in data]
 
 
 def _look_up(short):
     def run(asked: pa.Table, table: pa.Table) -> pa.Table:
-        gram, at = np.unique(asked["gram"].to_numpy(), return_inverse=True)
         order, kind, key, value = (table[c].to_numpy() for c in ("n", "kind", "key", "value"))
         tables = list(short.value)
         for n in range(len(tables) + 1, ORDER + 1):
@@ -195,48 +251,71 @@ def _look_up(short):
                 own = own[np.argsort(key[own])]
                 pair += key[own], value[own]
             tables.append(pair)
-        bits = -np.log2(probabilities(gram, tables))[at]
-        return pa.table({"block": asked["block"], "gram": asked["gram"], "b": pa.array(bits)})
+        bits = []
+        for part in asked["grams"].chunks:
+            for lo in range(0, len(part), 64):
+                grams = _unpack(part.slice(lo, 64).to_pylist())
+                b = -np.log2(probabilities(np.concatenate(grams), tables)).astype(np.float32)
+                bits += [x.tobytes() for x in np.split(b, np.cumsum([len(x) for x in grams])[:-1])]
+        return pa.table({"block": asked["block"], "grams": asked["grams"], "bits": pa.array(bits, pa.binary())})
+
+    return run
+
+
+def _known(found: pa.Table | None) -> tuple[np.ndarray, np.ndarray]:
+    """The n-grams of a block and their bits."""
+    if found is None:
+        return np.zeros(0, np.int64), np.zeros(0, np.float32)
+    gram = np.concatenate(_unpack(found["grams"].to_pylist()))
+    bits = np.frombuffer(b"".join(found["bits"].to_pylist()), np.float32)
+    # A block that two tasks read was asked twice, with the same answers.
+    gram, one = np.unique(gram, return_index=True)
+    return gram, bits[one]
+
+
+def _sum(answers: BlockReader, trusted: BlockReader | None):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last = gram = bits = own = None
+        for block, b in by_block(batches):
+            if block != last:
+                last, (gram, bits) = block, _known(answers(block))
+                own = marks(trusted, block) if trusted else np.zeros(ROWS, bool)
+            for w in word_blocks(b.column("text"), PLAIN, PIECE):
+                ask, row = text_grams(w)
+                ask, at = np.unique(ask, return_inverse=True)
+                n, rows = w.hi - w.lo, b.slice(w.lo, w.hi - w.lo)
+                total = np.bincount(row, bits[np.searchsorted(gram, ask)][at].astype(np.float64), n) if len(ask) else np.zeros(n)
+                mine = own[rows.column("at").to_numpy()]
+                cols = [rows.column("block"), rows.column("at"), rows.column("key"), pa.array(np.bincount(row, minlength=n)), pa.array(total), pa.array(mine)]
+                yield pa.record_batch(cols, names=["block", "at", "key", "symbols", "bits", "trusted"])
 
     return run
 
 
-def _sum(texts: pa.Table, known: pa.Table) -> pa.Table:
-    gram, bits = known["gram"].to_numpy(), known["b"].to_numpy()
-    order = np.argsort(gram)
-    gram, bits = gram[order], bits[order]
-    n = len(texts)
-    size, total = np.zeros(n, np.int64), np.zeros(n)
-    for w in word_blocks(texts["text"], PLAIN, PIECE):
-        ask, row = text_grams(w)
-        ask, at = np.unique(ask, return_inverse=True)
-        size[w.lo : w.hi] = np.bincount(row, minlength=w.hi - w.lo)
-        total[w.lo : w.hi] = np.bincount(row, bits[np.searchsorted(gram, ask)][at], w.hi - w.lo)
-    return pa.table({"key": texts["key"], "symbols": pa.array(size), "bits": pa.array(total)})
-
-
-def score_dealt(keyed: DataFrame, model: Model, block: int = BLOCK) -> DataFrame:
-    """``key, symbols, bits`` of each row of ``keyed(key, text)`` with sharded tables of any size."""
-    size = keyed.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    n = size // block + 1
-    number = F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(n))
-    dealt = keyed.select(number.alias("block"), "key", "text").repartition(n, "block")
-    shard = lambda pair: F.pmod(F.xxhash64(pair.bitwiseAND(0xFFFF)), F.lit(4 * n))
-    asked = dealt.mapInArrow(_distinct, "block long, gram long").withColumn("shard", shard(F.shiftright("gram", 8)))
+def score_blocks(place: Placed, key: Column, text_col: str, model: Model, trusted: BlockReader | None = None) -> DataFrame:
+    """``block, at, key, symbols, bits, trusted`` of each row, stashed, with sharded tables of any size."""
+    spark = place.docs.sparkSession
+    # Each block sends a row to each shard, so their number is bounded.
+    shards = min(range_count(place.docs), 8192)
+    texts = place.select(F.col(text_col).alias("text"))
+    asked = texts.mapInArrow(_ask(shards), "shard int, block long, grams binary")
     table = None
+    pair = np.arange(1 << 16)
+    pairs = spark.createDataFrame(pa.table({"pair": pair, "shard": _shard_of(pair, shards).astype(np.int32)}))
     for k in range(3, ORDER + 1):
-        for kind, df, key, value, pair in ((0, model.grams[k - 1], "gram", "p", F.shiftright("gram", 8)), (1, model.contexts[k - 1], "context", "g", F.col("context"))):
-            own = df.select(shard(pair).alias("shard"), F.lit(k).alias("n"), F.lit(kind).alias("kind"), F.col(key).alias("key"), F.col(value).alias("value"))
+        for kind, df, name, value, pair in ((0, model.grams[k - 1], "gram", "p", F.shiftright("gram", 8)), (1, model.contexts[k - 1], "context", "g", F.col("context"))):
+            own = df.select(pair.bitwiseAND(0xFFFF).alias("pair"), F.lit(k).alias("n"), F.lit(kind).alias("kind"), F.col(name).alias("key"), F.col(value).alias("value"))
             table = own if table is None else table.unionByName(own)
-    short = keyed.sparkSession.sparkContext.broadcast(_arrays(model, 2))
-    known = asked.groupBy("shard").cogroup(table.groupBy("shard")).applyInArrow(_look_up(short), "block long, gram long, b double")
-    kind = StructType([keyed.schema["key"], StructField("symbols", LongType()), StructField("bits", DoubleType())])
-    return dealt.groupBy("block").cogroup(known.groupBy("block")).applyInArrow(_sum, kind)
-
-
-def score_by_join(keyed: DataFrame, model: Model) -> DataFrame:
-    """``score_dealt`` without texts that have no word."""
-    return score_dealt(keyed, model).where("symbols > 0")
+    # 65,536 pairs.
+    table = table.join(F.broadcast(pairs), "pair").drop("pair")
+    short = spark.sparkContext.broadcast(_arrays(model, 2))
+    known = asked.groupBy("shard").cogroup(table.groupBy("shard")).applyInArrow(_look_up(short), "block long, grams binary, bits binary")
+    answers = BlockTable(known, place.docs, "answers")
+    rows = place.select(key.alias("key"), F.col(text_col).alias("text"))
+    kind = StructType([*rows.schema.fields[:3], StructField("symbols", LongType()), StructField("bits", DoubleType()), StructField("trusted", BooleanType())])
+    out = stash(rows.mapInArrow(_sum(answers.reader(), trusted), kind), "scored")
+    discard(answers)
+    return out
 
 
 def _arrays(model: Model, orders: int = ORDER) -> list[tuple[np.ndarray, ...]]:
@@ -248,15 +327,17 @@ def _arrays(model: Model, orders: int = ORDER) -> list[tuple[np.ndarray, ...]]:
 
 
 def score(keyed: DataFrame, model: Model) -> DataFrame:
-    """``score_dealt`` with the tables broadcast."""
+    """``key, symbols, bits`` of ``keyed(key, text)`` with the tables broadcast."""
     shared = keyed.sparkSession.sparkContext.broadcast(_arrays(model))
     kind = dict(keyed.dtypes)["key"]
     return keyed.mapInArrow(_score(shared), f"key {kind}, symbols long, bits double")
 
 
-def trusted_ids(labels: DataFrame) -> DataFrame:
-    """Ids of the labelled good rows that the model is trained on."""
-    return labels.where("quality = 1").select(F.col("doc_id").alias("__id")).distinct()
+def trusted_rows(place: Placed, labels: DataFrame, id_col: str = "doc_id") -> BlockTable:
+    """Places of the labelled good rows that the model is trained on; only ids are shuffled."""
+    good = labels.where("quality = 1").select(F.col("doc_id").alias("good")).distinct()
+    ids = place.select(F.col(id_col).alias("id"))
+    return marked(ids.join(good, F.col("id") == F.col("good"), "left_semi").select("block", "at"), place, "trusted")
 
 
 def ranges(scored: DataFrame, spread: float = SPREAD) -> DataFrame:
@@ -271,15 +352,14 @@ def ranges(scored: DataFrame, spread: float = SPREAD) -> DataFrame:
     return out.select("lang", "size", "any_lang", "any_size", F.when(exact, tail).otherwise(mid - spread * (mid - low)).alias("low"), F.when(exact, head).otherwise(mid + spread * (high - mid)).alias("high"))
 
 
-def judge_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", spread: float = SPREAD) -> DataFrame:
-    """Per row: ``key`` (hash of id and text), ``doc_id, lang, symbols, perplexity, low, high, kept``."""
-    ids = stash(trusted_ids(labels), "trusted")
-    texts = docs.join(ids, docs[id_col] == F.col("__id"), "left_semi").select(F.col(text_col).alias("text"))
-    model = train(texts)
-    rows = docs.select(F.struct(F.xxhash64(id_col, text_col).alias("key"), F.col(id_col).alias("doc_id"), F.col(lang_col).alias("lang")).alias("key"), F.col(text_col).alias("text"))
-    scored = stash(score_dealt(rows, model).select("key.*", "symbols", "bits"), "scored")
+def judged_rows(place: Placed, labels: DataFrame, id_col: str, text_col: str, lang_col: str, spread: float = SPREAD) -> DataFrame:
+    """``block, at, doc_id, lang, symbols, perplexity, low, high, kept`` of each row."""
+    trusted = trusted_rows(place, labels, id_col).reader()
+    model = train(place.select(F.col(text_col).alias("text")), trusted)
+    key = F.struct(F.col(id_col).alias("doc_id"), F.col(lang_col).alias("lang"))
+    scored = score_blocks(place, key, text_col, model, trusted).select("block", "at", "key.*", "symbols", "bits", "trusted")
     scored = scored.withColumn("entropy", F.when(F.col("symbols") > 0, F.col("bits") / F.col("symbols"))).withColumn("size", F.floor(F.log2(F.greatest("symbols", F.lit(1))) / 2).cast("int"))
-    known = scored.where("entropy is not null").join(ids, F.col("doc_id") == F.col("__id"), "left_semi").select("lang", "size", "entropy")
+    known = scored.where("entropy is not null and trusted").select("lang", "size", "entropy")
     # A row for each language and power of four of the length.
     table = stash(ranges(known, spread), "ranges")
     for k, (by_lang, by_size) in enumerate(((True, True), (True, False), (False, True), (False, False))):
@@ -293,10 +373,15 @@ def judge_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", te
         scored = scored.join(F.broadcast(own), on, "left").drop("l", "s")
     low, high = (F.coalesce(*[F.col(f"{c}{k}") for k in range(4)]) for c in ("low", "high"))
     kept = F.coalesce(F.col("entropy").between(low, high), F.lit(True))
-    return scored.select("key", "doc_id", "lang", "symbols", F.pow(F.lit(2.0), "entropy").alias("perplexity"), F.pow(F.lit(2.0), low).alias("low"), F.pow(F.lit(2.0), high).alias("high"), kept.alias("kept"))
+    return scored.select("block", "at", "doc_id", "lang", "symbols", F.pow(F.lit(2.0), "entropy").alias("perplexity"), F.pow(F.lit(2.0), low).alias("low"), F.pow(F.lit(2.0), high).alias("high"), kept.alias("kept"))
+
+
+def judge_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", spread: float = SPREAD) -> DataFrame:
+    """Per row: ``doc_id, lang, symbols, perplexity, low, high, kept``."""
+    return judged_rows(Placed(docs), labels, id_col, text_col, lang_col, spread).drop("block", "at")
 
 
 def keep_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
     """``docs`` without the rows that ``judge_quality`` rejects."""
-    bad = judge_quality(docs, labels, id_col, text_col, lang_col).where("not kept").select(F.col("key").alias("__bad")).distinct()
-    return docs.join(bad, F.xxhash64(docs[id_col], docs[text_col]) == F.col("__bad"), "left_anti")
+    place = Placed(docs)
+    return without(place, judged_rows(place, labels, id_col, text_col, lang_col).where("not kept").select("block", "at"), "rejected")

@@ -39,11 +39,11 @@ _INDEX_DDL = "doc_ids array<string>, n_words array<int>, terms binary, sizes bin
 
 
 def pack_gaps(values: np.ndarray) -> np.ndarray:
-    """Unsigned integers below 2**35 as bytes of 7 bits, low first; the last byte of each is below 128."""
-    width = 1 + sum((values >= (1 << (7 * k))).astype(np.int64) for k in range(1, 5))
+    """Unsigned integers below 2**42 as bytes of 7 bits, low first; the last byte of each is below 128."""
+    width = 1 + sum((values >= (1 << (7 * k))).astype(np.int64) for k in range(1, 6))
     end = np.cumsum(width)
     out = np.zeros(int(end[-1]) if len(end) else 0, np.uint8)
-    for k in range(5):
+    for k in range(6):
         has = width > k
         if not has.any():
             break

@@ -4,6 +4,7 @@ import collections
 import hashlib
 import itertools
 import json
+import math
 import os
 import random
 import re
@@ -17,6 +18,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from fragmentgraph.llm import byte_shards, kneser_ney, language_crf, near_dedup, phrase_index, progressive_jpeg as pj, ranges, substring_dedup, token_files, url_trust, words
+from fragmentgraph.llm.blocks import Placed, without
 from fragmentgraph.llm.byte_bpe import ByteBpe, bpe_digests, byte_letters, encode_documents
 from fragmentgraph.llm.fm_index import FmIndex, bounded_suffix_array
 from fragmentgraph.llm.queries import RULES, tokenizer_file
@@ -608,8 +610,8 @@ def test_kneser_ney(spark):
     for context in tables[4][2][::97]:
         assert np.isclose(kneser_ney.probabilities((int(context) << 8) + np.arange(256), tables).sum(), 1)
     keyed = docs.select(F.col("doc_id").alias("key"), "text")
-    a = {r.key: r.bits for r in kneser_ney.score(keyed, model).collect() if r.symbols}
-    b = {r.key: r.bits for r in kneser_ney.score_by_join(keyed, model).collect()}
+    a = {r.key: r.bits for r in kneser_ney.score(keyed, model).collect()}
+    b = {r.key: r.bits for r in kneser_ney.score_blocks(Placed(docs), F.col("doc_id"), "text", model).collect()}
     assert a.keys() == b.keys() and all(np.isclose(a[k], b[k]) for k in a)
     kept = kneser_ney.keep_quality(docs, labels)
     assert kept.columns == docs.columns and kept.count() == len(texts) - 2
@@ -635,23 +637,75 @@ def test_kneser_ney_sees_word_order_and_repetition(spark):
     assert sum(got[i].kept for i in range(300)) >= 290
 
 
-def test_kneser_ney_trains_on_all_trusted_and_scores_in_shards(spark, monkeypatch):
+def kneser_ney_brute(trusted, texts):
+    """Perplexities by the textbook formulas over dictionaries, text by text."""
+
+    def grams(t):
+        words = re.findall(rb"[^\x20\x09-\x0D]+", (t or "").encode())
+        s = b"\1" * 4 + b"".join(w + b"\1" for w in words)
+        return [s[i - 4 : i + 1] for i in range(4, len(s))]
+
+    counts = {5: collections.Counter(g for t in trusted for g in grams(t))}
+    for n in (4, 3, 2, 1):
+        counts[n] = collections.Counter(g[1:] for g in counts[n + 1])
+    cut, total, kinds = {}, {}, {}
+    for n, c in counts.items():
+        k = collections.Counter(c.values())
+        cut[n] = [0, 0.5, 0.5, 0.5]  # where the counts of counts tell nothing
+        if k[1] and k[2]:
+            y = k[1] / (k[1] + 2 * k[2])
+            cut[n] = [0, *(min(max(i - (i + 1) * y * k[i + 1] / k[i] if k[i] else 0.5, 0.1), i) for i in (1, 2, 3))]
+        total[n], kinds[n] = collections.Counter(), collections.defaultdict(collections.Counter)
+        for g, x in c.items():
+            total[n][g[:-1]] += x
+            kinds[n][g[:-1]][min(x, 3)] += 1
+
+    def p(g):
+        n = len(g)
+        if not n:
+            return 1 / 256
+        h = g[:-1]
+        if not total[n][h]:
+            return p(g[1:])
+        left = sum(min(cut[n][i], i) * k for i, k in kinds[n][h].items()) / total[n][h]
+        x = counts[n][g]
+        return max(x - cut[n][min(x, 3)], 0) / total[n][h] + left * p(g[1:])
+
+    out = []
+    for t in texts:
+        g = grams(t)
+        out.append(2 ** (-sum(math.log2(p(x)) for x in g) / len(g)) if g else None)
+    return out
+
+
+@pytest.mark.parametrize("parts", [None, 3])
+def test_kneser_ney_trains_on_all_trusted_and_equals_brute_force(spark, monkeypatch, parts):
     rng = random.Random(17)
-    texts = [sentence(rng, 12) for _ in range(1500)] + [None, " "]
+    texts = [sentence(rng, 12) for _ in range(1500)] + [None, " ", "unseen Ünïcode \0 zero", "x", texts_end := sentence(rng, 900), texts_end]
     docs = frame(spark, texts)
-    labels = spark.createDataFrame([(i, 1) for i in range(1200)], "doc_id long, quality int")
-    seen, real = [], kneser_ney.train
-    monkeypatch.setattr(kneser_ney, "train", lambda t: seen.append(t.count()) or real(t))
+    labels = spark.createDataFrame([(i, 1) for i in range(1200)] + [(3, 1), (1300, 0), (None, 1)], "doc_id long, quality int")
     # No registered query may need the broadcast tables.
     monkeypatch.setattr(kneser_ney, "score", None)
-    got = kneser_ney.judge_quality(docs, labels)
-    assert got.count() == len(texts) and seen == [1200]
-    monkeypatch.undo()
-    model = kneser_ney.train(docs.where("doc_id < 60").select("text"))
-    keyed = docs.select(F.col("doc_id").alias("key"), "text")
-    a = {r.key: (r.symbols, r.bits) for r in kneser_ney.score(keyed, model).collect()}
-    b = {r.key: (r.symbols, r.bits) for r in kneser_ney.score_dealt(keyed, model, 20_000).collect()}
-    assert a.keys() == b.keys() and all(a[k][0] == b[k][0] and np.isclose(a[k][1], b[k][1]) for k in a)
+    got = {r.doc_id: r.perplexity for r in kneser_ney.judge_quality(docs.repartitionByRange(parts, "doc_id") if parts else docs, labels).collect()}
+    want = kneser_ney_brute(texts[:1200], texts)
+    assert len(got) == len(texts)
+    for i, x in enumerate(want):
+        assert (got[i] is None) == (x is None) and (x is None or np.isclose(got[i], x, rtol=1e-5))
+
+
+def test_rows_are_marked_by_place(spark, tmp_path):
+    """Whatever the splits, a row's place is its own; odd column names stay."""
+    rows = [(i, None if i % 7 == 0 else "x" * (i % 5), "b", "a") for i in range(40_000)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, block string, at string")
+    df.repartitionByRange(2, "doc_id").write.parquet(f"{tmp_path}/t")
+    place = Placed(spark.read.parquet(f"{tmp_path}/t"))
+    gone = place.select(F.col("doc_id").alias("id")).where("id % 3 = 1").select("block", "at")
+    for size in ("128m", "20k"):
+        spark.conf.set("spark.sql.files.maxPartitionBytes", size)
+        left = without(place, gone, "gone")
+        assert left.columns == df.columns
+        assert {tuple(r) for r in left.collect()} == {r for r in rows if r[0] % 3 != 1} and left.count() == sum(i % 3 != 1 for i in range(40_000))
+    spark.conf.unset("spark.sql.files.maxPartitionBytes")
 
 
 # The pipeline.
