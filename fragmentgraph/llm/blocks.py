@@ -53,7 +53,7 @@ class BlockTable:
         bucket = F.pmod("block", F.lit(self.files))
         dealt = rows.withColumn("bucket", bucket).repartition(self.files, "bucket").sortWithinPartitions("bucket", "block")
         # Small row groups, so that a block's rows are read without its neighbours'.
-        dealt.write.option("compression", "lz4").option("parquet.block.size", 4 << 20).partitionBy("bucket").parquet(self.path)
+        dealt.write.option("compression", "zstd").option("parquet.block.size", 4 << 20).partitionBy("bucket").parquet(self.path)
         self._stash_path, self.sparkSession = self.path, rows.sparkSession  # what ``discard`` asks for
 
     def reader(self) -> BlockReader:

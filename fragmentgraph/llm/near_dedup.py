@@ -17,12 +17,18 @@ another pivot follows, until few such pairs are open.  Where many stay open,
 shingles that only one member has are counted: they bound each overlap from
 above, settle the members that can reach nobody, and name better pivots.  For
 the rest, bit masks against a shared reference bound the overlap of each pair
-closely; the pairs that pass are confirmed one by one.  So a huge group of near copies costs a few comparisons per member,
-and no link between different components is lost.
+closely; the pairs that pass are confirmed one by one.  So a huge group of near
+copies costs a few comparisons per member, and no link between different
+components is lost.
+
+Texts are scanned in place (``blocks``): the sets of the texts that share a key
+are made again from one row of each, and dropped rows are marked by place.
 
 Defined results: a null, empty or word-less text has an empty set, links with
 nothing and keeps its own id; a text with fewer words than a shingle is one
-shingle; rows that repeat a document id are one node; null ids are ignored.
+shingle; rows that repeat a document id are one document, which links with all
+that any of its texts links with; a row with a null id links with nothing, has
+a null component and is kept.
 """
 
 from __future__ import annotations
@@ -35,6 +41,7 @@ from pyspark.sql import DataFrame, Window, functions as F
 
 from ..baselines.star_components import star_components
 from ..storage import discard, stash
+from .blocks import ROWS, BlockReader, BlockTable, Placed, by_block, without
 from .words import FOLDED, binary_column, mix, word_blocks
 
 SYMBOLS, CHUNK, LIMIT = 100, 5, 39
@@ -95,20 +102,21 @@ def signatures(s: np.ndarray, bounds: np.ndarray) -> np.ndarray:
     return out
 
 
-def _sign(size: int):
-    schema = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("f1", pa.int64()), ("f2", pa.int64()), ("sig", pa.binary())])
+_SIGNED = "block long, at int, doc_id long, n_shingles long, f1 long, f2 long, sig binary"
+
 
+def _sign(size: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            ids = b.column(0)
-            for w in word_blocks(b.column(1), FOLDED):
+            for w in word_blocks(b.column("text"), FOLDED):
                 s, bounds = shingle_sets(w, size)
                 sig = signatures(s, bounds)
                 f1 = _reduce(np.add, mix(s ^ np.uint64(0x5851F42D4C957F2D)), bounds, np.uint64(0)).view(np.int64)
                 f2 = _reduce(np.bitwise_xor, mix(s * np.uint64(0xD1342543DE82EF95)), bounds, np.uint64(0)).view(np.int64)
+                own = b.slice(w.lo, w.hi - w.lo)
                 yield pa.record_batch(
-                    [ids.slice(w.lo, w.hi - w.lo), pa.array(np.diff(bounds)), pa.array(f1), pa.array(f2), binary_column(sig.ravel(), np.arange(len(sig) + 1) * SYMBOLS)],
-                    schema=schema,
+                    [own.column("block"), own.column("at"), own.column("doc_id"), pa.array(np.diff(bounds)), pa.array(f1), pa.array(f2), binary_column(sig.ravel(), np.arange(len(sig) + 1) * SYMBOLS)],
+                    names=["block", "at", "doc_id", "n_shingles", "f1", "f2", "sig"],
                 )
 
     return run
@@ -131,12 +139,21 @@ def _keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.record_batch([pa.array(keys.reshape(-1).view(np.int64)), pa.array(ids)], names=["key", "id"])
 
 
-def _sets(size: int):
+def _sets(size: int, members: BlockReader):
+    """(id, items): the shingle sets of the rows that represent a set."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            for w in word_blocks(b.column(1), FOLDED):
-                s, bounds = shingle_sets(w, size)
-                yield pa.record_batch([b.column(0).slice(w.lo, w.hi - w.lo), binary_column(s, bounds)], names=["id", "items"])
+        last = own = None
+        for block, b in by_block(batches):
+            if block != last:
+                last, own, found = block, np.full(ROWS, -1), members(block)
+                if found is not None:
+                    own[found["at"].to_numpy()] = found["id"].to_numpy()
+            ids = own[b.column("at").to_numpy()]
+            keep = ids >= 0
+            ids, text = ids[keep], b.column("text").filter(pa.array(keep))
+            for w in word_blocks(text, FOLDED):
+                yield pa.record_batch([pa.array(ids[w.lo : w.hi]), binary_column(*shingle_sets(w, size))], names=["id", "items"])
 
     return run
 
@@ -251,25 +268,57 @@ def _open_pairs(known: DataFrame) -> int:
     return left.agg(F.coalesce(F.sum((F.col("s") * F.col("s") - F.col("q")) / 2), F.lit(0))).first()[0]
 
 
+def linked(place: Placed, size: int, num: int, den: int, id_col: str, text_col: str) -> DataFrame:
+    """``block, at, doc_id, n_shingles, f1, f2, component_id`` of every row."""
+    if num * 100 < 80 * den:
+        raise ValueError("the distance limit is set for similarities of 0.8 or more")
+    texts = place.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
+    signed = stash(texts.mapInArrow(_sign(size), _SIGNED), "signed")
+    # One node for each distinct set, with its smallest document id and one of its rows.
+    groups = signed.where("n_shingles > 0 and doc_id is not null").groupBy("f1", "f2", "n_shingles")
+    groups = groups.agg(F.min("doc_id").alias("low"), F.min(F.struct("block", "at")).alias("row"), F.min("sig").alias("sig"))
+    groups = stash(groups.withColumn("id", F.monotonically_increasing_id()), "groups")
+    nodes = _link_sets(place, texts, groups, size, num, den)
+    # Documents with several sets join their components.
+    owned = signed.where("doc_id is not null").groupBy("doc_id").agg(F.min("f1").alias("x"), F.max("f1").alias("y"), F.min("f2").alias("z"), F.max("f2").alias("w"))
+    several = stash(owned.where("x <> y or z <> w").select("doc_id"), "several")
+    if not several.isEmpty():
+        own = signed.where("n_shingles > 0").join(several, "doc_id", "left_semi").join(groups.select("f1", "f2", "n_shingles", "id"), ["f1", "f2", "n_shingles"])
+        own = own.join(nodes.withColumnRenamed("node", "id"), "id", "left").select("doc_id", F.coalesce("component", "id").alias("c"))
+        first = own.groupBy("doc_id").agg(F.min("c").alias("first"))
+        joined = stash(star_components(own.join(first, "doc_id").select(F.col("first").alias("a"), F.col("c").alias("b")).distinct()), "joined")
+        every = groups.select("id").join(nodes.withColumnRenamed("node", "id"), "id", "left").select("id", F.coalesce("component", "id").alias("c"))
+        nodes = every.join(joined.toDF("c", "to"), "c", "left").select(F.col("id").alias("node"), F.coalesce("to", "c").alias("component"))
+    named = groups.join(nodes.withColumnRenamed("node", "id"), "id", "left").withColumn("component", F.coalesce("component", "id"))
+    low = named.groupBy("component").agg(F.min("low").alias("component_id"))
+    labels = stash(named.join(low, "component").select("f1", "f2", "n_shingles", "component_id"), "labels")
+    out = signed.drop("sig").join(labels, ["f1", "f2", "n_shingles"], "left")
+    discard(groups, several)
+    # A set shared with a null id names no component for it; a document without words keeps its id.
+    return out.withColumn("component_id", F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")))
+
+
 def near_duplicates(docs: DataFrame, size: int = 5, num: int = 80, den: int = 100, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Per document: ``doc_id, n_shingles, component_id, kept``.
 
     Links documents with ``den * |A and B| >= num * |A or B|``, closes them
     transitively, and keeps the smallest id of each component.
     """
-    if num * 100 < 80 * den:
-        raise ValueError("the distance limit is set for similarities of 0.8 or more")
-    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")).where("id is not null")
-    signed = stash(texts.mapInArrow(_sign(size), "doc_id long, n_shingles long, f1 long, f2 long, sig binary"), "signed")
-    # One set for each distinct fingerprint; its id is the smallest with that set.
-    groups = stash(signed.where("n_shingles > 0").groupBy("f1", "f2", "n_shingles").agg(F.min("doc_id").alias("id"), F.min("sig").alias("sig")), "groups")
+    rows = linked(Placed(docs), size, num, den, id_col, text_col)
+    return rows.select("doc_id", "n_shingles", "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept"))
+
+
+def _link_sets(place: Placed, texts: DataFrame, groups: DataFrame, size: int, num: int, den: int) -> DataFrame:
+    """``node, component`` of the sets that link with another (stashed)."""
     reps = groups.select("id", "sig", "n_shingles")
     keys = reps.select("id", "sig").mapInArrow(_keys, "key long, id long")
     shared = keys.groupBy("key").agg(F.min("id").alias("low"), F.max("id").alias("high")).where("low < high")
     known = stash(keys.join(shared.select("key"), "key").withColumn("c", F.col("id")), "keys")
     # Sets of the texts that share a key with another.
-    members = stash(known.select("id").distinct(), "members")
-    sets = stash(_pick(texts, members, members.count() <= FEW).mapInArrow(_sets(size), "id long, items binary").dropDuplicates(["id"]), "sets")
+    members = groups.join(known.select("id").distinct(), "id").select("row.block", "row.at", "id")
+    members = BlockTable(members, place.docs, "members")
+    sets = stash(texts.mapInArrow(_sets(size, members.reader()), "id long, items binary"), "sets")
+    old = [members, sets]
     n_reps = reps.count()
     sizes = reps.select("id", F.col("n_shingles").alias("n"))
     known = known.join(sizes, "id").withColumn("o", F.col("n"))
@@ -297,6 +346,7 @@ def near_duplicates(docs: DataFrame, size: int = 5, num: int = 80, den: int = 10
         tested = pairs if tested is None else tested.union(pairs)
         found = _links(pairs, reps, sets, num, den)
         links = found if links is None else links.union(found)
+        old.append(found)
         if comps is None:
             comps = stash(star_components(found), "comps")
         else:
@@ -331,13 +381,19 @@ def near_duplicates(docs: DataFrame, size: int = 5, num: int = 80, den: int = 10
     rest = rest.select(F.col("id_a").alias("a"), F.col("id_b").alias("b")).distinct().join(tested, ["a", "b"], "left_anti")
     more = _links(stash(rest, "rest"), reps, sets, num, den)
     final = comps if more.isEmpty() else stash(star_components(links.union(more)), "comps")
-    labels = groups.join(final, groups["id"] == final["node"], "left").select("f1", "f2", "n_shingles", F.coalesce("component", "id").alias("component_id"))
-    out = signed.select("doc_id", "n_shingles", "f1", "f2").join(labels, ["f1", "f2", "n_shingles"], "left")
-    out = out.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
-    return out.withColumn("kept", F.col("doc_id") == F.col("component_id"))
+    discard(*old, known, tested)
+    return final
 
 
 def drop_near_duplicates(docs: DataFrame, size: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The documents that ``near_duplicates`` keeps, with all their columns."""
-    kept = near_duplicates(docs, size, id_col=id_col, text_col=text_col).where("kept").select(F.col("doc_id").alias("__kept")).distinct()
-    return docs.join(kept, docs[id_col].eqNullSafe(kept["__kept"]), "left_semi")
+    """The documents that ``near_duplicates`` keeps, with all their columns.
+
+    Of rows with one id and equal sets only one is kept; rows without words stay.
+    """
+    place = Placed(docs)
+    rows = stash(linked(place, size, 80, 100, id_col, text_col), "linked")
+    kept = F.col("doc_id").eqNullSafe(F.col("component_id"))
+    again = rows.where(kept & (F.col("n_shingles") > 0) & F.col("doc_id").isNotNull())
+    first = again.groupBy("doc_id", "f1", "f2", "n_shingles").agg(F.min(F.struct("block", "at")).alias("first"), F.count(F.lit(1)).alias("k")).where("k > 1")
+    again = again.join(first, ["doc_id", "f1", "f2", "n_shingles"]).where(F.struct("block", "at") != F.col("first"))
+    return without(place, rows.where(~kept).select("block", "at").union(again.select("block", "at")), "duplicates")

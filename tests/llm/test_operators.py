@@ -106,6 +106,84 @@ def test_near_duplicates(spark, size):
     assert kept.columns == frame(spark, TEXTS).columns and {r.doc_id for r in kept.collect()} == {i for i, x in got.items() if x[2]}
 
 
+def ids_frame(spark, rows):
+    """Rows ``(doc_id, text)`` with extra columns that carry internal names."""
+    extra = ["lang", "block", "at", "row", "key", "id", "sig", "__id", "__bad", "__kept", "__kept_text", "__key", "__lang", "good", "cover"]
+    return spark.createDataFrame([(i, t, *["en"] * len(extra)) for i, t in rows], "doc_id long, text string, " + ", ".join(f"{c} string" for c in extra))
+
+
+def repeated_ids():
+    rng = random.Random(12)
+    a, b, c = (sentence(rng, 120) for _ in range(3))
+    near = lambda t, k: " ".join(t.split()[:-k] + [f"other{k}"])
+    return [(5, a), (5, b), (7, near(a, 1)), (9, near(b, 2)), (None, a), (None, None), (5, a), (3, ""), (3, ""), (11, c), (12, c), (12, near(c, 1)), (20, None), (21, "one"), (22, "one"), (22, None)]
+
+
+@pytest.mark.parametrize("size", [2, 5])
+def test_near_duplicates_with_repeated_and_null_ids(spark, size):
+    rows = repeated_ids()
+    by_place = near_brute([t if i is not None else None for i, t in rows], size)
+    up = {}
+
+    def find(x):
+        while up.setdefault(x, x) != x:
+            x = up[x]
+        return x
+
+    for k, (i, _) in enumerate(rows):  # a row links with its component and its id
+        if i is not None and by_place[k][0]:
+            up[find(("id", i))] = find(by_place[k][1])
+    low = {}
+    for i, _ in rows:
+        if i is not None:
+            low[find(("id", i))] = min(i, low.get(find(("id", i)), i))
+    sizes = near_brute([t for _, t in rows], size)
+    want = collections.Counter((i, sizes[k][0], None if i is None else low[find(("id", i))] if sizes[k][0] else i) for k, (i, _) in enumerate(rows))
+    got = near_dedup.near_duplicates(ids_frame(spark, rows), size).collect()
+    assert collections.Counter((r.doc_id, r.n_shingles, r.component_id) for r in got) == want
+    assert all(r.kept == (r.doc_id == r.component_id) for r in got)
+    docs = ids_frame(spark, rows)
+    kept = near_dedup.drop_near_duplicates(docs, size)
+    assert kept.columns == docs.columns
+    a, b, c = rows[0][1], rows[1][1], rows[9][1]
+    assert collections.Counter((r.doc_id, r.text) for r in kept.collect()) == collections.Counter([(5, a), (5, b), (None, a), (None, None), (3, ""), (3, ""), (11, c), (20, None), (21, "one"), (22, None)])
+
+
+def test_odd_rows_of_every_operator(spark):
+    """Null and repeated ids, repeated rows, empty tables and columns with internal names."""
+    docs, n = ids_frame(spark, repeated_ids()), len(repeated_ids())
+    labels = spark.createDataFrame([(5, 1), (7, 1), (None, 1), (11, 0)], "doc_id long, quality int")
+    items = spark.createDataFrame([(1, " ".join(repeated_ids()[0][1].split()[:12])), (None, None)], "item_id long, text string")
+    word, byte = tokenizer_file("word_bpe_49k.json"), tokenizer_file("byte_bpe_50k.json")
+    reports = {
+        1: lambda d: language_crf.identify(d), 2: lambda d: kneser_ney.judge_quality(d, labels), 3: lambda d: phrase_index.contamination(d, items, 10),
+        5: lambda d: pj.media_report(d), 6: lambda d: byte_shards.balanced_shards(d, 4), 7: lambda d: token_files.token_report(d, word),
+        8: lambda d: near_dedup.near_duplicates(d, 2), 9: lambda d: bpe_digests(d, byte), 10: lambda d: substring_dedup.dedup_report(d, 35),
+    }
+    ids = collections.Counter(i for i, _ in repeated_ids())
+    for k, run in reports.items():
+        assert collections.Counter(r.doc_id for r in run(docs).collect()) == ids, k
+        assert run(docs.limit(0)).count() == 0, k
+        # A constant string beside the data changes no row number.
+        assert run(docs.withColumn("doc_id", F.lit(None).cast("long"))).count() == n, k
+    for run in (lambda d: kneser_ney.keep_quality(d, labels), lambda d: phrase_index.drop_contaminated(d, items, 10), lambda d: substring_dedup.strip_repeats(d, 50), lambda d: near_dedup.drop_near_duplicates(d)):
+        out = run(docs)
+        assert out.columns == docs.columns and 0 < out.count() <= n
+        assert run(docs.limit(0)).count() == 0
+    left = collections.Counter((r.doc_id, r.text) for r in phrase_index.drop_contaminated(docs, items, 10).collect())
+    a = repeated_ids()[0][1]
+    assert left == collections.Counter((i, t) for i, t in repeated_ids() if not (t or "").startswith(a[:60]))
+
+
+def test_a_megabyte_without_spaces(spark):
+    docs = spark.createDataFrame([(1, "ab" * (1 << 19)), (2, "é" * (1 << 19)), (3, "short text")], "doc_id long, text string").withColumn("lang", F.lit("en"))
+    labels = spark.createDataFrame([(3, 1)], "doc_id long, quality int")
+    items = spark.createDataFrame([(1, "short text")], "item_id long, text string")
+    assert language_crf.identify(docs).count() == kneser_ney.judge_quality(docs, labels).count() == phrase_index.contamination(docs, items).count() == 3
+    assert {r.doc_id: r.n_shingles for r in near_dedup.near_duplicates(docs, 2).collect()} == {1: 1, 2: 1, 3: 1}
+    assert {r.doc_id: r.n_words for r in substring_dedup.dedup_report(docs).collect()} == {1: 1, 2: 1, 3: 2}
+
+
 def test_a_large_group_with_members_that_reach_nobody(spark):
     """Edits of all strengths of one text: many open pairs, bounded overlaps, later pivots."""
     rng = random.Random(3)
