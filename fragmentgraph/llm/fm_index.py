@@ -84,21 +84,22 @@ class FmIndex:
     def weight(self, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
         return self.weights[np.maximum(hi, lo)] - self.weights[lo]
 
-    def matched(self, text: np.ndarray, end: np.ndarray, limit: int, least: int = 2) -> np.ndarray:
+    def matched(self, text: np.ndarray, end: np.ndarray, limit: np.ndarray | int, least: int = 2) -> np.ndarray:
         """Matching statistics of the positions before each ``end``.
 
         The length, up to ``limit``, of the longest pattern ending there whose
         occurrences weigh ``least`` or more.
         """
         out = np.zeros(len(end), np.int64)
+        limit = np.broadcast_to(limit, len(end))
         live = np.arange(len(end))
         lo, hi = np.zeros(len(end), np.int64), np.full(len(end), self.n, np.int64)
-        for k in range(1, limit + 1):
-            symbol = text[end[live] - k]
-            lo, hi = self.extend(symbol, lo, hi)
+        k = 0
+        while len(live):
+            k += 1
+            lo, hi = self.extend(text[end[live] - k], lo, hi)
             ok = self.weight(lo, hi) >= least
+            out[live[ok]] = k
+            ok &= limit[live] > k
             live, lo, hi = live[ok], lo[ok], hi[ok]
-            out[live] = k
-            if not len(live):
-                break
         return out

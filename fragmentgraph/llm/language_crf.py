@@ -9,7 +9,7 @@ one with the largest mean, so code-switched texts are judged by all words.
 Training sequences splice runs of words from texts of different languages, so
 that transitions are learned from switches.  The field is fitted on a bounded
 sample of labelled rows (``SAMPLE`` texts a language, those with the smallest
-hash of their id).  Prediction reads whole texts: long ones are cut into
+hash of id and text).  Prediction reads whole texts: long ones are cut into
 segments whose transfer matrices are multiplied, which is exact.
 
 Defined results: ``und`` with score 0 for null texts, texts without a letter,
@@ -22,8 +22,9 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window, functions as F
+from pyspark.sql import Column, DataFrame, functions as F
 
+from ..storage import stash
 from .words import ALNUM, Words, mix, word_blocks
 
 #: Labelled texts of a language that the field is fitted on.
@@ -218,13 +219,32 @@ def _predict(shared):
     return run
 
 
+def _smallest(per_label: int):
+    """(lang, h): the smallest hashes of each language in a task."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        best: dict[str, np.ndarray] = {}
+        for b in batches:
+            lang, h = b.column(0).dictionary_encode(), b.column(1).to_numpy()
+            code = lang.indices.to_numpy()
+            for i, name in enumerate(lang.dictionary.to_pylist()):
+                best[name] = np.unique(np.concatenate((best.get(name, h[:0]), h[code == i])))[:per_label]
+        for name, h in best.items():
+            yield pa.record_batch([pa.array([name] * len(h)), pa.array(h)], names=["lang", "h"])
+
+    return run
+
+
 def training_sample(docs: DataFrame, per_label: int = SAMPLE, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> pa.Table:
-    """``text, lang`` of the labelled rows that the field is fitted on."""
+    """``text, lang`` of the labelled rows that the field is fitted on; repeated rows count once."""
     known = docs.where(~F.coalesce(held_out(id_col), F.lit(False)) & F.col(lang_col).isNotNull() & F.col(text_col).isNotNull())
-    rank = F.row_number().over(Window.partitionBy(lang_col).orderBy(F.xxhash64(id_col), id_col))
-    picked = known.select(id_col, lang_col).distinct().withColumn("__rank", rank).where(F.col("__rank") <= per_label).select(F.col(id_col).alias("__id"), F.col(lang_col).alias("__lang"))
-    # per_label ids a language: a bounded broadcast.
-    return known.join(F.broadcast(picked), known[id_col].eqNullSafe(F.col("__id")) & (known[lang_col] == F.col("__lang")), "left_semi").select(F.col(text_col).alias("text"), F.col(lang_col).alias("lang")).toArrow()
+    known = known.select(F.col(text_col).alias("text"), F.col(lang_col).alias("lang"), F.xxhash64(id_col, text_col).alias("h"))
+    # Tasks pass on per_label hashes a language at most, twice, before one sorts them.
+    best = known.select("lang", "h").mapInArrow(_smallest(per_label), "lang string, h long").repartition(32).mapInArrow(_smallest(per_label), "lang string, h long")
+    limit = best.groupBy("lang").agg(F.array_sort(F.collect_set("h")).alias("h")).select(F.col("lang").alias("l"), F.element_at("h", F.least(F.size("h"), F.lit(per_label))).alias("limit"))
+    # A row for each language.
+    picked = known.join(F.broadcast(stash(limit, "limits")), (F.col("lang") == F.col("l")) & (F.col("h") <= F.col("limit")))
+    return picked.groupBy("lang", "h").agg(F.first("text").alias("text")).select("text", "lang").toArrow()
 
 
 def identify(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", per_label: int = SAMPLE) -> DataFrame:

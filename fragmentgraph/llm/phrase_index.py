@@ -31,6 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 from ..storage import stash
+from .blocks import Placed, without
 from .words import ALNUM, word_blocks
 
 #: Phrases are broadcast in groups of at most this many bytes of item text.
@@ -270,7 +271,9 @@ def contamination(docs: DataFrame, items: DataFrame, size: int = 10, id_col: str
 
 
 def drop_contaminated(docs: DataFrame, items: DataFrame, size: int = 10, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``docs`` without the rows that hold a window of any item."""
-    index = build_index(docs.select(F.xxhash64(id_col, text_col).alias("key"), F.col(text_col).alias("text")), "key")
-    bad = search(index, items, size).where(F.size("spans") > 0).select(F.col("doc_id").cast("long").alias("__bad")).distinct()
-    return docs.join(stash(bad, "contaminated"), F.xxhash64(docs[id_col], docs[text_col]) == F.col("__bad"), "left_anti")
+    """``docs`` without the rows that hold a window of any item; rows are told apart by place."""
+    place = Placed(docs)
+    rows = place.select(F.col(text_col).alias("text")).select(F.concat_ws(":", "block", "at").alias("key"), "text")
+    bad = search(build_index(rows, "key"), items, size).where(F.size("spans") > 0)
+    at = F.split("doc_id", ":")
+    return without(place, bad.select(at[0].cast("long").alias("block"), at[1].cast("int").alias("at")), "contaminated")

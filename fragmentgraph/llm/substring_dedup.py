@@ -7,22 +7,24 @@ form a segment.  Only segments whose anchor is selected at two or more places
 can hold a repeated window:
 
 1. count segments by anchor and content (summed per block before the shuffle);
-2. keep repeated anchors in bit filters of fixed size, scan the texts again
-   and emit the places of the segments that pass, and the contents of anchors
-   that have different contents.  Where an anchor has one content only, equal
-   segments were merged from several places and are settled;
-3. shard the other segments by anchor.  Each shard builds a compressed FM-index of its
-   distinct segments and streams their windows through backward search; a
-   window whose occurrences weigh two or more is repeated.  Anchors with very
-   many different segments are cut into single windows first, merged, and
-   sharded by content, so that no anchor overfills a shard;
-4. map repeated windows back to word intervals of each text.
+2. keep repeated anchors in a bit filter, scan the texts again and emit the
+   places of the segments that pass, and each content once a task;
+3. shard the contents by anchor.  Each shard builds a compressed FM-index of its
+   distinct segments, weighted with their counts, and streams the segments
+   through backward search.  The matching statistics of a place tell the longest
+   run of words that ends there and occurs at least twice; the windows inside
+   such runs are repeated.  Anchors with very many different segments are cut
+   into single windows first, merged, and sharded by content, so that no anchor
+   overfills a shard;
+4. map repeated windows back to word intervals of each text.  They are written by
+   block of rows (``blocks``), where a last scan cuts the texts in place.
 
 False passes of the filter only add segments to the index.  Words are compared
 by 64-bit hashes.
 
 Defined results: null, empty and short texts lose nothing; rows with equal id
-and text are separate places, so they are copies of each other.
+and text are separate places, so they are copies of each other; windows shorter
+than eight words have shorter grams as anchors.
 """
 
 from __future__ import annotations
@@ -32,23 +34,21 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, functions as F
+import pyarrow.compute as pc
+from pyspark.sql import DataFrame, functions as F
 
 from ..storage import discard, stash
+from .blocks import ROWS, BlockReader, BlockTable, Placed, by_block
 from .fm_index import FmIndex
-from .words import PLAIN, Words, binary_column, mix, word_blocks
+from .words import PLAIN, ZERO, Words, binary_column, mix, word_blocks
 
 GRAM = 8
-#: Words of the bit filter (16 MB of bits, whatever the input).
-FILTER_WORDS = 1 << 21
+#: Words of the bit filter: 16 bits for each repeated anchor, but at least and at most so many (128 kB, 64 MB).
+FILTER_WORDS = (1 << 14, 1 << 23)
 #: Words that a shard's index holds on average, and different segments of an anchor before it is cut.
 SHARD_WORDS, HOT = 400_000, 2_000
 
 
-def row_key(id_col: str, text_col: str) -> Column:
-    return F.xxhash64(F.col(id_col), F.col(text_col))
-
-
 class Segments:
     """Runs of windows with one anchor position, over a block of texts."""
 
@@ -61,11 +61,12 @@ class Segments:
             self.start = self.stop = np.zeros(0, np.int64)
             self.anchor = np.zeros(0, np.uint64)
             return
-        g = np.zeros(n - GRAM + 1, np.uint64)
-        for k in range(GRAM):
+        gram = min(GRAM, size)
+        g = np.zeros(n - gram + 1, np.uint64)
+        for k in range(gram):
             g = g * np.uint64(0x9E3779B97F4A7C15) + h[k : k + len(g)]
         g = mix(g)
-        best, span, want = np.arange(len(g)), 1, size - GRAM + 1
+        best, span, want = np.arange(len(g)), 1, size - gram + 1
         while span < want:
             step = min(span, want - span)
             a, b = best[:-step] if step else best, best[step:]
@@ -113,52 +114,52 @@ def _count_segments(size: int):
     return run
 
 
-_SEGMENT = pa.schema([("fp", pa.int64()), ("key", pa.int64()), ("start", pa.int32()), ("windows", pa.int32()), ("anchor", pa.int64()), ("content", pa.binary())])
-_SEGMENT_DDL = "fp long, key long, start int, windows int, anchor long, content binary"
-_SHIFT = 64 - (FILTER_WORDS.bit_length() - 1) - 6
+_SEGMENT = pa.schema([("fp", pa.int64()), ("block", pa.int64()), ("at", pa.int32()), ("start", pa.int32()), ("windows", pa.int32()), ("anchor", pa.int64()), ("content", pa.binary())])
+_SEGMENT_DDL = "fp long, block long, at int, start int, windows int, anchor long, content binary"
 
 
 def _passes(filt: np.ndarray, anchor: np.ndarray) -> np.ndarray:
-    slot = (anchor >> np.uint64(_SHIFT)).astype(np.int64)
+    slot = (anchor >> np.uint64(64 - 6 - (len(filt).bit_length() - 1))).astype(np.int64)
     return (filt[slot >> 6] >> (slot & 63).astype(np.uint64) & np.uint64(1)).astype(bool)
 
 
 def _filter_of(anchors: DataFrame) -> np.ndarray:
-    """A bit for each anchor's leading bits; ``FILTER_WORDS`` rows at most reach the driver."""
-    slot = F.shiftrightunsigned("anchor", _SHIFT)
-    bit = F.expr(f"shiftleft(1L, cast(shiftrightunsigned(anchor, {_SHIFT}) & 63 as int))")
+    """A bit for each anchor's leading bits; at most a row for each word of the filter reaches the driver."""
+    words = min(max(anchors.count() // 4, FILTER_WORDS[0]), FILTER_WORDS[1])
+    size = 1 << (words - 1).bit_length()
+    shift = 64 - 6 - (size.bit_length() - 1)
+    slot = F.shiftrightunsigned("anchor", shift)
+    bit = F.expr(f"shiftleft(1L, cast(shiftrightunsigned(anchor, {shift}) & 63 as int))")
     packed = anchors.groupBy(F.shiftright(slot, 6).cast("int").alias("w")).agg(F.bit_or(bit).alias("b")).toArrow()
-    bits = np.zeros(FILTER_WORDS, np.uint64)
+    bits = np.zeros(size, np.uint64)
     bits[packed["w"].to_numpy()] = packed["b"].to_numpy().view(np.uint64)
     return bits
 
 
 def _emit_segments(size: int, shared):
-    """Two kinds of rows: places (fp, key, start, windows), and contents of mixed anchors (fp, anchor, content)."""
+    """Two kinds of rows: places (fp, block, at, start, windows), and contents (fp, anchor, content)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        repeated, mixed = shared.value
         sent: set[int] = set()
         for b in batches:
-            for w in word_blocks(b.column(1), PLAIN):
+            for w in word_blocks(b.column("text"), PLAIN):
                 s = Segments(w, size)
-                pick = np.flatnonzero(_passes(repeated, s.anchor))
+                pick = np.flatnonzero(_passes(shared.value, s.anchor))
                 if not len(pick):
                     continue
                 fp = fingerprints(*s.content(pick))
                 row = w.row[s.start[pick]]
                 k = len(pick)
-                key = b.column(0).take(pa.array(row + w.lo))
+                block, at = (b.column(c).take(pa.array(row + w.lo)) for c in ("block", "at"))
                 start = (s.start[pick] - w.first[row]).astype(np.int32)
-                yield pa.record_batch([pa.array(fp.view(np.int64)), key, pa.array(start), pa.array((s.stop - s.start)[pick].astype(np.int32)), pa.nulls(k, pa.int64()), pa.nulls(k, pa.binary())], schema=_SEGMENT)
+                yield pa.record_batch([pa.array(fp.view(np.int64)), block, at, pa.array(start), pa.array((s.stop - s.start)[pick].astype(np.int32)), pa.nulls(k, pa.int64()), pa.nulls(k, pa.binary())], schema=_SEGMENT)
                 fp, one = np.unique(fp, return_index=True)
-                hard = np.flatnonzero(_passes(mixed, s.anchor[pick[one]]))
                 if len(sent) > 400_000:
                     sent.clear()
-                hard = hard[[x not in sent for x in fp[hard].tolist()]] if len(hard) else hard
-                sent.update(fp[hard].tolist())
-                k, at = len(hard), pick[one[hard]]
-                yield pa.record_batch([pa.array(fp[hard].view(np.int64)), pa.nulls(k, pa.int64()), pa.nulls(k, pa.int32()), pa.nulls(k, pa.int32()), pa.array(s.anchor[at].view(np.int64)), binary_column(*s.content(at))], schema=_SEGMENT)
+                own = np.flatnonzero([x not in sent for x in fp.tolist()])
+                sent.update(fp[own].tolist())
+                k, at = len(own), pick[one[own]]
+                yield pa.record_batch([pa.array(fp[own].view(np.int64)), pa.nulls(k, pa.int64()), *[pa.nulls(k, pa.int32())] * 3, pa.array(s.anchor[at].view(np.int64)), binary_column(*s.content(at))], schema=_SEGMENT)
 
     return run
 
@@ -189,29 +190,24 @@ def judge(fp: np.ndarray, n: np.ndarray, contents: list[np.ndarray], size: int)
     """Repeated windows of one shard as runs (fp, from, to) of window numbers."""
     length = np.array([len(x) for x in contents], np.int64)
     first = np.concatenate(([0], np.cumsum(length + 1)))[:-1]
-    word, symbols = np.unique(np.concatenate(contents), return_inverse=True)
+    _, symbols = np.unique(np.concatenate(contents), return_inverse=True)
     text = np.zeros(int((length + 1).sum()), np.int64)
     owner = np.repeat(np.arange(len(contents)), length)
     text[np.arange(len(symbols)) + owner] = symbols.ravel() + 1
     weight = np.zeros(len(text), np.int64)
     weight[np.arange(len(symbols)) + owner] = n[owner]
-    index = FmIndex(text, weight, size)
-    windows = length - size + 1
-    whole = n >= 2  # merged from several places: each window repeats
-    ask = np.flatnonzero(~whole)
-    seg = np.repeat(ask, windows[ask])
-    at = np.arange(len(seg)) - np.repeat(np.cumsum(windows[ask]) - windows[ask], windows[ask])
-    hit = np.empty(len(seg), bool)
-    for lo in range(0, len(seg), 1 << 17):
-        e = first[seg[lo : lo + (1 << 17)]] + at[lo : lo + (1 << 17)] + size
-        hit[lo : lo + (1 << 17)] = index.matched(text, e, size) == size
-    seg, at = seg[hit], at[hit]
-    begin = np.ones(len(seg), bool)
-    begin[1:] = (seg[1:] != seg[:-1]) | (at[1:] != at[:-1] + 1)
-    b = np.flatnonzero(begin)
-    e = np.append(b[1:], len(seg)) - 1 if len(b) else b
-    w = np.flatnonzero(whole)
-    return np.concatenate((fp[w], fp[seg[b]])), np.concatenate((np.zeros(len(w), np.int64), at[b])), np.concatenate((windows[w], at[e] + 1))
+    index = FmIndex(text, weight, int(length.max()))
+    seg, end = np.arange(len(contents)), length.copy()
+    out = []
+    while len(seg):
+        # The longest repeated run that ends here holds end - run .. end; the next open window ends before it.
+        run = np.concatenate([index.matched(text, (first[seg] + end)[lo : lo + (1 << 17)], end[lo : lo + (1 << 17)]) for lo in range(0, len(seg), 1 << 17)])
+        hit = run >= size
+        out.append((seg[hit], (end - run)[hit], (end - size + 1)[hit]))
+        end = np.where(hit, end - run + size - 1, end - 1)
+        seg, end = seg[end >= size], end[end >= size]
+    seg, begin, stop = (np.concatenate(x) for x in zip(*out, strict=True))
+    return fp[seg], begin, stop
 
 
 def _judge(size: int):
@@ -238,95 +234,119 @@ def _judge(size: int):
 def _sharded(counts: DataFrame, contents: DataFrame, key: str, size: int) -> DataFrame:
     """Judge ``contents(key, fp, content)`` with ``counts(key, fp, n)`` in shards by ``key``."""
     words = contents.agg(F.coalesce(F.sum(F.octet_length("content")), F.lit(0))).first()[0] // 8
-    shard = F.pmod(F.xxhash64(key), F.lit(int(words // SHARD_WORDS + 1))).alias("shard")
+    parts = int(contents.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    shards = max(words // SHARD_WORDS, min(parts, words // (SHARD_WORDS // 16))) + 1
+    shard = F.pmod(F.xxhash64(key), F.lit(int(shards))).alias("shard")
     rows = contents.select(shard, "fp", F.lit(None).cast("long").alias("n"), "content")
     rows = rows.union(counts.select(shard, "fp", "n", F.lit(None).cast("binary")))
     return rows.groupBy("shard").applyInArrow(_judge(size), "fp long, `from` int, `to` int")
 
 
-def repeated_intervals(keyed: DataFrame, size: int) -> DataFrame:
-    """``keyed(key, text)`` to ``(key, first, last)``: words covered by repeated windows."""
-    spark = keyed.sparkSession
-    counts = keyed.select("text").mapInArrow(_count_segments(size), "anchor long, fp long, n long")
-    counts = counts.groupBy("anchor", "fp").agg(F.sum("n").alias("n"))
+def repeated_intervals(place: Placed, text_col: str, size: int) -> DataFrame:
+    """``block, at, first, last``: words of each row that repeated windows cover."""
+    texts = place.select(F.col(text_col).alias("text"))
+    counts = texts.select("text").mapInArrow(_count_segments(size), "anchor long, fp long, n long")
+    counts = stash(counts.groupBy("anchor", "fp").agg(F.sum("n").alias("n")), "counts")
     anchors = counts.groupBy("anchor").agg(F.sum("n").alias("total"), F.count(F.lit(1)).alias("kinds")).where("total > 1")
     anchors = stash(anchors, "anchors")
-    mixed = anchors.where("kinds > 1")
-    # An anchor of one content only: its windows repeat, as the content was merged from several places.
-    counts = stash(counts.join(anchors, "anchor").select("anchor", "fp", "n", "kinds"), "counts")
-    shared = spark.sparkContext.broadcast((_filter_of(anchors), _filter_of(mixed)))
-    rows = stash(keyed.select("key", "text").mapInArrow(_emit_segments(size, shared), _SEGMENT_DDL), "segments")
-    places = rows.where("key is not null").select("fp", "key", "start", "windows")
-    contents = rows.where("key is null").select("anchor", "fp", "content")
+    some = stash(counts.join(anchors.select("anchor"), "anchor", "left_semi"), "repeated")
+    discard(counts)
+    shared = place.docs.sparkSession.sparkContext.broadcast(_filter_of(anchors))
+    rows = stash(texts.mapInArrow(_emit_segments(size, shared), _SEGMENT_DDL), "segments")
+    places = rows.where("content is null").select("fp", "block", "at", "start")
+    contents = rows.where("content is not null").select("anchor", "fp", "content")
     hot = stash(anchors.where(F.col("kinds") > HOT).select("anchor"), "hot")
     some_hot = not hot.isEmpty()
-    hard, easy = counts.where("kinds > 1"), counts.where("kinds = 1")
-    usual = [x.join(hot, "anchor", "left_anti") if some_hot else x for x in (hard, contents)]
+    usual = [x.join(hot, "anchor", "left_anti") if some_hot else x for x in (some, contents)]
     found = _sharded(*usual, "anchor", size)
+    old = [anchors, some, rows, hot]
     if some_hot:
-        n = hard.join(hot, "anchor", "left_semi").select("fp", "n")
+        n = some.join(hot, "anchor", "left_semi").select("fp", "n")
         cut = contents.join(hot, "anchor", "left_semi").dropDuplicates(["fp"]).join(n, "fp").select("fp", "n", "content")
         cut = stash(cut.mapInArrow(_cut(size), "fp long, at int, wfp long, n long, content binary"), "cut")
         merged = cut.groupBy(F.col("wfp").alias("fp")).agg(F.sum("n").alias("n"), F.first("content").alias("content"))
         merged = stash(merged, "merged")
         dup = _sharded(merged.select("fp", "n"), merged.select("fp", "content"), "fp", size).select(F.col("fp").alias("wfp")).distinct()
         found = found.union(cut.join(dup, "wfp", "left_semi").select("fp", F.col("at").alias("from"), (F.col("at") + 1).alias("to")).distinct())
-    found = found.union(easy.select("fp", F.lit(0).alias("from"), F.lit(None).cast("int").alias("to")))
-    return stash(places.join(found, "fp").select("key", (F.col("start") + F.col("from")).alias("first"), (F.col("start") + F.coalesce("to", "windows") + (size - 2)).alias("last")), "found")
-
+        old += [cut, merged]
+    found = places.join(found, "fp").select("block", "at", (F.col("start") + F.col("from")).alias("first"), (F.col("start") + F.col("to") + (size - 2)).alias("last"))
+    out = stash(found, "found")
+    discard(*old)
+    return out
 
-def _covered(keyed: DataFrame, size: int) -> DataFrame:
-    spans = repeated_intervals(keyed, size).groupBy("key").agg(F.collect_set(F.struct("first", "last")).alias("cover"))
-    return keyed.join(spans, "key", "left")
 
+def _strip(spans: BlockReader, with_row: bool, text_at: int):
+    """Digests of the kept words, or the rows with the text at a position replaced where words go."""
 
-def _strip(with_text: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            cover = b.column("cover")
+        last = found = None
+        for block, b in by_block(batches):
+            if block != last:
+                last, found = block, spans(block)
+                if found is not None:
+                    at, first, end = (found[c].to_numpy() for c in ("at", "first", "last"))
+            place = np.full(ROWS, -1)
+            place[b.column("at").to_numpy()] = np.arange(len(b))
             for w in word_blocks(b.column("text"), PLAIN):
-                total, removed, digest, kept = [], [], [], []
-                raw = w.raw()
-                for i in range(w.hi - w.lo):
-                    s, e = int(w.first[i]), int(w.first[i + 1])
-                    gone = np.zeros(e - s + 1, np.int32)
-                    spans = cover[w.lo + i].as_py()
-                    if spans:
-                        at = np.array([(x["first"], x["last"] + 1) for x in spans])
-                        np.add.at(gone, at[:, 0], 1)
-                        np.add.at(gone, at[:, 1], -1)
-                    left = np.flatnonzero(np.cumsum(gone)[:-1] == 0) + s
-                    text = b" ".join([raw[x:y] for x, y in zip(w.start[left].tolist(), w.end[left].tolist(), strict=True)])
-                    total.append(e - s)
-                    removed.append(e - s - len(left))
-                    digest.append(hashlib.sha256(text).hexdigest())
-                    kept.append(text)
-                cols = [b.column("doc_id").slice(w.lo, w.hi - w.lo), pa.array(total, pa.int64()), pa.array(removed, pa.int64()), pa.array(digest, pa.string())]
-                names = ["doc_id", "n_words", "n_removed", "kept_sha256"]
-                if with_text:
-                    cols, names = [b.column("key").slice(w.lo, w.hi - w.lo), cols[2], pa.array(kept, pa.binary()).cast(pa.string())], ["key", "n_removed", "kept_text"]
-                yield pa.record_batch(cols, names=names)
+                rows, cover = w.hi - w.lo, np.zeros(len(w.start) + 1, np.int32)
+                if found is not None:
+                    row = place[at]
+                    own = np.flatnonzero((row >= w.lo) & (row < w.hi))
+                    np.add.at(cover, w.first[row[own] - w.lo] + first[own], 1)
+                    np.add.at(cover, w.first[row[own] - w.lo] + end[own] + 1, -1)
+                left = np.flatnonzero(np.cumsum(cover)[:-1] == 0)
+                n_words, kept = np.diff(w.first), np.bincount(w.row[left], minlength=rows)
+                text, bounds = _joined(w, left, kept)
+                if with_row:
+                    row = b.column("row").slice(w.lo, rows)
+                    cut = np.flatnonzero(kept < n_words)
+                    if len(cut):
+                        old = row.field(text_at)
+                        new = pa.array([text[bounds[i] : max(bounds[i], bounds[i + 1] - 1)] for i in cut.tolist()], pa.binary()).cast(old.type)
+                        mask = np.zeros(rows, bool)
+                        mask[cut] = True
+                        parts = [row.field(i) for i in range(row.type.num_fields)]
+                        parts[text_at] = pc.replace_with_mask(old, pa.array(mask), new)
+                        row = pa.StructArray.from_arrays(parts, fields=list(row.type))
+                    yield pa.record_batch([row], names=["row"])
+                else:
+                    digest = [hashlib.sha256(text[x : max(x, y - 1)]).hexdigest() for x, y in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True)]
+                    yield pa.record_batch([b.column("doc_id").slice(w.lo, rows), pa.array(n_words), pa.array(n_words - kept), pa.array(digest, pa.string())], names=["doc_id", "n_words", "n_removed", "kept_sha256"])
 
     return run
 
 
-def _covered(keyed: DataFrame, size: int) -> DataFrame:
-    spans = repeated_intervals(keyed, size).groupBy("key").agg(F.collect_set(F.struct("first", "last")).alias("cover"))
-    return keyed.join(spans, "key", "left")
+def _joined(w: Words, left: np.ndarray, kept: np.ndarray) -> tuple[memoryview, np.ndarray]:
+    """The picked words, each with a space behind it, and the rows' bounds."""
+    size = (w.end - w.start)[left]
+    to = np.cumsum(size + 1) - (size + 1)
+    inner = np.arange(int(size.sum())) - np.repeat(np.cumsum(size) - size, size)
+    out = np.full(int((size + 1).sum()), 32, np.uint8)
+    out[np.repeat(to, size) + inner] = w.data[np.repeat(w.start[left], size) + inner]
+    out[out == ZERO] = 0
+    return memoryview(out), np.concatenate((to, [len(out)]))[np.concatenate(([0], np.cumsum(kept)))]
 
 
 def dedup_report(docs: DataFrame, size: int = 35, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Per document: ``doc_id, n_words, n_removed, kept_sha256``."""
-    keyed = docs.select(row_key(id_col, text_col).alias("key"), F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    kind = dict(keyed.dtypes)["doc_id"]
-    return _covered(keyed, size).mapInArrow(_strip(False), f"doc_id {kind}, n_words long, n_removed long, kept_sha256 string")
+    place = Placed(docs)
+    spans = _spans(place, text_col, size)
+    kind = dict(docs.dtypes)[id_col]
+    rows = place.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
+    return rows.mapInArrow(_strip(spans, False, 0), f"doc_id {kind}, n_words long, n_removed long, kept_sha256 string")
+
+
+def _spans(place: Placed, text_col: str, size: int) -> BlockReader:
+    found = repeated_intervals(place, text_col, size)
+    table = BlockTable(found, place.docs, "spans")
+    discard(found)
+    return table.reader()
 
 
 def strip_repeats(docs: DataFrame, size: int = 50, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``docs`` with repeated passages cut out of the text; other texts stay as they are."""
-    key = row_key(id_col, text_col)
-    keyed = docs.select(key.alias("key"), F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    spans = repeated_intervals(keyed, size).groupBy("key").agg(F.collect_set(F.struct("first", "last")).alias("cover"))
-    changed = stash(keyed.join(spans, "key").dropDuplicates(["key"]).mapInArrow(_strip(True), "key long, n_removed long, kept_text string"), "stripped")
-    out = docs.withColumn("__key", key).join(changed.select(F.col("key").alias("__key"), F.col("kept_text").alias("__kept_text")), "__key", "left")
-    return out.select(*[F.coalesce("__kept_text", text_col).alias(c) if c == text_col else F.col(c) for c in docs.columns])
+    place = Placed(docs)
+    spans = _spans(place, text_col, size)
+    columns = place.docs.columns
+    rows = place.select(F.struct(*[F.col(f"`{c}`") for c in columns]).alias("row"), F.col(text_col).alias("text"))
+    return rows.mapInArrow(_strip(spans, True, columns.index(text_col)), rows.select("row").schema).select("row.*")
