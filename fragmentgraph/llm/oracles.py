@@ -61,3 +61,53 @@ p AS (SELECT *, sum(size) OVER (ORDER BY doc_id, text_crc32, size ROWS UNBOUNDED
 s AS (SELECT *, least(23, ((2 * before + size) * 24) // (2 * total))::INTEGER AS shard FROM p)
 SELECT doc_id, size, text_crc32, 'bytes' AS law, shard, r - min(r) OVER (PARTITION BY shard) AS slot, NULL::INTEGER AS grown_shard FROM s
 """
+
+
+def op4_sql(rules: list[tuple[str, str]], link: str, redirect: str, damping: int, rounds: int, unit: int, threshold: int) -> str:
+    """Rules, host graph and both propagations, round by round."""
+    quoted = lambda x: "'" + x.replace("'", "''") + "'"
+    rule = verdict = "NULL"
+    for name, what in sorted(rules, key=lambda r: (len(r[0]), r)):
+        own, _, rest = name.partition("/")
+        fits = f"(host = {quoted(own)} OR ends_with(host, {quoted('.' + own)})) AND starts_with(path, {quoted('/' + rest)})"
+        rule, verdict = (f"CASE WHEN {fits} THEN {quoted(x)} ELSE {y} END" for x, y in ((name, rule), (what, verdict)))
+    tail = "CASE WHEN instr({0}, '://') > 0 THEN substr({0}, instr({0}, '://') + 3) END"
+    host = "coalesce(lower(regexp_extract(" + tail + ", '^[^/?#]*')), '')"
+    chains = []
+    for name, edges in (("trust", "SELECT src, dst FROM edges"), ("distrust", "SELECT dst AS src, src AS dst FROM edges")):
+        share = "good" if name == "trust" else "bad"
+        chains.append(f"{name}_e AS MATERIALIZED (SELECT src, dst, count(*) OVER (PARTITION BY src) AS degree FROM ({edges}))")
+        chains.append(f"{name}_0 AS MATERIALIZED (SELECT host, ({share} * {unit}) // n AS score FROM hosts WHERE {share} > 0)")
+        for k in range(1, rounds + 1):
+            sent = f"SELECT e.dst AS host, (s.score * {damping}) // (100 * e.degree) AS got FROM {name}_e e JOIN {name}_{k - 1} s ON s.host = e.src"
+            base = f"SELECT host, (score * {100 - damping}) // 100 FROM {name}_0"
+            chains.append(f"{name}_{k} AS MATERIALIZED (SELECT host, CAST(sum(got) AS BIGINT) AS score FROM ({sent} UNION ALL {base}) GROUP BY host HAVING sum(got) > 0)")
+    found = f"list_concat(coalesce(regexp_extract_all(html, {quoted(link)}, 1), []), coalesce(regexp_extract_all(html, {quoted(redirect)}, 1), []))"
+    return f"""
+WITH u AS MATERIALIZED (
+  SELECT page_id, html, {host.format("url")} AS host,
+         coalesce(regexp_extract(regexp_replace({tail.format("url")}, '^[^/?#]*', ''), '^[^?#]*'), '') AS path
+  FROM pages),
+judged AS MATERIALIZED (SELECT page_id, host, path, {rule} AS rule, {verdict} AS ruled FROM u),
+hosts AS MATERIALIZED (
+  SELECT host, count(*) AS n, count(*) FILTER (ruled = 'allow') AS good, count(*) FILTER (ruled = 'block') AS bad
+  FROM judged WHERE host <> '' GROUP BY host),
+raw AS (SELECT host AS src, unnest({found}) AS link FROM u),
+linked AS (
+  SELECT DISTINCT src, {host.format("full_link")} AS dst
+  FROM (SELECT src, CASE WHEN starts_with(link, '//') THEN 'x:' || link ELSE link END AS full_link FROM raw)
+  WHERE src <> ''),
+named AS MATERIALIZED (SELECT host FROM hosts UNION SELECT dst FROM linked WHERE dst <> ''),
+labels AS (SELECT string_split(host, '.') AS part FROM named WHERE regexp_matches(host, '[a-z]$')),
+above AS (
+  SELECT DISTINCT array_to_string(part[k:], '.') AS src, array_to_string(part[k + 1:], '.') AS dst
+  FROM (SELECT part, unnest(range(1, len(part) - 1)) AS k FROM labels WHERE len(part) > 2)),
+edges AS MATERIALIZED (
+  SELECT src, dst FROM linked WHERE dst <> '' UNION SELECT host, host FROM named
+  UNION SELECT src, dst FROM above UNION SELECT dst, src FROM above),
+{(","+chr(10)).join(chains)}
+SELECT j.page_id, j.host, j.path, j.rule,
+       coalesce(j.ruled, CASE WHEN coalesce(d.score, 0) - coalesce(t.score, 0) >= {unit * threshold // 100} THEN 'block' ELSE 'allow' END) AS verdict,
+       coalesce(t.score, 0) AS trust, coalesce(d.score, 0) AS distrust
+FROM judged j LEFT JOIN trust_{rounds} t ON t.host = j.host LEFT JOIN distrust_{rounds} d ON d.host = j.host
+"""

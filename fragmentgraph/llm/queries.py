@@ -11,12 +11,12 @@ from .byte_shards import balanced_shards
 from .kneser_ney import judge_quality
 from .language_crf import identify
 from .near_dedup import near_duplicates
-from .oracles import OP3, OP6, OP8, OP10
+from .oracles import OP3, OP6, OP8, OP10, op4_sql
 from .phrase_index import contamination
 from .token_files import token_report
 from .progressive_jpeg import media_report
 from .substring_dedup import dedup_report
-from .url_trust import judge_urls
+from .url_trust import LINK, REDIRECT, UNIT, judge_urls, rounds_for
 
 
 def tokenizer_file(name: str) -> str:
@@ -97,4 +97,5 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_decontamination": OP3, "op6_byte_shards": OP6, "op8_near_dedup": OP8, "op10_substring_dedup": OP10}
+    op4 = op4_sql(RULES, LINK, REDIRECT, 50, rounds_for(50), UNIT, 50)
+    return {"op3_decontamination": OP3, "op4_url_trust": op4, "op6_byte_shards": OP6, "op8_near_dedup": OP8, "op10_substring_dedup": OP10}

@@ -619,20 +619,32 @@ def test_url_rules_and_propagation(spark):
     ]
     assert got[10].rule is None and [got[i].verdict for i in (0, 1, 2, 3, 4)] == ["block", "allow", "block", "allow", "allow"]
     assert got[9].distrust > 0 and got[6].trust > got[8].trust > 0
-    edges = {("x.example.net", "good.test"), ("fr.org", "mid.test"), ("good.test", "far.test"), ("mid.test", "a.net"), ("bad.test", "a.net")}
+    names = [h for h in (got[i].host for i in got) if h]
+    edges = {(h, h) for h in [*names, "a.net"]} | {("x.example.net", "good.test"), ("fr.org", "mid.test"), ("good.test", "far.test"), ("mid.test", "a.net"), ("bad.test", "a.net")}
+    for low in ("x.example.net", "www.example.com"):
+        up = low.partition(".")[2]
+        edges |= {(low, up), (up, low)}
     for name, seeds, use in (("trust", {"x.example.net": 1, "fr.org": 1}, edges), ("distrust", {"a.net": 1, "www.example.com": 1}, {(b, a) for a, b in edges})):
         deg = collections.Counter(a for a, _ in use)
-        base = {h: url_trust.UNIT * 15 // 100 for h in seeds}
-        score = dict(base)
-        for _ in range(12):
-            nxt = collections.Counter(base)
+        score = {h: url_trust.UNIT for h in seeds}
+        for _ in range(10):
+            nxt = collections.Counter({h: url_trust.UNIT // 2 for h in seeds})
             for a, b in use:
-                nxt[b] += score.get(a, 0) * 85 // (100 * deg[a])
+                nxt[b] += score.get(a, 0) * 50 // (100 * deg[a])
             score = nxt
         for r in got.values():
             assert getattr(r, name) == score.get(r.host, 0)
 
 
+def test_url_links_and_empty_tables(spark):
+    html = '<a href="//B.test/x"><img src=\'https://c.test\'><meta http-equiv="refresh" content="0; url=https://d.test/"><a href="/rel"><a href="mailto:x@e.test"><a href="http://1.2.3.4/">'
+    pages = spark.createDataFrame([(1, "https://m.a.test/", html), (1, "https://m.a.test/", None), (None, None, html)], "page_id long, url string, html string")
+    got = {(r.src, r.dst) for r in url_trust.host_edges(pages).collect()}
+    hosts = {"m.a.test", "b.test", "c.test", "d.test", "1.2.3.4"}
+    assert got == {(h, h) for h in hosts} | {("m.a.test", h) for h in hosts} | {("m.a.test", "a.test"), ("a.test", "m.a.test")}
+    assert url_trust.judge_urls(pages, RULES).count() == 3 and url_trust.judge_urls(pages.limit(0), RULES).count() == 0
+
+
 # 1
 def test_forward_backward_is_exact(monkeypatch):
     monkeypatch.setattr(language_crf, "SEGMENT", 4)
