@@ -1,16 +1,17 @@
 """Progressive JPEG media: coefficient storage, scan decoding, RGB tensors.
 
 The unit of the format is the quantised DCT coefficient, which progressive
-JPEG keeps exactly.  A payload byte b becomes coefficient b + 256 (table of
-ones), so all coefficients are non-zero from the first scan on.  Blocks fill
-the luma plane, then both chroma planes of a 4:2:0 image.  The scans are: DC
+JPEG keeps exactly.  A payload byte b becomes coefficient b + 256, or b + 128 at
+the places 1 to 5 (table of ones), so all coefficients are non-zero from the
+first scan on.  Blocks fill the luma plane, then both chroma planes of a 4:2:0 image.  The scans are: DC
 without its low bit, spectral bands 1-5 and 6-63 of each component without the
 low bit, then the low bit of DC and of each component's AC as refinements.
 
 ``decode`` accumulates the scans of *any* 8-bit progressive file: restart
 intervals, runs of ended blocks, zero runs, and refinements of new and old
 coefficients.  Scans in which every coefficient takes the same number of bits
-are unpacked as arrays; others are walked symbol by symbol.  The inverse
+are unpacked as arrays, those without zero runs by the chain of their symbols'
+places; others are walked symbol by symbol.  The inverse
 transform works on whole planes with integer-valued matrices, so results do
 not depend on machine or batch; chroma is repeated to full resolution.
 
@@ -31,7 +32,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 UNIT = 576
-OFFSET = 256
+#: What is added to the payload byte at each zigzag place; the sizes at 1 to 5 then differ, and so do their codes.
+OFFSET = np.where((np.arange(64) >= 1) & (np.arange(64) <= 5), 128, 256)
 #: MCU rows of an image at most; longer payloads make it wider.
 ROWS = 4000
 _SAMPLING = ((2, 2), (1, 1), (1, 1))
@@ -70,7 +72,7 @@ def _table(kind: int, number: int, lengths: dict[int, list[int]]) -> bytes:
 
 _TABLES = _segment(0xDB, bytes([0]) + bytes([1] * 64)) + _segment(
     0xC4,
-    _table(0, 0, {4: list(range(12))}) + _table(1, 0, {1: [0x08]}) + _table(1, 1, {4: [r << 4 for r in range(15)]}),
+    _table(0, 0, {4: list(range(12))}) + _table(1, 0, {1: [0x08]}) + _table(1, 1, {4: [r << 4 for r in range(15)]}) + _table(1, 2, {1: [0x07], 2: [0x08]}),
 )
 
 
@@ -105,8 +107,8 @@ def encode(payload: bytes) -> bytes:
     mcus = columns * rows
     blocks = np.zeros((6 * mcus, 64), np.uint8)
     blocks[:n] = np.frombuffer(payload, np.uint8).reshape(-1, 64)
-    # coefficient = byte + 256; without its low bit it is 128 + byte // 2.
-    top, low = (blocks >> 1) | 0x80, blocks & 1
+    # Without its low bit a coefficient is 128 + byte // 2, or 64 + byte // 2.
+    top, low = (blocks >> 1) + (OFFSET >> 1).astype(np.uint8), blocks & 1
     planes = [slice(0, 4 * mcus), slice(4 * mcus, 5 * mcus), slice(5 * mcus, 6 * mcus)]
     order = np.concatenate((_mcu_order(columns, rows), 4 * mcus + np.arange(mcus)[:, None], 5 * mcus + np.arange(mcus)[:, None]), axis=1).ravel()
     dc = top[order, 0].astype(np.int64).reshape(-1, 6)
@@ -127,6 +129,11 @@ def encode(payload: bytes) -> bytes:
     ]
     for c, plane in enumerate(planes):
         for a, z in _BANDS:
+            if z <= 5:
+                v = top[plane, a : z + 1].ravel().astype(np.int64)
+                # Code 0 and 7 bits, or code 10 and 8 bits.
+                out.append(_scan([(c + 1, 0, 2)], a, z, 0, 1, _bits(np.where(v < 128, v, 2 << 8 | v), np.where(v < 128, 8, 10))))
+                continue
             v = top[plane, a : z + 1].reshape(-1, 1)
             bits = np.zeros((len(v), 9), np.uint8)  # code 0, then the 8 bits of the value
             bits[:, 1:] = np.unpackbits(v, axis=1)
@@ -205,8 +212,8 @@ def _extend(x: int, n: int) -> int:
     return x if not n or x >> (n - 1) else x - (1 << n) + 1
 
 
-def _dc_first(data: bytes, table: Huffman, n: int) -> np.ndarray:
-    """Differences of ``n`` blocks: the chain of symbol places, then all values at once."""
+def _chain(data: bytes, table: Huffman, n: int) -> np.ndarray:
+    """``n`` values without zero runs: the chain of symbol places, then all values at once."""
     raw = np.frombuffer(data + b"\xff" * 6, np.uint8).astype(np.uint64)
     word = np.zeros(len(raw) - 5, np.uint64)
     for k in range(6):
@@ -235,6 +242,10 @@ def _ac_first(data: bytes, table: Huffman, out: np.ndarray, first: int, last: in
         v = np.packbits(bits[:, skip:], axis=1).ravel().astype(np.int32)
         out[:, first : last + 1] = (np.where(v < 128, v - 255, v) << low).reshape(n, band)
         return
+    if table.symbols and all(0 < s < 16 for s in table.symbols):
+        # No zero runs: a value for each coefficient, one after the other.
+        out[:, first : last + 1] = _chain(data, table, n * band).reshape(n, band) << low
+        return
     r, run = BitReader(data), 0
     for b in range(n):
         if run:
@@ -397,7 +408,7 @@ def _read_scan(parts, tables, first: int, last: int, high: int, low: int, data:
         elif first == 0:
             used = {t >> 4 for _, t in parts}
             if len(used) == 1:
-                diff = _dc_first(piece, tables[used.pop()], own.size).reshape(own.shape)
+                diff = _chain(piece, tables[used.pop()], own.size).reshape(own.shape)
             else:
                 r, diff = BitReader(piece), np.zeros(own.shape, np.int64)
                 for x in range(own.shape[0]):
@@ -439,7 +450,7 @@ def samples(frame: Frame) -> np.ndarray:
 def payload(frame: Frame) -> bytes:
     """The bytes that ``encode`` stored."""
     n = next(struct.unpack(">Q", x[7:15])[0] for x in frame.comments if x[:7] == b"payload")
-    return (np.concatenate([c.coefs for c in frame.components]).ravel()[:n] - OFFSET).astype(np.uint8).tobytes()
+    return (np.concatenate([c.coefs for c in frame.components]) - OFFSET).ravel()[:n].astype(np.uint8).tobytes()
 
 
 def padded(text: bytes) -> bytes:
@@ -466,27 +477,40 @@ def feature(rgb: np.ndarray) -> str:
     return f"{rgb.shape[1]}x{rgb.shape[0]} rgb {mean[0]},{mean[1]},{mean[2]} crc {zlib.crc32(rgb.tobytes()):08x}"
 
 
+#: Bytes of tensors that a task holds before it passes them on.
+_HELD = 4 << 20
+_READ = pa.schema([
+    ("payload_bytes", pa.int64()), ("payload_sha256", pa.string()), ("tail_crc32", pa.int64()), ("media_bytes", pa.int64()), ("media_sha256", pa.string()),
+    ("feature", pa.string()), ("height", pa.int32()), ("width", pa.int32()), ("rgb", pa.binary()),
+])
+
+
 def _read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def done(b: pa.RecordBatch, rows: list[tuple], hi: int) -> pa.RecordBatch:
+        own = b.slice(hi - len(rows), len(rows))
+        cols = [pa.array(c, kind) for c, kind in zip(zip(*rows, strict=True), _READ.types, strict=True)]
+        return pa.record_batch([own.column(0), own.column(1), *cols], names=["doc_id", "n_bytes", *_READ.names])
+
     for b in batches:
-        rows = []
-        for media in b.column(2):
+        rows, held = [], 0
+        for i, media in enumerate(b.column(2)):
             stored = media.as_py()
             frame = decode(stored)
-            data = payload(frame)
-            rows.append((len(data), hashlib.sha256(data).hexdigest(), zlib.crc32(data[-32:]), len(stored), hashlib.sha256(stored).hexdigest(), feature(samples(frame))))
-        cols = list(zip(*rows, strict=True)) if rows else [[]] * 6
-        kinds = (pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string())
-        yield pa.record_batch(
-            [b.column(0), b.column(1), *(pa.array(c, k) for c, k in zip(cols, kinds, strict=True))],
-            names=["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"],
-        )
+            data, rgb = payload(frame), samples(frame)
+            rows.append((len(data), hashlib.sha256(data).hexdigest(), zlib.crc32(data[-32:]), len(stored), hashlib.sha256(stored).hexdigest(), feature(rgb), *rgb.shape[:2], rgb.tobytes()))
+            held += rgb.size
+            if held > _HELD:
+                yield done(b, rows, i + 1)
+                rows, held = [], 0
+        if rows:
+            yield done(b, rows, len(b))
 
 
 def media_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Store every text, read the stored bytes back, and describe both."""
+    """Store every text, read the stored bytes back, and describe both; with the RGB tensor (row-major bytes)."""
     media = to_media(docs, id_col, text_col)
     kind = dict(media.dtypes)["doc_id"]
-    return media.mapInArrow(_read, f"doc_id {kind}, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")
+    return media.mapInArrow(_read, f"doc_id {kind}, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, height int, width int, rgb binary")
 
 
 def _tensors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

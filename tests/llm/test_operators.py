@@ -456,6 +456,10 @@ def test_media_round_trip(spark):
         raw = (TEXTS[r.doc_id] or "").encode()
         p = pj.padded(raw)
         assert (r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32) == (len(raw), len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-32:]))
+        assert len(r.rgb) == r.height * r.width * 3 and f"{zlib.crc32(r.rgb):08x}" in r.feature
+    # All byte values at all places, with both code lengths.
+    every = np.random.default_rng(3).integers(0, 256, 64 * 97).astype(np.uint8).tobytes()
+    assert pj.payload(pj.decode(pj.encode(every))) == every
     media = pj.to_media(frame(spark, TEXTS[:4]))
     t = pj.rgb_tensors(media).first()
     assert len(t.rgb) == t.height * t.width * 3
