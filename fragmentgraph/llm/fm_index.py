@@ -14,13 +14,13 @@ def bounded_suffix_array(text: np.ndarray, depth: int) -> np.ndarray:
     """Positions ordered by the next ``depth`` symbols (prefix doubling)."""
     n = len(text)
     rank = text.astype(np.int64)
-    order = np.argsort(rank, kind="stable")
+    order = np.argsort(rank)
     done = 1
     while done < depth:
         nxt = np.zeros(n, np.int64)
         nxt[: max(0, n - done)] = rank[done:] + 1
         key = rank * (int(rank.max(initial=0)) + 2) + nxt
-        order = np.argsort(key, kind="stable")
+        order = np.argsort(key)
         k = key[order]
         new = np.ones(n, bool)
         new[1:] = k[1:] != k[:-1]
@@ -32,6 +32,10 @@ def bounded_suffix_array(text: np.ndarray, depth: int) -> np.ndarray:
     return order
 
 
+#: The k low bits.
+_LOW = (np.uint64(1) << np.arange(64, dtype=np.uint64)) - np.uint64(1)
+
+
 class BitVector:
     def __init__(self, bits: np.ndarray):
         n = len(bits)
@@ -44,8 +48,7 @@ class BitVector:
     def rank(self, i: np.ndarray) -> np.ndarray:
         """Ones before each position."""
         w = i >> 6
-        low = (np.uint64(1) << (i & 63).astype(np.uint64)) - np.uint64(1)
-        return self.before[w] + np.bitwise_count(self.words[w] & low)
+        return self.before[w] + np.bitwise_count(self.words[w] & _LOW[i & 63])
 
 
 class FmIndex:
@@ -79,7 +82,8 @@ class FmIndex:
     def extend(self, symbol: np.ndarray, lo: np.ndarray, hi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Intervals of ``symbol + pattern`` from those of ``pattern``."""
         shift = self.first[symbol] - self.base[symbol]
-        return shift + self._descend(symbol, lo), shift + self._descend(symbol, hi)
+        both = self._descend(np.concatenate((symbol, symbol)), np.concatenate((lo, hi)))
+        return shift + both[: len(lo)], shift + both[len(lo) :]
 
     def weight(self, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
         return self.weights[np.maximum(hi, lo)] - self.weights[lo]
