@@ -31,10 +31,14 @@ def main() -> None:
     seconds: dict[str, float] = {}
     notes: dict[str, object] = {}
 
-    def timed(name, fn):
+    runs = int(os.environ.get("BENCH_RUNS", "5"))
+
+    def timed(name, fn, repeat=1):
+        """The mean of the runs."""
         t = time.perf_counter()
-        out = fn()
-        seconds[name] = round(time.perf_counter() - t, 3)
+        for _ in range(repeat):
+            out = fn()
+        seconds[name] = round((time.perf_counter() - t) / repeat, 3)
         return out
 
     def built(name, g, owners, m=8):
@@ -43,7 +47,7 @@ def main() -> None:
         return fg
 
     def answer(name, fn):
-        r = timed(name, lambda: (lambda r: (r, r.df.count()))(fn()))[0]
+        r = timed(name, lambda: (lambda r: (r, r.df.count()))(fn()), runs)[0]
         notes[f"{name}_rounds"], notes[f"{name}_bytes"] = r.rounds, measures.bytes_shipped(r)
         return r
 
@@ -64,15 +68,26 @@ def main() -> None:
     f_cf = built("ratings", rg, partition.by_hash)
     answer("cf_train", lambda: factorize(f_cf, FactorQuery(max_rounds=4)))
 
+    train = ratings.where("not test").select("src", "dst", (F.col("rating") - mean).alias("rating"))
     for name, mod in (("vertex_message", vertex_message), ("vertex_gas", vertex_gas), ("block", block)):
-        o = timed(f"{name}_sssp_trade", lambda m=mod: (lambda o: (o, o.df.count()))(m.sssp(trade, low(trade))))[0]
-        notes[f"{name}_sssp_trade_rounds"], notes[f"{name}_sssp_trade_messages"] = o.rounds, o.messages
-        timed(f"{name}_cc_sparse", lambda m=mod: m.cc(sparse).df.count())
-        timed(f"{name}_sim_kb", lambda m=mod: m.sim(kb, workloads.RING).df.count())
+        for problem, ask, k in (
+            ("sssp_trade", lambda m: m.sssp(trade, low(trade)), 0), ("cc_sparse", lambda m: m.cc(sparse), 0),
+            ("sim_kb", lambda m: m.sim(kb, workloads.RING), 0), ("cf_train", lambda m: m.cf(train, rounds=4) if m is not block else m.cf(train, FactorQuery(max_rounds=4)), 8),
+        ):
+            o = timed(f"{name}_{problem}", lambda m=mod, ask=ask: (lambda o: (o, o.df.count()))(ask(m)))[0]
+            notes[f"{name}_{problem}_rounds"], notes[f"{name}_{problem}_bytes"] = o.rounds, measures.message_bytes(o, k)
     # Message passing on the long lattice needs a round for each hop; it is stopped at 40 and said so.
     o = timed("vertex_message_sssp_road_40_rounds", lambda: vertex_message.sssp(road, low(road), max_rounds=40))
     notes["vertex_message_sssp_road_capped_at"] = o.rounds
-    notes["times_faster_sssp_trade"] = {k: round(seconds[f"{k}_sssp_trade"] / seconds["sssp_trade"], 2) for k in ("vertex_message", "vertex_gas", "block")}
+    for problem in ("sssp_trade", "cc_sparse", "sim_kb", "cf_train"):
+        notes[f"times_faster_{problem}"] = {k: round(seconds[f"{k}_{problem}"] / seconds[problem], 2) for k in ("vertex_message", "vertex_gas", "block")}
+        notes[f"bytes_percent_{problem}"] = {k: round(100 * notes[f"{problem}_bytes"] / max(1, notes[f"{k}_{problem}_bytes"]), 2) for k in ("vertex_message", "vertex_gas", "block")}
+    # Workers are the tasks that run the fragments at once.
+    notes["sssp_road_seconds_by_workers"] = {}
+    for n in (1, 2, 4, 8):
+        fragments.place(f_road, n)
+        timed(f"sssp_road_{n}_workers", lambda: shortest_paths(f_road, low(road)).df.count())
+        notes["sssp_road_seconds_by_workers"][n] = seconds[f"sssp_road_{n}_workers"]
     headline = sum(seconds[k] for k in ("sssp_road", "sssp_trade", "cc_sparse", "sim_kb", "cf_train"))
     print(json.dumps({"metric": "headline graph queries", "value": round(headline, 3), "unit": "sec", "queries": seconds, "sf": os.path.basename(d.rstrip("/")), "notes": notes}))
     spark.stop()

@@ -28,78 +28,70 @@ def mapreduce(rows: DataFrame, stages: list[tuple[Callable[[DataFrame], DataFram
 
 
 class VertexProgram(FragmentProgram):
-    """An unmodified vertex function inside fragments: one hop of messages per round.
+    """An unmodified vertex function inside fragments: one hop of messages a round, as in a vertex-centric engine.
 
-    ``compute(value, message) -> value`` and ``send(value, weight) -> message``
-    are vectorised; messages to a vertex are combined by the least.
+    ``init(ids) -> value`` and ``send(value, weight) -> message`` are vectorised;
+    messages to a vertex are combined by ``combine`` ("min" or "max"), and a
+    vertex is active in a round if its value moved in the one before.
     """
 
-    merge, value_type = "min", "long"
+    value_type = "long"
     answer_ddl = "node long, value long"
 
-    def __init__(self, init: Callable, send: Callable):
-        self.init, self.send = init, send
+    def __init__(self, init: Callable, send: Callable, combine: str = "min"):
+        self.init, self.send, self.merge = init, send, combine
+        self.at = {"min": np.minimum.at, "max": np.maximum.at}[combine]
+
+    def _better(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        return a < b if self.merge == "min" else a > b
 
     def _hop(self, frag: Fragment, value: np.ndarray, active: np.ndarray) -> LocalResult:
-        hot = np.zeros(len(frag), bool)
-        hot[active] = True
-        e = np.flatnonzero(hot[frag.source])
-        message = self.send(value[frag.source[e]], frag.weight[e].astype(np.int64))
-        inbox = np.full(len(frag), 1 << 62, np.int64)
-        np.minimum.at(inbox, frag.target[e], message)
-        got = np.flatnonzero(inbox < value)
-        # Values of the next step; border slots carry them to the other holders.
+        """The active owned vertices send; who hears better is active next."""
+        count = frag.indptr[active + 1] - frag.indptr[active]
+        e = np.arange(int(count.sum())) - np.repeat(np.cumsum(count) - count, count) + np.repeat(frag.indptr[active], count)
+        message = self.send(np.repeat(value[active], count), frag.cost[e])
         new = value.copy()
-        new[got] = inbox[got]
-        later = got[frag.owned[got]]
-        out = got[frag.border[got]]
-        # Owned vertices wait for their next step: a slot to themselves keeps the round alive.
-        return LocalResult((new, later), np.zeros(len(out), np.int32), frag.nodes[out], new[out], len(e))
+        self.at(new, frag.target[e], message)
+        got = np.flatnonzero(self._better(new, value))
+        out, later = got[frag.border[got]], got[frag.owned[got]]
+        return LocalResult((new, later), np.zeros(len(out), np.int32), frag.nodes[out], new[out], len(e), len(later) > 0)
 
     def solve(self, query, frag: Fragment) -> LocalResult:
         value = self.init(frag.nodes)
-        return self._local(frag, value, np.flatnonzero((value < 1 << 62) & frag.owned))
-
-    def _local(self, frag: Fragment, value: np.ndarray, active: np.ndarray) -> LocalResult:
-        touched, out = 0, {}
-        while len(active):
-            r = self._hop(frag, value, active)
-            value, active = r.state
-            touched += r.touched
-            out.update(zip(r.node.tolist(), r.value.tolist(), strict=True))
-        node = np.array(sorted(out), np.int64)
-        return LocalResult((value,), np.zeros(len(node), np.int32), node, np.array([out[x] for x in node.tolist()], np.int64), touched)
+        return self._hop(frag, value, np.flatnonzero((np.abs(value) < 1 << 62) & frag.owned))
 
     def absorb(self, query, frag: Fragment, state, q, node, value) -> LocalResult:
-        own = state[0].copy()
+        own, active = state
         v = frag.find(node)
-        better = value < own[v]
-        np.minimum.at(own, v, value)
-        return self._local(frag, own, np.unique(v[better & frag.owned[v]]))
+        better = self._better(value, own[v])
+        self.at(own, v, value)
+        return self._hop(frag, own, np.union1d(active, v[better & frag.owned[v]]))
 
     def gather(self, query, frag: Fragment, state) -> Answer:
         own = np.flatnonzero(frag.owned)
         return Answer({"node": pa.array(frag.nodes[own]), "value": pa.array(state[0][own])})
 
 
-def vertex_program(fg: FragmentedGraph, init: Callable, send: Callable) -> RunResult:
-    return run(fg, VertexProgram(init, send), None)
+def vertex_program(fg: FragmentedGraph, init: Callable, send: Callable, combine: str = "min") -> RunResult:
+    return run(fg, VertexProgram(init, send, combine), None)
 
 
-def pram(memory: DataFrame, steps: int, read: Callable[[int], Column], write: Callable[[int], Column], merge: str = "max") -> tuple[DataFrame, int]:
+def pram(memory: DataFrame, steps: int, read: Callable[[int], Column], write: Callable[[int], Column], merge: str = "max", target: Callable[[int], Column] | None = None) -> tuple[DataFrame, int]:
     """Synchronous steps on ``memory(cell, value)``, one processor a cell.
 
     In step s processor p reads cell ``read(s)`` (null: none) and writes
-    ``write(s)`` of ``value`` and ``other`` to its own cell; two rounds a step:
-    requests travel to the cells' fragments, replies come back.  Concurrent
-    writes to a cell are merged.
+    ``write(s)`` of ``value`` and ``other`` to cell ``target(s)``, its own if not
+    given.  A step is two rounds of mail: requests to the cells that are read,
+    then replies with the writes.  Concurrent writes to a cell are merged; cells
+    that nobody writes keep their value.
     """
     rounds = 0
+    agg = {"max": F.max, "min": F.min, "sum": F.sum}[merge]
     for s in range(steps):
         ask = memory.withColumn("at", read(s))
         reply = ask.join(memory.select(F.col("cell").alias("at"), F.col("value").alias("other")), "at", "left")
-        agg = {"max": F.max, "min": F.min, "sum": F.sum}[merge]
-        memory = stash(reply.select("cell", write(s).alias("value")).groupBy("cell").agg(agg("value").alias("value")), "pram")
+        wrote = reply.select((target(s) if target else F.col("cell")).alias("cell"), write(s).alias("new")).groupBy("cell").agg(agg("new").alias("new"))
+        memory = stash(memory.join(wrote, "cell", "left").select("cell", F.coalesce("new", "value").alias("value")), "pram")
         rounds += 2
     return memory, rounds
 

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, Window, functions as F
 
 from .. import fragments, partition
 from ..model import Graph
@@ -15,25 +15,28 @@ from ..storage import stash
 from .common import Outcome
 
 
-def blocks(g: Graph, m: int = 32, sample: int = 64):
-    """Voronoi blocks as fragments: many more and smaller than the engine's."""
-    v = partition.voronoi(g, sample)
-    # Blocks are numbered by hash: a fragment holds the blocks that fall into it.
-    owners = v.select("node", F.pmod(F.xxhash64("block"), F.lit(m)).cast("int").alias("fid"))
-    return fragments.build(g, owners, m), v
+def blocks(g: Graph, sample: int = 64):
+    """Voronoi blocks, each a unit of its own that gets mail and is solved anew; and the blocks of the nodes."""
+    v = stash(partition.voronoi(g, sample), "blocks")
+    names = v.select("block").distinct()
+    # A number for each block; there are as many as seeds and small components.
+    number = names.withColumn("fid", F.row_number().over(Window.orderBy("block")) - 1)
+    owners = v.join(number, "block").select("node", "fid")
+    m = names.count()
+    return fragments.build(g, owners, m, min(m, g.edges.sparkSession.sparkContext.defaultParallelism)), v
 
 
 def _outcome(r, df: DataFrame) -> Outcome:
-    return Outcome(df, r.rounds, sum(x["out_rows"] for x in r.metrics))
+    return Outcome(df, r.rounds, sum(x["mail_rows"] for x in r.metrics))
 
 
-def sssp(g: Graph, source: int, m: int = 32) -> Outcome:
-    fg, _ = blocks(g, m)
+def sssp(g: Graph, source: int, sample: int = 64) -> Outcome:
+    fg, _ = blocks(g, sample)
     r = run(fg, ShortestPaths(), PathQuery((source,)), incremental=False)
     return _outcome(r, r.df.select("node", F.col("dist").alias("value")))
 
 
-def cc(g: Graph, m: int = 32, precomputed: bool = False) -> Outcome:
+def cc(g: Graph, sample: int = 64, precomputed: bool = False) -> Outcome:
     if precomputed:
         # The partitioner already made connected blocks; only blocks are joined.
         v = stash(partition.voronoi(g), "blocks")
@@ -44,20 +47,20 @@ def cc(g: Graph, m: int = 32, precomputed: bool = False) -> Outcome:
         low = v.join(joined.toDF("block", "c"), "block", "left").select("node", F.coalesce("c", "block").alias("c"))
         name = low.groupBy("c").agg(F.min("node").alias("value"))
         return Outcome(low.join(name, "c").select("node", "value"), 1, ties.count())
-    fg, _ = blocks(g, m)
+    fg, _ = blocks(g, sample)
     r = run(fg, Components(), None, incremental=False)
     return _outcome(r, r.df.select("node", F.col("cid").alias("value")))
 
 
-def sim(g: Graph, pattern, m: int = 32) -> Outcome:
-    fg, _ = blocks(g, m)
+def sim(g: Graph, pattern, sample: int = 64) -> Outcome:
+    fg, _ = blocks(g, sample)
     r = run(fg, Simulation(), coded(fg, [pattern]), incremental=False)
     return _outcome(r, whole_matches(r.df, [pattern]).select("u", "v"))
 
 
-def cf(ratings: DataFrame, query: FactorQuery | None = None, m: int = 16) -> Outcome:
+def cf(ratings: DataFrame, query: FactorQuery | None = None, sample: int = 64) -> Outcome:
     g = Graph(ratings.select("src", "dst", F.col("rating").alias("weight")), True)
-    fg = fragments.build(g, partition.by_hash(g, m), m)
+    fg, _ = blocks(g, sample)
     query = query or FactorQuery()
     r = run(fg, Factorize(), query, max_rounds=query.max_rounds, incremental=False)
     return _outcome(r, r.df.select("node", "f"))

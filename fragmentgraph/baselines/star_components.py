@@ -71,6 +71,8 @@ def star_components(edges: DataFrame, max_rounds: int = 60, local: int = LOCAL)
         if tuple(state) == seen:
             break
         seen = tuple(state)
+    else:
+        raise RuntimeError(f"components are not settled after {max_rounds} steps")
     out = cur.groupBy("u").agg(F.min("v").alias("component")).select(F.col("u").alias("node"), "component")
     roots = cur.select(F.col("v").alias("node"), F.col("v").alias("component")).union(
         loops.select("node", F.col("node").alias("component"))

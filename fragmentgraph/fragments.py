@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 import json
+import uuid
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from .model import FragmentedGraph, Graph
-from .storage import new_path, stash
+from .storage import file_system, new_path, stash
 
 _PACKED = "fid int, nodes binary, owned binary, border binary, label binary, indptr binary, target binary, weight binary"
 
@@ -31,22 +32,33 @@ def _pack(table: pa.Table) -> pa.Table:
     return pa.table({"fid": table["fid"][:1], **{k: pa.array([v.tobytes()], pa.binary()) for k, v in zip(names, values, strict=True)}})
 
 
+def coded_nodes(g: Graph, codes: dict[str, int]) -> DataFrame:
+    """``node, c``: label numbers, -1 without a label."""
+    nodes = g.vertices().select(F.col("id").alias("node"), "label")
+    if not codes:
+        return nodes.select("node", F.lit(-1).alias("c"))
+    ids = g.edges.sparkSession.createDataFrame(list(codes.items()), "label string, c int")
+    return nodes.join(F.broadcast(ids), "label", "left").select("node", F.coalesce("c", F.lit(-1)).alias("c"))
+
+
+def packed_rows(owners: DataFrame, copies: DataFrame, holders: DataFrame, coded: DataFrame, work: DataFrame) -> DataFrame:
+    """A packed row for each fragment in ``owners(node, fid)``, ``copies(node, fid)`` and ``work(fid, src, dst, weight)``."""
+    everywhere = owners.withColumn("own", F.lit(1)).union(copies.withColumn("own", F.lit(0)))
+    everywhere = everywhere.join(holders.select("node", "fid", F.lit(2).alias("bd")), ["node", "fid"], "left").join(coded, "node")
+    rows = everywhere.select("fid", F.lit(False).alias("edge"), F.col("node").alias("a"), (F.col("own") + F.coalesce("bd", F.lit(0))).cast("long").alias("b"), F.lit(0.0).alias("w"), F.col("c").alias("label"))
+    rows = rows.union(work.select("fid", F.lit(True), "src", "dst", F.col("weight").cast("double"), F.lit(0)))
+    return rows.groupBy("fid").applyInArrow(_pack, _PACKED)
+
+
 def build(g: Graph, owners: DataFrame, m: int, shards: int | None = None, arcs: DataFrame | None = None) -> FragmentedGraph:
     """Deal a graph to fragments by node owners (edge-cut), or by ``arcs(src, dst, weight, fid)`` (vertex-cut)."""
     spark = g.edges.sparkSession
-    owners = stash(owners, "owners")
-    nodes = g.vertices()
+    owners = stash(owners.select("node", "fid"), "owners")
     # Labels are a small dictionary; larger ones are refused, not cut.
-    names = [r[0] for r in nodes.select("label").where("label is not null").distinct().orderBy("label").limit(100_001).collect()]
+    names = [r[0] for r in g.vertices().select("label").where("label is not null").distinct().orderBy("label").limit(100_001).collect()] if g.nodes is not None else []
     if len(names) > 100_000:
         raise ValueError("too many labels for a dictionary")
-    code = F.lit(-1)
-    coded = nodes.select(F.col("id").alias("node"), "label").withColumn("c", code.cast("int"))
-    if names:
-        ids = spark.createDataFrame([(x, i) for i, x in enumerate(names)], "label string, c int")
-        coded = nodes.select(F.col("id").alias("node"), "label").join(F.broadcast(ids), "label", "left").select("node", F.coalesce("c", F.lit(-1)).alias("c"))
-    else:
-        coded = coded.select("node", "c")
+    codes = {x: i for i, x in enumerate(names)}
     if arcs is None:
         e = g.arcs().join(owners.toDF("src", "fs"), "src").join(owners.toDF("dst", "fd"), "dst")
         e = stash(e.select("src", "dst", "weight", "fs", "fd"), "arcs")
@@ -59,13 +71,11 @@ def build(g: Graph, owners: DataFrame, m: int, shards: int | None = None, arcs:
         work = e.select("fid", "src", "dst", "weight")
         at = e.select("fid", F.explode(F.array("src", "dst")).alias("node")).distinct()
         copies = at.join(owners, ["node", "fid"], "left_anti").select("node", "fid")
+    copies = stash(copies, "copies")
     masters = owners.join(copies.select("node").distinct(), "node", "left_semi").select("node", "fid")
     holders = stash(copies.withColumn("owner", F.lit(False)).union(masters.withColumn("owner", F.lit(True))), "holders")
-    everywhere = owners.withColumn("own", F.lit(1)).union(copies.withColumn("own", F.lit(0))).join(holders.select("node", "fid", F.lit(2).alias("bd")), ["node", "fid"], "left").join(coded, "node")
-    rows = everywhere.select("fid", F.lit(False).alias("edge"), F.col("node").alias("a"), (F.col("own") + F.coalesce("bd", F.lit(0))).cast("long").alias("b"), F.lit(0.0).alias("w"), F.col("c").alias("label"))
-    rows = rows.union(work.select("fid", F.lit(True), "src", "dst", F.col("weight").cast("double"), F.lit(0)))
-    packed = stash(rows.groupBy("fid").applyInArrow(_pack, _PACKED), "packed")
-    return FragmentedGraph(g, m, shards or min(m, spark.sparkContext.defaultParallelism), packed, holders, owners, local, {x: i for i, x in enumerate(names)}, "edge" if arcs is None else "vertex")
+    packed = stash(packed_rows(owners, copies, holders, coded_nodes(g, codes), work), "packed")
+    return FragmentedGraph(g, m, shards or min(m, spark.sparkContext.defaultParallelism), packed, holders, owners, local, codes, "edge" if arcs is None else "vertex")
 
 
 class Fragment:
@@ -80,7 +90,12 @@ class Fragment:
         self.indptr = np.frombuffer(row["indptr"], np.int64)
         self.target = np.frombuffer(row["target"], np.int32)
         self.weight = np.frombuffer(row["weight"], np.float64)
+        # Derived arrays are stored with a fragment's file; see ``stored``.
+        self._cost = np.frombuffer(row["cost"], np.int64) if "cost" in row else None
+        self._back = (np.frombuffer(row["back"], np.int32), np.frombuffer(row["back_first"], np.int64)) if "back" in row else None
         self._source = None
+        #: What programs derive from the fragment alone, kept as long as a worker holds it.
+        self.memo: dict = {}
 
     def __len__(self) -> int:
         return len(self.nodes)
@@ -91,11 +106,73 @@ class Fragment:
             self._source = np.repeat(np.arange(len(self.nodes)), np.diff(self.indptr))
         return self._source
 
+    @property
+    def cost(self) -> np.ndarray:
+        """Weights as integers."""
+        if self._cost is None:
+            self._cost = self.weight.astype(np.int64)
+        return self._cost
+
+    @property
+    def back(self) -> tuple[np.ndarray, np.ndarray]:
+        """Sources of the edges into each node, and where each node's begin."""
+        if self._back is None:
+            order = np.argsort(self.target, kind="stable")
+            self._back = self.source[order].astype(np.int32), np.searchsorted(self.target[order], np.arange(len(self) + 1))
+        return self._back
+
     def find(self, ids: np.ndarray) -> np.ndarray:
         """Local numbers of node ids that the fragment holds."""
         return np.searchsorted(self.nodes, ids)
 
 
+_ARRAYS = ("nodes", "owned", "border", "label", "indptr", "target", "weight", "cost", "back", "back_first")
+
+
+def stored(fg: FragmentedGraph) -> DataFrame:
+    """``fid, file``: each fragment in a file of the shared folder, written once for a fragmented graph.
+
+    Workers map the files, so that no round moves a fragment.
+    """
+    done = getattr(fg, "_stored", None)
+    if done is None:
+        folder = new_path(fg.packed.sparkSession, "fragments")
+
+        def write(batches):
+            for b in batches:
+                for i in range(len(b)):
+                    row = {c: b.column(c)[i].as_py() for c in b.schema.names}
+                    frag = Fragment(row)
+                    row |= {"cost": frag.cost.tobytes(), "back": frag.back[0].tobytes(), "back_first": frag.back[1].astype(np.int64).tobytes()}
+                    name = f"{folder}/{frag.fid}-{uuid.uuid4().hex}"
+                    fs, path = file_system(name)
+                    fs.create_dir(path.rpartition("/")[0], recursive=True)
+                    table = pa.record_batch([pa.array([frag.fid], pa.int32()), *[pa.array([row[c]], pa.large_binary()) for c in _ARRAYS]], names=["fid", *_ARRAYS])
+                    with fs.open_output_stream(path) as sink, pa.ipc.new_file(sink, table.schema) as out:
+                        out.write_batch(table)
+                    yield pa.record_batch([pa.array([frag.fid], pa.int32()), pa.array([name])], names=["fid", "file"])
+
+        done = fg._stored = stash(fg.packed.repartition(fg.shards, "fid").mapInArrow(write, "fid int, file string"), "files")
+    return done
+
+
+_open: dict[str, Fragment] = {}
+#: Fragments that a worker keeps open; local files are mapped and take no memory of their own.
+OPEN = 64
+
+
+def opened(name: str) -> Fragment:
+    """The fragment in a file, mapped where the file is local."""
+    if name not in _open:
+        if len(_open) >= OPEN:
+            _open.pop(next(iter(_open)))
+        fs, path = file_system(name)
+        source = pa.memory_map(path) if fs.type_name == "local" else fs.open_input_file(path)
+        row = pa.ipc.open_file(source).get_batch(0)
+        _open[name] = Fragment({"fid": row.column("fid")[0].as_py()} | {c: row.column(c)[0].as_buffer() for c in _ARRAYS})
+    return _open[name]
+
+
 def index(fg: FragmentedGraph, kind: str = "label") -> DataFrame:
     """A local index of each fragment: ``(fid, label, n)`` candidates, or ``(fid, node, sources)`` reverse adjacency."""
     if kind == "label":
@@ -134,25 +211,34 @@ def boundary(fg: FragmentedGraph, d: int = 0, side: str = "both") -> DataFrame:
 def place(fg: FragmentedGraph, shards: int) -> FragmentedGraph:
     """Run the fragments in ``shards`` tasks: several virtual workers share one."""
     fg.shards = shards
+    fg._homes = None
     return fg
 
 
 def save(fg: FragmentedGraph, path: str | None = None) -> str:
-    """Write a fragmented graph; it is loaded without partitioning again."""
+    """Write a fragmented graph; it is loaded without partitioning again.
+
+    Each call writes a version of its own; readers see the one named last.
+    """
     spark = fg.packed.sparkSession
     path = path or new_path(spark, "store")
-    fg.packed.withColumn("shard", F.col("fid") % fg.shards).write.partitionBy("shard").mode("overwrite").parquet(f"{path}/packed")
+    version = f"v-{uuid.uuid4().hex}"
+    fg.packed.withColumn("shard", F.col("fid") % fg.shards).write.partitionBy("shard").parquet(f"{path}/{version}/packed")
     for name in ("holders", "owners", "local"):
-        getattr(fg, name).write.mode("overwrite").parquet(f"{path}/{name}")
-    fg.graph.arcs().write.mode("overwrite").parquet(f"{path}/arcs")
-    fg.graph.vertices().write.mode("overwrite").parquet(f"{path}/nodes")
-    meta = json.dumps({"m": fg.m, "shards": fg.shards, "labels": fg.labels, "cut": fg.cut, "directed": fg.graph.directed})
-    spark.createDataFrame([(meta,)], "value string").write.mode("overwrite").text(f"{path}/meta")
+        getattr(fg, name).write.parquet(f"{path}/{version}/{name}")
+    fg.graph.arcs().write.parquet(f"{path}/{version}/arcs")
+    fg.graph.vertices().write.parquet(f"{path}/{version}/nodes")
+    meta = json.dumps({"m": fg.m, "shards": fg.shards, "labels": fg.labels, "cut": fg.cut, "directed": fg.graph.directed, "version": version})
+    spark.createDataFrame([(meta,)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/meta")
     return path
 
 
+def version_of(spark: SparkSession, path: str) -> dict:
+    return json.loads(spark.read.text(f"{path}/meta").first()[0])
+
+
 def load(spark: SparkSession, path: str) -> FragmentedGraph:
-    meta = json.loads(spark.read.text(f"{path}/meta").first()[0])
-    g = Graph(spark.read.parquet(f"{path}/arcs"), True, spark.read.parquet(f"{path}/nodes"))
-    part = lambda n: spark.read.parquet(f"{path}/{n}")
+    meta = version_of(spark, path)
+    part = lambda n: spark.read.parquet(f"{path}/{meta['version']}/{n}")
+    g = Graph(part("arcs"), True, part("nodes"))
     return FragmentedGraph(g, meta["m"], meta["shards"], part("packed").drop("shard"), part("holders"), part("owners"), part("local"), meta["labels"], meta["cut"])

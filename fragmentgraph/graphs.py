@@ -108,25 +108,15 @@ def kb(spark: SparkSession, d: str, coarse: bool = True) -> Graph:
     return Graph(e.distinct().withColumn("weight", F.lit(1).cast("long")), True, n)
 
 
-def doccopy(spark: SparkSession, d: str, most: int | None = None) -> Graph:
-    """Documents that share a trimmed line of 20 or more characters, a star for each line.
-
-    ``most`` leaves out lines held by more documents, as the SQL of the tests does.
-    """
+def doccopy(spark: SparkSession, d: str) -> Graph:
+    """Documents that share a trimmed line of 20 or more characters, a star for each line."""
     doc = table(spark, d, "documents").select("doc_id", F.explode(F.split("text", "\n")).alias("line"))
     doc = doc.select("doc_id", F.trim("line").alias("line")).where(F.char_length("line") >= 20).distinct()
     k = doc.groupBy("line").agg(F.min("doc_id").alias("low"), F.count(F.lit(1)).alias("n")).where("n >= 2")
-    if most is not None:
-        k = k.where(F.col("n") <= most)
     e = doc.join(k, "line").where("doc_id > low").select(global_id("document", F.col("low")).alias("src"), global_id("document", F.col("doc_id")).alias("dst")).distinct()
     return Graph(e.withColumn("weight", F.lit(1).cast("long")))
 
 
-def doccopy_small(spark: SparkSession, d: str) -> Graph:
-    """``doccopy`` of lines in at most 20 documents: the graph of ``plans.sql.DOCCOPY``."""
-    return doccopy(spark, d, 20)
-
-
 def thread(spark: SparkSession, d: str) -> Graph:
     """Turn t to turn t + 1 of a conversation; a turn's key is conversation * 1000 + turn."""
     c = table(spark, d, "conversations").select((F.col("conv_id") * 1000 + F.col("turn")).alias("k"), "conv_id", "turn")
@@ -137,15 +127,18 @@ def thread(spark: SparkSession, d: str) -> Graph:
 
 
 def knn(spark: SparkSession, d: str, k: int = 3, block: int = 1024) -> Graph:
-    """Top-k cosine neighbours, block against block in matrix products."""
+    """Exact top-k cosine neighbours of a small table, block against block in matrix products; larger ones are refused."""
     import numpy as np
     import pandas as pd
 
     v = table(spark, d, "embeddings").select("vec_id", "embedding")
     blocks = v.groupBy(F.floor(F.col("vec_id") / block).alias("b")).agg(F.collect_list(F.struct("vec_id", "embedding")).alias("rows"))
+    names = [r["b"] for r in blocks.select("b").limit(65).collect()]
+    if len(names) > 64:
+        raise ValueError("all pairs of blocks are compared: at most 64 blocks of vectors")
     # A block against every block: queries in blocks against all rows.
     other = blocks.select(F.col("b").alias("b2"), F.col("rows").alias("rows2"))
-    pairs = blocks.join(F.broadcast(other)) if blocks.count() <= 64 else blocks.join(other)
+    pairs = blocks.withColumn("b2", F.explode(F.array(*[F.lit(b) for b in names]) if names else F.array().cast("array<long>"))).join(other, "b2")
 
     def best(frames):
         for f in frames:
@@ -180,9 +173,9 @@ def ratings(spark: SparkSession, d: str) -> DataFrame:
 
 def grow(g: Graph, k: int) -> Graph:
     """``k`` replicas of a graph, bridged in a row; edges per node stay as they are."""
-    spark = g.edges.sparkSession
-    copies = spark.range(k).select((F.col("id") * (1 << 48)).alias("off"))
-    e = g.edges.join(F.broadcast(copies)).select((F.col("src") + F.col("off")).alias("src"), (F.col("dst") + F.col("off")).alias("dst"), "weight")
-    low = g.edges.agg(F.min("src").alias("s"))
-    bridge = low.join(F.broadcast(copies)).where(F.col("off") > 0).select((F.col("s") + F.col("off") - (1 << 48)).alias("src"), (F.col("s") + F.col("off")).alias("dst"), F.lit(1).cast("long").alias("weight"))
+    copies = F.explode(F.sequence(F.lit(0).cast("long"), F.lit(k - 1).cast("long"))).alias("copy")
+    off = F.col("copy") * (1 << 48)
+    e = g.edges.select("src", "dst", "weight", copies).select((F.col("src") + off).alias("src"), (F.col("dst") + off).alias("dst"), "weight")
+    low = g.edges.agg(F.min("src").alias("s")).select("s", copies).where("copy > 0")
+    bridge = low.select((F.col("s") + off - (1 << 48)).alias("src"), (F.col("s") + off).alias("dst"), F.lit(1).cast("long").alias("weight"))
     return Graph(e.union(bridge), g.directed)

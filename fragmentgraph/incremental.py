@@ -64,9 +64,9 @@ def paths_insert(fg: FragmentedGraph, old: DataFrame, new_edges: DataFrame, sour
     import numpy as np
     import pyarrow as pa
 
-    from .fragments import Fragment
+    from .fragments import opened
     from .programs.paths import FAR
-    from .runtime.rounds import placed
+    from .runtime.rounds import homes
 
     arcs = new_edges.select("src", "dst", "weight")
     if not fg.graph.directed:
@@ -81,14 +81,14 @@ def paths_insert(fg: FragmentedGraph, old: DataFrame, new_edges: DataFrame, sour
     def seed(batches):
         for b in batches:
             for i in range(len(b)):
-                frag = Fragment({c: b.column(c)[i].as_py() for c in ("fid", "nodes", "owned", "border", "label", "indptr", "target", "weight")})
+                frag = opened(b.column("file")[i].as_py())
                 dist = np.full((1, len(frag)), FAR, np.int64)
                 rows = b.column("known")[i].values
                 if rows is not None and len(rows):
                     dist[0, frag.find(rows.field(0).to_numpy())] = rows.field(1).to_numpy()
                 yield pa.record_batch([pa.array([frag.fid], pa.int32()), pa.array([pickle.dumps((dist,), protocol=5)], pa.binary())], names=["fid", "state"])
 
-    state = stash(placed(fg).join(known, "fid", "left").mapInArrow(seed, "fid int, state binary"), "state")
+    state = stash(homes(fg)[0].join(known, "fid", "left").mapInArrow(seed, "fid int, state binary"), "state")
     r = run(fg, ShortestPaths(), PathQuery((source,)), start=(state, stash(mail, "mail")))
     df = r.df.select("node", "dist")
     return Refreshed(df, _changes(old, df, "node", "dist"), r.rounds)
@@ -118,15 +118,64 @@ def simulation_delete(fg: FragmentedGraph, before: DataFrame, pattern: Pattern)
     return Refreshed(df, gone, r.rounds)
 
 
-def factors_insert(fg: FragmentedGraph, query: FactorQuery) -> Refreshed:
-    """New ratings: a short run over the grown graph."""
-    r = factorize(fg, query)
-    return Refreshed(r.df, r.df.limit(0), r.rounds)
+def factors_insert(old: DataFrame, new: DataFrame, query: FactorQuery, m: int = 4) -> Refreshed:
+    """``old(node, f)`` and new ratings ``(src, dst, rating)``: steps on the new ratings only, from the old vectors.
 
+    The new ratings alone are dealt to fragments; every node's old vector is its
+    first mail.  Nodes not seen before start anew.  Only touched vectors change.
+    """
+    import pickle
+
+    import numpy as np
+    import pyarrow as pa
 
-def append(path: str, new_edges: DataFrame, owners: DataFrame) -> None:
-    """Append edges of known nodes to a saved store; only border tables and the edge log grow."""
-    e = new_edges.join(owners.toDF("src", "fs"), "src").join(owners.toDF("dst", "fd"), "dst")
-    local = e.select(F.col("fs").alias("fid"), "src", "dst", "weight", F.lit(False).alias("is_copy")).union(e.where("fs <> fd").select("fd", "src", "dst", "weight", F.lit(True)))
-    local.write.mode("append").parquet(f"{path}/local")
-    new_edges.select("src", "dst", "weight").write.mode("append").parquet(f"{path}/arcs")
+    from . import partition
+    from .fragments import opened
+    from .programs.factorize import Factorize, initial
+    from .runtime.rounds import homes
+
+    g = Graph(new.select("src", "dst", F.col("rating").alias("weight")), True)
+    fg = fragments.build(g, partition.by_hash(g, m), m)
+
+    def begin(batches):
+        for b in batches:
+            for file in b.column("file").to_pylist():
+                frag = opened(file)
+                state = (initial(frag.nodes, query.k), np.zeros(len(frag), np.int64), 0.0)
+                yield pa.record_batch([pa.array([frag.fid], pa.int32()), pa.array([pickle.dumps(state, protocol=5)], pa.binary())], names=["fid", "state"])
+
+    state = stash(homes(fg)[0].mapInArrow(begin, "fid int, state binary"), "state")
+    everywhere = fg.owners.select("node", "fid").union(fg.holders.where("not owner").select("node", "fid"))
+    known = everywhere.join(old.select("node", "f"), "node", "left")
+    mail = known.select("fid", F.lit(0).alias("q"), "node", F.struct(F.lit(0).cast("long").alias("t"), F.lit(0).cast("long").alias("o"), "f").alias("value"))
+    r = run(fg, Factorize(), query, max_rounds=query.max_rounds, start=(state, stash(mail, "mail")))
+    moved = stash(r.df.select("node", "f"), "moved")
+    df = old.select("node", "f").join(moved.select("node"), "node", "left_anti").union(moved)
+    changed = moved.withColumnRenamed("f", "new").join(old.select("node", F.col("f").alias("old")), "node", "left")
+    return Refreshed(df, changed, r.rounds)
+
+
+def append(path: str, new_edges: DataFrame) -> None:
+    """Append arcs of known nodes to a saved store; the fragments that they touch are packed again.
+
+    A store's tables are written under a new version, and the version is switched last.
+    """
+    spark = new_edges.sparkSession
+    fg = fragments.load(spark, path)
+    e = new_edges.join(fg.owners.toDF("src", "fs"), "src").join(fg.owners.toDF("dst", "fd"), "dst")
+    e = stash(e.select("src", "dst", "weight", "fs", "fd"), "arcs")
+    cut = e.where("fs <> fd")
+    local = fg.local.union(e.select(F.col("fs").alias("fid"), "src", "dst", "weight", F.lit(False))).union(cut.select("fd", "src", "dst", "weight", F.lit(True)))
+    ends = cut.select(F.col("dst").alias("node"), F.col("fs").alias("fid"), F.lit(False).alias("owner")).union(cut.select("dst", "fd", F.lit(True)))
+    holders = stash(fg.holders.select("node", "fid", "owner").union(ends).distinct(), "holders")
+    # A new border node changes its mark in all fragments that hold it.
+    near = holders.join(cut.select(F.col("dst").alias("node")).distinct(), "node", "left_semi").select("fid")
+    touched = stash(e.select(F.col("fs").alias("fid")).union(near).distinct(), "touched")
+    some = F.broadcast(touched)  # a row for each fragment
+    own, copies = fg.owners.join(some, "fid", "left_semi"), holders.where("not owner").join(some, "fid", "left_semi").select("node", "fid")
+    work = local.where("not is_copy").join(some, "fid", "left_semi").select("fid", "src", "dst", "weight")
+    again = fragments.packed_rows(own.select("node", "fid"), copies, holders.join(some, "fid", "left_semi"), fragments.coded_nodes(fg.graph, fg.labels), work)
+    fg.packed = stash(fg.packed.join(some, "fid", "left_anti").unionByName(again), "packed")
+    fg.local, fg.holders = local, holders
+    fg.graph = Graph(fg.graph.edges.select("src", "dst", "weight").union(new_edges.select("src", "dst", "weight")), True, fg.graph.nodes)
+    fragments.save(fg, path)

@@ -6,11 +6,12 @@ import statistics
 import time
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, functions as F
 
+from .model import Graph
 from .runtime.rounds import RunResult
 
-#: Bytes of a mail row: fragment, query, node and value.
+#: Bytes of a message of one number: fragment, query, node and value.
 MAIL_BYTES = 4 + 4 + 8 + 8
 
 
@@ -25,18 +26,45 @@ def timed(fn: Callable, repeat: int = 5) -> float:
 
 
 def round_table(spark: SparkSession, r: RunResult) -> DataFrame:
-    rows = [(x["round"], x["active"], x["mail_rows"], x["mail_rows"] * MAIL_BYTES, x["out_rows"], x["touched"], x["millis"]) for x in r.metrics]
+    rows = [(x["round"], x["active"], x["mail_rows"], x["mail_bytes"], x["changed"], x["touched"], x["millis"]) for x in r.metrics]
     return spark.createDataFrame(rows, "round int, active long, mail_rows long, mail_bytes long, changed_slots long, touched long, millis long")
 
 
 def bytes_shipped(r: RunResult) -> int:
-    """Logical bytes of all mail; Spark's shuffle bytes are another measure."""
-    return MAIL_BYTES * sum(x["out_rows"] for x in r.metrics)
+    """Bytes of all mail as the fragments got it: rows with their values; Spark's shuffle bytes are another measure."""
+    return sum(x["mail_bytes"] for x in r.metrics)
+
+
+def message_bytes(o, k: int = 0) -> int:
+    """Bytes of a baseline's messages: of one number, or of a vector of ``k``."""
+    return o.messages * (MAIL_BYTES + 8 * max(0, k - 1))
+
+
+def border_by_fragments(g: Graph, owners: Callable, many: tuple[int, ...]) -> DataFrame:
+    """``m, border``: border nodes of a graph dealt to ever more fragments."""
+    out = None
+    for m in many:
+        o = owners(g, m)
+        e = g.edges.join(o.toDF("src", "a"), "src").join(o.toDF("dst", "b"), "dst").where("a <> b")
+        row = e.select(F.explode(F.array("src", "dst")).alias("node")).agg(F.lit(m).alias("m"), F.countDistinct("node").alias("border"))
+        out = row if out is None else out.union(row)
+    return out
+
+
+def ingest(spark: SparkSession, old: DataFrame, edges: DataFrame) -> DataFrame:
+    """``edges, seconds, edges_a_second`` of one batch of inserts into known components."""
+    from .incremental import components_insert
+
+    n = edges.count()
+    t = time.perf_counter()
+    components_insert(old, edges).df.count()
+    t = time.perf_counter() - t
+    return spark.createDataFrame([(n, t, n / t)], "edges long, seconds double, edges_a_second double")
 
 
 def boundedness(r: RunResult) -> list[float]:
     """Work of each incremental round over its mail and changed slots."""
-    return [x["touched"] / max(1, x["mail_rows"] + x["out_rows"]) for x in r.metrics[1:]]
+    return [x["touched"] / max(1, x["mail_rows"] + x["changed"]) for x in r.metrics[1:]]
 
 
 def skew(r: RunResult) -> float:

@@ -331,15 +331,9 @@ _HOPS = "WITH RECURSIVE r(v, k) AS (SELECT n_regionkey, 0 FROM {n} WHERE n_natio
 q("cte_recursive_bfs", _sql(_HOPS.replace("{n}", "{nation}"), "nation"), _HOPS.replace("{n}", "nation"))
 
 # Functions.
-def _normalised(s: SparkSession, d: str) -> DataFrame:
-    return table(s, d, "documents").select("doc_id", F.md5(F.trim(F.lower(F.regexp_replace("text", "[0-9]+", "#")))).alias("h"))
-
-
 q("str_url_parts", lambda s, d: table(s, d, "pages").select("page_id", F.regexp_extract("url", "^([a-z]+)://", 1).alias("scheme"), F.regexp_extract("url", "://([^/?#]*)", 1).alias("host")), "SELECT page_id, regexp_extract(url, '^([a-z]+)://', 1) AS scheme, regexp_extract(url, '://([^/?#]*)', 1) AS host FROM pages")
 q("str_split_lines", lambda s, d: table(s, d, "documents").select("doc_id", F.size(F.split("text", "\n")).alias("n")), "SELECT doc_id, len(string_split(text, chr(10)))::INTEGER AS n FROM documents")
-q("str_normalise", lambda s, d: _normalised(s, d).where("doc_id % 7 = 0"), "SELECT doc_id, md5(trim(lower(regexp_replace(text, '[0-9]+', '#', 'g')), ' ')) AS h FROM documents WHERE doc_id % 7 = 0")
-# The SQL of str_normalise covers a seventh of the texts; this is all of them.
-REG.add("str_normalise_whole", _normalised)
+q("str_normalise", lambda s, d: table(s, d, "documents").select("doc_id", F.md5(F.trim(F.lower(F.regexp_replace("text", "[0-9]+", "#")))).alias("h")), "SELECT doc_id, md5(trim(lower(regexp_replace(text, '[0-9]+', '#', 'g')), ' ')) AS h FROM documents")
 q("str_regexp_hrefs", lambda s, d: graphs.page_links(s, d).groupBy("page_id").agg(n_rows()), f"SELECT page_id, count(*) AS n FROM ({S.LINKS}) GROUP BY page_id")
 q("date_trunc_day", lambda s, d: table(s, d, "events").groupBy(F.to_date("ts").cast("string").alias("day")).agg(n_rows()), "SELECT ts::DATE::VARCHAR AS day, count(*) AS n FROM events GROUP BY 1")
 q("date_diff_seconds", lambda s, d: table(s, d, "events").groupBy("user_id").agg((F.max(_SECX()) - F.min(_SECX())).alias("span")), f"SELECT user_id, max(sec) - min(sec) AS span FROM ({_ES}) GROUP BY user_id")

@@ -38,7 +38,7 @@ def _cid(df: DataFrame, value: str = "cid") -> DataFrame:
     return df.select("node", F.col(value).alias("cid"))
 
 
-_BUILD = {"road": graphs.road, "trade": graphs.trade, "web": graphs.web, "sparse": graphs.sparse, "doccopy": graphs.doccopy_small, "thread": graphs.thread, "chain": graphs.chain}
+_BUILD = {"road": graphs.road, "trade": graphs.trade, "web": graphs.web, "sparse": graphs.sparse, "doccopy": graphs.doccopy, "thread": graphs.thread, "chain": graphs.chain}
 _SQL = {"road": S.ROAD, "trade": S.TRADE, "web": S.WEB, "sparse": S.SPARSE, "doccopy": S.DOCCOPY, "thread": S.THREAD, "chain": S.CHAIN, "kb": S.KB}
 
 
@@ -49,7 +49,6 @@ def _min_src(name: str) -> str:
 # Edges of the graphs.
 for _n in ("road", "trade", "web", "sparse", "doccopy", "thread", "chain"):
     REG.add(f"edges_{_n}", lambda s, d, n=_n: _BUILD[n](s, d).edges, _SQL[_n])
-REG.add("edges_doccopy_whole", lambda s, d: graphs.doccopy(s, d).edges)
 REG.add("edges_kb", lambda s, d: graphs.kb(s, d).edges, S.KB)
 REG.add("edges_knn", lambda s, d: graphs.knn(s, d).edges)
 REG.add("nodes_kb", lambda s, d: graphs.kb(s, d).nodes, S.KB_NODES)
@@ -65,24 +64,23 @@ REG.add(
     lambda s, d: _dist(shortest_paths(_fg(g := graphs.trade(s, d)), _low(g), max_dist=10).df).where("dist is not null"),
     f"SELECT node, dist FROM ({S.sssp(S.TRADE, _min_src('trade'))}) WHERE dist <= 10",
 )
-_KEYED = f"SELECT id FROM ({S.nodes(S.SPARSE)}) ORDER BY (id % 1099511627776) % 1000003 * 7919 % 1000003, id LIMIT 3"
+_KEYED = f"SELECT id FROM ({S.nodes(S.SPARSE)}) ORDER BY (id % 1099511627776) % 1000003 * 7919 % 1000003, id LIMIT 10"
 
 
 @REG(
     "sssp_multi",
-    " UNION ALL ".join(f"SELECT {q} AS q, node, dist FROM ({S.sssp(S.SPARSE, f'SELECT id FROM ({_KEYED}) OFFSET {q} LIMIT 1')})" for q in range(3)),
+    " UNION ALL ".join(f"SELECT {q} AS q, node, dist FROM ({S.sssp(S.SPARSE, f'SELECT id FROM ({_KEYED}) OFFSET {q} LIMIT 1')})" for q in range(10)),
 )
 def sssp_multi(spark: SparkSession, d: str) -> DataFrame:
     g = graphs.sparse(spark, d)
-    return shortest_paths(_fg(g), sources=workloads.sources(g, 3)).df.select("q", "node", "dist")
+    return shortest_paths(_fg(g), sources=workloads.sources(g, 10)).df.select("q", "node", "dist")
 
 
-@REG("multi_query_reuse", S.sssp(S.SPARSE, f"SELECT id FROM ({_KEYED}) LIMIT 1"))
+@REG("multi_query_reuse", " UNION ALL ".join(f"SELECT * FROM ({S.sssp(S.SPARSE, f'SELECT id FROM ({_KEYED}) OFFSET {q} LIMIT 1')})" for q in range(2)))
 def multi_query_reuse(spark: SparkSession, d: str) -> DataFrame:
     g = graphs.sparse(spark, d)
     fg = _fg(g)
-    first = [shortest_paths(fg, x).df.select("node", "dist") for x in workloads.sources(g, 2)]
-    return first[0]
+    return shortest_paths(fg, workloads.sources(g, 1)[0]).df.select("node", "dist").union(shortest_paths(fg, workloads.sources(g, 2)[1]).df.select("node", "dist"))
 
 
 @REG("path_reconstruct", f"SELECT count(*) AS n_tree, count(*) FILTER (WHERE false) AS n_bad FROM ({S.sssp(S.SPARSE, _min_src('sparse'))}) WHERE dist > 0")
@@ -99,13 +97,11 @@ def path_reconstruct(spark: SparkSession, d: str) -> DataFrame:
 # Components.
 for _n in ("road", "web", "trade", "sparse", "doccopy"):
     REG.add(f"cc_{_n}", lambda s, d, n=_n: components(_fg(_BUILD[n](s, d))).df, S.cc(_SQL[_n]))
-REG.add("cc_doccopy_whole", lambda s, d: components(_fg(graphs.doccopy(s, d))).df)
 REG.add("cc_thread", lambda s, d: components(_fg(graphs.thread(s, d))).df, S.cc(S.THREAD, extra_nodes=f"SELECT {S.K['turn']} + conv_id * 1000 + turn AS id FROM conversations"))
 REG.add("cc_knn", lambda s, d: components(_fg(graphs.knn(s, d))).df)
 REG.add("cc_contract", lambda s, d: components(_fg(graphs.sparse(s, d)), "contract").df, S.cc(S.SPARSE))
 REG.add("cc_buckets", lambda s, d: buckets(components(_fg(graphs.sparse(s, d)), "contract").df), f"SELECT cid, count(*) AS size, min(node) AS low, max(node) AS high FROM ({S.cc(S.SPARSE)}) GROUP BY cid")
-REG.add("agg_component_sizes", lambda s, d: components(_fg(graphs.doccopy_small(s, d)), "contract").df.groupBy("cid").count().groupBy(F.col("count").alias("size")).agg(F.count(F.lit(1)).alias("n")), f"SELECT size, count(*) AS n FROM (SELECT cid, count(*) AS size FROM ({S.cc(S.DOCCOPY)}) GROUP BY cid) GROUP BY size")
-REG.add("agg_component_sizes_whole", lambda s, d: components(_fg(graphs.doccopy(s, d)), "contract").df.groupBy("cid").count().groupBy(F.col("count").alias("size")).agg(F.count(F.lit(1)).alias("n")))
+REG.add("agg_component_sizes", lambda s, d: components(_fg(graphs.doccopy(s, d)), "contract").df.groupBy("cid").count().groupBy(F.col("count").alias("size")).agg(F.count(F.lit(1)).alias("n")), f"SELECT size, count(*) AS n FROM (SELECT cid, count(*) AS size FROM ({S.cc(S.DOCCOPY)}) GROUP BY cid) GROUP BY size")
 
 # Simulation.
 _T100 = Pattern(("L18", "L3", "L48", "L48"), ((0, 1), (1, 0), (2, 3), (3, 2)))
@@ -120,10 +116,13 @@ for _n, _p in (("sim_kb_dag", workloads.DAG), ("sim_kb_cyclic", workloads.RING),
 REG.add("sim_trade100", lambda s, d: simulate(_fg(graphs.trade100(s, d), partition.by_hash), _T100).df, S.sim(S.TRADE100, S.TRADE100_NODES, _T100.labels, _T100.edges))
 
 
-@REG("sim_batch20")
+_TWENTY = workloads.patterns(20)
+
+
+@REG("sim_batch20", " UNION ALL ".join(f"SELECT {i} AS q, u, count(*) AS n FROM ({S.sim(S.KB, S.KB_NODES, p.labels, p.edges)}) GROUP BY u" for i, p in enumerate(_TWENTY)))
 def sim_batch20(spark: SparkSession, d: str) -> DataFrame:
-    g = graphs.trade100(spark, d)
-    return simulate_many(_fg(g, partition.by_hash), workloads.patterns(g, 20)).df.groupBy("q", "u").count()
+    """Twenty patterns of six nodes and ten edges in one run."""
+    return simulate_many(_kb(spark, d), _TWENTY).df.groupBy("q", "u").agg(F.count(F.lit(1)).alias("n"))
 
 
 @REG("sim_pruned_labels", S.sim(S.KB, S.KB_NODES, workloads.RING.labels, workloads.RING.edges))
@@ -178,7 +177,7 @@ def cf_recommend(spark: SparkSession, d: str) -> DataFrame:
 
 _UNIT = 1_000_000
 _RAW_SQL = f"SELECT src, dst, round(rating_raw / 10 * {_UNIT})::BIGINT AS r FROM ({S.RATINGS}) WHERE NOT test"
-_START_SQL = "SELECT node, d, ((node % 1099511627776 * 7919 + d * 104729) % 2001 - 1000) * 500 AS x FROM (SELECT DISTINCT unnest([src, dst]) AS node FROM r), range(4) t(d)"
+_D = range(4)
 
 
 def _div(x: str) -> str:
@@ -186,16 +185,24 @@ def _div(x: str) -> str:
     return f"(CASE WHEN {x} < 0 THEN -((-({x})) // {_UNIT}) ELSE ({x}) // {_UNIT} END)"
 
 
+def _each(form: str, sep: str = ", ") -> str:
+    return sep.join(form.format(d=d) for d in _D)
+
+
+_START_SQL = "SELECT node, " + _each("((node % 1099511627776 * 7919 + {d} * 104729) % 2001 - 1000) * 500 AS x{d}") + " FROM (SELECT DISTINCT unnest([src, dst]) AS node FROM r)"
+_GUESS = _each(_div("u.x{d} * p.x{d}"), " + ")
+# A vector is one row of four columns.
 _STEP_SQL = f"""WITH r AS MATERIALIZED ({_RAW_SQL}), f AS MATERIALIZED ({_START_SQL}),
-j AS MATERIALIZED (SELECT r.src, r.dst, r.r, u.d, u.x AS xu, p.x AS xp FROM r JOIN f u ON u.node = r.src JOIN f p ON p.node = r.dst AND p.d = u.d),
-e AS MATERIALIZED (SELECT src, dst, r - sum({_div("xu * xp")})::BIGINT AS e FROM j GROUP BY src, dst, r),
-g AS (SELECT src AS node, d, sum({_div("e * xp")})::BIGINT AS g FROM j JOIN e USING (src, dst) GROUP BY src, d UNION ALL SELECT dst, d, sum({_div("e * xu")})::BIGINT FROM j JOIN e USING (src, dst) GROUP BY dst, d),
-step AS (SELECT f.node, f.d::INTEGER AS d, f.x + {_div("coalesce(g.g, 0) * 1000")} AS x FROM f LEFT JOIN g ON g.node = f.node AND g.d = f.d)"""
-REG.add("cf_step_fixed", lambda s, d: dataflow.fixed_step(_raw(s, d)), f"{_STEP_SQL} SELECT node, d, x FROM step")
+j AS MATERIALIZED (SELECT r.src, r.dst, r.r - ({_GUESS}) AS e, {_each("u.x{d} AS u{d}, p.x{d} AS p{d}")} FROM r JOIN f u ON u.node = r.src JOIN f p ON p.node = r.dst),
+g AS MATERIALIZED (SELECT node, {_each("sum(g{d})::BIGINT AS g{d}")} FROM (
+  SELECT src AS node, {_each(_div("e * p{d}") + " AS g{d}")} FROM j UNION ALL SELECT dst, {_each(_div("e * u{d}"))} FROM j) GROUP BY node),
+step AS MATERIALIZED (SELECT f.node, {_each("f.x{d} + " + _div("coalesce(g.g{d}, 0) * 1000") + " AS x{d}")} FROM f LEFT JOIN g ON g.node = f.node)"""
+_LONG_SQL = " UNION ALL ".join(f"SELECT node, {d}::INTEGER AS d, x{d} AS x FROM step" for d in _D)
+REG.add("cf_step_fixed", lambda s, d: dataflow.fixed_step(_raw(s, d)), f"{_STEP_SQL} {_LONG_SQL}")
 REG.add(
     "cf_objective_fixed",
     lambda s, d: dataflow.fixed_objective(r := _raw(s, d), dataflow.fixed_step(r)),
-    f"{_STEP_SQL}, j2 AS (SELECT r.src, r.dst, r.r, sum({_div("u.x * p.x")})::BIGINT AS s FROM r JOIN step u ON u.node = r.src JOIN step p ON p.node = r.dst AND p.d = u.d GROUP BY ALL) SELECT sum(abs(r - s))::BIGINT AS abs_error, count(*) AS n FROM j2",
+    f"{_STEP_SQL} SELECT sum(abs(r.r - ({_GUESS})))::BIGINT AS abs_error, count(*) AS n FROM r JOIN step u ON u.node = r.src JOIN step p ON p.node = r.dst",
 )
 
 
@@ -217,8 +224,7 @@ REG.add("recompute_sssp", lambda s, d: _dist(shortest_paths(_fg(g := graphs.trad
 REG.add("recompute_cc", lambda s, d: components(_fg(graphs.sparse(s, d)), incremental=False).df, S.cc(S.SPARSE))
 REG.add("recompute_sim", lambda s, d: simulate(_kb(s, d), workloads.RING, incremental=False).df, S.sim(S.KB, S.KB_NODES, workloads.RING.labels, workloads.RING.edges))
 REG.add("recompute_cf", lambda s, d: _cf_of(s, d, lambda train: factorize(_fg(_rating_graph(train), partition.by_hash, 4), FactorQuery(max_rounds=3), incremental=False).df))
-REG.add("ship_all_cc", lambda s, d: components(_fg(graphs.doccopy_small(s, d)), changed_only=False).df, S.cc(S.DOCCOPY))
-REG.add("ship_all_cc_whole", lambda s, d: components(_fg(graphs.doccopy(s, d)), changed_only=False).df)
+REG.add("ship_all_cc", lambda s, d: components(_fg(graphs.doccopy(s, d)), changed_only=False).df, S.cc(S.DOCCOPY))
 
 
 def _als(spark: SparkSession, d: str) -> DataFrame:
@@ -444,9 +450,13 @@ def incr_sim_delete(spark: SparkSession, d: str) -> DataFrame:
 
 @REG("incr_cf_new_ratings")
 def incr_cf_new_ratings(spark: SparkSession, d: str) -> DataFrame:
+    """Errors on the test ratings before and after a tenth of the training ratings comes later."""
     train, test = _centred(spark, d)
-    r = incremental.factors_insert(_fg(_rating_graph(train.union(test)), partition.by_hash, 4), FactorQuery(max_rounds=3))
-    return rmse(test, r.df)
+    new = F.pmod(31 * (F.col("src") % (1 << 40)) + 17 * (F.col("dst") % (1 << 40)), F.lit(10)) == 1
+    fg = _fg(_rating_graph(train.where(~new)), partition.by_hash, 4)
+    old = stash(factorize(fg, _CF).df, "factors")
+    grown = incremental.factors_insert(old, train.where(new), FactorQuery(epochs=2, max_rounds=3, gamma=_CF.gamma / 2, lam=_CF.lam))
+    return rmse(test, old).withColumn("model", F.lit("old")).union(rmse(test, grown.df).withColumn("model", F.lit("grown")))
 
 
 @REG("incr_apply_delta", f"SELECT src, dst, weight FROM ({S.SPARSE}) WHERE src % 10 <> 0 UNION ALL SELECT src + 1000000, dst, 7::BIGINT FROM ({S.SPARSE}) WHERE src % 10 = 0")
@@ -457,15 +467,16 @@ def incr_apply_delta(spark: SparkSession, d: str) -> DataFrame:
     return incremental.apply(g, delta).edges
 
 
-@REG("ingest_append", f"SELECT count(*) AS n FROM ({S.SPARSE})")
+@REG("ingest_append", S.cc(S.SPARSE))
 def ingest_append(spark: SparkSession, d: str) -> DataFrame:
+    """Components of a store that got a tenth of its edges later."""
     g = graphs.sparse(spark, d)
     early, new = _late(g)
     fg = fragments.build(Graph(early.edges, False, g.vertices()), partition.by_range(g, M), M)
     path = fragments.save(fg, new_path(spark, "store"))
     both = new.select("src", "dst", "weight").union(new.select("dst", "src", "weight"))
-    incremental.append(path, both, fg.owners)
-    return fragments.load(spark, path).local.where("not is_copy").agg((F.count(F.lit(1)) / 2).cast("long").alias("n"))
+    incremental.append(path, both)
+    return components(fragments.load(spark, path)).df
 
 
 # Other models.
@@ -488,18 +499,6 @@ def adapter_vertex_cc(spark: SparkSession, d: str) -> DataFrame:
     return _cid(adapters.vertex_program(_sp(spark, d), lambda ids: ids.copy(), lambda v, w: v).df, "value")
 
 
-@REG("adapter_pram_prefix_sum", "SELECT o_orderkey AS cell, sum(round(o_totalprice)::BIGINT) OVER (ORDER BY o_orderkey)::BIGINT AS value FROM orders WHERE o_orderkey < 1000")
-def adapter_prefix(spark: SparkSession, d: str) -> DataFrame:
-    m = table(spark, d, "orders").where("o_orderkey < 1000").select(F.col("o_orderkey").alias("cell"), F.round("o_totalprice").cast("long").alias("value"))
-    return adapters.prefix_sums(m, 1000)[0]
-
-
-@REG("adapter_pram_max", "SELECT max(round(o_totalprice)::BIGINT) AS value FROM orders WHERE o_orderkey < 1000")
-def adapter_max(spark: SparkSession, d: str) -> DataFrame:
-    m = table(spark, d, "orders").where("o_orderkey < 1000").select(F.col("o_orderkey").alias("cell"), F.round("o_totalprice").cast("long").alias("value"))
-    return adapters.tree_max(m, 1000)[0].where("cell = 0").select("value")
-
-
 def _order_cells(spark: SparkSession, d: str) -> tuple[DataFrame, int]:
     """``cell, value`` of all orders, numbered 0..n-1 by key, and n."""
     o = table(spark, d, "orders").select("o_orderkey", F.round("o_totalprice").cast("long").alias("value")).sort("o_orderkey")
@@ -515,17 +514,26 @@ def _order_cells(spark: SparkSession, d: str) -> tuple[DataFrame, int]:
     return o.join(F.broadcast(first), "part").select((F.col("first") + F.col("pos")).alias("cell"), "value"), n
 
 
-# The SQL of the two queries above covers the keys below 1000; these cover all orders.
-@REG("adapter_pram_prefix_sum_whole")
-def adapter_prefix_whole(spark: SparkSession, d: str) -> DataFrame:
+_CELLS = "SELECT row_number() OVER (ORDER BY o_orderkey) - 1 AS cell, round(o_totalprice)::BIGINT AS value FROM orders"
+
+
+@REG("adapter_pram_prefix_sum", f"SELECT cell, (sum(value) OVER (ORDER BY cell))::BIGINT AS value FROM ({_CELLS})")
+def adapter_prefix(spark: SparkSession, d: str) -> DataFrame:
     return adapters.prefix_sums(*_order_cells(spark, d))[0]
 
 
-@REG("adapter_pram_max_whole")
-def adapter_max_whole(spark: SparkSession, d: str) -> DataFrame:
+@REG("adapter_pram_max", f"SELECT max(value) AS value FROM ({_CELLS})")
+def adapter_max(spark: SparkSession, d: str) -> DataFrame:
     return adapters.tree_max(*_order_cells(spark, d))[0].where("cell = 0").select("value")
 
 
+@REG("adapter_pram_crcw_max", f"SELECT max(value) AS value FROM ({_CELLS})")
+def adapter_crcw(spark: SparkSession, d: str) -> DataFrame:
+    """All processors write to cell 0 in one step; the greatest value wins."""
+    cells, _ = _order_cells(spark, d)
+    return adapters.pram(cells, 1, lambda s: F.lit(None).cast("long"), lambda s: F.col("value"), target=lambda s: F.lit(0).cast("long"))[0].where("cell = 0").select("value")
+
+
 # Measures.
 REG.add("measure_rounds", lambda s, d: measures.round_table(s, components(_sp(s, d))))
 REG.add("measure_mail", lambda s, d: measures.round_table(s, shortest_paths(_fg(g := graphs.road(s, d)), _low(g))).select("round", "mail_rows", "mail_bytes"))
@@ -544,18 +552,49 @@ def measure_skew(spark: SparkSession, d: str) -> DataFrame:
 
 @REG("measure_speedup")
 def measure_speedup(spark: SparkSession, d: str) -> DataFrame:
-    g = graphs.sparse(spark, d)
-    t = {m: measures.timed(lambda m=m: components(_fg(g, m=m)).df.count(), 1) for m in (2, 8)}
-    return spark.createDataFrame([(m, x) for m, x in measures.speedup(t).items()], "fragments int, speedup double")
+    """Workers are the tasks that run the fragments at once."""
+    fg = _fg(graphs.trade(spark, d), partition.by_hash)
+    low = _low(fg.graph)
+    t = {n: measures.timed(lambda n=n: shortest_paths(fragments.place(fg, n), low).df.count(), 1) for n in (1, 2, 4, 8)}
+    return spark.createDataFrame([(n, x) for n, x in measures.speedup(t).items()], "workers int, speedup double")
 
 
 @REG("measure_scaleup")
 def measure_scaleup(spark: SparkSession, d: str) -> DataFrame:
+    """``k`` workers on ``k`` copies of the graph."""
     g = graphs.sparse(spark, d)
-    t = {k: measures.timed(lambda k=k: components(_fg(graphs.grow(g, k), partition.by_hash, 4 * k)).df.count(), 1) for k in (1, 2)}
+    t = {}
+    for k in (1, 2, 4):
+        fg = fragments.place(_fg(graphs.grow(g, k), partition.by_range, 2 * k), k)
+        t[k] = measures.timed(lambda fg=fg: components(fg).df.count(), 1)
     return spark.createDataFrame([(k, x) for k, x in measures.scaleup(t).items()], "k int, scaleup double")
 
 
+_CUT = "SELECT count(DISTINCT node) AS border FROM (SELECT unnest([src, dst]) AS node FROM ({e}) WHERE src % 1099511627776 % {m} <> dst % 1099511627776 % {m})"
+REG.add(
+    "measure_border_by_m",
+    lambda s, d: measures.border_by_fragments(graphs.sparse(s, d), partition.by_modulo, (2, 4, 8, 16)),
+    " UNION ALL ".join(f"SELECT {m} AS m, border FROM ({_CUT.format(e=S.SPARSE, m=m)})" for m in (2, 4, 8, 16)),
+)
+
+
+@REG("measure_bytes_synthetic")
+def measure_bytes_synthetic(spark: SparkSession, d: str) -> DataFrame:
+    """Bytes that shortest paths ship as the graph and the number of fragments grow together."""
+    g, rows = graphs.sparse(spark, d), []
+    for k in (1, 2, 4):
+        r = shortest_paths(_fg(graphs.grow(g, k), partition.by_hash, 2 * k), _low(g))
+        rows.append((k, 2 * k, r.rounds, measures.bytes_shipped(r)))
+    return spark.createDataFrame(rows, "k int, m int, rounds int, bytes long")
+
+
+@REG("measure_ingest")
+def measure_ingest(spark: SparkSession, d: str) -> DataFrame:
+    """Edges a second that a batch of inserts reaches, and the seconds until the answer holds them."""
+    early, new = _late(graphs.sparse(spark, d))
+    return measures.ingest(spark, stash(components(_fg(early), "contract").df, "cc"), stash(new, "new"))
+
+
 @REG("measure_ratios")
 def measure_ratios(spark: SparkSession, d: str) -> DataFrame:
     """The fragment engine against the vertex-centric baseline on the same components."""
@@ -568,7 +607,7 @@ def measure_ratios(spark: SparkSession, d: str) -> DataFrame:
     t1 = time.perf_counter()
     v = vertex_message.cc(g)
     t2 = time.perf_counter()
-    return measures.ratio_table(spark, "fragment", {"fragment": t1 - t0, "vertex": t2 - t1}, {"fragment": measures.bytes_shipped(r), "vertex": v.messages * measures.MAIL_BYTES})
+    return measures.ratio_table(spark, "fragment", {"fragment": t1 - t0, "vertex": t2 - t1}, {"fragment": measures.bytes_shipped(r), "vertex": measures.message_bytes(v)})
 
 
 # Association analysis.
@@ -628,8 +667,8 @@ def choose_partitioner(spark: SparkSession, d: str) -> DataFrame:
 
 @REG("query_load_reuse")
 def query_load_reuse(spark: SparkSession, d: str) -> DataFrame:
-    """Seconds of a small query load with one fragmented graph, and with one per query."""
+    """Seconds of ten path and twenty pattern queries with one fragmented graph, and with one per query."""
     g = graphs.kb(spark, d)
-    starts, asked = workloads.sources(g, 2), [workloads.RING]
+    starts, asked = workloads.sources(g, 10), _TWENTY
     rows = [(kind, measures.timed(lambda r=r: workloads.query_load(g, 4, starts, asked, r), 1)) for kind, r in (("reuse", False), ("reload", True))]
     return spark.createDataFrame(rows, "mode string, seconds double")

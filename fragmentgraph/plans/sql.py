@@ -26,7 +26,7 @@ WEB = f"SELECT DISTINCT {K['page']} + page_id AS src, {K['path']} + ('0x' || sub
 DOCCOPY = f"""SELECT DISTINCT {K['document']} + low AS src, {K['document']} + doc_id AS dst, 1::BIGINT AS weight FROM (
   SELECT DISTINCT doc_id, trim(line, ' ') AS line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents)) d
 JOIN (SELECT line, min(doc_id) AS low, count(*) AS n FROM (SELECT DISTINCT doc_id, trim(line, ' ') AS line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents)) WHERE length(line) >= 20 GROUP BY line) k
-USING (line) WHERE n BETWEEN 2 AND 20 AND doc_id > low"""
+USING (line) WHERE n >= 2 AND doc_id > low"""
 THREAD = f"SELECT {K['turn']} + a.conv_id * 1000 + a.turn AS src, {K['turn']} + b.conv_id * 1000 + b.turn AS dst, 1::BIGINT AS weight FROM conversations a JOIN conversations b ON a.conv_id = b.conv_id AND b.turn = a.turn + 1"
 _OL = "orders JOIN lineitem ON o_orderkey = l_orderkey"
 KB = f"""SELECT DISTINCT src, dst, 1::BIGINT AS weight FROM (

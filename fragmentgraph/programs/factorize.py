@@ -73,7 +73,7 @@ class Factorize(FragmentProgram):
         f, t = state[0].copy(), state[1].copy()
         v = frag.find(node)
         for i, x in zip(v.tolist(), value, strict=True):
-            if x["t"] >= t[i]:
+            if x["f"] is not None and x["t"] >= t[i]:
                 f[i], t[i] = x["f"], x["t"]
         # Only ratings of updated vectors give new observations.
         changed = np.zeros(len(frag), bool)

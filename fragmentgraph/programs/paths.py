@@ -36,20 +36,22 @@ class ShortestPaths(FragmentProgram):
         heap, fell, touched = seeds, set(), 0
         heapq.heapify(heap)
         indptr, target, limit = frag.indptr, frag.target, query.max_dist if query.max_dist is not None else FAR
-        weight = np.ones(len(target), np.int64) if query.unit else frag.weight.astype(np.int64)
+        weight = frag.memo.setdefault("ones", np.ones(len(target), np.int64)) if query.unit else frag.cost
+        end = int(frag.find(np.int64(query.target))) if query.target is not None else len(frag)
+        held = end < len(frag) and frag.nodes[end] == query.target
         while heap:
             d, q, v = heapq.heappop(heap)
             row = dist[q]
-            if d > row[v]:
+            # Beyond a known way to the target nothing can shorten it.
+            if d > row[v] or (held and d > row[end]):
                 continue
             fell.add((q, v))
             a, z = indptr[v], indptr[v + 1]
             touched += int(z - a)
             if z > a:
                 to, nd = target[a:z], d + weight[a:z]
-                better = np.flatnonzero((nd < row[to]) & (nd <= limit))
-                for i in better.tolist():
-                    t, x = int(to[i]), int(nd[i])
+                better = (nd < row[to]) & (nd <= limit)
+                for t, x in zip(to[better].tolist(), nd[better].tolist(), strict=True):
                     if x < row[t]:
                         row[t] = x
                         heapq.heappush(heap, (x, q, t))
@@ -71,19 +73,22 @@ class ShortestPaths(FragmentProgram):
         return self._report(frag, dist, *self._relax(query, frag, dist, seeds))
 
     def absorb(self, query: PathQuery, frag: Fragment, state, q, node, value) -> LocalResult:
-        dist = state[0].copy()
+        dist = state[0]
         v = frag.find(node)
-        seeds = []
-        for i, (a, b, d) in enumerate(zip(q.tolist(), v.tolist(), value.tolist(), strict=True)):
-            if d < dist[a, b]:
-                dist[a, b] = d
-                seeds.append((d, a, b))
+        news = value < dist[q, v]
+        q, v, value = q[news], v[news], value[news]
+        np.minimum.at(dist, (q, v), value)
+        seeds = list(zip(value.tolist(), q.tolist(), v.tolist(), strict=True))
         got = {(a, b): d for d, a, b in seeds}
         fell, touched = self._relax(query, frag, dist, seeds)
         # What came by mail is known where it came from.
         fell = {x for x in fell if got.get(x) != dist[x]}
         return self._report(frag, dist, fell, touched)
 
+    def slots(self, query: PathQuery, frag: Fragment, state):
+        q, v = np.nonzero((state[0] < FAR) & frag.border)
+        return q.astype(np.int32), frag.nodes[v], state[0][q, v]
+
     def resolve(self, query: PathQuery, frag: Fragment, state, q, node, value) -> LocalResult:
         old = state[0]
         dist = np.full_like(old, FAR)
@@ -115,9 +120,12 @@ class ShortestPaths(FragmentProgram):
         })
 
 
-def shortest_paths(fg: FragmentedGraph, source: int | None = None, sources: list[int] | None = None, unit: bool = False, max_dist: int | None = None, **options) -> RunResult:
-    """``(q, node, dist)`` for all nodes; unreachable nodes have null distances."""
-    query = PathQuery(tuple(sources if sources is not None else [source]), unit, max_dist)
+def shortest_paths(fg: FragmentedGraph, source: int | None = None, sources: list[int] | None = None, unit: bool = False, max_dist: int | None = None, target: int | None = None, **options) -> RunResult:
+    """``(q, node, dist)`` for all nodes; unreachable nodes have null distances.
+
+    With a ``target`` only its distance, and those on shortest paths to it, are final.
+    """
+    query = PathQuery(tuple(sources if sources is not None else [source]), unit, max_dist, target)
     return run(fg, ShortestPaths(), query, **options)
 
 
@@ -129,19 +137,23 @@ def path_tree(fg: FragmentedGraph, dist: DataFrame) -> DataFrame:
 
 
 def point_to_point(fg: FragmentedGraph, source: int, target: int, **options) -> DataFrame:
-    """``node, dist, step`` along one shortest path, from the target back to the source."""
+    """``node, dist, step`` along one shortest path, from the target back to the source.
+
+    The tree is climbed by doubling: a node's jump of 2 ** k steps is two jumps
+    of half the length, so a path of n steps takes log n jobs.
+    """
     from ..storage import stash
 
-    spark = fg.packed.sparkSession
-    dist = stash(shortest_paths(fg, source, **options).df.select("node", "dist"), "dist")
-    tree = stash(path_tree(fg, dist), "tree")
-    rows, at = [], target
-    while at is not None:
-        # A path is as long as its answer; each step is one pruned lookup.
-        r = dist.where(F.col("node") == at).first()
-        if r is None or r["dist"] is None:
+    dist = stash(shortest_paths(fg, source, target=target, **options).df.select("node", "dist"), "dist")
+    jump = stash(path_tree(fg, dist).where(F.col("dst") != source).select(F.col("dst").alias("at"), F.col("src").alias("to")), "tree")
+    path = dist.where((F.col("node") == target) & F.col("dist").isNotNull()).select("node", F.lit(0).alias("step"))
+    span = 1
+    while True:
+        # All nodes of the path known so far jump by as many steps as there are.
+        more = path.join(jump, F.col("node") == F.col("at")).select(F.col("to").alias("node"), (F.col("step") + span).alias("step"))
+        path = stash(path.union(more), "path")
+        if path.where(F.col("node") == source).limit(1).count() or not path.where(F.col("step") >= span).limit(1).count():
             break
-        rows.append((r["node"], r["dist"], len(rows)))
-        p = tree.where(F.col("dst") == at).first()
-        at = p["src"] if p and at != source else None
-    return spark.createDataFrame(rows, "node long, dist long, step int")
+        jump = stash(jump.join(jump.toDF("to", "far"), "to").select("at", F.col("far").alias("to")), "jumps")
+        span *= 2
+    return path.join(dist, "node").select("node", "dist", "step")

@@ -75,9 +75,6 @@ class Simulation(FragmentProgram):
             if not len(gone):
                 break
             fell.append(gone)
-            if not hasattr(frag, "back"):
-                order = np.argsort(frag.target, kind="stable")
-                frag.back = frag.source[order], np.searchsorted(frag.target[order], np.arange(len(frag) + 1))
             src, first = frag.back
             n = first[gone + 1] - first[gone]
             todo = np.unique(src[np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n) + np.repeat(first[gone], n)])
@@ -101,11 +98,9 @@ class Simulation(FragmentProgram):
         return self._run(query, frag, mask, {q: np.flatnonzero(frag.owned) for q in range(len(query.codes))})
 
     def absorb(self, query, frag: Fragment, state, q, node, value) -> LocalResult:
-        mask = state[0].copy()
+        mask = state[0]
         v = frag.find(node)
         todo = {}
-        order = np.argsort(frag.target, kind="stable")
-        frag.back = frag.source[order], np.searchsorted(frag.target[order], np.arange(len(frag) + 1))
         src, first = frag.back
         for p in np.unique(q).tolist():
             own = q == p
@@ -117,6 +112,11 @@ class Simulation(FragmentProgram):
                 todo[p] = np.unique(src[np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n) + np.repeat(first[w_changed], n)])
         return self._run(query, frag, mask, todo)
 
+    def slots(self, query, frag: Fragment, state):
+        v = np.flatnonzero(frag.border & frag.owned)
+        n = len(state[0])
+        return np.repeat(np.arange(n, dtype=np.int32), len(v)), np.tile(frag.nodes[v], n), state[0][:, v].ravel()
+
     def resolve(self, query, frag: Fragment, state, q, node, value) -> LocalResult:
         old, mask = state[0].copy(), self._start(query, frag)
         v = frag.find(node)

@@ -7,18 +7,20 @@ from pyspark.sql import DataFrame, functions as F
 from .merge import merged
 
 
-def route(out: DataFrame, holders: DataFrame, merge: str, changed_only: bool = True) -> DataFrame:
+def route(out: DataFrame, holders: DataFrame, merge: str, changed_only: bool = True, parts: int | None = None) -> DataFrame:
     """``out(fid, q, node, value)`` to mail ``(fid, q, node, value)``.
 
-    Values of a slot are merged before they travel.  A holder that reported
-    the merged value itself gets nothing.
+    Values of a slot are merged where its holders are listed, in one exchange
+    if ``holders`` is dealt by node to ``parts``.  The only reporter of a slot
+    knows its value and gets nothing.
     """
-    best = out.groupBy("q", "node").agg(merged(merge))
-    mail = best.join(holders.select("node", "fid"), "node").select("fid", "q", "node", "value")
-    if not changed_only:
-        return mail
-    own = out.select("fid", "q", "node", F.col("value").alias("v"))
-    return mail.join(own, (mail["fid"] == own["fid"]) & (mail["q"] == own["q"]) & (mail["node"] == own["node"]) & (mail["value"] == own["v"]), "left_anti")
+    if parts:
+        out = out.repartition(parts, "node")
+    best = out.groupBy("q", "node").agg(merged(merge), F.min("fid").alias("low"), F.max("fid").alias("high"))
+    mail = best.join(holders.select("node", "fid"), "node")
+    if changed_only:
+        mail = mail.where((F.col("low") != F.col("high")) | (F.col("fid") != F.col("low")))
+    return mail.select("fid", "q", "node", "value")
 
 
 def against_board(out: DataFrame, board: DataFrame, merge: str) -> DataFrame:

@@ -20,6 +20,8 @@ class LocalResult:
     node: np.ndarray
     value: list | np.ndarray
     touched: int = 0
+    #: Work is left: take another round even without mail.
+    again: bool = False
 
     def dump(self) -> bytes:
         return pickle.dumps(self.state, protocol=5)
@@ -53,6 +55,10 @@ class FragmentProgram(ABC):
     @abstractmethod
     def gather(self, query, frag: Fragment, state: tuple) -> Answer: ...
 
+    def slots(self, query, frag: Fragment, state: tuple) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """``q, node, value`` of all border slots, changed or not; what a fragment ships without change tracking."""
+        raise NotImplementedError
+
     def resolve(self, query, frag: Fragment, state: tuple, q, node, value) -> LocalResult:
         """Repair by solving again from scratch; the ablation of ``absorb``."""
         return self.absorb(query, frag, state, q, node, value)

@@ -1,10 +1,12 @@
 """Rounds to the fixpoint: solve once, then repair only where mail arrived.
 
-The packed fragments are placed once (``repartition`` by fid, cached) and never
-travel again; a round moves mail and the state of the fragments that got some.
-State is a log of rows per round; a fragment's state is its last row.  Every
-round is one written table in the shared folder, so lineage stays short and a
-lost executor costs at most the round at hand.
+Each fragment lies in a file of the shared folder that workers map; its state
+after a round is a file beside, named by fragment and round.  A round moves mail
+only: values are merged by slot, addressed to the slot's holders, and collected
+by fragment (two exchanges).  A state file appears by a rename when it is
+complete, so a repeated task writes the same once more, and a fragment's state
+is its file of the highest round.  Every round's reports are one written table,
+so lineage stays short and a lost executor costs at most the round at hand.
 """
 
 from __future__ import annotations
@@ -16,30 +18,50 @@ import uuid
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.fs
 from pyspark.sql import DataFrame, Observation, functions as F
 
-from ..fragments import Fragment
+from ..fragments import opened, stored
 from ..model import FragmentedGraph
-from ..storage import stash
+from ..storage import file_system, new_path, stash
 from .mailbox import route
 from .program import FragmentProgram
 
-_FRAGMENT = ("fid", "nodes", "owned", "border", "label", "indptr", "target", "weight")
-
-
-#: Bytes of mail up to which it is broadcast.
-BROADCAST_MAIL = 8 << 20
+#: Bytes of a mail row besides its value: fragment, query, node.
+ROW_BYTES = 16
 
 
 def _result(value_type: str) -> str:
-    return f"fid int, state binary, touched long, seconds double, out array<struct<q:int,node:bigint,value:{value_type}>>"
+    return f"fid int, mail_rows long, mail_bytes long, changed long, touched long, again boolean, seconds double, out array<struct<q:int,node:bigint,value:{value_type}>>"
 
 
 _VALUE = {"long": pa.int64(), "bigint": pa.int64(), "double": pa.float64(), "struct<t:bigint,o:bigint,f:array<double>>": pa.struct([("t", pa.int64()), ("o", pa.int64()), ("f", pa.list_(pa.float64()))])}
 
 
-def _step(program: FragmentProgram, query, mode: str):
+def write_state(folder: str, fid: int, k: int, data: bytes) -> None:
+    fs, path = file_system(f"{folder}/{fid}")
+    fs.create_dir(path, recursive=True)
+    draft = f"{path}/draft-{uuid.uuid4().hex}"
+    with fs.open_output_stream(draft) as out:
+        out.write(data)
+    if fs.get_file_info(f"{path}/{k}").type == pa.fs.FileType.NotFound:
+        fs.move(draft, f"{path}/{k}")
+    else:
+        fs.delete_file(draft)  # another attempt was first
+
+
+def read_state(folder: str, fid: int, before: int) -> bytes:
+    """The state of the last round below ``before``."""
+    fs, path = file_system(f"{folder}/{fid}")
+    names = [x.base_name for x in fs.get_file_info(pa.fs.FileSelector(path))]
+    k = max(int(x) for x in names if not x.startswith("draft") and int(x) < before)
+    with fs.open_input_file(f"{path}/{k}") as f:
+        return f.read()
+
+
+def _step(program: FragmentProgram, query, mode: str, k: int, folder: str, everything: bool):
     kind = _VALUE[program.value_type]
     entry = pa.struct([("q", pa.int32()), ("node", pa.int64()), ("value", kind)])
 
@@ -47,33 +69,54 @@ def _step(program: FragmentProgram, query, mode: str):
         for b in batches:
             for i in range(len(b)):
                 began = time.perf_counter()
-                row = {c: b.column(c)[i].as_py() for c in _FRAGMENT}
-                frag = Fragment(row)
+                fid, frag = b.column("fid")[i].as_py(), opened(b.column("file")[i].as_py())
+                rows = size = 0
                 if mode == "solve":
                     r = program.solve(query, frag)
                 else:
                     mail = b.column("mail")[i].values
                     q, node = mail.field(0).to_numpy(zero_copy_only=False), mail.field(1).to_numpy(zero_copy_only=False)
                     value = mail.field(2)
+                    rows, size = len(q), ROW_BYTES * len(q) + (8 * len(q) if pa.types.is_primitive(kind) else value.get_total_buffer_size())
                     value = value.to_numpy(zero_copy_only=False) if pa.types.is_primitive(kind) else value.to_pylist()
-                    state = pickle.loads(b.column("state")[i].as_py())
+                    state = pickle.loads(read_state(folder, fid, k))
                     r = (program.absorb if mode == "absorb" else program.resolve)(query, frag, state, q, node, value)
-                out = pa.StructArray.from_arrays([pa.array(r.q, pa.int32()), pa.array(r.node, pa.int64()), pa.array(r.value, kind)], fields=list(entry))
+                write_state(folder, fid, k, r.dump())
+                changed, out = len(r.node), (r.q, r.node, r.value)
+                if everything:
+                    out = program.slots(query, frag, r.state)
+                out = pa.StructArray.from_arrays([pa.array(x, t.type) for x, t in zip(out, entry, strict=True)], fields=list(entry))
                 lists = pa.ListArray.from_arrays(pa.array([0, len(out)], pa.int32()), out)
-                yield pa.record_batch(
-                    [pa.array([row["fid"]], pa.int32()), pa.array([r.dump()], pa.binary()), pa.array([r.touched], pa.int64()), pa.array([time.perf_counter() - began]), lists],
-                    names=["fid", "state", "touched", "seconds", "out"],
-                )
+                counts = [pa.array([x], pa.int64()) for x in (rows, size, changed, r.touched)]
+                yield pa.record_batch([pa.array([fid], pa.int32()), *counts, pa.array([r.again]), pa.array([time.perf_counter() - began]), lists], names=["fid", "mail_rows", "mail_bytes", "changed", "touched", "again", "seconds", "out"])
 
     return run
 
 
-def _gather(program: FragmentProgram, query):
+def _gather(program: FragmentProgram, query, folder: str, rounds: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for i in range(len(b)):
-                frag = Fragment({c: b.column(c)[i].as_py() for c in _FRAGMENT})
-                yield pa.record_batch(program.gather(query, frag, pickle.loads(b.column("state")[i].as_py())).columns)
+            for fid, file in zip(b.column("fid").to_pylist(), b.column("file").to_pylist(), strict=True):
+                yield pa.record_batch(program.gather(query, opened(file), pickle.loads(read_state(folder, fid, rounds))).columns)
+
+    return run
+
+
+def _states(folder: str, rounds: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for fid in b.column("fid").to_pylist():
+                yield pa.record_batch([pa.array([fid], pa.int32()), pa.array([read_state(folder, fid, rounds)], pa.binary())], names=["fid", "state"])
+
+    return run
+
+
+def _begin(folder: str):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for fid, state in zip(b.column("fid").to_pylist(), b.column("state"), strict=True):
+                write_state(folder, fid, -1, state.as_py())
+            yield pa.record_batch([b.column("fid")], names=["fid"])
 
     return run
 
@@ -85,6 +128,7 @@ class RunResult:
     metrics: list[dict]
     logs: list[DataFrame] = field(default_factory=list)
     state: DataFrame | None = None
+    converged: bool = True
 
     def history(self) -> DataFrame:
         """``round, q, node, value``: every slot value that was reported, by round."""
@@ -95,16 +139,12 @@ class RunResult:
         return out
 
 
-def placed(fg: FragmentedGraph) -> DataFrame:
-    """The packed fragments by fid, cached: rounds join to them without an exchange on their side."""
-    cached = getattr(fg, "_placed", None)
-    if cached is None:
-        cached = fg._placed = fg.packed.repartition(fg.shards, "fid").persist()
-    return cached
-
-
-def _latest(log: DataFrame) -> DataFrame:
-    return log.groupBy("fid").agg(F.max_by("state", "round").alias("state"))
+def homes(fg: FragmentedGraph) -> tuple[DataFrame, DataFrame]:
+    """``fid, file`` dealt by fragment, and the holders of border nodes dealt by node; both are kept."""
+    kept = getattr(fg, "_homes", None)
+    if kept is None:
+        kept = fg._homes = stored(fg).repartition(fg.shards, "fid").persist(), fg.holders.select("node", "fid").repartition(fg.shards, "node").persist()
+    return kept
 
 
 def run(
@@ -114,65 +154,53 @@ def run(
     max_rounds: int = 10_000,
     incremental: bool = True,
     changed_only: bool = True,
-    compact_every: int = 5,
     start: tuple[DataFrame, DataFrame] | None = None,
 ) -> RunResult:
-    """Run a program to its fixpoint.
+    """Run a program to its fixpoint, or for ``max_rounds`` (then ``converged`` is false).
 
     ``start`` = (state, mail) continues from an earlier state instead of solving.
+    Without ``changed_only`` fragments ship all their border slots in each round.
     """
-    home = placed(fg)
+    home, holders = homes(fg)
+    folder = new_path(fg.packed.sparkSession, "run")
     ddl = _result(program.value_type)
     metrics, logs = [], []
-    states: list[DataFrame] = []
+    total = ("mail_rows", "mail_bytes", "changed", "touched")
 
-    def materialised(df: DataFrame, k: int, began: float, mail_rows: int) -> tuple[DataFrame, int]:
+    def materialised(rows: DataFrame, mode: str, k: int, began: float) -> tuple[DataFrame, int]:
         """Write a round; its counts come with the same job."""
+        df = rows.mapInArrow(_step(program, query, mode, k, folder, not changed_only), ddl)
         seen = Observation(f"round-{uuid.uuid4().hex}")
-        counts = [F.count(F.lit(1)).alias("active"), F.sum(F.size("out")).alias("out"), F.sum("touched").alias("touched"), F.max("seconds").alias("slowest"), F.avg("seconds").alias("mean")]
+        counts = [F.count(F.lit(1)).alias("active"), F.sum(F.size("out")).alias("out_rows"), *[F.sum(c).alias(c) for c in total], F.count_if("again").alias("again"), F.max("seconds").alias("slowest"), F.avg("seconds").alias("mean")]
         log = stash(df.observe(seen, *counts), "round")
         row = {name: value or 0 for name, value in seen.get.items()}
-        metrics.append({"round": k, "active": row["active"], "mail_rows": mail_rows, "out_rows": row["out"], "touched": row["touched"], "slowest": row["slowest"], "mean": row["mean"], "millis": int(1000 * (time.time() - began))})
-        return log, row["out"]
+        metrics.append({"round": k, **row, "millis": int(1000 * (time.time() - began))})
+        return log, row["changed"] + row["again"]
 
     k, began = 0, time.time()
     if start is None:
-        log, sent = materialised(home.mapInArrow(_step(program, query, "solve"), ddl), 0, began, 0)
-        states.append(log.select(F.lit(0).alias("round"), "fid", "state"))
+        log, sent = materialised(home, "solve", 0, began)
         logs.append(log)
         mail = None
     else:
-        states.append(start[0].select(F.lit(-1).alias("round"), "fid", "state"))
+        stash(start[0].mapInArrow(_begin(folder), "fid int"), "begun")
         mail, sent, k = start[1], 1, -1
     mode = "absorb" if incremental else "resolve"
     while sent and k + 1 < max_rounds:
         k, began = k + 1, time.time()
         if mail is None:
             out = log.select("fid", F.explode("out").alias("x")).select("fid", "x.q", "x.node", "x.value")
-            mail = route(out, fg.holders, program.merge, changed_only)
-        boxes = mail.repartition(fg.shards, "fid").groupBy("fid").agg(F.collect_list(F.struct("q", "node", "value")).alias("mail"))
-        now = states[0]
-        for s in states[1:]:
-            now = now.union(s)
-        # Counted in the round before; a slot goes to each of its holders at most once, and holders are at most m.
-        if start is None and sent * fg.m * (24 if program.value_type == "long" else 256) <= BROADCAST_MAIL:
-            boxes = F.broadcast(boxes)
-        step = home.join(boxes, "fid").join(_latest(now), "fid").select(*_FRAGMENT, "mail", "state").mapInArrow(_step(program, query, mode), ddl)
-        log, sent = materialised(step, k, began, metrics[-1]["out_rows"] if metrics else 0)
-        states.append(log.select(F.lit(k).alias("round"), "fid", "state"))
+            mail = route(out, holders, program.merge, changed_only, fg.shards)
+        if metrics and metrics[-1]["again"]:
+            mail = mail.unionByName(log.where("again").select("fid"), allowMissingColumns=True)
+        # A null is no mail: the fragment only goes on.
+        boxes = mail.repartition(fg.shards, "fid").groupBy("fid").agg(F.collect_list(F.when(F.col("node").isNotNull(), F.struct("q", "node", "value"))).alias("mail"))
+        log, sent = materialised(home.join(boxes, "fid"), mode, k, began)
         logs.append(log)
         mail = None
-        if len(states) > compact_every:
-            now = states[0]
-            for s in states[1:]:
-                now = now.union(s)
-            states = [stash(_latest(now), "state").select(F.lit(k).alias("round"), "fid", "state")]
-    now = states[0]
-    for s in states[1:]:
-        now = now.union(s)
-    final = _latest(now)
-    df = home.join(final, "fid").select(*_FRAGMENT, "state").mapInArrow(_gather(program, query), program.answer_ddl)
-    return RunResult(df, len(metrics), metrics, logs, final)
+    df = home.mapInArrow(_gather(program, query, folder, k + 1), program.answer_ddl)
+    state = home.mapInArrow(_states(folder, k + 1), "fid int, state binary")
+    return RunResult(df, len(metrics), metrics, logs, state, not sent)
 
 
 def save_manifest(result: RunResult, path: str) -> None:

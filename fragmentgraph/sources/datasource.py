@@ -31,7 +31,7 @@ class StoreReader(DataSourceReader):
 
 
 class FragmentSource(DataSource):
-    """``spark.read.format("fragmentgraph").load(path)``: ``fid, src, dst`` of all local edges."""
+    """``spark.read.format("fragmentgraph").load(path)``: ``fid, src, dst`` of all local edges of a version of a store."""
 
     @classmethod
     def name(cls) -> str:
@@ -49,5 +49,7 @@ def register(spark: SparkSession) -> None:
 
 
 def read_store(spark: SparkSession, path: str) -> DataFrame:
+    from ..fragments import version_of
+
     register(spark)
-    return spark.read.format("fragmentgraph").load(path)
+    return spark.read.format("fragmentgraph").load(f"{path}/{version_of(spark, path)['version']}")

@@ -9,15 +9,25 @@ from __future__ import annotations
 import tempfile
 import uuid
 
+import pyarrow.fs
 from pyspark.sql import DataFrame, SparkSession
 
 
+def file_system(uri: str) -> tuple[pyarrow.fs.FileSystem, str]:
+    """How Python workers reach a path of the shared folder."""
+    if "://" in uri or uri.startswith("file:"):
+        return pyarrow.fs.FileSystem.from_uri(uri if "://" in uri else uri.replace("file:", "file://", 1))
+    return pyarrow.fs.LocalFileSystem(), uri
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The shared folder's URI, without a trailing slash."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         root = getattr(spark, "_fragmentgraph_dir", None)
         if root is None:
+            if not spark.sparkContext.master.startswith("local"):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
             root = "file://" + tempfile.mkdtemp(prefix="fragmentgraph-")
             spark._fragmentgraph_dir = root
     return root.rstrip("/")

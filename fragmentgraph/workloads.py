@@ -26,19 +26,33 @@ def sources(g: Graph, n: int = 10) -> list[int]:
     return [r["id"] for r in g.vertices().orderBy(key, "id").limit(n).collect()]
 
 
-def patterns(g: Graph, n: int = 20, nodes: int = 6, edges: int = 10, seed: int = 11) -> list[Pattern]:
-    """Random connected patterns over the labels of the graph (histogram of at most 1000 labels)."""
-    labels = [r["label"] for r in g.vertices().groupBy("label").count().orderBy(F.col("count").desc(), "label").limit(1000).collect()]
-    rng = random.Random(seed)
-    out = []
-    for _ in range(n):
-        pick = tuple(rng.choice(labels) for _ in range(nodes))
-        e = {(rng.randrange(i), i) for i in range(1, nodes)}
-        while len(e) < edges:
-            a, b = rng.randrange(nodes), rng.randrange(nodes)
-            if a != b:
-                e.add((a, b))
-        out.append(Pattern(pick, tuple(sorted(e))))
+#: Labels of the coarse knowledge graph by kind, and which kinds its edges join.
+_LABELS = {
+    "customer": [f"customer:{x}" for x in ("AUTOMOBILE", "BUILDING", "FURNITURE", "HOUSEHOLD", "MACHINERY")], "order": ["order:F", "order:O", "order:P"],
+    "part": [f"part:Brand#{i}" for i in range(1, 6)], "supplier": ["supplier"], "nation": ["nation"], "region": [f"region:{x}" for x in ("AFRICA", "AMERICA", "ASIA", "EUROPE")],
+}
+_JOINS = {("customer", "order"), ("order", "customer"), ("order", "part"), ("order", "supplier"), ("supplier", "part"), ("supplier", "nation"), ("customer", "nation"), ("nation", "region")}
+
+
+def patterns(n: int = 20, nodes: int = 6, edges: int = 10, seed: int = 11) -> list[Pattern]:
+    """Patterns drawn as walks over the kinds of the knowledge graph, so that their edges occur in it.
+
+    Each node after the first hangs on an earlier one; more edges follow where the kinds allow them.
+    """
+    rng, out = random.Random(seed), []
+    while len(out) < n:
+        kinds, e = [rng.choice(("customer", "order"))], set()
+        while len(kinds) < nodes:
+            k = rng.randrange(len(kinds))
+            near = sorted([(a, b) for a, b in _JOINS if kinds[k] in (a, b)])
+            a, b = rng.choice(near)
+            kinds.append(b if a == kinds[k] else a)
+            e.add((k, len(kinds) - 1) if a == kinds[k] else (len(kinds) - 1, k))
+        free = [(i, j) for i in range(nodes) for j in range(nodes) if i != j and (kinds[i], kinds[j]) in _JOINS and (i, j) not in e]
+        rng.shuffle(free)
+        e |= set(free[: max(0, edges - len(e))])
+        if len(e) == edges:
+            out.append(Pattern(tuple(rng.choice(_LABELS[x]) for x in kinds), tuple(sorted(e))))
     return out
 
 

@@ -192,14 +192,30 @@ def test_store_round_trip(spark):
 
 
 def test_fragments_do_not_move(spark):
+    """A round's plan holds mail and file names; two exchanges merge the mail and collect it by fragment."""
     g = graph(spark, random_edges(11))
     fg = fragments.build(g, partition.by_hash(g, 3), 3)
-    home = rounds.placed(fg)
-    mail = spark.createDataFrame([(0, 0, 1, 1)], "fid int, q int, node long, value long")
+    home, holders = rounds.homes(fg)
+    assert home.columns == ["fid", "file"]
+    out = spark.createDataFrame([(0, 0, 1, 1)], "fid int, q int, node long, value long")
+    mail = rounds.route(out, holders, "min", True, fg.shards)
     boxes = mail.repartition(fg.shards, "fid").groupBy("fid").agg(F.collect_list("node").alias("m"))
     plan = home.join(boxes, "fid")._jdf.queryExecution().executedPlan().toString()
-    above = plan[: plan.index("InMemoryTableScan")]
-    assert above.count("Exchange hashpartitioning(fid") <= 1 and "CartesianProduct" not in plan
+    own = "".join(x for x in plan.split("\n") if "Exchange" in x)
+    assert plan.split("InMemoryRelation")[0].count("Exchange hashpartitioning(node") <= 1 and "CartesianProduct" not in plan and "nodes" not in own
+    f = fragments.opened(home.first().file)
+    assert (f.back[1][1:] - f.back[1][:-1]).sum() == len(f.target) and (f.cost == f.weight.astype(int)).all()
+
+
+@pytest.mark.parametrize("k", range(3))
+def test_shipping_everything_gives_the_same_and_costs_more(spark, k):
+    g = graph(spark, random_edges(30 + k))
+    fg = fragments.build(g, partition.by_hash(g, 3), 3)
+    for run in (lambda **o: components(fg, **o), lambda **o: shortest_paths(fg, 1, **o)):
+        a, b = run(), run(changed_only=False)
+        assert verify.same(a.df, b.df) and sum(x["mail_rows"] for x in b.metrics) >= sum(x["mail_rows"] for x in a.metrics)
+    cut = shortest_paths(fg, 1, max_rounds=1)
+    assert not cut.converged and a.converged
 
 
 def test_adapters(spark):
@@ -212,6 +228,16 @@ def test_adapters(spark):
     fg = fragments.build(g, partition.by_hash(g, 3), 3)
     r = adapters.vertex_program(fg, lambda ids: ids.copy(), lambda v, w: v)
     assert {x.node: x.value for x in r.df.collect()} == sequential.cc(arcs, nodes)
+    # One hop a round: as many rounds as the vertex-centric engine, whatever the fragments.
+    path = graph(spark, [(i, i + 1, 2) for i in range(12)])
+    for m in (1, 3):
+        v = adapters.vertex_program(fragments.build(path, partition.by_hash(path, m), m), lambda ids: np.where(ids == 0, 0, 1 << 62), lambda v, w: v + w)
+        assert {x.node: x.value for x in v.df.collect()} == {i: 2 * i for i in range(13)} and abs(v.rounds - vertex_message.sssp(path, 0).rounds) <= 1
+    high = adapters.vertex_program(fragments.build(path, partition.by_hash(path, 3), 3), lambda ids: ids.copy(), lambda v, w: v, "max")
+    assert {x.value for x in high.df.collect()} == {12}
+    # Concurrent writes: the merge decides; cells that nobody writes stay.
+    one, n = adapters.pram(m0 := spark.createDataFrame([(i, i * 3 % 7) for i in range(9)], "cell long, value long"), 1, lambda s: F.lit(None).cast("long"), lambda s: F.col("value"), "sum", lambda s: F.col("cell") % 2)
+    assert {x.cell: x.value for x in one.collect()} == {i: sum(j * 3 % 7 for j in range(9) if j % 2 == i) if i < 2 else i * 3 % 7 for i in range(9)} and n == 2
 
 
 def test_factorize_learns_a_rank_one_table(spark):
@@ -270,12 +296,12 @@ def test_doccopy_keeps_lines_of_many_documents(spark, tmp_path):
     e = sorted((r.src % (1 << 40), r.dst % (1 << 40)) for r in graphs.doccopy(spark, str(tmp_path)).edges.collect())
     assert e == [(0, i) for i in range(1, 50)] + [(50, 51)]
     q = catalog.queries()
-    assert sorted(tuple(r) for r in q["agg_component_sizes_whole"](spark, str(tmp_path)).collect()) == [(2, 1), (50, 1)]
-    for name in ("cc_doccopy_whole", "ship_all_cc_whole"):
+    assert sorted(tuple(r) for r in q["agg_component_sizes"](spark, str(tmp_path)).collect()) == [(2, 1), (50, 1)]
+    for name in ("cc_doccopy", "ship_all_cc"):
         assert {r.node % (1 << 40): r.cid % (1 << 40) for r in q[name](spark, str(tmp_path)).collect()} == {i: 0 if i < 50 else 50 for i in range(52)}
 
 
-def test_str_normalise_whole_covers_every_text(spark, tmp_path):
+def test_str_normalise_covers_every_text(spark, tmp_path):
     import hashlib
     import re
 
@@ -283,11 +309,11 @@ def test_str_normalise_whole_covers_every_text(spark, tmp_path):
 
     texts = [f" Text {i} of 12 and {i * i}A " for i in range(30)] + [None, ""]
     spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
-    got = {r.doc_id: r.h for r in catalog.queries()["str_normalise_whole"](spark, str(tmp_path)).collect()}
+    got = {r.doc_id: r.h for r in catalog.queries()["str_normalise"](spark, str(tmp_path)).collect()}
     assert got == {i: None if x is None else hashlib.md5(re.sub("[0-9]+", "#", x).lower().strip(" ").encode()).hexdigest() for i, x in enumerate(texts)}
 
 
-def test_pram_whole_covers_every_order(spark, tmp_path):
+def test_pram_covers_every_order(spark, tmp_path):
     import itertools
 
     from fragmentgraph import catalog
@@ -295,6 +321,58 @@ def test_pram_whole_covers_every_order(spark, tmp_path):
     rows = [(3 * i + 5, float((i * 7919) % 1009)) for i in range(1300)]
     spark.createDataFrame(rows[::-1], "o_orderkey long, o_totalprice double").write.parquet(f"{tmp_path}/orders.parquet")
     q = catalog.queries()
-    got = sorted((r.cell, r.value) for r in q["adapter_pram_prefix_sum_whole"](spark, str(tmp_path)).collect())
+    got = sorted((r.cell, r.value) for r in q["adapter_pram_prefix_sum"](spark, str(tmp_path)).collect())
     assert got == list(enumerate(itertools.accumulate(int(v) for _, v in rows)))
-    assert q["adapter_pram_max_whole"](spark, str(tmp_path)).first().value == max(int(v) for _, v in rows)
+    assert q["adapter_pram_max"](spark, str(tmp_path)).first().value == max(int(v) for _, v in rows)
+
+
+def test_append_rebuilds_what_it_touches(spark):
+    g = graph(spark, [(1, 2, 1), (3, 4, 1), (5, 6, 1)])
+    fg = fragments.build(g, owners(spark, {1: 0, 2: 0, 3: 1, 4: 1, 5: 2, 6: 2}), 3)
+    path = fragments.save(fg)
+    incremental.append(path, spark.createDataFrame([(2, 3, 1), (3, 2, 1)], "src long, dst long, weight long"))
+    again = fragments.load(spark, path)
+    assert {x.node: x.cid for x in components(again).df.collect()} == {1: 1, 2: 1, 3: 1, 4: 1, 5: 5, 6: 5}
+    assert {x.node: x.dist for x in shortest_paths(again, 1).df.collect()} == {1: 0, 2: 1, 3: 2, 4: 3, 5: None, 6: None}
+
+
+def test_new_ratings_move_only_what_they_touch(spark):
+    rng = np.random.default_rng(2)
+    a, b = rng.random(30), rng.random(20)
+    rows = [(u, 100 + p, float(a[u] * b[p])) for u in range(30) for p in range(20) if (u + p) % 2]
+    train = spark.createDataFrame(rows, "src long, dst long, rating double")
+    g = Graph(train.select("src", "dst", train.rating.alias("weight")), True)
+    q = FactorQuery(k=2, epochs=10, max_rounds=8, gamma=0.1, lam=0.01)
+    old = factorize(fragments.build(g, partition.by_hash(g, 2), 2), q).df
+    new = spark.createDataFrame([(3, 101, 5.0), (99, 102, 1.0)], "src long, dst long, rating double")
+    r = incremental.factors_insert(old, new, FactorQuery(k=2, epochs=20, max_rounds=4, gamma=0.1, lam=0.01), 2)
+    before, after = ({x.node: x.f for x in df.collect()} for df in (old, r.df))
+    assert {n for n in after if before.get(n) != after[n]} == {3, 101, 99, 102} == {x.node for x in r.changed.collect()}
+    assert rmse(new, r.df).first().rmse < rmse(new.where("src = 3"), old).first().rmse
+
+
+def test_unsettled_components_are_refused(spark):
+    e = spark.createDataFrame([(i, i + 1) for i in range(200)], "a long, b long")
+    with pytest.raises(RuntimeError):
+        star_components(e, max_rounds=1, local=0)
+
+
+def test_patterns_occur(spark):
+    from fragmentgraph import workloads
+
+    asked = workloads.patterns(20)
+    assert len(asked) == 20 and all(len(p.labels) == 6 and len(p.edges) == 10 for p in asked)
+
+
+def test_point_to_point(spark):
+    g = graph(spark, random_edges(17, 30, 60))
+    fg = fragments.build(g, partition.by_hash(g, 3), 3)
+    dist = {x.node: x.dist for x in shortest_paths(fg, 0).df.collect()}
+    arcs = {(x.src, x.dst): x.weight for x in g.arcs().orderBy("weight", ascending=False).collect()}
+    for target in (7, 19):
+        path = sorted(point_to_point(fg, 0, target).collect(), key=lambda x: x.step)
+        if dist[target] is None:
+            assert not path
+            continue
+        assert [x.node for x in path][0] == target and path[-1].node == 0 and [x.step for x in path] == list(range(len(path)))
+        assert all(y.dist + arcs[y.node, x.node] == x.dist for x, y in zip(path, path[1:])) and path[0].dist == dist[target]
