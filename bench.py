@@ -46,8 +46,8 @@ def main() -> None:
         fg.packed.count()
         return fg
 
-    def answer(name, fn):
-        r = timed(name, lambda: (lambda r: (r, r.df.count()))(fn()), runs)[0]
+    def answer(name, fn, repeat=runs):
+        r = timed(name, lambda: (lambda r: (r, r.df.count()))(fn()), repeat)[0]
         notes[f"{name}_rounds"], notes[f"{name}_bytes"] = r.rounds, measures.bytes_shipped(r)
         return r
 
@@ -57,7 +57,7 @@ def main() -> None:
     f_sparse = built("sparse", sparse, partition.by_range)
     answer("sssp_road", lambda: shortest_paths(f_road, low(road)))
     answer("sssp_trade", lambda: shortest_paths(f_trade, low(trade)))
-    answer("sssp_trade_recompute", lambda: shortest_paths(f_trade, low(trade), incremental=False))
+    answer("sssp_trade_recompute", lambda: shortest_paths(f_trade, low(trade), incremental=False), 1)
     answer("cc_sparse", lambda: components(f_sparse))
     timed("cc_sparse_contract", lambda: components(f_sparse, "contract").df.count())
     answer("cc_road", lambda: components(f_road))
