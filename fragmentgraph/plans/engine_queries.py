@@ -667,8 +667,8 @@ def choose_partitioner(spark: SparkSession, d: str) -> DataFrame:
 
 @REG("query_load_reuse")
 def query_load_reuse(spark: SparkSession, d: str) -> DataFrame:
-    """Seconds of ten path and twenty pattern queries with one fragmented graph, and with one per query."""
+    """Seconds of three path and four pattern queries with one fragmented graph, and with one per query."""
     g = graphs.kb(spark, d)
-    starts, asked = workloads.sources(g, 10), _TWENTY
+    starts, asked = workloads.sources(g, 3), _TWENTY[:4]
     rows = [(kind, measures.timed(lambda r=r: workloads.query_load(g, 4, starts, asked, r), 1)) for kind, r in (("reuse", False), ("reload", True))]
     return spark.createDataFrame(rows, "mode string, seconds double")
