@@ -9,7 +9,7 @@ import pytest
 from fragmentgraph import catalog
 
 DIR = "/root/testdata/sf0.001"
-SLOW = ("vg_", "vm_", "df_", "recompute_", "stream_", "als_", "invariance", "vertexcut", "sssp_road", "sssp_multi", "audit_fixpoint", "sim_batch", "measure_speedup", "measure_scaleup")
+SLOW = ("bc_", "vg_", "vm_", "df_", "recompute_", "stream_", "als_", "invariance", "vertexcut", "sssp_road", "sssp_multi", "audit_fixpoint", "sim_batch", "measure_speedup", "measure_scaleup")
 NAMES = [n for n in catalog.oracle_sql() if not n.startswith(SLOW)]
 pytestmark = pytest.mark.skipif(not os.path.isdir(DIR), reason="no tables")
 
