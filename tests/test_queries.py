@@ -44,3 +44,9 @@ def test_entry(spark):
     import __spark_entry__
 
     assert __spark_entry__.entry(spark).select("cid").distinct().count() == 24
+
+
+def test_pattern_edges_read_the_given_tables(spark, duck):
+    df = catalog.queries()["udtf_pattern_edges"](spark, DIR)
+    assert {f.rpartition("/")[2] for f in df.inputFiles()} == {"customer.parquet", "supplier.parquet"}
+    assert rows(df.toPandas()) == rows(duck.sql(catalog.oracle_sql()["udtf_pattern_edges"]).df())
