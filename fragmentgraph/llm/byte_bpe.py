@@ -22,6 +22,7 @@ import codecs
 import hashlib
 import heapq
 import json
+import struct
 from collections.abc import Iterable, Iterator
 from itertools import islice
 
@@ -64,8 +65,14 @@ class ByteBpe:
             a, b = (self.vocab[bytes(letters[c] for c in x)] for x in (pair if isinstance(pair, list) else pair.split(" ")))
             new = self.vocab[self.bytes_of[a] + self.bytes_of[b]]
             self.merge.setdefault(a << 32 | b, (rank, new))
+        # For short windows: rules by number, so that the first that applies is the least of a list.
+        self.made = [new for _, new in self._rules()]
+        self.rule = {(a << 32 | b): k for k, ((a, b), _) in enumerate(self._rules())}
+        self.none = len(self.made)
+        self.first = [self.rule.get(a << 32 | b, self.none) for a in self.unit for b in self.unit]
         self.horizon = max(map(len, self.vocab))
         self.lookahead = self._lookahead()
+        self.window = 3 * (self.lookahead + self.horizon)
         self.pattern = regex.compile(PATTERN)
         self.doubled = regex.compile(r"\s\s")
         self.cut = regex.compile("|".join(map(regex.escape, sorted(self.special, key=len, reverse=True)))) if self.special else None
@@ -92,25 +99,20 @@ class ByteBpe:
 
     def merged(self, piece: bytes) -> list[int]:
         """Tokens by the merge list: the first rule that applies, leftmost, again and again."""
-        unit, merge = self.unit, self.merge
-        ids = [unit[b] for b in piece]
+        ids = list(map(self.unit.__getitem__, piece))
         if len(ids) > 48:
             return self._merged_long(ids)
-        pairs = [merge.get(a << 32 | b) for a, b in zip(ids, ids[1:])]
-        while True:
-            best = None
-            for k, p in enumerate(pairs):
-                if p is not None and (best is None or p[0] < best[0]):
-                    best, at = p, k
-            if best is None:
-                return ids
-            new = best[1]
-            ids[at : at + 2] = [new]
-            del pairs[at]
+        rule, none, made, first = self.rule.get, self.none, self.made, self.first
+        pairs = [first[a << 8 | b] for a, b in zip(piece, piece[1:])]
+        while pairs and (best := min(pairs)) != none:
+            at = pairs.index(best)
+            ids[at] = new = made[best]
+            del ids[at + 1], pairs[at]
             if at < len(pairs):
-                pairs[at] = merge.get(new << 32 | ids[at + 1])
+                pairs[at] = rule(new << 32 | ids[at + 1], none)
             if at:
-                pairs[at - 1] = merge.get(ids[at - 1] << 32 | new)
+                pairs[at - 1] = rule(ids[at - 1] << 32 | new, none)
+        return ids
 
     def _merged_long(self, ids: list[int]) -> list[int]:
         """The same with a heap of open merges and links between the tokens left."""
@@ -135,29 +137,39 @@ class ByteBpe:
 
     def stream(self, chunks: Iterable[bytes]) -> Iterator[int]:
         """Tokens of one piece whose bytes come in chunks, emitted once they are stable."""
-        window = 3 * (self.lookahead + self.horizon)
-        tail = b""
+        for some in self.bursts(chunks):
+            yield from some
+
+    def bursts(self, chunks: Iterable[bytes]) -> Iterator[list[int]]:
+        """The tokens that become stable at once."""
+        window, tail = self.window, b""
         for chunk in chunks:
             for lo in range(0, len(chunk), window):
                 tail += chunk[lo : lo + window]
                 if len(tail) < window:
                     continue
-                stable, end = len(tail) - self.lookahead, 0
+                stable, end, some = len(tail) - self.lookahead, 0, []
                 for t in self.merged(tail):
                     if end + len(self.bytes_of[t]) > stable:
                         break
                     end += len(self.bytes_of[t])
-                    yield t
+                    some.append(t)
+                yield some
                 tail = tail[end:]
-        yield from self.merged(tail)
+        yield self.merged(tail)
+
+    def _packed(self, text: str) -> bytes:
+        ids = []
+        for some in self.bursts((text.encode(),)):
+            ids += some
+        return struct.pack(f"<{len(ids)}I", *ids)
 
     def piece(self, text: str) -> bytes:
         """Token ids of one piece as little-endian 32-bit integers."""
         known = self.pieces.get(text)
         if known is None:
-            raw = text.encode()
-            known = np.array(list(self.stream([raw])), "<u4").tobytes()
-            if len(raw) <= KEPT:
+            known = self._packed(text)
+            if len(text) <= KEPT:
                 if len(self.pieces) >= CACHE:
                     self.pieces.clear()
                 self.pieces[text] = known
@@ -165,7 +177,9 @@ class ByteBpe:
 
     def _spaced(self, word: str) -> bytes:
         """Ids of a word and the single space before it."""
-        ids = b"".join(map(self.piece, self.pattern.findall(" " + word)))
+        parts = self.pattern.findall(" " + word)
+        # A word of one piece is kept once, as a word.
+        ids = self._packed(parts[0]) if len(parts) == 1 else b"".join(map(self.piece, parts))
         if len(word) <= KEPT:
             if len(self.spaced) >= CACHE:
                 self.spaced.clear()
