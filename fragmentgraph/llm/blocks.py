@@ -20,6 +20,7 @@ from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, functions as F
 
 from ..storage import file_system, new_path, stash
+from .memory import lean
 from .ranges import range_count
 
 ROWS = 1 << 14
@@ -111,4 +112,4 @@ def without(place: Placed, rows: DataFrame, name: str) -> DataFrame:
     """The table without the rows at ``rows(block, at)``."""
     table = place.select(F.struct(*[F.col(f"`{c}`") for c in place.docs.columns]).alias("row"))
     kind = table.select("row").schema
-    return table.mapInArrow(_without(marked(rows, place, name).reader()), kind).select("row.*")
+    return table.mapInArrow(lean(_without(marked(rows, place, name).reader())), kind).select("row.*")

@@ -46,6 +46,7 @@ from pyspark.sql.types import BooleanType, DoubleType, LongType, StructField, St
 
 from ..storage import discard, stash
 from .blocks import ROWS, BlockReader, BlockTable, Placed, by_block, marked, marks, without
+from .memory import lean
 from .phrase_index import pack_gaps, unpack_gaps
 from .ranges import range_count
 from .words import PLAIN, Words, mix, word_blocks
@@ -119,7 +120,7 @@ def _count(marked_rows: BlockReader | None):
 
 def gram_counts(texts: DataFrame, marked_rows: BlockReader | None = None) -> DataFrame:
     """``gram, c`` over the first column of ``texts``, or over ``block, at, text`` where marked."""
-    return texts.mapInArrow(_count(marked_rows), "gram long, c long").groupBy("gram").agg(F.sum("c").alias("c"))
+    return texts.mapInArrow(lean(_count(marked_rows)), "gram long, c long").groupBy("gram").agg(F.sum("c").alias("c"))
 
 
 def discounts(counts: DataFrame) -> list[float]:
@@ -298,7 +299,7 @@ def score_blocks(place: Placed, key: Column, text_col: str, model: Model, truste
     # Each block sends a row to each shard, so their number is bounded.
     shards = min(range_count(place.docs), 8192)
     texts = place.select(F.col(text_col).alias("text"))
-    asked = texts.mapInArrow(_ask(shards), "shard int, block long, grams binary")
+    asked = texts.mapInArrow(lean(_ask(shards)), "shard int, block long, grams binary")
     table = None
     pair = np.arange(1 << 16)
     pairs = spark.createDataFrame(pa.table({"pair": pair, "shard": _shard_of(pair, shards).astype(np.int32)}))
@@ -313,7 +314,7 @@ def score_blocks(place: Placed, key: Column, text_col: str, model: Model, truste
     answers = BlockTable(known, place.docs, "answers")
     rows = place.select(key.alias("key"), F.col(text_col).alias("text"))
     kind = StructType([*rows.schema.fields[:3], StructField("symbols", LongType()), StructField("bits", DoubleType()), StructField("trusted", BooleanType())])
-    out = stash(rows.mapInArrow(_sum(answers.reader(), trusted), kind), "scored")
+    out = stash(rows.mapInArrow(lean(_sum(answers.reader(), trusted)), kind), "scored")
     discard(answers)
     return out
 

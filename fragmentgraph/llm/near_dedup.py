@@ -42,6 +42,7 @@ from pyspark.sql import DataFrame, Window, functions as F
 from ..baselines.star_components import star_components
 from ..storage import discard, stash
 from .blocks import ROWS, BlockReader, BlockTable, Placed, by_block, without
+from .memory import lean
 from .words import FOLDED, binary_column, mix, word_blocks
 
 SYMBOLS, CHUNK, LIMIT = 100, 5, 39
@@ -139,6 +140,14 @@ def _keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.record_batch([pa.array(keys.reshape(-1).view(np.int64)), pa.array(ids)], names=["key", "id"])
 
 
+def _shared_keys(reps: DataFrame) -> DataFrame:
+    """``key, id`` of the keys that several of ``reps(id, sig)`` have: made once and dealt once."""
+    own = Window.partitionBy("key")
+    keys = reps.select("id", "sig").mapInArrow(lean(_keys), "key long, id long")
+    keys = keys.select("key", "id", F.min("id").over(own).alias("low"), F.max("id").over(own).alias("high"))
+    return keys.where("low < high").select("key", "id")
+
+
 def _sets(size: int, members: BlockReader):
     """(id, items): the shingle sets of the rows that represent a set."""
 
@@ -203,8 +212,8 @@ def _links(pairs: DataFrame, reps: DataFrame, sets: DataFrame, num: int, den: in
         return pairs
 
     near = both(pairs, reps.select("id", "sig", "n_shingles")).where(F.least("n_shingles_a", "n_shingles_b") * den >= F.greatest("n_shingles_a", "n_shingles_b") * num)
-    near = stash(near.select("a", "b", "sig_a", "sig_b").mapInArrow(_near, "a long, b long"), "near")
-    links = stash(both(near, sets).select("a", "b", "items_a", "items_b").mapInArrow(_confirm(num, den), "a long, b long"), "links")
+    near = stash(near.select("a", "b", "sig_a", "sig_b").mapInArrow(lean(_near), "a long, b long"), "near")
+    links = stash(both(near, sets).select("a", "b", "items_a", "items_b").mapInArrow(lean(_confirm(num, den)), "a long, b long"), "links")
     discard(near)
     return links
 
@@ -258,7 +267,7 @@ def _against_reference(known: DataFrame, sets: DataFrame) -> DataFrame:
     few = ref.count() <= FEW
     own = _pick(sets, ref.select("id"), few)
     pair = ref.select("id", "ref").join(own, "id").join(_pick(sets, ref.select(F.col("ref").alias("id")).distinct(), few).toDF("ref", "items_ref"), "ref")
-    bits = pair.select("id", "ref", "items", "items_ref").mapInArrow(_masks, "id long, ref long, mask array<long>, outside long")
+    bits = pair.select("id", "ref", "items", "items_ref").mapInArrow(lean(_masks), "id long, ref long, mask array<long>, outside long")
     bits = bits.join(ref.select("id", "lone"), "id").select("id", "ref", "mask", F.greatest(F.col("outside") - F.col("lone"), F.lit(0)).alias("beyond"))
     return stash(known.join(stash(bits, "masks"), "id"), "masked")
 
@@ -273,7 +282,7 @@ def linked(place: Placed, size: int, num: int, den: int, id_col: str, text_col:
     if num * 100 < 80 * den:
         raise ValueError("the distance limit is set for similarities of 0.8 or more")
     texts = place.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    signed = stash(texts.mapInArrow(_sign(size), _SIGNED), "signed")
+    signed = stash(texts.mapInArrow(lean(_sign(size)), _SIGNED), "signed")
     # One node for each distinct set, with its smallest document id and one of its rows.
     groups = signed.where("n_shingles > 0 and doc_id is not null").groupBy("f1", "f2", "n_shingles")
     groups = groups.agg(F.min("doc_id").alias("low"), F.min(F.struct("block", "at")).alias("row"), F.min("sig").alias("sig"))
@@ -311,13 +320,11 @@ def near_duplicates(docs: DataFrame, size: int = 5, num: int = 80, den: int = 10
 def _link_sets(place: Placed, texts: DataFrame, groups: DataFrame, size: int, num: int, den: int) -> DataFrame:
     """``node, component`` of the sets that link with another (stashed)."""
     reps = groups.select("id", "sig", "n_shingles")
-    keys = reps.select("id", "sig").mapInArrow(_keys, "key long, id long")
-    shared = keys.groupBy("key").agg(F.min("id").alias("low"), F.max("id").alias("high")).where("low < high")
-    known = stash(keys.join(shared.select("key"), "key").withColumn("c", F.col("id")), "keys")
+    known = stash(_shared_keys(reps).withColumn("c", F.col("id")), "keys")
     # Sets of the texts that share a key with another.
     members = groups.join(known.select("id").distinct(), "id").select("row.block", "row.at", "id")
     members = BlockTable(members, place.docs, "members")
-    sets = stash(texts.mapInArrow(_sets(size, members.reader()), "id long, items binary"), "sets")
+    sets = stash(texts.mapInArrow(lean(_sets(size, members.reader())), "id long, items binary"), "sets")
     old = [members, sets]
     n_reps = reps.count()
     sizes = reps.select("id", F.col("n_shingles").alias("n"))
@@ -363,7 +370,7 @@ def _link_sets(place: Placed, texts: DataFrame, groups: DataFrame, size: int, nu
         open_pairs = _open_pairs(known)
         if open_pairs > n_reps and turn == 0:
             # Shingles that no other member has bound every overlap.
-            own = _pick(sets, known.select("id").distinct(), n_reps <= FEW).mapInArrow(_tokens, "id long, token long")
+            own = _pick(sets, known.select("id").distinct(), n_reps <= FEW).mapInArrow(lean(_tokens), "id long, token long")
             lone = own.groupBy("token").agg(F.count(F.lit(1)).alias("k"), F.min("id").alias("id")).where("k = 1").groupBy("id").agg(F.count(F.lit(1)).alias("lone"))
             before = known
             known = _open(known.join(lone, "id", "left").withColumn("o", F.col("n") - F.coalesce("lone", F.lit(0))), num, den)

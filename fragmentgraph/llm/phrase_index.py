@@ -32,6 +32,7 @@ from pyspark.sql import DataFrame, functions as F
 
 from ..storage import stash
 from .blocks import Placed, without
+from .memory import lean
 from .words import ALNUM, word_blocks
 
 #: Phrases are broadcast in groups of at most this many bytes of item text.
@@ -89,7 +90,7 @@ def _index(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def build_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The stored index of ``docs``; one row holds a block of documents."""
-    return stash(docs.select(F.col(id_col).cast("string").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(_index, _INDEX_DDL), "postings", "zstd")
+    return stash(docs.select(F.col(id_col).cast("string").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(lean(_index), _INDEX_DDL), "postings", "zstd")
 
 
 class Block:
@@ -207,7 +208,7 @@ def search(index: DataFrame, items: DataFrame, size: int = 10, id_col: str = "it
     for g in range(groups):
         part = items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(groups)) == g) if groups > 1 else items
         shared = spark.sparkContext.broadcast(item_windows(part.toArrow(), size))
-        hits = index.mapInArrow(_search(shared), _HITS_DDL)
+        hits = index.mapInArrow(lean(_search(shared)), _HITS_DDL)
         out = hits if out is None else out.union(hits)
     return out
 

@@ -40,6 +40,7 @@ from pyspark.sql import DataFrame, functions as F
 from ..storage import discard, stash
 from .blocks import ROWS, BlockReader, BlockTable, Placed, by_block
 from .fm_index import FmIndex
+from .memory import lean
 from .words import PLAIN, ZERO, Words, binary_column, mix, word_blocks
 
 GRAM = 8
@@ -245,14 +246,14 @@ def _sharded(counts: DataFrame, contents: DataFrame, key: str, size: int) -> Dat
 def repeated_intervals(place: Placed, text_col: str, size: int) -> DataFrame:
     """``block, at, first, last``: words of each row that repeated windows cover."""
     texts = place.select(F.col(text_col).alias("text"))
-    counts = texts.select("text").mapInArrow(_count_segments(size), "anchor long, fp long, n long")
+    counts = texts.select("text").mapInArrow(lean(_count_segments(size)), "anchor long, fp long, n long")
     counts = stash(counts.groupBy("anchor", "fp").agg(F.sum("n").alias("n")), "counts")
     anchors = counts.groupBy("anchor").agg(F.sum("n").alias("total"), F.count(F.lit(1)).alias("kinds")).where("total > 1")
     anchors = stash(anchors, "anchors")
     some = stash(counts.join(anchors.select("anchor"), "anchor", "left_semi"), "repeated")
     discard(counts)
     shared = place.docs.sparkSession.sparkContext.broadcast(_filter_of(anchors))
-    rows = stash(texts.mapInArrow(_emit_segments(size, shared), _SEGMENT_DDL), "segments")
+    rows = stash(texts.mapInArrow(lean(_emit_segments(size, shared)), _SEGMENT_DDL), "segments")
     places = rows.where("content is null").select("fp", "block", "at", "start")
     contents = rows.where("content is not null").select("anchor", "fp", "content")
     hot = stash(anchors.where(F.col("kinds") > HOT).select("anchor"), "hot")
@@ -263,7 +264,7 @@ def repeated_intervals(place: Placed, text_col: str, size: int) -> DataFrame:
     if some_hot:
         n = some.join(hot, "anchor", "left_semi").select("fp", "n")
         cut = contents.join(hot, "anchor", "left_semi").dropDuplicates(["fp"]).join(n, "fp").select("fp", "n", "content")
-        cut = stash(cut.mapInArrow(_cut(size), "fp long, at int, wfp long, n long, content binary"), "cut")
+        cut = stash(cut.mapInArrow(lean(_cut(size)), "fp long, at int, wfp long, n long, content binary"), "cut")
         merged = cut.groupBy(F.col("wfp").alias("fp")).agg(F.sum("n").alias("n"), F.first("content").alias("content"))
         merged = stash(merged, "merged")
         dup = _sharded(merged.select("fp", "n"), merged.select("fp", "content"), "fp", size).select(F.col("fp").alias("wfp")).distinct()
@@ -349,4 +350,4 @@ def strip_repeats(docs: DataFrame, size: int = 50, id_col: str = "doc_id", text_
     spans = _spans(place, text_col, size)
     columns = place.docs.columns
     rows = place.select(F.struct(*[F.col(f"`{c}`") for c in columns]).alias("row"), F.col(text_col).alias("text"))
-    return rows.mapInArrow(_strip(spans, True, columns.index(text_col)), rows.select("row").schema).select("row.*")
+    return rows.mapInArrow(lean(_strip(spans, True, columns.index(text_col))), rows.select("row").schema).select("row.*")

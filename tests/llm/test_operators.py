@@ -17,7 +17,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from fragmentgraph.llm import byte_shards, kneser_ney, language_crf, near_dedup, phrase_index, progressive_jpeg as pj, ranges, substring_dedup, token_files, url_trust, words
+from fragmentgraph.llm import byte_shards, kneser_ney, language_crf, memory, near_dedup, phrase_index, progressive_jpeg as pj, ranges, substring_dedup, token_files, url_trust, words
 from fragmentgraph.llm.blocks import Placed, without
 from fragmentgraph.llm.byte_bpe import ByteBpe, bpe_digests, byte_letters, encode_documents
 from fragmentgraph.llm.fm_index import FmIndex, bounded_suffix_array
@@ -196,6 +196,31 @@ def test_a_large_group_with_members_that_reach_nobody(spark):
     assert got == near_brute(texts, 2)
 
 
+def test_shared_keys_are_made_and_dealt_once(spark):
+    """Pipeline: the keys were made twice, and counted, dealt and sorted twice for a join."""
+    rng = np.random.Generator(np.random.PCG64(5))
+    a = rng.integers(0, 1 << 16, (60, near_dedup.SYMBOLS)).astype(np.uint16)
+    a[30:40] = a[:10]
+    a[40:50, :50] = a[10:20, :50]
+    reps = spark.createDataFrame([(i, bytearray(x.tobytes())) for i, x in enumerate(a)], "id long, sig binary")
+    (batch,) = near_dedup._keys(iter([pa.record_batch([pa.array(range(60), pa.int64()), pa.array([x.tobytes() for x in a], pa.binary())], names=["id", "sig"])]))
+    rows = list(zip(batch["key"].to_pylist(), batch["id"].to_pylist(), strict=True))
+    many = collections.Counter(k for k, _ in rows)
+    shared = near_dedup._shared_keys(reps)
+    assert sorted(tuple(r) for r in shared.select("key", "id").collect()) == sorted(x for x in rows if many[x[0]] > 1)
+    plan = shared._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("MapInArrow") == 1 and "Join" not in plan
+
+
+def test_workers_give_memory_back(monkeypatch):
+    """Pipeline: idle workers kept what earlier tasks had freed."""
+    calls = []
+    monkeypatch.setattr(memory, "release", lambda: calls.append(1))
+    assert list(memory.lean(lambda batches: (b + 1 for b in batches))(iter([1, 2]))) == [2, 3] and calls == [1]
+    monkeypatch.undo()
+    memory.release()
+
+
 def test_pigeonhole_keys():
     rng = np.random.default_rng(0)
     a = rng.integers(0, 1 << 16, (200, near_dedup.SYMBOLS)).astype(np.uint16)
