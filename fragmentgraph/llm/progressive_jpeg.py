@@ -26,6 +26,7 @@ import struct
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -85,19 +86,39 @@ def _scan(parts: list[tuple[int, int, int]], first: int, last: int, high: int, l
     return _segment(0xDA, head) + np.packbits(bits).tobytes().replace(b"\xff", b"\xff\x00")
 
 
-def _bits(values: np.ndarray, width: np.ndarray) -> np.ndarray:
-    """The low ``width`` bits of each value, high bit first, concatenated."""
-    total = int(width.sum())
-    at = np.arange(total) - np.repeat(np.cumsum(width) - width, width)
-    return ((np.repeat(values, width) >> (np.repeat(width, width) - 1 - at)) & 1).astype(np.uint8)
-
-
 def _mcu_order(columns: int, rows: int) -> np.ndarray:
     """Luma raster numbers in the order of interleaved scans."""
     y = np.arange(4 * columns * rows).reshape(rows, 2, columns, 2)
     return y.transpose(0, 2, 1, 3).reshape(-1, 4)
 
 
+def _one(value: int, width: int) -> np.ndarray:
+    """The bits of one value."""
+    return np.frombuffer(format(value, f"0{width}b").encode(), np.uint8) - 48
+
+
+def _codes(values: list[int], widths: list[int]) -> tuple[np.ndarray, np.ndarray]:
+    """Bits of each value to the left of equally wide rows, and which of them count."""
+    bits = np.zeros((len(values), max(widths)), np.uint8)
+    for row, v, w in zip(bits, values, widths, strict=True):
+        row[:w] = _one(v, w)
+    return bits, np.arange(max(widths)) < np.array(widths)[:, None]
+
+
+#: Code 0 and the 8 bits of a value; code 0 and 7 bits, or code 10 and 8 bits; code and bits of a difference + 255.
+_PLAIN = _codes(list(range(256)), [9] * 256)[0]
+_LOW = _codes([v if v < 128 else 2 << 8 | v for v in range(256)], [8 if v < 128 else 10 for v in range(256)])
+_SIZE = [abs(d).bit_length() for d in range(-255, 256)]
+_DIFF = _codes([k << k | (d if d >= 0 else d + (1 << k) - 1) for k, d in zip(_SIZE, range(-255, 256), strict=True)], [4 + k for k in _SIZE])
+
+
+@lru_cache(256)
+def _interleaved(columns: int, rows: int) -> np.ndarray:
+    """Block numbers of all three planes in the order of interleaved scans."""
+    mcus = columns * rows
+    return np.concatenate((_mcu_order(columns, rows), 4 * mcus + np.arange(mcus)[:, None], 5 * mcus + np.arange(mcus)[:, None]), axis=1).ravel()
+
+
 def encode(payload: bytes) -> bytes:
     """A payload of a multiple of 64 bytes as a progressive JPEG file."""
     n = len(payload) // 64
@@ -110,41 +131,36 @@ def encode(payload: bytes) -> bytes:
     # Without its low bit a coefficient is 128 + byte // 2, or 64 + byte // 2.
     top, low = (blocks >> 1) + (OFFSET >> 1).astype(np.uint8), blocks & 1
     planes = [slice(0, 4 * mcus), slice(4 * mcus, 5 * mcus), slice(5 * mcus, 6 * mcus)]
-    order = np.concatenate((_mcu_order(columns, rows), 4 * mcus + np.arange(mcus)[:, None], 5 * mcus + np.arange(mcus)[:, None]), axis=1).ravel()
+    order = _interleaved(columns, rows)
     dc = top[order, 0].astype(np.int64).reshape(-1, 6)
     diff = np.empty_like(dc)
     for part in (slice(0, 4), slice(4, 5), slice(5, 6)):
-        own = dc[:, part].ravel()
-        diff[:, part] = np.diff(own, prepend=0).reshape(-1, part.stop - part.start)
-    diff = diff.ravel()
-    size = np.ceil(np.log2(np.abs(diff) + 1)).astype(np.int64)
-    extra = np.where(diff < 0, diff + (1 << size) - 1, diff)
+        own = dc[:, part].flatten()
+        own[1:] -= own[:-1].copy()
+        diff[:, part] = own.reshape(-1, part.stop - part.start)
+    diff = diff.ravel() + 255
     out = [
         b"\xff\xd8",
         _segment(0xFE, b"payload" + struct.pack(">Q", len(payload))),
         _TABLES[:69],
         _segment(0xC2, struct.pack(">BHHB", 8, 16 * rows, 16 * columns, 3) + b"".join(bytes([c + 1, h << 4 | v, 0]) for c, (h, v) in enumerate(_SAMPLING))),
         _TABLES[69:],
-        _scan([(1, 0, 0), (2, 0, 0), (3, 0, 0)], 0, 0, 0, 1, _bits((size << size) | extra, size + 4)),
+        _scan([(1, 0, 0), (2, 0, 0), (3, 0, 0)], 0, 0, 0, 1, _DIFF[0][diff][_DIFF[1][diff]]),
     ]
     for c, plane in enumerate(planes):
         for a, z in _BANDS:
             if z <= 5:
-                v = top[plane, a : z + 1].ravel().astype(np.int64)
-                # Code 0 and 7 bits, or code 10 and 8 bits.
-                out.append(_scan([(c + 1, 0, 2)], a, z, 0, 1, _bits(np.where(v < 128, v, 2 << 8 | v), np.where(v < 128, 8, 10))))
+                v = top[plane, a : z + 1].ravel()
+                out.append(_scan([(c + 1, 0, 2)], a, z, 0, 1, _LOW[0][v][_LOW[1][v]]))
                 continue
-            v = top[plane, a : z + 1].reshape(-1, 1)
-            bits = np.zeros((len(v), 9), np.uint8)  # code 0, then the 8 bits of the value
-            bits[:, 1:] = np.unpackbits(v, axis=1)
-            out.append(_scan([(c + 1, 0, 0)], a, z, 0, 1, bits.ravel()))
+            out.append(_scan([(c + 1, 0, 0)], a, z, 0, 1, _PLAIN[top[plane, a : z + 1].ravel()].ravel()))
     out.append(_scan([(1, 0, 0), (2, 0, 0), (3, 0, 0)], 0, 0, 1, 0, low[order, 0]))
     for c, plane in enumerate(planes):
         bits, part = [], low[plane, 1:]
         for lo in range(0, len(part), 32767):
             run = len(part[lo : lo + 32767])
             r = run.bit_length() - 1
-            bits += [_bits(np.array([r << r | run - (1 << r)]), np.array([4 + r])), part[lo : lo + 32767].ravel()]
+            bits += [_one(r << r | run - (1 << r), 4 + r), part[lo : lo + 32767].ravel()]
         out.append(_scan([(c + 1, 0, 1)], 1, 63, 1, 0, np.concatenate(bits)))
     return b"".join([*out, b"\xff\xd9"])
 
@@ -186,6 +202,8 @@ class Huffman:
                 code += 1
             at += counts[n - 1]
             code <<= 1
+        # Bits of a symbol and its value where it is a size alone; 0 where there is none.
+        self.hop = np.where(self.length > 0, self.length + (self.symbol & 15), 0).astype(np.uint8)
 
 
 class BitReader:
@@ -214,33 +232,40 @@ def _extend(x: int, n: int) -> int:
 
 def _chain(data: bytes, table: Huffman, n: int) -> np.ndarray:
     """``n`` values without zero runs: the chain of symbol places, then all values at once."""
-    raw = np.frombuffer(data + b"\xff" * 6, np.uint8).astype(np.uint64)
-    word = np.zeros(len(raw) - 5, np.uint64)
-    for k in range(6):
-        word = word << np.uint64(8) | raw[k : len(raw) - 5 + k]
-    place = np.arange(8 * len(word))
-    code = (word[place >> 3] >> (32 - (place & 7)).astype(np.uint64)).astype(np.int64) & 0xFFFF
-    length, size = table.length[code].astype(np.int64), table.symbol[code].astype(np.int64)
-    step = np.where(length > 0, place + length + size, 0).tolist()
+    raw = np.frombuffer(data + b"\xff" * 7, np.uint8)
+    wide = raw.astype(np.uint32)
+    # The 16 bits at each bit's place, and the place that follows its symbol.
+    code = ((wide[:-2] << 16 | wide[1:-1] << 8 | wide[2:])[:, None] >> _DOWN).astype(np.uint16).ravel()
+    hop = table.hop.take(code).tobytes() + bytes(64)
+    end = len(code)
     at, p = [], 0
     for _ in range(n):
         at.append(p)
-        p = step[p] if p < len(step) else 0
-    at = np.array(at, np.int64)
-    size = size[at]
-    at += length[at]
-    bits = (word[np.minimum(at >> 3, len(word) - 1)] >> (48 - (at & 7) - size).astype(np.uint64)).astype(np.int64) & ((1 << size) - 1)
+        h = hop[p]
+        p = p + h if h and p < end else 0
+    at = np.minimum(np.array(at, np.int64), end - 33)
+    code = code.take(at)
+    size = table.symbol.take(code).astype(np.int64)
+    at += table.length.take(code)
+    # At most 15 bits, which begin within the first of three bytes.
+    k = at >> 3
+    word = (wide[k] << 16 | wide[k + 1] << 8 | wide[k + 2]).astype(np.int64)
+    bits = (word >> (24 - (at & 7) - size)) & ((1 << size) - 1)
     return np.where((size > 0) & (bits < (1 << np.maximum(size - 1, 0))), bits - (1 << size) + 1, bits)
 
 
+_DOWN = np.arange(8, 0, -1, dtype=np.uint32)
+#: A coefficient from its 8 bits.
+_EIGHT = np.where(np.arange(256) < 128, np.arange(256) - 255, np.arange(256)).astype(np.int32)
+
+
 def _ac_first(data: bytes, table: Huffman, out: np.ndarray, first: int, last: int, low: int) -> None:
     n, band = len(out), last - first + 1
     if len(table.symbols) == 1 and table.symbols[0] >> 4 == 0 and table.symbols[0] & 15 == 8:
         # One symbol: each coefficient takes its code and 8 bits, all at known places.
         skip = int(table.length[0])
         bits = np.unpackbits(np.frombuffer(data, np.uint8), count=n * band * (8 + skip)).reshape(-1, 8 + skip)
-        v = np.packbits(bits[:, skip:], axis=1).ravel().astype(np.int32)
-        out[:, first : last + 1] = (np.where(v < 128, v - 255, v) << low).reshape(n, band)
+        out[:, first : last + 1] = (_EIGHT[np.packbits(bits[:, skip:])] << low).reshape(n, band)
         return
     if table.symbols and all(0 < s < 16 for s in table.symbols):
         # No zero runs: a value for each coefficient, one after the other.
@@ -381,21 +406,23 @@ def _huffman(counts: bytes, symbols: bytes) -> Huffman:
     return _huffmans[key]
 
 
+@lru_cache(256)
+def _units(parts: tuple[tuple[int, ...], ...]) -> tuple[np.ndarray, list[slice]]:
+    """Block numbers of each unit of a scan, and the columns of each component."""
+    if len(parts) == 1:
+        wide, tall, own_wide, own_tall = parts[0][:4]
+        return np.arange(wide * tall).reshape(tall, wide)[:own_tall, :own_wide].reshape(-1, 1), [slice(0, 1)]
+    units, columns, at = [], [], 0
+    for wide, tall, _, _, h, v in parts:
+        units.append(np.arange(wide * tall).reshape(tall // v, v, wide // h, h).transpose(0, 2, 1, 3).reshape(-1, h * v))
+        columns.append(slice(at, at := at + h * v))
+    return np.concatenate(units, axis=1), columns
+
+
 def _read_scan(parts, tables, first: int, last: int, high: int, low: int, data: bytes, interval: int) -> None:
     pieces = _RESTART.split(data) if interval else [data]
     pieces = [x.replace(b"\xff\x00", b"\xff") for x in pieces]
-    if len(parts) == 1:
-        c = parts[0][0]
-        grid = np.arange(c.wide * c.tall).reshape(c.tall, c.wide)[: c.own_tall, : c.own_wide]
-        units = grid.reshape(-1, 1)
-        owner = np.zeros(1, np.int64)
-    else:
-        units, owner = [], []
-        for i, (c, _) in enumerate(parts):
-            grid = np.arange(c.wide * c.tall).reshape(c.tall // c.v, c.v, c.wide // c.h, c.h)
-            units.append(grid.transpose(0, 2, 1, 3).reshape(-1, c.h * c.v))
-            owner += [i] * (c.h * c.v)
-        units, owner = np.concatenate(units, axis=1), np.array(owner)
+    units, columns = _units(tuple((c.wide, c.tall, c.own_wide, c.own_tall, c.h, c.v) for c, _ in parts))
     step = interval or len(units)
     for k, piece in enumerate(pieces):
         own = units[k * step : (k + 1) * step]
@@ -403,20 +430,20 @@ def _read_scan(parts, tables, first: int, last: int, high: int, low: int, data:
             continue
         if first == 0 and high:
             bits = np.unpackbits(np.frombuffer(piece, np.uint8), count=own.size).reshape(own.shape)
-            for i, (c, _) in enumerate(parts):
-                c.coefs[own[:, owner == i], 0] |= bits[:, owner == i].astype(np.int32) << low
+            for (c, _), mine in zip(parts, columns, strict=True):
+                c.coefs[own[:, mine], 0] |= bits[:, mine].astype(np.int32) << low
         elif first == 0:
             used = {t >> 4 for _, t in parts}
             if len(used) == 1:
                 diff = _chain(piece, tables[used.pop()], own.size).reshape(own.shape)
             else:
                 r, diff = BitReader(piece), np.zeros(own.shape, np.int64)
+                owner = [i for i, x in enumerate(columns) for _ in range(x.start, x.stop)]
                 for x in range(own.shape[0]):
                     for y in range(own.shape[1]):
                         s = r.symbol(tables[parts[owner[y]][1] >> 4])
                         diff[x, y] = _extend(r.take(s), s)
-            for i, (c, _) in enumerate(parts):
-                mine = owner == i
+            for (c, _), mine in zip(parts, columns, strict=True):
                 c.coefs[own[:, mine].ravel(), 0] = np.cumsum(diff[:, mine].ravel()) << low
         else:
             c, t = parts[0]
@@ -435,16 +462,27 @@ def samples(frame: Frame) -> np.ndarray:
     for c in frame.components:
         # Integers below 2**53 in floating point: exact, whatever the order of sums.
         x = (c.coefs * frame.quant[c.table]).astype(np.float64) @ INVERSE
-        x = np.clip((x.astype(np.int64) + (128 << 16) + (1 << 15)) >> 16, 0, 255).astype(np.int32)
+        x = np.minimum(np.maximum((x.astype(np.int64) + ((128 << 16) + (1 << 15))) >> 16, 0), 255).astype(np.int32)
         x = x.reshape(c.tall, c.wide, 8, 8).transpose(0, 2, 1, 3).reshape(8 * c.tall, 8 * c.wide)
-        x = np.repeat(np.repeat(x, vm // c.v, axis=0), hm // c.h, axis=1)
-        planes.append(x[: frame.height, : frame.width])
+        planes.append(x)
+
+    def full(x: np.ndarray, c: Component) -> np.ndarray:
+        return np.repeat(np.repeat(x, vm // c.v, axis=0), hm // c.h, axis=1)[: frame.height, : frame.width]
+
+    y = full(planes[0], frame.components[0])
     if len(planes) < 3:
-        return np.repeat(planes[0][:, :, None], 3, axis=2).astype(np.uint8)
-    y, cb, cr = planes[0], planes[1] - 128, planes[2] - 128
+        return np.repeat(y[:, :, None], 3, axis=2).astype(np.uint8)
+    (cb, b), (cr, r) = ((planes[i] - 128, frame.components[i]) for i in (1, 2))
     half = 1 << 15
-    rgb = np.stack((y + ((91881 * cr + half) >> 16), y - ((22554 * cb + 46802 * cr + half) >> 16), y + ((116130 * cb + half) >> 16)), axis=2)
-    return np.clip(rgb, 0, 255).astype(np.uint8)
+    # What chroma adds is found before it is repeated.
+    if (b.h, b.v) == (r.h, r.v):
+        green = full((22554 * cb + 46802 * cr + half) >> 16, b)
+    else:
+        green = (22554 * full(cb, b) + 46802 * full(cr, r) + half) >> 16
+    rgb = np.empty((*y.shape, 3), np.uint8)
+    for k, x in enumerate((y + full((91881 * cr + half) >> 16, r), y - green, y + full((116130 * cb + half) >> 16, b))):
+        rgb[:, :, k] = np.minimum(np.maximum(x, 0), 255)
+    return rgb
 
 
 def payload(frame: Frame) -> bytes:

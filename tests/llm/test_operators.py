@@ -623,6 +623,19 @@ def test_any_progressive_scan(interval, density):
     assert pj.samples(f).shape == (8 * tall, 8 * wide, 3)
 
 
+def test_media_of_one_geometry_share_their_tables(monkeypatch):
+    """op5_progressive_jpeg: every file found its block orders anew and shifted its bits one by one."""
+    calls, order = [], pj._mcu_order
+    monkeypatch.setattr(pj, "_mcu_order", lambda *x: calls.append(x) or order(*x))
+    pj._interleaved.cache_clear()
+    pj._units.cache_clear()
+    rng = np.random.default_rng(2)
+    for _ in range(5):
+        data = rng.integers(0, 256, 4 * pj.UNIT, dtype=np.uint8).tobytes()
+        assert pj.payload(pj.decode(pj.encode(data))) == data
+    assert len(calls) == 1 and pj._units.cache_info().misses == 3
+
+
 def test_inverse_transform():
     c = np.zeros((1, 64))
     c[0, 0] = 80
