@@ -46,7 +46,7 @@ from pyspark.sql.types import BooleanType, DoubleType, LongType, StructField, St
 
 from ..storage import discard, stash
 from .blocks import ROWS, BlockReader, BlockTable, Placed, by_block, marked, marks, without
-from .memory import lean
+from .memory import lean, release
 from .phrase_index import pack_gaps, unpack_gaps
 from .ranges import range_count
 from .words import PLAIN, Words, mix, word_blocks
@@ -258,6 +258,8 @@ def _look_up(short):
                 grams = _unpack(part.slice(lo, 64).to_pylist())
                 b = -np.log2(probabilities(np.concatenate(grams), tables)).astype(np.float32)
                 bits += [x.tobytes() for x in np.split(b, np.cumsum([len(x) for x in grams])[:-1])]
+        del tables
+        release()
         return pa.table({"block": asked["block"], "grams": asked["grams"], "bits": pa.array(bits, pa.binary())})
 
     return run

@@ -272,6 +272,12 @@ def test_strip_repeats(spark):
     assert substring_dedup.strip_repeats(docs.limit(0), 50).count() == 0
 
 
+def test_strip_sends_a_text_once(spark):
+    """Pipeline: workers got each text twice, in its row and beside it."""
+    out = substring_dedup.strip_repeats(frame(spark, TEXTS), 50)
+    assert out._jdf.queryExecution().analyzed().toString().count("AS text#") == 1
+
+
 def test_fm_index():
     rng = np.random.default_rng(1)
     text = rng.integers(1, 6, 400)
