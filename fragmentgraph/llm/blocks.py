@@ -19,8 +19,8 @@ import pyarrow.dataset
 from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, functions as F
 
-from ..storage import file_system, new_path, stash
-from .memory import lean
+from ..storage import file_system, new_path, shuffles_end, stash
+from .memory import lean, small_batches
 from .ranges import range_count
 
 ROWS = 1 << 14
@@ -30,6 +30,7 @@ class Placed:
     """A table with its rows' places; a table that is not read from files is written first."""
 
     def __init__(self, docs: DataFrame):
+        small_batches(docs.sparkSession)
         try:
             place = docs.metadataColumn("_metadata")
             docs.select(place["row_index"])
@@ -53,7 +54,8 @@ class BlockTable:
         bucket = F.pmod("block", F.lit(self.files))
         dealt = rows.withColumn("bucket", bucket).repartition(self.files, "bucket").sortWithinPartitions("bucket", "block")
         # Small row groups, so that a block's rows are read without its neighbours'.
-        dealt.write.option("compression", "zstd").option("parquet.block.size", 4 << 20).partitionBy("bucket").parquet(self.path)
+        with shuffles_end(rows.sparkSession):
+            dealt.write.option("compression", "zstd").option("parquet.block.size", 4 << 20).partitionBy("bucket").parquet(self.path)
         self._stash_path, self.sparkSession = self.path, rows.sparkSession  # what ``discard`` asks for
 
     def reader(self) -> BlockReader:
@@ -70,7 +72,7 @@ class BlockReader:
         fs, path = file_system(f"{self.path}/bucket={block % self.files}")
         if fs.get_file_info(path).type == pa.fs.FileType.NotFound:
             return None
-        found = pa.dataset.dataset(path, filesystem=fs, format="parquet").to_table(filter=pa.dataset.field("block") == block)
+        found = pa.dataset.dataset(path, filesystem=fs, format="parquet").to_table(filter=pa.dataset.field("block") == block, use_threads=False, batch_readahead=1, fragment_readahead=1)
         return found if len(found) else None
 
 

@@ -48,6 +48,8 @@ GRAM = 8
 FILTER_WORDS = (1 << 14, 1 << 23)
 #: Words that a shard's index holds on average, and different segments of an anchor before it is cut.
 SHARD_WORDS, HOT = 400_000, 2_000
+#: Bytes of text that are cut at a time; the places of kept bytes take some 60 times as much.
+PIECE = 1 << 19
 
 
 class Segments:
@@ -289,7 +291,7 @@ def _strip(spans: BlockReader, with_row: bool, text_at: int):
                     at, first, end = (found[c].to_numpy() for c in ("at", "first", "last"))
             place = np.full(ROWS, -1)
             place[b.column("at").to_numpy()] = np.arange(len(b))
-            for w in word_blocks(b.column("row").field(text_at) if with_row else b.column("text"), PLAIN):
+            for w in word_blocks(b.column("row").field(text_at) if with_row else b.column("text"), PLAIN, PIECE):
                 rows, cover = w.hi - w.lo, np.zeros(len(w.start) + 1, np.int32)
                 if found is not None:
                     row = place[at]

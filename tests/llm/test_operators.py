@@ -278,6 +278,24 @@ def test_strip_sends_a_text_once(spark):
     assert out._jdf.queryExecution().analyzed().toString().count("AS text#") == 1
 
 
+def test_texts_reach_workers_in_small_batches(spark, tmp_path):
+    """Pipeline: a batch held up to 10,000 texts or 64 MB."""
+    spark.conf.unset("spark.sql.execution.arrow.maxBytesPerBatch")
+    spark.range(0, 60, 1, 1).select(F.col("id").alias("doc_id"), F.repeat(F.lit("word "), 60_000).alias("text")).write.parquet(f"{tmp_path}/t")
+    place = Placed(spark.read.parquet(f"{tmp_path}/t"))
+
+    def sizes(batches):
+        for b in batches:
+            yield pa.record_batch([pa.array([b.nbytes])], names=["n"])
+
+    got = [r.n for r in place.select(F.col("text")).mapInArrow(sizes, "n long").collect()]
+    assert sum(got) > 60 * 300_000 and max(got) < 8 << 20
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", "5000000")
+    Placed(spark.read.parquet(f"{tmp_path}/t"))
+    assert spark.conf.get("spark.sql.execution.arrow.maxBytesPerBatch").startswith("5000000")  # a bound that is set stays
+    spark.conf.unset("spark.sql.execution.arrow.maxBytesPerBatch")
+
+
 def test_fm_index():
     rng = np.random.default_rng(1)
     text = rng.integers(1, 6, 400)
