@@ -148,7 +148,7 @@ def factors_insert(old: DataFrame, new: DataFrame, query: FactorQuery, m: int =
     everywhere = fg.owners.select("node", "fid").union(fg.holders.where("not owner").select("node", "fid"))
     known = everywhere.join(old.select("node", "f"), "node", "left")
     mail = known.select("fid", F.lit(0).alias("q"), "node", F.struct(F.lit(0).cast("long").alias("t"), F.lit(0).cast("long").alias("o"), "f").alias("value"))
-    r = run(fg, Factorize(), query, max_rounds=query.max_rounds, start=(state, stash(mail, "mail")))
+    r = run(fg, Factorize(), query, max_rounds=query.max_rounds, start=(state, stash(mail, "mail")), history=False)
     moved = stash(r.df.select("node", "f"), "moved")
     df = old.select("node", "f").join(moved.select("node"), "node", "left_anti").union(moved)
     changed = moved.withColumnRenamed("f", "new").join(old.select("node", F.col("f").alias("old")), "node", "left")
