@@ -174,7 +174,7 @@ def append(path: str, new_edges: DataFrame) -> None:
     some = F.broadcast(touched)  # a row for each fragment
     own, copies = fg.owners.join(some, "fid", "left_semi"), holders.where("not owner").join(some, "fid", "left_semi").select("node", "fid")
     work = local.where("not is_copy").join(some, "fid", "left_semi").select("fid", "src", "dst", "weight")
-    again = fragments.packed_rows(own.select("node", "fid"), copies, holders.join(some, "fid", "left_semi"), fragments.coded_nodes(fg.graph, fg.labels), work)
+    again = fragments.packed_rows(own.select("node", "fid"), copies, holders.join(some, "fid", "left_semi"), fragments.coded_nodes(fg.graph, fg.labels), work, fg.m)
     fg.packed = stash(fg.packed.join(some, "fid", "left_anti").unionByName(again), "packed")
     fg.local, fg.holders = local, holders
     fg.graph = Graph(fg.graph.edges.select("src", "dst", "weight").union(new_edges.select("src", "dst", "weight")), True, fg.graph.nodes)
